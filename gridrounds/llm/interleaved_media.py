@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 from gridrounds.llm import common
 
 WIDTH = 64
+STORE_GROUP = 8 << 20  # bytes that a task holds back while it stores payloads
 ELEMENT = "struct<position:int,kind:string,text:string,digest:string,caption:string>"
 STORED = f"doc_id long, sequence array<{ELEMENT}>, digest string, media binary"
 MEDIA = "digest string, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
@@ -123,10 +124,10 @@ def store_media(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: st
         kind = pa.list_(pa.struct([("position", pa.int32()), ("kind", pa.string()), ("text", pa.string()), ("digest", pa.string()), ("caption", pa.string())]))
         for batch in batches:
             seen: set[str] = set()
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            for begin in range(0, len(texts), 500):
+            ids, texts = batch.column(0), batch.column(1)
+            for begin in range(0, len(texts), 250):
                 sequences, digests, media = [], [], []
-                for text in texts[begin : begin + 500]:
+                for text in texts.slice(begin, 250).to_pylist():
                     data = (text or "").encode("utf-8", "surrogatepass")
                     stored = to_media(data)
                     digest = hashlib.sha256(stored).hexdigest()
@@ -137,7 +138,7 @@ def store_media(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: st
                 yield pa.RecordBatch.from_arrays([ids.slice(begin, len(digests)), pa.array(sequences, kind), pa.array(digests), pa.array(media, pa.binary())], ["doc_id", "sequence", "digest", "media"])
 
     made = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, STORED)
-    made.write.option("compression", "zstd").parquet(path)
+    made.write.option("compression", "zstd").option("parquet.block.size", STORE_GROUP).parquet(path)
     return docs.sparkSession.read.schema(STORED).parquet(path)
 
 

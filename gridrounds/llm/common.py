@@ -1,40 +1,5 @@
-"""What the training-data operators share: tables, scratch space, pinned intermediate results."""
+"""What the training-data operators share with the rest of the library."""
 
-from __future__ import annotations
+from gridrounds.session import parts_for, pinned, scratch_path, shared_dir, table
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir where it is set, else (tests) one of our own."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if found:
-        if spark.sparkContext.getCheckpointDir() is None:
-            spark.sparkContext.setCheckpointDir(found)
-        return found
-    if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="gridrounds-"))
-    return spark.sparkContext.getCheckpointDir()
-
-
-def pinned(df: DataFrame) -> DataFrame:
-    """df computed once and kept in the shared folder, so that a lost executor costs no recomputation and plans stay short."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
-def scratch_path(spark: SparkSession, label: str) -> str:
-    """A new path in the shared folder."""
-    return f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
-
-
-def parts_for(df: DataFrame) -> int:
-    """Shuffle width that the session asks for."""
-    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+__all__ = ["parts_for", "pinned", "scratch_path", "shared_dir", "table"]

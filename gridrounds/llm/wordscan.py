@@ -68,6 +68,13 @@ class Words:
     length: np.ndarray
     start: np.ndarray
     first: np.ndarray
+    sums: np.ndarray
+    offset: np.ndarray
+
+    def prefix_hash(self, length: int) -> np.ndarray:
+        """Hash of each word's first `length` characters (of all, if it has fewer)."""
+        upto = self.offset + np.minimum(self.length, length)
+        return mix(self.sums[upto] - self.sums[self.offset])
 
     @property
     def counts(self) -> np.ndarray:
@@ -92,7 +99,7 @@ def split(texts: list[str], kind: str = "space") -> Words:
     n = len(points)
     if n == 0 or not cls.any():
         none = np.zeros(0, np.int64)
-        return Words(points, at, none.astype(np.uint64), none, none, np.zeros(len(texts) + 1, np.int64))
+        return Words(points, at, none.astype(np.uint64), none, none, np.zeros(len(texts) + 1, np.int64), np.zeros(1, np.uint64), none)
     edge = np.ones(n, bool)
     edge[1:] = cls[1:] != cls[:-1]
     edge[at[:-1][at[:-1] < n]] = True
@@ -105,7 +112,8 @@ def split(texts: list[str], kind: str = "space") -> Words:
     np.cumsum(length[:-1], out=offset[1:])
     within = np.arange(int(length.sum())) - np.repeat(offset, length)
     value = (points[inside].astype(np.uint64) + np.uint64(1)) * powers(int(length.max()))[within]
-    return Words(points, at, mix(np.add.reduceat(value, offset)), length, start, np.searchsorted(start, at))
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(value)])
+    return Words(points, at, mix(sums[offset + length] - sums[offset]), length, start, np.searchsorted(start, at), sums, offset)
 
 
 def chunks(texts: list[str | None], most: int = CHUNK_CHARS) -> Iterator[tuple[int, int, list[str]]]:

@@ -256,3 +256,10 @@ def jaccard_join(docs: DataFrame, similarity: float = SIMILARITY, n: int = NGRAM
     return marked.select("doc_id", "key").join(by_key, "key", "left").select(
         "doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.coalesce(F.col("copies") - 1, F.lit(0))).cast("long").alias("n_links"), F.coalesce("copies", F.lit(1)).cast("long").alias("n_copies")
     )
+
+
+def keep_one_of_each(docs: DataFrame, similarity: float = SIMILARITY, n: int = NGRAM) -> DataFrame:
+    """One row of docs for every class, the one with the least id, all columns as they were; rows without an id stay."""
+    kept = jaccard_join(docs, similarity, n).filter(F.col("doc_id") == F.col("class_id")).select(F.col("doc_id").alias("__kept")).distinct()
+    chosen = docs.join(kept, F.col("doc_id").cast("long") == F.col("__kept"), "left_semi").dropDuplicates(["doc_id"])
+    return chosen.unionByName(docs.filter(F.col("doc_id").isNull()))

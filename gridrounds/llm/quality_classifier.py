@@ -177,3 +177,16 @@ def classify(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROW
     """doc_id, held_out, score and predicted of every row."""
     table, network = train(docs, labels, rows)
     return score(docs, table, network).select("doc_id", labelled.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def keep_documents(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
+    """The rows of docs that score at least the threshold, all columns as they were."""
+    table, network = train(docs, labels, rows)
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for begin, end, part in wordscan.chunks(batch.column(at).to_pylist()):
+                yield batch.slice(begin, end - begin).filter(pa.array(network.predict(pooled(part, table)) >= threshold))
+
+    return docs.mapInArrow(run, docs.schema)

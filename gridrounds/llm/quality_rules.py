@@ -149,3 +149,18 @@ def judged(counts: DataFrame, max_covered: float = 0.3, max_longest: int = 100)
 def quality_rules(docs: DataFrame, min_repeat: int = 8, max_covered: float = 0.3, max_longest: int = 100) -> DataFrame:
     """One row per document: counts, base_failed and kept."""
     return judged(repetition(docs, min_repeat), max_covered, max_longest)
+
+
+def keep_documents(docs: DataFrame, min_repeat: int = 8, max_covered: float = 0.3, max_longest: int = 100, text_col: str = "text") -> DataFrame:
+    """The rows of docs that the rules keep, all columns as they were; judged where they are read, nothing shuffled."""
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for begin, end, part in wordscan.chunks(batch.column(at).to_pylist()):
+                m = measure(part, min_repeat)
+                n = m["n_words"]
+                kept = (n >= 50) & (100 * m["n_repeat_words"] <= 50 * n) & (m["covered_words"] <= max_covered * n) & (m["longest_repeat"] <= max_longest)
+                yield batch.slice(begin, end - begin).filter(pa.array(kept))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridrounds.llm import bestfit_packing, bpe_words, common, html_blocks, interleaved_media, jaccard_join, quality_classifier, quality_rules, sharding, toxicity_chain
+from gridrounds.llm import bestfit_packing, bpe_words, common, html_blocks, interleaved_media, jaccard_join, pii_bootstrap, quality_classifier, quality_rules, sharding, toxicity_chain
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -29,6 +29,10 @@ def op5_bpe_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_words.encode_documents(common.table(spark, sf_dir, "documents"), bpe_words.tokenizer_path("word_bpe_49k.json"))
 
 
+def op6_pii_bootstrap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii_bootstrap.find_personal_data(common.table(spark, sf_dir, "documents"))
+
+
 def op7_interleaved_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return interleaved_media.document_media(common.table(spark, sf_dir, "documents"))
 
@@ -46,7 +50,7 @@ def op10_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_sharding, op2_jaccard_join, op3_quality_rules, op4_html_extraction, op5_bpe_words, op7_interleaved_media, op8_quality_classifier, op9_bestfit_packing, op10_toxicity_chain]
+    found = [op1_sharding, op2_jaccard_join, op3_quality_rules, op4_html_extraction, op5_bpe_words, op6_pii_bootstrap, op7_interleaved_media, op8_quality_classifier, op9_bestfit_packing, op10_toxicity_chain]
     return {f.__name__: f for f in found}
 
 

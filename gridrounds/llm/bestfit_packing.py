@@ -20,7 +20,7 @@ import math
 import os
 import zlib
 from collections.abc import Iterator
-from functools import lru_cache
+from functools import cached_property, lru_cache
 
 import numpy as np
 import pandas as pd
@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridrounds.llm import common
+from gridrounds.llm import common, wordscan
 from gridrounds.llm.bpe_words import PLAIN, tokenizer_path
 
 LIMIT = 2048
@@ -39,16 +39,25 @@ class ByteTokenizer:
     """Ids of a byte-level BPE: from its ranks where splitting is known to agree with the library's, else from the library."""
 
     def __init__(self, path: str, ranks_path: str):
+        import json
+
         from gridrounds import _tokenizer_assets
         import tiktoken
-        from tokenizers import Tokenizer
 
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         with open(ranks_path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self.fast = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-        self.whole = Tokenizer.from_file(path)
-        self.special = [t.content for t in self.whole.get_added_tokens_decoder().values()]
+        with open(path, encoding="utf-8") as f:
+            self.special = [t["content"] for t in json.load(f)["added_tokens"]]
+        self.path = path
+
+    @cached_property
+    def whole(self):
+        """The library's tokenizer, loaded once a text needs it."""
+        from tokenizers import Tokenizer
+
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+        return Tokenizer.from_file(self.path)
 
     def ids(self, text: str) -> np.ndarray:
         if any(s in text for s in self.special) or not PLAIN.fullmatch(text):
@@ -74,9 +83,11 @@ def token_pieces(docs: DataFrame, path: str, ranks_path: str, limit: int = LIMIT
         tokenizer = byte_tokenizer(path, ranks_path)
         for batch in batches:
             rows: list[tuple] = []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                ids = np.append(tokenizer.ids(text or ""), np.uint32(0)).astype("<u4")
-                rows += [(doc, k, s, n, zlib.crc32(ids[s : s + n].tobytes())) for k, (s, n) in enumerate(cuts(len(ids), limit))]
+            docs_of = batch.column(0).to_pylist()
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
+                for doc, text in zip(docs_of[begin:end], part):
+                    ids = np.append(tokenizer.ids(text), np.uint32(0)).astype("<u4")
+                    rows += [(doc, k, s, n, zlib.crc32(ids[s : s + n].tobytes())) for k, (s, n) in enumerate(cuts(len(ids), limit))]
             columns = list(zip(*rows)) or [()] * 5
             kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], ["doc_id", "piece", "start", "length", "ids_crc32"])

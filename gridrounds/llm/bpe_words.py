@@ -28,6 +28,8 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gridrounds.llm import wordscan
+
 TABLE_WORDS = 400_000
 PLAIN = regex.compile(r"[\x00-ɏ‐-‧€]*")
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
@@ -100,8 +102,8 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
         words = word_table(path)
         for batch in batches:
             rows: list[list] = [[] for _ in range(5)]
-            for text in batch.column(1).to_pylist():
-                ids, decoded, n = words.encode(text or "")
+            for text in (t for _, _, part in wordscan.arrow_chunks(batch.column(1)) for t in part):
+                ids, decoded, n = words.encode(text)
                 rows[0].append(n)
                 rows[1].append(hashlib.sha256(ids).hexdigest())
                 rows[2].append(hashlib.sha256(decoded.encode("utf-8", "surrogatepass")).hexdigest())

@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gridrounds.llm import wordscan
+
 WINDOW, SURGE = 3, 80
 SCHEMA = "page_id long, url string, text string, n_chars long"
 # Elements of HTML by their part in a page, and words that name furniture in class, id or role.
@@ -133,7 +135,7 @@ def extract_pages(pages: DataFrame, window: int = WINDOW, surge: int = SURGE) ->
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [main_text(p, window, surge) for p in batch.column(2).to_pylist()]
+            texts = [main_text(p, window, surge) for _, _, part in wordscan.arrow_chunks(batch.column(2)) for p in part]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
     return pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").alias("html")).mapInArrow(run, SCHEMA)

@@ -80,7 +80,7 @@ def signatures(docs: DataFrame, depth: int, trees: int = TREES, n: int = NGRAM,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         odd, noise = _parameters(depth * trees)
         for batch in batches:
-            for begin, end, part in wordscan.chunks(batch.column(1).to_pylist()):
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 shingles, first, words = shingles_of(part, n)
                 some = np.flatnonzero(np.diff(first) > 0)
                 least = np.zeros((len(part), depth * trees), ">u4")

@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.functions import ArrowUDFType
 
 from gridrounds.llm import labelled, wordscan
 
@@ -63,7 +64,7 @@ def context_table(docs: DataFrame) -> np.ndarray:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = np.zeros(BUCKETS * DIMS)
         for batch in batches:
-            for _, _, part in wordscan.chunks(batch.column(0).to_pylist()):
+            for _, _, part in wordscan.arrow_chunks(batch.column(0)):
                 add_contexts(table, part)
         rows = np.rint(table.reshape(BUCKETS, DIMS)).astype(np.int64)
         full = np.flatnonzero(rows.any(1))
@@ -147,7 +148,7 @@ class Network:
 def _inputs(docs: DataFrame, table: np.ndarray) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for begin, end, part in wordscan.chunks(batch.column(1).to_pylist()):
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 x = pooled(part, table)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(x.tolist(), pa.list_(pa.float64()))], ["label", "x"])
 
@@ -167,7 +168,7 @@ def score(docs: DataFrame, table: np.ndarray, network: Network) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for begin, end, part in wordscan.chunks(batch.column(1).to_pylist()):
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(network.predict(pooled(part, table)))], ["doc_id", "score"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double")
@@ -180,13 +181,12 @@ def classify(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROW
 
 
 def keep_documents(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
-    """The rows of docs that score at least the threshold, all columns as they were."""
+    """The rows of docs that score at least the threshold, all columns as they were; only the text goes to Python and only the verdict comes back."""
     table, network = train(docs, labels, rows)
-    at = docs.columns.index(text_col)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for begin, end, part in wordscan.chunks(batch.column(at).to_pylist()):
-                yield batch.slice(begin, end - begin).filter(pa.array(network.predict(pooled(part, table)) >= threshold))
+    def verdicts(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for column in columns:
+            kept = [network.predict(pooled(part, table)) >= threshold for _, _, part in wordscan.arrow_chunks(column)]
+            yield pa.array(np.concatenate([np.zeros(0, bool), *kept]))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.filter(F.arrow_udf(verdicts, "boolean", ArrowUDFType.SCALAR_ITER)(F.col(text_col)))

@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.functions import ArrowUDFType
 
 from gridrounds.llm import wordscan
 
@@ -131,8 +132,8 @@ def repetition(docs: DataFrame, min_repeat: int = 8, id_col: str = "doc_id", tex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            for begin, end, part in wordscan.chunks(texts):
+            ids = batch.column(0)
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 found = measure(part, min_repeat)
                 yield pa.RecordBatch.from_arrays([ids.slice(begin, end - begin), *(pa.array(v.astype(np.int64)) for v in found.values())], ["doc_id", *found])
 
@@ -152,15 +153,15 @@ def quality_rules(docs: DataFrame, min_repeat: int = 8, max_covered: float = 0.3
 
 
 def keep_documents(docs: DataFrame, min_repeat: int = 8, max_covered: float = 0.3, max_longest: int = 100, text_col: str = "text") -> DataFrame:
-    """The rows of docs that the rules keep, all columns as they were; judged where they are read, nothing shuffled."""
-    at = docs.columns.index(text_col)
+    """The rows of docs that the rules keep, all columns as they were; only the text goes to Python and only the verdict comes back."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for begin, end, part in wordscan.chunks(batch.column(at).to_pylist()):
+    def verdicts(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for column in columns:
+            kept = [np.zeros(0, bool)]
+            for _, _, part in wordscan.arrow_chunks(column):
                 m = measure(part, min_repeat)
                 n = m["n_words"]
-                kept = (n >= 50) & (100 * m["n_repeat_words"] <= 50 * n) & (m["covered_words"] <= max_covered * n) & (m["longest_repeat"] <= max_longest)
-                yield batch.slice(begin, end - begin).filter(pa.array(kept))
+                kept.append((n >= 50) & (100 * m["n_repeat_words"] <= 50 * n) & (m["covered_words"] <= max_covered * n) & (m["longest_repeat"] <= max_longest))
+            yield pa.array(np.concatenate(kept))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.filter(F.arrow_udf(verdicts, "boolean", ArrowUDFType.SCALAR_ITER)(F.col(text_col)))

@@ -58,7 +58,7 @@ def _share_table(rows: DataFrame, only: np.ndarray | None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             labels = batch.column(0).to_numpy(zero_copy_only=False)
-            for begin, end, part in wordscan.chunks(batch.column(1).to_pylist()):
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 terms, owner = distinct_terms(part)
                 if only is not None:
                     at = np.minimum(np.searchsorted(only, terms), len(only) - 1)
@@ -166,7 +166,7 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for begin, end, part in wordscan.chunks(batch.column(2).to_pylist()):
+            for begin, end, part in wordscan.arrow_chunks(batch.column(2)):
                 x, total, words = inputs_of(part, terms)
                 yield pa.RecordBatch.from_arrays([batch.column(i).slice(begin, end - begin) for i in (0, 1)] + [pa.array(total), pa.array(words), pa.array([r.tobytes() for r in x.astype(np.float32)], pa.binary())], ["doc_id", "label", "total", "words", "x"])
 
@@ -182,7 +182,7 @@ def score(docs: DataFrame, terms: np.ndarray, chain: Chain) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for begin, end, part in wordscan.chunks(batch.column(1).to_pylist()):
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 p = chain.predict(inputs_of(part, terms)[0])
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), *(pa.array(np.ascontiguousarray(c)) for c in p.T)], ["doc_id", *names])
 

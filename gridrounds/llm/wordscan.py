@@ -14,10 +14,12 @@ from dataclasses import dataclass
 from functools import lru_cache
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 BASE = np.uint64(0x9E3779B97F4A7C15)
 SPACES = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)
-CHUNK_CHARS = 1_500_000
+CHUNK_CHARS = 600_000
 _TABLE = 0x110000
 
 
@@ -129,6 +131,17 @@ def chunks(texts: list[str | None], most: int = CHUNK_CHARS) -> Iterator[tuple[i
         yield begin, len(texts), [t or "" for t in texts[begin:]]
 
 
+def arrow_chunks(column: pa.Array, most: int = CHUNK_CHARS) -> Iterator[tuple[int, int, list[str]]]:
+    """As chunks, from an Arrow column: only one run of texts at a time becomes Python strings."""
+    sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    upto = np.concatenate([[0], np.cumsum(sizes)])
+    begin = 0
+    while begin < len(sizes):
+        end = max(begin + 1, int(np.searchsorted(upto, upto[begin] + most, "right")) - 1)
+        yield begin, end, [t or "" for t in column.slice(begin, end - begin).to_pylist()]
+        begin = end
+
+
 def segment_reduce(op: np.ufunc, values: np.ndarray, first: np.ndarray, empty) -> np.ndarray:
     """op over values[first[i]:first[i+1]] for each i; `empty` where there is none."""
     out = np.full(len(first) - 1, empty, values.dtype)

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from gridrounds import rounds as R
 from gridrounds.buffer import BlockBuffer, KeptBlocks, is_one_of, priorities
-from gridrounds.cost import PRESETS, BandwidthProfile, Frontier, choose_access, dense_cost, frontier_stats, record_sizes, sparse_cost
+from gridrounds.cost import PRESETS, BandwidthProfile, Frontier, choose_access, dense_cost, frontier_stats, record_sizes
 from gridrounds.prep import GridGraph
 from gridrounds.programs import VertexProgram
 from gridrounds.session import pinned, scratch_path
@@ -124,10 +124,10 @@ class Run:
             else:
                 advanced, hits, saved = 0, 0, 0
                 if pair and not last:
-                    state, frontier_is, counts = self.dense_pair(state, senders, frontier_is, price, spent, began, (active, active_edges))
+                    state, frontier_is, counts = self.dense_pair(state, senders, frontier_is, price, spent, began, (active, active_edges), decided)
                     active, active_edges, served = counts["changed"], counts["edges"], False
                     continue
-                state, counts, hits, saved = self.dense_round(state, senders, frontier_is)
+                state, counts, hits, saved = self.dense_round(state, senders, frontier_is, decided)
             self.round += 1
             self.keep(state)
             sparse = price["choice"] == "sparse"
@@ -194,26 +194,33 @@ class Run:
             self.o.buffer.use(k)
         return edges.filter(~is_one_of(sorted(self.kept.keys))).unionByName(self.kept.frame), len(self.kept.keys), saved
 
-    def idle_filter(self, edges: DataFrame, senders: DataFrame) -> DataFrame:
-        if not self.o.skip_idle_blocks:
-            return edges
-        rows = [r[0] for r in senders.select("iv").distinct().collect()]
-        return edges.filter(F.col("src_iv").isin(rows)) if rows else edges.filter(F.lit(False))
+    def idle_filter(self, edges: DataFrame, found: Frontier | None) -> tuple[DataFrame, list[int] | None]:
+        """Edges without the rows of blocks that hold no active source; and the rows that are left."""
+        if not self.o.skip_idle_blocks or found is None:
+            return edges, None
+        rows = [i[0] for i in found.intervals]
+        return (edges.filter(F.col("src_iv").isin(rows)) if rows else edges.filter(F.lit(False))), rows
 
-    def dense_round(self, state: DataFrame, senders: DataFrame, frontier_is) -> tuple[DataFrame, dict, int, int]:
+    def edges_in(self, rows: list[int] | None, kind: str = "") -> int:
+        return sum(b.edges for b in self.grid.blocks if (rows is None or b.src_iv in rows) and (not kind or b.kind == kind))
+
+    def dense_round(self, state: DataFrame, senders: DataFrame, frontier_is, found: Frontier | None) -> tuple[DataFrame, dict, int, int]:
         """One full pass without pushing ahead."""
         edges, hits, saved = self.full_edges()
-        acc = R.combined(self.program, self.parts(self.idle_filter(edges, senders), senders))
+        edges, rows = self.idle_filter(edges, found)
+        saved = max(saved, self.grid.m - self.edges_in(rows))
+        acc = R.combined(self.program, self.parts(edges, senders))
         state, counts = self.store(R.applied(self.program, state, acc, frontier_is))
         self.ahead = None
         return state, counts, hits, saved
 
-    def dense_pair(self, state: DataFrame, senders: DataFrame, frontier_is, price: dict, spent: int, began: float, active: tuple[int, int]) -> tuple[DataFrame, object, dict]:
+    def dense_pair(self, state: DataFrame, senders: DataFrame, frontier_is, price: dict, spent: int, began: float, active: tuple[int, int], found: Frontier | None) -> tuple[DataFrame, object, dict]:
         """Two rounds: a full pass that also serves the next round from leading and diagonal blocks, then the trailing blocks alone."""
         grid, sizes, values = self.grid, self.sizes, self.sizes.n * self.sizes.value
         before = priorities(grid.index(), senders) if self.o.buffer is not None else {}
         edges, hits, saved = self.full_edges()
-        edges = self.idle_filter(edges, senders)
+        edges, rows = self.idle_filter(edges, found)
+        saved = max(saved, grid.m - self.edges_in(rows))
         if self.o.schedule == "wave":
             state, counts, ahead, held = self.first_wave(state, senders, frontier_is, edges)
         else:
@@ -226,7 +233,7 @@ class Run:
                     self.o.buffer.offer((b.src_iv, b.dst_iv), self.edge_bytes(b.edges), before.get((b.src_iv, b.dst_iv), 0))
             self.o.buffer.update(priorities(grid.index(), state.filter("changed")))
             self.kept.hold(grid.edges(self.program.weighted), set(self.o.buffer.kept))
-        self.note(**price, half=1, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(grid.m - saved), write_bytes=values, edges_read=grid.m - saved, edges_advanced=grid.m - grid.trailing if counts["changed"] else 0, buffer_hits=hits, decision_us=spent, seconds=time.perf_counter() - began)
+        self.note(**price, half=1, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(grid.m - saved), write_bytes=values, edges_read=grid.m - saved, edges_advanced=self.edges_in(rows, "leading") + self.edges_in(rows, "diagonal") if counts["changed"] else 0, buffer_hits=hits, decision_us=spent, seconds=time.perf_counter() - began)
         self.ahead = None
         if not counts["changed"]:
             for frame in held:
@@ -234,17 +241,21 @@ class Run:
             return state, F.lit(False), counts
         began = time.perf_counter()
         changed = state.filter("changed")
-        trailing = grid.edges(self.program.weighted).filter("src_iv > dst_iv")
+        trailing = grid.trailing_edges(self.program.weighted)
         keys = [(b.src_iv, b.dst_iv) for b in grid.blocks if b.kind == "trailing" and b.edges]
         hit = [k for k in keys if self.o.buffer is not None and self.o.buffer.use(k)]
         if hit:
             trailing = trailing.filter(~is_one_of(hit)).unionByName(self.kept.frame.filter("src_iv > dst_iv"))
+        idle = 0
+        if rows is not None:  # rows of blocks that the first half passed over have served nothing yet
+            late = grid.edges(self.program.weighted).filter("src_iv <= dst_iv").filter(~F.col("src_iv").isin(rows) if rows else F.lit(True))
+            trailing, idle = trailing.select(late.columns).unionByName(late), grid.m - grid.trailing - self.edges_in(rows, "leading") - self.edges_in(rows, "diagonal")
         acc = R.combined(self.program, [R.messages(self.program, trailing, changed), *ahead])
         active = (counts["changed"], counts["edges"])
         state, counts = self.store(R.applied(self.program, state, acc, F.col("changed")))
         for frame in held:
             frame.unpersist()
-        reads = grid.trailing - sum(b.edges for b in grid.blocks if (b.src_iv, b.dst_iv) in hit)
+        reads = grid.trailing + idle - sum(b.edges for b in grid.blocks if (b.src_iv, b.dst_iv) in hit)
         self.round += 1
         self.keep(state)
         self.note(choice="dense", half=2, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(reads), write_bytes=values, edges_read=reads, buffer_hits=len(hit), seconds=time.perf_counter() - began)
@@ -300,6 +311,3 @@ def run(program: VertexProgram, grid: GridGraph, options: Options | None = None,
 def modelled_saving_us(result: RunResult) -> int:
     """Modelled seconds saved by choosing, against the dearer way, over the rounds that were priced."""
     return sum(abs(r["dense_us"] - r["sparse_us"]) for r in result.rows if r["dense_us"] and r["sparse_us"])
-
-
-__all__ = ["LEDGER", "Options", "Run", "RunResult", "modelled_saving_us", "run", "sparse_cost"]

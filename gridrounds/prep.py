@@ -49,11 +49,27 @@ class GridGraph:
     weighted: bool = True
     cuts: tuple[int, ...] = ()
     blocks: tuple[Block, ...] = field(default=(), repr=False)
+    source_copy: str | None = None  # a second copy, by source, for reads of active edges
+    secondary: str | None = None  # a stored copy of the trailing edges
 
     def edges(self, weight: bool = True) -> DataFrame:
         read = self.spark.read.schema(EDGE_SCHEMA).parquet(f"{self.path}/edges")
         return read if weight else read.drop("w")
 
+    def active_edges(self, weight: bool = True) -> DataFrame:
+        """Edges for reads by source: the copy by source, if there is one."""
+        if self.source_copy is None:
+            return self.edges(weight)
+        read = self.spark.read.schema("src long, dst long, w long, src_iv int, dst_iv int").parquet(self.source_copy)
+        return read.select("src", "dst", "w", "dst_iv", "src_iv") if weight else read.select("src", "dst", "dst_iv", "src_iv")
+
+    def trailing_edges(self, weight: bool = True) -> DataFrame:
+        """Edges whose source interval comes after the destination's: the stored copy, or the grid's own blocks."""
+        if self.secondary is None:
+            return self.edges(weight).filter("src_iv > dst_iv")
+        read = self.spark.read.schema(EDGE_SCHEMA).parquet(self.secondary)
+        return read if weight else read.drop("w")
+
     def degrees(self) -> DataFrame:
         return self.spark.read.schema("vid long, iv int, out_deg long, in_deg long").parquet(f"{self.path}/degrees")
 
@@ -177,6 +193,28 @@ def build_grid(edges: DataFrame, n: int, path: str | None = None, p: int = 4, cu
     return grid
 
 
+def build_two_copies(edges: DataFrame, n: int, p: int = 4) -> GridGraph:
+    """The grid and a second copy of the edges by source, both sorted."""
+    grid = build_grid(edges, n, p=p)
+    write_blocks(blocked(edges, n, p), f"{grid.path}/by_source", sort=("src", "dst"), by=("src_iv", "dst_iv"))
+    grid.source_copy = f"{grid.path}/by_source"
+    return grid
+
+
+def build_unsorted(edges: DataFrame, n: int, p: int = 4, secondary: str = "copy") -> GridGraph:
+    """One unsorted copy; trailing edges stored once more, or as a view of it."""
+    spark = edges.sparkSession
+    path = scratch_path(spark, "unsorted")
+    blocks = blocked(edges, n, p)
+    write_blocks(blocks, f"{path}/edges", sort=())
+    if secondary == "copy":
+        write_blocks(blocks.filter("src_iv > dst_iv"), f"{path}/secondary", sort=())
+    stored = spark.read.schema(EDGE_SCHEMA).parquet(f"{path}/edges")
+    degrees(stored, vertices_of(spark, n)).withColumn("iv", interval_of(F.col("vid"), n, p)).select("vid", "iv", "out_deg", "in_deg").write.parquet(f"{path}/degrees")
+    stats = tuple(Block(**r.asDict()) for r in block_stats(stored).collect())
+    return GridGraph(spark, path, n, sum(b.edges for b in stats), p, True, (), stats, secondary=f"{path}/secondary" if secondary == "copy" else None)
+
+
 def open_grid(spark: SparkSession, path: str) -> GridGraph:
     """An existing grid; nothing is computed again."""
     meta = json.loads(spark.read.text(f"{path}/meta").first()[0])

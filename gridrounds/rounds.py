@@ -39,7 +39,7 @@ def sources(program: VertexProgram, state: DataFrame) -> DataFrame:
 
 def load_active(grid: GridGraph, frontier: Frontier, weight: bool = True) -> DataFrame:
     """Edges that can belong to active vertices, by literal predicates; the join with the frontier drops the rest."""
-    return grid.edges(weight).filter(access_predicate(frontier))
+    return grid.active_edges(weight).filter(access_predicate(frontier))
 
 
 def messages(program: VertexProgram, edges: DataFrame, senders: DataFrame, ahead: bool = False) -> DataFrame:

@@ -88,7 +88,10 @@ def interval_of(vid: Column, n: int, p: int, cuts: tuple[int, ...] | list[int] =
     """Interval of a vertex: equal widths, or the cut points given (the first ids of intervals 1, 2, ...)."""
     if cuts:
         return sum((vid >= c).cast("int") for c in cuts)
-    return F.floor(vid * p / F.lit(max(n, 1))).cast("int") if n < (1 << 40) else F.least(F.floor(vid / F.lit(max(1, -(-n // p)))), F.lit(p - 1)).cast("int")
+    n = max(n, 1)
+    if n * p < 1 << 62:
+        return F.call_function("div", vid * p, F.lit(n).cast("long")).cast("int")
+    return F.least(F.call_function("div", vid, F.lit(-(-n // p)).cast("long")), F.lit(p - 1)).cast("int")
 
 
 def balanced_cuts(degrees: DataFrame, n: int, p: int, stripes: int = 4096) -> list[int]:

@@ -168,17 +168,17 @@ class Run:
 
     def sparse_round(self, state: DataFrame, senders: DataFrame, frontier_is, found: Frontier, last: bool) -> tuple[DataFrame, dict, int]:
         """Reads the active edges only; then pushes ahead from them for senders that changed again."""
-        weight = self.program.weighted
         push = self.o.advance and not last
-        loaded = R.load_active(self.grid, found, weight)
-        if push:  # only edges of senders are worth holding
-            loaded = loaded.join(senders.select(F.col("vid").alias("src")), "src", "left_semi").select("src", "dst", *(["w"] if weight else [])).persist(StorageLevel.DISK_ONLY)
-        acc = R.combined(self.program, self.parts(loaded, senders))
+        loaded = R.with_sources(self.program, R.load_active(self.grid, found, self.program.weighted), senders)
+        if push:
+            loaded = loaded.persist(StorageLevel.DISK_ONLY)
+        acc = R.combined(self.program, [R.sent(self.program, loaded), *([self.ahead] if self.ahead is not None else [])])
         state, counts = self.store(R.applied(self.program, state, acc, frontier_is))
         self.ahead, advanced = None, 0
         if push and counts["again_edges"]:
-            again = state.filter("changed and sent")
-            self.ahead = pinned(R.combined(self.program, [R.messages(self.program, loaded, again, ahead=True)]).select(F.col("vid").alias("dst"), F.col("acc").alias("msg")))
+            edges = loaded.select("src", "dst", *(["w"] if self.program.weighted else []))
+            again = R.messages(self.program, edges, state.filter("changed and sent"), ahead=True)
+            self.ahead = pinned(R.combined(self.program, [again]).select(F.col("vid").alias("dst"), F.col("acc").alias("msg")))
             advanced = counts["again_edges"]
         if push:
             loaded.unpersist()

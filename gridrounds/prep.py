@@ -5,8 +5,10 @@ from __future__ import annotations
 import json
 import math
 import time
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import asdict, dataclass, field
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -185,11 +187,14 @@ def build_grid(edges: DataFrame, n: int, path: str | None = None, p: int = 4, cu
     path = path or scratch_path(spark, "grid")
     write_blocks(blocked(edges, n, p, cuts), f"{path}/edges", salts=salts)
     stored = spark.read.schema(EDGE_SCHEMA).parquet(f"{path}/edges")
-    deg = degrees(stored, vertices_of(spark, n)).withColumn("iv", interval_of(F.col("vid"), n, p, cuts))
-    deg.select("vid", "iv", "out_deg", "in_deg").write.parquet(f"{path}/degrees")
+    jobs = [lambda: degrees(stored, vertices_of(spark, n)).select("vid", interval_of(F.col("vid"), n, p, cuts).alias("iv"), "out_deg", "in_deg").write.parquet(f"{path}/degrees")]
     if index:
-        index_of(stored).write.parquet(f"{path}/index")
-    stats = [Block(**r.asDict()) for r in block_stats(stored).orderBy("dst_iv", "src_iv").collect()]
+        jobs.append(lambda: index_of(stored).write.parquet(f"{path}/index"))
+    with ThreadPoolExecutor(3) as pool:  # independent passes over the stored blocks
+        waiting = [pool.submit(inheritable_thread_target(spark)(job)) for job in jobs]
+        stats = [Block(**r.asDict()) for r in block_stats(stored).orderBy("dst_iv", "src_iv").collect()]
+        for w in waiting:
+            w.result()
     grid = GridGraph(spark, path, n, sum(b.edges for b in stats), p, True, tuple(cuts), tuple(stats))
     meta = {"n": n, "m": grid.m, "p": p, "cuts": list(cuts), "blocks": [asdict(b) for b in stats]}
     spark.createDataFrame([(json.dumps(meta),)], "value string").coalesce(1).write.text(f"{path}/meta")

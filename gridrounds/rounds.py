@@ -42,11 +42,21 @@ def load_active(grid: GridGraph, frontier: Frontier, weight: bool = True) -> Dat
     return grid.active_edges(weight).filter(access_predicate(frontier))
 
 
+def with_sources(program: VertexProgram, edges: DataFrame, senders: DataFrame) -> DataFrame:
+    """Edges of the senders, the senders' values beside them."""
+    return edges.join(sources(program, senders), "src")
+
+
+def sent(program: VertexProgram, joined: DataFrame, ahead: bool = False) -> DataFrame:
+    """(dst, msg) for edges that carry their source's values."""
+    send = program.ahead_message if ahead and program.ahead_message else program.message
+    weight = F.col("w") if "w" in joined.columns else F.lit(None).cast("bigint")
+    return joined.select("dst", send(values_of(program, "s_"), weight, F.col("__deg")).cast(program.acc).alias("msg"))
+
+
 def messages(program: VertexProgram, edges: DataFrame, senders: DataFrame, ahead: bool = False) -> DataFrame:
     """(dst, msg) for every edge of a sender."""
-    send = program.ahead_message if ahead and program.ahead_message else program.message
-    weight = F.col("w") if "w" in edges.columns else F.lit(None).cast("bigint")
-    return edges.join(sources(program, senders), "src").select("dst", send(values_of(program, "s_"), weight, F.col("__deg")).cast(program.acc).alias("msg"))
+    return sent(program, with_sources(program, edges, senders), ahead)
 
 
 def combined(program: VertexProgram, parts: list[DataFrame]) -> DataFrame:

@@ -1,42 +1,41 @@
 """User-defined functions of every kind Spark offers, on the edges; for programs that Columns cannot express."""
 
-from __future__ import annotations
-
 from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import LongType, StructField, StructType
 
 from gridrounds import graphs, oracles, prep
 
 G1 = oracles.edges("copurchase")
 
 
-@F.udf("long")
+@F.udf(LongType())
 def damped(w: int) -> int:
     """A row at a time; for comparison only."""
     return w * 85 // 100
 
 
-@F.udf("long", useArrow=True)
+@F.udf(LongType(), useArrow=True)
 def damped_arrow(w: int) -> int:
     return w * 85 // 100
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def damped_batch(w: pd.Series) -> pd.Series:
     return w * 85 // 100
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def least_sum(w: pd.Series, src: pd.Series) -> int:
     """Grouped aggregate: least of source and weight together."""
     return int((w + src).min())
 
 
-@udtf(returnType="first: bigint, last: bigint, vertices: bigint")
+@udtf(returnType=StructType([StructField(n, LongType()) for n in ("first", "last", "vertices")]))
 class RunRanges:
     """Ranges of consecutive ids of an ordered table, one partition at a time."""
 

@@ -25,7 +25,7 @@ from gridrounds.session import pinned, scratch_path
 
 LEDGER = (
     "round int, choice string, half int, active bigint, active_edges bigint, seq_bytes bigint, ran_bytes bigint, dense_us bigint, sparse_us bigint, "
-    "read_bytes bigint, write_bytes bigint, edges_read bigint, edges_advanced bigint, buffer_hits int, decision_us bigint, seconds double"
+    "read_bytes bigint, write_bytes bigint, edges_read bigint, edges_advanced bigint, buffer_hits int, decision_us bigint, physical_bytes bigint, seconds double"
 )
 FIELDS = [c.split()[0] for c in LEDGER.split(", ")]
 
@@ -79,6 +79,7 @@ class Run:
         self.round = 0
         self.cap = min(x for x in (options.max_rounds, program.rounds, 10_000) if x is not None)
         self._versions: list[str] = []
+        self.input_seen = self.input_bytes()
 
     # state ------------------------------------------------------------------
     def store(self, state: DataFrame) -> tuple[DataFrame, dict]:
@@ -97,12 +98,22 @@ class Run:
             old.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(old, True)
         return self.spark.read.schema(R.state_schema(self.program)).parquet(path), seen.get
 
+    def input_bytes(self) -> int:
+        """Bytes that executors have read from storage so far, by Spark's own count (its listener may lag a little)."""
+        found = self.spark.sparkContext._jsc.sc().statusStore().executorList(False)
+        return sum(found.apply(i).totalInputBytes() for i in range(found.size()))
+
     def note(self, **values) -> None:
-        self.rows.append({f: 0 for f in FIELDS} | {"round": self.round, "choice": "", "seconds": 0.0} | values)
+        now = self.input_bytes()
+        self.rows.append({f: 0 for f in FIELDS} | {"round": self.round, "choice": "", "seconds": 0.0, "physical_bytes": max(0, now - self.input_seen)} | values)
+        self.input_seen = now
 
     # rounds -----------------------------------------------------------------
-    def parts(self, edges: DataFrame, senders: DataFrame) -> list[DataFrame]:
-        own = [R.messages(self.program, edges, senders)]
+    def applied(self, state: DataFrame, acc: DataFrame, sent) -> DataFrame:
+        return R.applied(self.program, state, acc, sent, self.grid.n)
+
+    def parts(self, edges: DataFrame, senders: DataFrame, rows: int) -> list[DataFrame]:
+        own = [R.messages(self.program, edges, senders, rows=rows)]
         return own + ([self.ahead] if self.ahead is not None else [])
 
     def edge_bytes(self, edges: int) -> int:
@@ -120,14 +131,14 @@ class Run:
             pair = price["choice"] == "dense" and self.o.advance and self.o.pairs
             last = self.round + 1 >= self.cap
             if price["choice"] == "sparse":
-                state, counts, advanced = self.sparse_round(state, senders, frontier_is, decided, last)
+                state, counts, advanced = self.sparse_round(state, senders, frontier_is, decided, last, active)
             else:
                 advanced, hits, saved = 0, 0, 0
                 if pair and not last:
                     state, frontier_is, counts = self.dense_pair(state, senders, frontier_is, price, spent, began, (active, active_edges), decided)
                     active, active_edges, served = counts["changed"], counts["edges"], False
                     continue
-                state, counts, hits, saved = self.dense_round(state, senders, frontier_is, decided)
+                state, counts, hits, saved = self.dense_round(state, senders, frontier_is, decided, active)
             self.round += 1
             self.keep(state)
             sparse = price["choice"] == "sparse"
@@ -166,18 +177,18 @@ class Run:
         before = Window.partitionBy("iv").orderBy("vid").rowsBetween(Window.unboundedPreceding, -1)
         return self.grid.degrees().select("vid", F.coalesce(F.sum("out_deg").over(before), F.lit(0)).alias("offset"))
 
-    def sparse_round(self, state: DataFrame, senders: DataFrame, frontier_is, found: Frontier, last: bool) -> tuple[DataFrame, dict, int]:
+    def sparse_round(self, state: DataFrame, senders: DataFrame, frontier_is, found: Frontier, last: bool, active: int) -> tuple[DataFrame, dict, int]:
         """Reads the active edges only; then pushes ahead from them for senders that changed again."""
         push = self.o.advance and not last
-        loaded = R.with_sources(self.program, R.load_active(self.grid, found, self.program.weighted), senders)
+        loaded = R.with_sources(self.program, R.load_active(self.grid, found, self.program.weighted), senders, active)
         if push:
             loaded = loaded.persist(StorageLevel.DISK_ONLY)
         acc = R.combined(self.program, [R.sent(self.program, loaded), *([self.ahead] if self.ahead is not None else [])])
-        state, counts = self.store(R.applied(self.program, state, acc, frontier_is))
+        state, counts = self.store(self.applied(state, acc, frontier_is))
         self.ahead, advanced = None, 0
         if push and counts["again_edges"]:
             edges = loaded.select("src", "dst", *(["w"] if self.program.weighted else []))
-            again = R.messages(self.program, edges, state.filter("changed and sent"), ahead=True)
+            again = R.messages(self.program, edges, state.filter("changed and sent"), ahead=True, rows=counts["again"])
             self.ahead = pinned(R.combined(self.program, [again]).select(F.col("vid").alias("dst"), F.col("acc").alias("msg")))
             advanced = counts["again_edges"]
         if push:
@@ -204,13 +215,13 @@ class Run:
     def edges_in(self, rows: list[int] | None, kind: str = "") -> int:
         return sum(b.edges for b in self.grid.blocks if (rows is None or b.src_iv in rows) and (not kind or b.kind == kind))
 
-    def dense_round(self, state: DataFrame, senders: DataFrame, frontier_is, found: Frontier | None) -> tuple[DataFrame, dict, int, int]:
+    def dense_round(self, state: DataFrame, senders: DataFrame, frontier_is, found: Frontier | None, active: int) -> tuple[DataFrame, dict, int, int]:
         """One full pass without pushing ahead."""
         edges, hits, saved = self.full_edges()
         edges, rows = self.idle_filter(edges, found)
         saved = max(saved, self.grid.m - self.edges_in(rows))
-        acc = R.combined(self.program, self.parts(edges, senders))
-        state, counts = self.store(R.applied(self.program, state, acc, frontier_is))
+        acc = R.combined(self.program, self.parts(edges, senders, active))
+        state, counts = self.store(self.applied(state, acc, frontier_is))
         self.ahead = None
         return state, counts, hits, saved
 
@@ -222,9 +233,9 @@ class Run:
         edges, rows = self.idle_filter(edges, found)
         saved = max(saved, grid.m - self.edges_in(rows))
         if self.o.schedule == "wave":
-            state, counts, ahead, held = self.first_wave(state, senders, frontier_is, edges)
+            state, counts, ahead, held = self.first_wave(state, senders, frontier_is, edges, active[0])
         else:
-            state, counts, ahead, held = self.first_groups(state, senders, frontier_is, edges)
+            state, counts, ahead, held = self.first_groups(state, senders, frontier_is, edges, active[0])
         self.round += 1
         self.keep(state)
         if self.o.buffer is not None:
@@ -250,9 +261,9 @@ class Run:
         if rows is not None:  # rows of blocks that the first half passed over have served nothing yet
             late = grid.edges(self.program.weighted).filter("src_iv <= dst_iv").filter(~F.col("src_iv").isin(rows) if rows else F.lit(True))
             trailing, idle = trailing.select(late.columns).unionByName(late), grid.m - grid.trailing - self.edges_in(rows, "leading") - self.edges_in(rows, "diagonal")
-        acc = R.combined(self.program, [R.messages(self.program, trailing, changed), *ahead])
+        acc = R.combined(self.program, [R.messages(self.program, trailing, changed, rows=counts["changed"]), *ahead])
         active = (counts["changed"], counts["edges"])
-        state, counts = self.store(R.applied(self.program, state, acc, F.col("changed")))
+        state, counts = self.store(self.applied(state, acc, F.col("changed")))
         for frame in held:
             frame.unpersist()
         reads = grid.trailing + idle - sum(b.edges for b in grid.blocks if (b.src_iv, b.dst_iv) in hit)
@@ -261,15 +272,15 @@ class Run:
         self.note(choice="dense", half=2, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(reads), write_bytes=values, edges_read=reads, buffer_hits=len(hit), seconds=time.perf_counter() - began)
         return state, F.col("changed"), counts
 
-    def first_wave(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame]]:
+    def first_wave(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame, active: int) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame]]:
         """One job for the pass; blocks with source interval up to the destination's are held for the push ahead."""
         held = edges.filter("src_iv <= dst_iv").persist(StorageLevel.MEMORY_AND_DISK)
         both = held.unionByName(edges.filter("src_iv > dst_iv"))
-        acc = R.combined(self.program, self.parts(both, senders))
-        state, counts = self.store(R.applied(self.program, state, acc, frontier_is))
-        return state, counts, [R.messages(self.program, held, state.filter("changed"), ahead=True)], [held]
+        acc = R.combined(self.program, self.parts(both, senders, active))
+        state, counts = self.store(self.applied(state, acc, frontier_is))
+        return state, counts, [R.messages(self.program, held, state.filter("changed"), ahead=True, rows=counts["changed"])], [held]
 
-    def first_groups(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame]]:
+    def first_groups(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame, active: int) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame]]:
         """Column groups in order: one scan of a group serves this round, and the next from groups that are final; its own square is held.
 
         Blocks inside a group's square whose source comes later than the
@@ -286,11 +297,11 @@ class Run:
             column = edges.filter(F.col("dst_iv").isin(ivs))
             square = column.filter(group("src_iv") == k).persist(StorageLevel.MEMORY_AND_DISK)
             rest = column.filter(group("src_iv") != k)
-            acc = R.combined(program, [R.messages(program, square.unionByName(rest), senders), *([self.ahead] if self.ahead is not None else [])])
-            done = pinned(R.applied(program, state.filter(F.col("iv").isin(ivs)), acc, frontier_is))
+            acc = R.combined(program, [R.messages(program, square.unionByName(rest), senders, rows=active), *([self.ahead] if self.ahead is not None else [])])
+            done = pinned(self.applied(state.filter(F.col("iv").isin(ivs)), acc, frontier_is))
             if final is not None:
-                ahead.append(R.messages(program, rest.filter(group("src_iv") < k), final.filter("changed"), ahead=True))
-            ahead.append(R.messages(program, square.filter("src_iv <= dst_iv"), done.filter("changed"), ahead=True))
+                ahead.append(R.messages(program, rest.filter(group("src_iv") < k), final.filter("changed"), ahead=True, rows=self.grid.n))
+            ahead.append(R.messages(program, square.filter("src_iv <= dst_iv"), done.filter("changed"), ahead=True, rows=self.grid.n))
             held.append(square)
             final = done if final is None else final.unionByName(done)
         stored, counts = self.store(final)

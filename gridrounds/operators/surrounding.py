@@ -428,7 +428,7 @@ SQL: dict[str, str | None] = {
     "op_map": "SELECT user_id, event_type, (2 * count(*))::BIGINT AS doubled FROM events GROUP BY 1, 2",
     "op_json": """SELECT event_id, (props->>'$.k')::BIGINT AS k, (props->>'$.k')::BIGINT AS k2, '{"u":' || user_id || '}' AS j FROM events""",
     "op_struct": f"SELECT src, count(*)::BIGINT AS n FROM (SELECT src FROM ({G1}) UNION ALL SELECT dst FROM ({G1})) GROUP BY src",
-    "op_cosine": None,
+    "op_cosine": oracles.NEAREST.format(k=1),
     "op_sample": None,
     "op_salted_agg": f"SELECT dst, sum(w)::BIGINT AS total FROM ({G1}) GROUP BY dst",
 }

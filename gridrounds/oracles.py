@@ -47,6 +47,9 @@ EDGES = {
         SELECT s_nationkey + {_NR}, s_suppkey + {_NR} + {_NN} + {_NC}, 1 FROM supplier""",
 }
 EDGES["session_rev"] = f"SELECT dst AS src, src AS dst, w FROM ({EDGES['session']})"
+NEAREST = """WITH e AS (SELECT vec_id, label, list_transform(embedding, lambda x: x::DOUBLE) AS v FROM embeddings),
+d AS (SELECT a.vec_id AS src, b.vec_id AS dst, round(10000 * (1 - list_inner_product(a.v, b.v) / (sqrt(list_inner_product(a.v, a.v)) * sqrt(list_inner_product(b.v, b.v)))))::BIGINT AS w FROM e a JOIN e b ON a.label = b.label AND a.vec_id <> b.vec_id)
+SELECT src::BIGINT AS src, dst::BIGINT AS dst, w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS r FROM d) WHERE r <= {k}"""
 #: Vertices of a graph are 0 to its largest id.
 _SPAN = "v AS MATERIALIZED (SELECT range::BIGINT AS vid FROM range((SELECT max(greatest(src, dst)) + 1 FROM e)))"
 
@@ -98,9 +101,9 @@ def parents(graph: str, root: int = 0, rounds: int = 40) -> str:
     SELECT a.vid, a.dist, min(e.src)::BIGINT AS parent FROM f a LEFT JOIN (e JOIN f b ON b.vid = e.src) ON e.dst = a.vid AND b.dist + e.w = a.dist AND a.vid <> {root} GROUP BY a.vid, a.dist"""
 
 
-def ranks(graph: str, rounds: int = 5, symmetric: bool = False, dangling: bool = False) -> str:
+def ranks(graph: str, rounds: int = 5, symmetric: bool = False, dangling: bool = False, roots: tuple[int, ...] = ()) -> str:
     """Fixed-point ranks; with `dangling`, what vertices without edges hold is dealt to all in equal whole parts."""
-    spread = f"+ 85 * ((sum(CASE WHEN s.deg = 0 AND s.own THEN r.rank ELSE 0 END) OVER (PARTITION BY r.k)) // (SELECT count(*) FROM v)) // 100" if dangling else ""
+    base = f"CASE WHEN dst IN ({', '.join(map(str, roots))}) THEN {BASE} ELSE 0 END" if roots else str(BASE)
     if dangling:
         return f"""WITH RECURSIVE {_parts(graph, symmetric)}, {_SPAN}, d AS MATERIALIZED (SELECT v.vid, count(e.dst) AS deg FROM v LEFT JOIN e ON e.src = v.vid GROUP BY v.vid),
         s AS MATERIALIZED (SELECT e.src, e.dst, deg, false AS own FROM e JOIN d ON d.vid = e.src UNION ALL SELECT vid, vid, deg, true FROM d),
@@ -113,7 +116,7 @@ def ranks(graph: str, rounds: int = 5, symmetric: bool = False, dangling: bool =
     return f"""WITH RECURSIVE {_parts(graph, symmetric)}, {_SPAN}, d AS MATERIALIZED (SELECT src, count(*) AS deg FROM e GROUP BY src),
     s AS MATERIALIZED (SELECT e.src, e.dst, deg FROM e JOIN d ON d.src = e.src UNION ALL SELECT vid, vid, NULL FROM v),
     r(k, vid, rank) AS (SELECT 0, vid, {SCALE}::BIGINT FROM v UNION ALL
-      SELECT k + 1, dst, ({BASE} + (85 * got) // 100)::BIGINT FROM (
+      SELECT k + 1, dst, ({base} + (85 * got) // 100)::BIGINT FROM (
         SELECT r.k, s.dst, sum(coalesce(r.rank // s.deg, 0)) AS got FROM r JOIN s ON s.src = r.vid WHERE r.k < {rounds} GROUP BY r.k, s.dst))
     SELECT vid, rank FROM r WHERE k = {rounds}"""
 

@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridrounds import baselines, cost, engine, graphs, measures, oracles, prep, programs
-from gridrounds.buffer import BlockBuffer, priorities
-from gridrounds.cost import PRESETS, BandwidthProfile, Sizes
+from gridrounds.buffer import BlockBuffer
+from gridrounds.cost import BandwidthProfile, Sizes
 
 Query = Callable[[SparkSession, str], DataFrame]
 P = 4
@@ -375,6 +375,8 @@ def oracle_sql() -> dict[str, str]:
     found["sssp_multi"] = " UNION ALL ".join(f"SELECT {r}::BIGINT AS root, vid, dist FROM ({o.distances('copurchase', r)})" for r in (0, 7, 42))
     found["sssp_parent"] = o.parents("copurchase")
     found |= {"pr_copurchase": o.ranks("copurchase"), "cached_bsp_pr": o.ranks("copurchase"), "pr_web": o.ranks("web", symmetric=True), "pr_kron": o.ranks("kron"), "pr_trade_dangling": o.ranks("trade", dangling=True)}
+    found["pr_personal"] = o.ranks("copurchase", roots=(0, 1, 2))
+    found["edges_knn"] = o.NEAREST.format(k=5)
     found |= {"prd_copurchase": o.rank_deltas("copurchase", THETA), "prd_web": o.rank_deltas("web", THETA, symmetric=True)}
     found["interval_sizes"] = f"SELECT (vid * {P} // n)::INTEGER AS iv, count(*)::BIGINT AS vertices FROM (SELECT max(greatest(src, dst)) + 1 AS n FROM ({o.edges('copurchase')})), LATERAL (SELECT unnest(range(n)) AS vid) GROUP BY 1"
     found["grid_block_counts"] = o.blocked("copurchase", P) + " SELECT src_iv, dst_iv, count(*)::BIGINT AS edges, min(src)::BIGINT AS min_src, max(src)::BIGINT AS max_src FROM b GROUP BY 1, 2"
@@ -401,6 +403,3 @@ def oracle_sql() -> dict[str, str]:
     found["tiny6_trace"] = """SELECT * FROM (VALUES ('sparse', 1, 4::BIGINT, 2::BIGINT, '3,-,4,1,10,9'), ('sparse', 2, 2, 2, '3,11,4,1,4,5'), ('sparse', 3, 1, 1, '3,5,4,1,4,5'), ('sparse', 4, 0, 0, '3,5,4,1,4,5'),
         ('dense', 1, 7, 3, '3,-,4,1,10,9'), ('dense', 2, 4, 0, '3,11,4,1,4,5'), ('dense', 3, 7, 3, '3,5,4,1,4,5'), ('dense', 4, 4, 0, '3,5,4,1,4,5')) t(policy, round, edges_read, edges_advanced, dists)"""
     return found
-
-
-__all__ = ["PRESETS", "oracle_sql", "priorities", "queries"]

@@ -42,9 +42,20 @@ def load_active(grid: GridGraph, frontier: Frontier, weight: bool = True) -> Dat
     return grid.active_edges(weight).filter(access_predicate(frontier))
 
 
-def with_sources(program: VertexProgram, edges: DataFrame, senders: DataFrame) -> DataFrame:
-    """Edges of the senders, the senders' values beside them."""
-    return edges.join(sources(program, senders), "src")
+#: Most rows of a side that is sent to every executor; beyond it both sides are dealt by key and the vertices' side is hashed.
+BROADCAST_ROWS = 400_000
+
+
+def placed(side: DataFrame, rows: int | None) -> DataFrame:
+    """A vertex-keyed join side with the strategy that its counted rows allow; without a count, Spark decides."""
+    if rows is None:
+        return side
+    return F.broadcast(side) if rows <= BROADCAST_ROWS else side.hint("shuffle_hash")
+
+
+def with_sources(program: VertexProgram, edges: DataFrame, senders: DataFrame, rows: int | None = None) -> DataFrame:
+    """Edges of the senders, the senders' values beside them; no sort of the edges either way."""
+    return edges.join(placed(sources(program, senders), rows), "src")
 
 
 def sent(program: VertexProgram, joined: DataFrame, ahead: bool = False) -> DataFrame:
@@ -54,9 +65,9 @@ def sent(program: VertexProgram, joined: DataFrame, ahead: bool = False) -> Data
     return joined.select("dst", send(values_of(program, "s_"), weight, F.col("__deg")).cast(program.acc).alias("msg"))
 
 
-def messages(program: VertexProgram, edges: DataFrame, senders: DataFrame, ahead: bool = False) -> DataFrame:
+def messages(program: VertexProgram, edges: DataFrame, senders: DataFrame, ahead: bool = False, rows: int | None = None) -> DataFrame:
     """(dst, msg) for every edge of a sender."""
-    return sent(program, with_sources(program, edges, senders), ahead)
+    return sent(program, with_sources(program, edges, senders, rows), ahead)
 
 
 def combined(program: VertexProgram, parts: list[DataFrame]) -> DataFrame:
@@ -65,10 +76,10 @@ def combined(program: VertexProgram, parts: list[DataFrame]) -> DataFrame:
     return every.groupBy(F.col("dst").alias("vid")).agg(program.merge("msg").alias("acc"))
 
 
-def applied(program: VertexProgram, state: DataFrame, acc: DataFrame, sent: Column) -> DataFrame:
+def applied(program: VertexProgram, state: DataFrame, acc: DataFrame, sent: Column, rows: int | None = None) -> DataFrame:
     """The next state: new values, `sent` (was in the frontier of this round) and `changed`."""
     old = values_of(program)
-    joined = state.join(acc, "vid", "left")
+    joined = state.join(acc if rows is None or rows <= BROADCAST_ROWS else acc.hint("shuffle_hash"), "vid", "left")
     new = program.apply(old, F.col("acc"))
     touched = F.lit(True) if program.everyone else F.col("acc").isNotNull()
     fresh = {v: F.when(touched, new[v]).otherwise(F.col(v)).cast(t).alias(v) for v, t in program.values.items()}

@@ -36,18 +36,43 @@ def buffer_for(grid: prep.GridGraph, program: programs.VertexProgram, fraction:
     return BlockBuffer(int(grid.m * per_edge * fraction), evict) if fraction else None
 
 
-def systems(edges: DataFrame, n: int, program: programs.VertexProgram, p: int = P, **changes) -> dict[str, engine.RunResult]:
+class Layouts:
+    """The three systems' stored layouts of one graph, each built when first needed and used by all programs."""
+
+    def __init__(self, edges: DataFrame, n: int, p: int = P):
+        self.edges, self.n, self.p = edges, n, p
+        self._built: dict[str, prep.GridGraph] = {}
+
+    def of(self, system: str) -> prep.GridGraph:
+        build = {"ours": prep.build_grid, "state_only": prep.build_two_copies, "dependency_only": prep.build_unsorted}[system]
+        if system not in self._built:
+            self._built[system] = build(self.edges, self.n, p=self.p)
+        return self._built[system]
+
+
+def systems(layouts: Layouts, program: programs.VertexProgram) -> dict[str, engine.RunResult]:
     """One run of each compared system."""
-    o = replace(OPTIONS, **changes)
-    grid = prep.build_grid(edges, n, p=p)
-    common = {"profile": o.profile, "run_bytes": o.run_bytes, "max_rounds": o.max_rounds}
+    ours = layouts.of("ours")
     return {
-        "ours": engine.run(program, grid, replace(o, buffer=buffer_for(grid, program))),
-        "state_only": baselines.state_only(program, edges, n, p, **common),
-        "dependency_only": baselines.dependency_only(program, edges, n, p, **common),
+        "ours": engine.run(program, ours, replace(OPTIONS, buffer=buffer_for(ours, program))),
+        "state_only": engine.run(program, layouts.of("state_only"), replace(OPTIONS, policy="adaptive", advance=False)),
+        "dependency_only": engine.run(program, layouts.of("dependency_only"), replace(OPTIONS, policy="dense")),
     }
 
 
+def runs_by_program(spark: SparkSession, sf_dir: str, graph: str, algos: tuple[str, ...] = tuple(PROGRAMS)):
+    """(algo, {system: run}) for each program on a graph; layouts are shared between programs."""
+    kept: dict[bool, Layouts] = {}
+    for algo in algos:
+        make, symmetric = PROGRAMS[algo]
+        symmetric = symmetric or graph in ("web", "web_union")
+        if symmetric not in kept:
+            kept[symmetric] = Layouts(*prepared(spark, sf_dir, graph, symmetric))
+        yield algo, systems(kept[symmetric], make())
+    for layouts in kept.values():
+        layouts.edges.unpersist()
+
+
 def _table(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
@@ -61,40 +86,29 @@ def _io_seconds(run: engine.RunResult, bw: BandwidthProfile) -> float:
     return ran / bw.random_read + (run.total("read_bytes") - ran) / bw.seq_read + run.total("write_bytes") / bw.seq_write
 
 
-def overall_time(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = FIVE, algos: tuple[str, ...] = tuple(PROGRAMS)) -> DataFrame:
-    """Measured and modelled I/O seconds of every program, graph and system; speedup of ours in modelled I/O."""
+def overall_time(spark: SparkSession, sf_dir: str, graph: str = "copurchase", algos: tuple[str, ...] = tuple(PROGRAMS)) -> DataFrame:
+    """Measured and modelled I/O seconds of every program and system on one graph; speedup of ours in modelled I/O."""
     rows = []
-    for graph in names:
-        for algo in algos:
-            make, symmetric = PROGRAMS[algo]
-            edges, n = prepared(spark, sf_dir, graph, symmetric or graph in ("web", "web_union"))
-            runs = systems(edges, n, make())
-            ours = _io_seconds(runs["ours"], OPTIONS.profile)
-            rows += [(graph, algo, name, run.rounds, _seconds(run), _io_seconds(run, OPTIONS.profile), _io_seconds(run, OPTIONS.profile) / max(ours, 1e-12)) for name, run in runs.items()]
-            edges.unpersist()
+    for algo, runs in runs_by_program(spark, sf_dir, graph, algos):
+        ours = _io_seconds(runs["ours"], OPTIONS.profile)
+        rows += [(graph, algo, name, run.rounds, _seconds(run), _io_seconds(run, OPTIONS.profile), _io_seconds(run, OPTIONS.profile) / max(ours, 1e-12)) for name, run in runs.items()]
     return _table(spark, rows, "graph string, algo string, system string, rounds int, seconds double, io_seconds double, ours_faster double")
 
 
 def runtime_breakdown(spark: SparkSession, sf_dir: str, graph: str = "copurchase") -> DataFrame:
     rows = []
-    for algo, (make, symmetric) in PROGRAMS.items():
-        edges, n = prepared(spark, sf_dir, graph, symmetric)
-        for name, run in systems(edges, n, make()).items():
+    for algo, runs in runs_by_program(spark, sf_dir, graph):
+        for name, run in runs.items():
             b = measures.breakdown(run, OPTIONS.profile.seq_read, OPTIONS.profile.random_read)
             rows.append((algo, name, b["io_share"], b["update_share"], b["other_share"]))
-        edges.unpersist()
     return _table(spark, rows, "algo string, system string, io_share double, update_share double, other_share double")
 
 
-def io_volume(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("copurchase", "web")) -> DataFrame:
+def io_volume(spark: SparkSession, sf_dir: str, graph: str = "copurchase") -> DataFrame:
     rows = []
-    for graph in names:
-        for algo, (make, symmetric) in PROGRAMS.items():
-            edges, n = prepared(spark, sf_dir, graph, symmetric or graph == "web")
-            runs = systems(edges, n, make())
-            rows += [(graph, algo, name, run.total("read_bytes"), run.total("write_bytes"), run.total("edges_read"), measures.io_ratio(runs["ours"], run)) for name, run in runs.items()]
-            edges.unpersist()
-    return _table(spark, rows, "graph string, algo string, system string, bytes_read long, bytes_written long, edges_read long, ratio double")
+    for algo, runs in runs_by_program(spark, sf_dir, graph):
+        rows += [(graph, algo, name, run.total("read_bytes"), run.total("write_bytes"), run.total("edges_read"), run.total("physical_bytes"), measures.io_ratio(runs["ours"], run)) for name, run in runs.items()]
+    return _table(spark, rows, "graph string, algo string, system string, bytes_read long, bytes_written long, edges_read long, physical_bytes long, ratio double")
 
 
 def preprocessing_time(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = FIVE) -> DataFrame:
@@ -143,17 +157,17 @@ def choice_overhead(spark: SparkSession, sf_dir: str, graph: str = "copurchase")
     return _table(spark, rows, "algo string, eval_seconds double, saved_io_seconds double")
 
 
-def buffering(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("web_union", "copurchase"), fraction: float = 0.25) -> DataFrame:
+def buffering(spark: SparkSession, sf_dir: str, graph: str = "web_union", fraction: float = 0.25, policies: tuple[str, ...] = ("none", "if_lower", "fifo", "all"), algos: tuple[str, ...] = ("PR", "CC", "SSSP")) -> DataFrame:
     rows = []
-    for graph in names:
-        for algo, (make, symmetric) in PROGRAMS.items():
-            edges, n = prepared(spark, sf_dir, graph, symmetric or graph == "web_union")
-            grid = prep.build_grid(edges, n, p=P)
-            for name in ("none", "if_lower", "always", "fifo", "lru", "all"):
-                buffer = None if name == "none" else buffer_for(grid, make(), fraction, name)
-                run = engine.run(make(), grid, replace(OPTIONS, policy="dense", buffer=buffer))
-                rows.append((graph, algo, name, _seconds(run), measures.io_bytes(run), run.total("buffer_hits"), buffer.evictions if buffer else 0))
-            edges.unpersist()
+    edges, n = prepared(spark, sf_dir, graph, True)
+    grid = prep.build_grid(edges, n, p=P)
+    for algo in algos:
+        make = PROGRAMS[algo][0]
+        for name in policies:
+            buffer = None if name == "none" else buffer_for(grid, make(), fraction, name)
+            run = engine.run(make(), grid, replace(OPTIONS, policy="dense", buffer=buffer))
+            rows.append((graph, algo, name, _seconds(run), measures.io_bytes(run), run.total("buffer_hits"), buffer.evictions if buffer else 0))
+    edges.unpersist()
     return _table(spark, rows, "graph string, algo string, buffer string, seconds double, bytes long, hits int, evictions int")
 
 
@@ -246,6 +260,13 @@ def rank_error(spark: SparkSession, sf_dir: str, graph: str = "copurchase") -> D
     return _table(spark, rows, "theta long, l1 double, linf double, top_overlap double")
 
 
-def queries() -> dict:
-    found = (overall_time, runtime_breakdown, io_volume, preprocessing_time, update_ablation, choice_per_round, choice_overhead, buffering, budget_sweep, interval_sweep, bandwidth_sweep, scale_sweep, order_sensitivity, choice_accuracy, rank_error)
-    return {f"exp_{f.__name__}": f for f in found}
+def _on(report: Callable[..., DataFrame], graph: str) -> Callable[[SparkSession, str], DataFrame]:
+    return lambda spark, sf_dir: report(spark, sf_dir, graph)
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    found = {f"exp_overall_{g}": _on(overall_time, g) for g in FIVE}
+    found |= {f"exp_io_volume_{g}": _on(io_volume, g) for g in ("copurchase", "web")}
+    found |= {f"exp_buffering_{g}": _on(buffering, g) for g in ("web_union", "copurchase")}
+    others = (runtime_breakdown, preprocessing_time, update_ablation, choice_per_round, choice_overhead, budget_sweep, interval_sweep, bandwidth_sweep, scale_sweep, order_sensitivity, choice_accuracy, rank_error)
+    return found | {f"exp_{f.__name__}": f for f in others}

@@ -10,7 +10,7 @@ under way never mix with those of the next.
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, Observation
@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from gridrounds import rounds as R
 from gridrounds.buffer import BlockBuffer, KeptBlocks, is_one_of, priorities
-from gridrounds.cost import PRESETS, BandwidthProfile, Frontier, choose_access, dense_cost, frontier_stats, record_sizes
+from gridrounds.cost import PRESETS, BandwidthProfile, Frontier, block_split, choose_access, dense_cost, frontier_stats, record_sizes
 from gridrounds.prep import GridGraph
 from gridrounds.programs import VertexProgram
 from gridrounds.session import pinned, scratch_path
@@ -41,6 +41,7 @@ class Options:
     profile: BandwidthProfile = PRESETS["hdd"]
     run_bytes: int = 4096
     contiguity: str = "id"
+    granularity: str = "vertex"  # block: every piece of a vertex's edges in a block is a read of its own
     amortise_pair: bool = False
     skip_idle_blocks: bool = False
     buffer: BlockBuffer | None = None
@@ -164,6 +165,8 @@ class Run:
         if active:
             frame = senders if o.contiguity == "id" else senders.join(self.source_offsets(), "vid")
             found = frontier_stats(frame, self.sizes.per_edge, o.run_bytes, o.contiguity)
+            if o.granularity == "block":
+                found = replace(found, **dict(zip(("seq", "ran"), block_split(senders, self.grid.index(), self.sizes.per_edge, o.run_bytes))))
         else:
             found = Frontier((), 0, 0)
         d = choose_access(found.seq, found.ran, self.sizes, o.profile, self.grid.trailing if o.amortise_pair else None)
@@ -314,8 +317,6 @@ class Run:
 
 def run(program: VertexProgram, grid: GridGraph, options: Options | None = None, **changes) -> RunResult:
     """Runs a program; options may be given as keywords."""
-    from dataclasses import replace
-
     return Run(program, grid, replace(options or Options(), **changes)).run()
 
 

@@ -114,3 +114,35 @@ def page_rank_delta(theta: int = 10_000_000, rounds: int = 20) -> VertexProgram:
         lambda old, new: new["delta"] != 0,
         everyone=True, rounds=rounds,
     )
+
+
+def pandas_program(name: str, combine: str, start: Callable[[Column, Column], tuple[Column, Column]], message: Callable, apply: Callable, rounds: int | None = None, weighted: bool = True) -> VertexProgram:
+    """A program over one bigint value whose message(value, w, degree) and apply(old, inbox) are functions of pandas Series.
+
+    For what Columns cannot say; batches travel by Arrow.  A vertex counts as
+    changed when its value differs.
+    """
+    import pandas as pd
+    from pyspark.sql.types import LongType
+
+    def send(value: pd.Series, w: pd.Series, degree: pd.Series) -> pd.Series:
+        return message(value, w, degree)
+
+    def take(old: pd.Series, inbox: pd.Series) -> pd.Series:
+        return apply(old, inbox)
+
+    send.__annotations__ = {"value": pd.Series, "w": pd.Series, "degree": pd.Series, "return": pd.Series}
+    take.__annotations__ = {"old": pd.Series, "inbox": pd.Series, "return": pd.Series}
+    send_udf, take_udf = F.pandas_udf(send, LongType()), F.pandas_udf(take, LongType())
+
+    def begin(vid: Column, degree: Column) -> tuple[Values, Column]:
+        value, active = start(vid, degree)
+        return {"value": value}, active
+
+    return VertexProgram(
+        name, {"value": "bigint"}, combine, begin,
+        lambda v, w, degree: send_udf(v["value"], w, degree),
+        lambda old, acc: {"value": take_udf(old["value"], acc)},
+        lambda old, new: ~new["value"].eqNullSafe(old["value"]),
+        rounds=rounds, weighted=weighted,
+    )

@@ -98,6 +98,16 @@ def pr_personal(spark: SparkSession, sf: str) -> DataFrame:
     return _algorithm("copurchase", lambda: programs.page_rank(5, roots=(0, 1, 2)), "rank")(spark, sf)
 
 
+def sssp_pandas(spark: SparkSession, sf: str) -> DataFrame:
+    """Shortest paths on the handoff graph by a program written with pandas; a large number stands for unreached."""
+    far = 1 << 60
+    program = programs.pandas_program(
+        "paths", "min", lambda vid, degree: (F.when(vid == 0, F.lit(0)).otherwise(F.lit(far)).cast("bigint"), vid == 0),
+        lambda value, w, degree: value + w, lambda old, inbox: old.where(inbox.isna() | (old <= inbox), inbox).astype("int64"),
+    )
+    return engine.run(program, grid_of(spark, sf, "handoff")).values.filter(F.col("value") < far).select("vid", F.col("value").alias("dist"))
+
+
 # preprocessing -----------------------------------------------------------
 def interval_sizes(spark: SparkSession, sf: str) -> DataFrame:
     edges = graphs.copurchase(spark, sf)
@@ -224,6 +234,7 @@ VARIANTS: dict[str, dict] = {
     "adaptive": {},
     "adaptive_half_pair": {"amortise_pair": True},
     "adaptive_offset_runs": {"contiguity": "offset"},
+    "adaptive_block_reads": {"granularity": "block"},
     "no_advance": {"advance": False},
     "dense_wave": {"policy": "dense"},
     "dense_column": {"policy": "dense", "schedule": "column"},
@@ -341,7 +352,7 @@ def queries() -> dict[str, Query]:
     found |= {f"edges_{g}": _edges_query(g) for g in GRAPH_NAMES}
     found["edges_knn"] = _edges_query("knn")
     for f in (
-        cc_sizes, sssp_multi, sssp_parent, pr_trade_dangling, pr_personal, interval_sizes, grid_block_counts, grid_index, degrees, degree_hist, block_mix, canonical_edges, densified_users, balanced_intervals,
+        cc_sizes, sssp_multi, sssp_parent, sssp_pandas, pr_trade_dangling, pr_personal, interval_sizes, grid_block_counts, grid_index, degrees, degree_hist, block_mix, canonical_edges, densified_users, balanced_intervals,
         active_runs, dense_cost, sparse_cost, choice_table, block_priority, frontier_trace_sssp, bsp_round_values, variants_agree, io_ledger, advance_share, buffer_trace,
         state_only_sssp, dependency_only_cc, frontier_only_cc, plain_bsp_cc, async_cc, block_cc, cached_bsp_pr, star_components, sql_recursive_bfs, tiny6_layout, tiny6_trace,
     ):
@@ -370,7 +381,7 @@ def oracle_sql() -> dict[str, str]:
     found |= {n: o.labels("web") for n in ("dependency_only_cc", "frontier_only_cc", "plain_bsp_cc", "async_cc", "block_cc")}
     found["star_components"] = f"SELECT vid, label FROM ({o.labels('docline')}) WHERE vid IN (SELECT src FROM ({o.edges('docline')}))"
     found["cc_sizes"] = f"SELECT size, count(*)::BIGINT AS components FROM (SELECT label, count(*)::BIGINT AS size FROM ({o.labels('web')}) GROUP BY label) GROUP BY size"
-    found |= {"sssp_copurchase": o.distances("copurchase"), "sssp_copurchase_always_sparse": o.distances("copurchase"), "state_only_sssp": o.distances("copurchase"), "sssp_handoff": o.distances("handoff"), "sssp_session": o.distances("session", 0, 150), "sssp_kron": o.distances("kron")}
+    found |= {"sssp_copurchase": o.distances("copurchase"), "sssp_copurchase_always_sparse": o.distances("copurchase"), "state_only_sssp": o.distances("copurchase"), "sssp_handoff": o.distances("handoff"), "sssp_pandas": o.distances("handoff"), "sssp_session": o.distances("session", 0, 150), "sssp_kron": o.distances("kron")}
     found |= {"bfs_geo": o.distances("geo", 0, 5, False), "sql_recursive_bfs": o.distances("geo", 0, 5, False), "bfs_copurchase": o.distances("copurchase", 0, 40, False)}
     found["sssp_multi"] = " UNION ALL ".join(f"SELECT {r}::BIGINT AS root, vid, dist FROM ({o.distances('copurchase', r)})" for r in (0, 7, 42))
     found["sssp_parent"] = o.parents("copurchase")

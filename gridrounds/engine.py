@@ -77,6 +77,7 @@ class Run:
         self.history: list[DataFrame] = []
         self.kept = KeptBlocks()
         self.ahead: DataFrame | None = None
+        self.holding: DataFrame | None = None  # edges that `ahead` is computed from, when the next state is written
         self.round = 0
         self.cap = min(x for x in (options.max_rounds, program.rounds, 10_000) if x is not None)
         self._versions: list[str] = []
@@ -94,6 +95,7 @@ class Run:
         path = f"{self.path}/state/v={len(self._versions)}"
         observed.write.parquet(path)
         self._versions.append(path)
+        self.release()
         if not self.o.keep_rounds and len(self._versions) > 2:  # this version and the one before stay
             old = self.spark._jvm.org.apache.hadoop.fs.Path(self._versions[-3])
             old.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(old, True)
@@ -110,6 +112,11 @@ class Run:
         self.input_seen = now
 
     # rounds -----------------------------------------------------------------
+    def release(self) -> None:
+        if self.holding is not None:
+            self.holding.unpersist()
+            self.holding = None
+
     def applied(self, state: DataFrame, acc: DataFrame, sent) -> DataFrame:
         return R.applied(self.program, state, acc, sent, self.grid.n)
 
@@ -154,6 +161,7 @@ class Run:
                 frontier_is = F.col("changed") & ~F.col("sent")
                 active, active_edges = counts["changed"] - counts["again"], counts["edges"] - counts["again_edges"]
         self.kept.drop()
+        self.release()
         return RunResult(state.select("vid", *self.program.values), self.rows, self.round, self.history)
 
     def decide(self, senders: DataFrame, active: int) -> tuple[Frontier | None, dict]:
@@ -185,16 +193,15 @@ class Run:
         push = self.o.advance and not last
         loaded = R.with_sources(self.program, R.load_active(self.grid, found, self.program.weighted), senders, active)
         if push:
-            loaded = loaded.persist(StorageLevel.DISK_ONLY)
+            loaded = loaded.persist(StorageLevel.MEMORY_AND_DISK)
         acc = R.combined(self.program, [R.sent(self.program, loaded), *([self.ahead] if self.ahead is not None else [])])
         state, counts = self.store(self.applied(state, acc, frontier_is))
         self.ahead, advanced = None, 0
-        if push and counts["again_edges"]:
+        if push and counts["again_edges"]:  # sent as part of the next round's job; needs no edge of the grid
             edges = loaded.select("src", "dst", *(["w"] if self.program.weighted else []))
-            again = R.messages(self.program, edges, state.filter("changed and sent"), ahead=True, rows=counts["again"])
-            self.ahead = pinned(R.combined(self.program, [again]).select(F.col("vid").alias("dst"), F.col("acc").alias("msg")))
-            advanced = counts["again_edges"]
-        if push:
+            self.ahead = R.messages(self.program, edges, state.filter("changed and sent"), ahead=True, rows=counts["again"])
+            self.holding, advanced = loaded, counts["again_edges"]
+        elif push:
             loaded.unpersist()
         return state, counts, advanced
 
@@ -293,6 +300,8 @@ class Run:
         g = p if self.o.schedule == "column" else max(1, min(self.o.groups, p))
         group = lambda c: F.floor(F.col(c) * g / F.lit(p)).cast("int")
         final: DataFrame | None = None
+        if self.ahead is not None:
+            self.ahead = pinned(self.ahead)
         ahead: list[DataFrame] = []
         held: list[DataFrame] = []
         for k in range(g):

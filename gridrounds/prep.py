@@ -53,30 +53,37 @@ class GridGraph:
     blocks: tuple[Block, ...] = field(default=(), repr=False)
     source_copy: str | None = None  # a second copy, by source, for reads of active edges
     secondary: str | None = None  # a stored copy of the trailing edges
+    _read: dict[str, DataFrame] = field(default_factory=dict, repr=False, compare=False)
+
+    def _stored(self, path: str, schema: str) -> DataFrame:
+        """A stored part; its files are listed once, as they never change."""
+        if path not in self._read:
+            self._read[path] = self.spark.read.schema(schema).parquet(path)
+        return self._read[path]
 
     def edges(self, weight: bool = True) -> DataFrame:
-        read = self.spark.read.schema(EDGE_SCHEMA).parquet(f"{self.path}/edges")
+        read = self._stored(f"{self.path}/edges", EDGE_SCHEMA)
         return read if weight else read.drop("w")
 
     def active_edges(self, weight: bool = True) -> DataFrame:
         """Edges for reads by source: the copy by source, if there is one."""
         if self.source_copy is None:
             return self.edges(weight)
-        read = self.spark.read.schema("src long, dst long, w long, src_iv int, dst_iv int").parquet(self.source_copy)
+        read = self._stored(self.source_copy, "src long, dst long, w long, src_iv int, dst_iv int")
         return read.select("src", "dst", "w", "dst_iv", "src_iv") if weight else read.select("src", "dst", "dst_iv", "src_iv")
 
     def trailing_edges(self, weight: bool = True) -> DataFrame:
         """Edges whose source interval comes after the destination's: the stored copy, or the grid's own blocks."""
         if self.secondary is None:
             return self.edges(weight).filter("src_iv > dst_iv")
-        read = self.spark.read.schema(EDGE_SCHEMA).parquet(self.secondary)
+        read = self._stored(self.secondary, EDGE_SCHEMA)
         return read if weight else read.drop("w")
 
     def degrees(self) -> DataFrame:
-        return self.spark.read.schema("vid long, iv int, out_deg long, in_deg long").parquet(f"{self.path}/degrees")
+        return self._stored(f"{self.path}/degrees", "vid long, iv int, out_deg long, in_deg long")
 
     def index(self) -> DataFrame:
-        return self.spark.read.schema("src_iv int, dst_iv int, src long, offset long, cnt long").parquet(f"{self.path}/index")
+        return self._stored(f"{self.path}/index", "src_iv int, dst_iv int, src long, offset long, cnt long")
 
     def interval(self, vid: Column) -> Column:
         return interval_of(vid, self.n, self.p, self.cuts)

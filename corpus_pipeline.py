@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -33,12 +35,22 @@ def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return bestfit_packing.pack_documents(docs)
 
 
+def _ready(stage: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:
+    """The stage, with the package at hand for Python workers."""
+
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        common.ship_package(spark)
+        return stage(spark, docs, sf_dir)
+
+    return run_stage
+
+
 STAGES = [
-    ("quality_rules", rules),
-    ("quality_classifier", classifier),
-    ("jaccard_join", near_duplicates),
-    ("pii", personal_data),
-    ("bestfit_packing", packing),
+    ("quality_rules", _ready(rules)),
+    ("quality_classifier", _ready(classifier)),
+    ("jaccard_join", _ready(near_duplicates)),
+    ("pii", _ready(personal_data)),
+    ("bestfit_packing", _ready(packing)),
 ]
 
 #: No stage but the first could be said in SQL; tests hold the stages against brute force.

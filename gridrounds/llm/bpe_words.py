@@ -1,15 +1,21 @@
 """BPE encoding and decoding through a table of distinct words.
 
-A text is normalised and split into words as the tokenizer's file says; each
-distinct word is encoded once into the table, and a text's ids are the table's
-entries taken in the order of its words.  Decoding looks ids up among the
-vocabulary's pieces.  The table belongs to a Python worker, fills from all
-texts that the worker meets and starts anew when it is full, so that its memory
-is bounded however many words the corpus has; nothing is shuffled.
+Texts are split into words as the tokenizer's file says.  Spark counts the
+distinct words of the corpus, and each of them is encoded once; the resulting
+table (word, its count, its ids) is written to the shared folder.  Ids come back
+by position: the most frequent words, at most HOT_WORDS of them, are sent to
+every task, which lays their ids out and leaves a mark for every other word.
+Those words, a few per cent of all occurrences, are joined with the table on the
+word, and each document puts what it gets in the places of its marks, in order.
+So no word that is frequent is ever a join key, and what is broadcast does not
+grow with the corpus.  Decoding looks ids up in the vocabulary, whose size is
+fixed.
+
+A task finds frequent words by a hash of 64 bits of their characters.
 
 A text that holds the literal form of a special token goes to the library as a
-whole, as do texts with characters beyond the range in which the splitting
-pattern here was compared with the library's.
+whole, as do texts with characters beyond the range in which the splitting here
+was compared with the library's.
 
 Results by case: null counts as empty and gives no ids; repeated rows get
 equal values each; other columns are ignored; an empty table gives an empty
@@ -19,20 +25,24 @@ result.
 from __future__ import annotations
 
 import hashlib
+import math
 import os
 from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridrounds.llm import wordscan
+from gridrounds.llm import common, wordscan
 
-TABLE_WORDS = 400_000
+HOT_WORDS, HOT_LENGTH = 400_000, 40
 PLAIN = regex.compile(r"[\x00-ɏ‐-‧€]*")
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
+# Word endings that the tokenizer's pattern takes together with the apostrophe before them.
+ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
 
 
 def tokenizer_path(name: str) -> str:
@@ -41,84 +51,209 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-class WordTable:
-    """Distinct words of a tokenizer whose words end in a marked piece: word -> (bytes of its ids, decoded text, ids)."""
-
-    def __init__(self, path: str, words: int = TABLE_WORDS):
-        import json
+class Vocabulary:
+    """The library's tokenizer, its pieces, and the type that its ids fit into, with one value left for the mark."""
 
+    def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        self.whole = Tokenizer.from_file(path)
-        spec = json.loads(self.whole.to_str())
-        self.special = [t["content"] for t in spec["added_tokens"]]
-        steps = spec["pre_tokenizer"]["pretokenizers"]
-        self.pattern = regex.compile(steps[0]["pattern"]["Regex"])
-        self.normalize = self.whole.normalizer.normalize_str
-        self.decoder = self.whole.decode
-        self.pieces = {i: p for p, i in self.whole.get_vocab(with_added_tokens=True).items()}
-        self.words = words
-        self.table: dict[str, tuple[bytes, str, int]] = {}
-
-    def _entry(self, word: str) -> tuple[bytes, str, int]:
-        ids = self.whole.encode(word, add_special_tokens=False).ids
-        entry = (_bytes(ids), " ".join(self.pieces[i] for i in ids), len(ids))
-        if len(self.table) >= self.words:
-            self.table.clear()
-        self.table[word] = entry
-        return entry
-
-    def encode(self, text: str) -> tuple[bytes, str, int]:
-        """Little-endian ids, decoded text and number of ids of a whole text."""
-        if any(s in text for s in self.special) or not PLAIN.fullmatch(text):
-            ids = self.whole.encode(text, add_special_tokens=False).ids
-            return _bytes(ids), self.decoder(ids, skip_special_tokens=False), len(ids)
-        table, entry = self.table, self._entry
-        found = [table.get(w) or entry(w) for w in self.pattern.findall(self.normalize(text))]
-        return b"".join([f[0] for f in found]), " ".join([f[1] for f in found]), sum([f[2] for f in found])
-
-
-def _bytes(ids: list[int]) -> bytes:
-    import array
-
-    out = array.array("I", ids)
-    if out.itemsize != 4 or os.sys.byteorder != "little":
-        import struct
-
-        return struct.pack(f"<{len(ids)}I", *ids)
-    return out.tobytes()
+        self.library = Tokenizer.from_file(path)
+        self.pieces = {i: p for p, i in self.library.get_vocab(with_added_tokens=True).items()}
+        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
+        self.kind = np.dtype("<u2") if max(self.pieces) < 0xFFFF else np.dtype("<u4")
+        self.mark = np.iinfo(self.kind).max
+
+    def ids(self, text: str) -> np.ndarray:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
+
+    def is_plain(self, text: str) -> bool:
+        return bool(PLAIN.fullmatch(text)) and not any(s in text for s in self.special)
 
 
 @lru_cache(maxsize=2)
-def word_table(path: str) -> WordTable:
-    return WordTable(path)
+def vocabulary(path: str) -> Vocabulary:
+    return Vocabulary(path)
+
+
+@lru_cache(maxsize=1)
+def _classes() -> np.ndarray:
+    """Class of every code point that a plain text has in lower case: letters 1, digits 2, white space 0, others 3."""
+    table = np.full(0x3000, 3, np.uint8)
+    for kind, pattern in ((1, r"\p{L}"), (2, r"\p{N}"), (0, r"\s")):
+        table[[m.start() for m in regex.finditer(pattern, "".join(map(chr, range(len(table)))))]] = kind
+    return table
+
+
+def split_words(texts: list[str]) -> tuple[wordscan.Words | None, str]:
+    """Words of plain texts (None if there is none), and the lower-case text that their positions refer to.
+
+    Words are runs of letters, single digits and runs of other signs; an apostrophe that begins a run goes with an ending behind it.
+    """
+    lower = [t.lower() for t in texts]
+    joined = "".join(lower)
+    points, at = wordscan.points_of(lower)
+    cls = _classes()[points]
+    n = len(points)
+    if not cls.any():
+        return None, joined
+    edge = np.ones(n, bool)
+    edge[1:] = (cls[1:] != cls[:-1]) | (cls[1:] == 2)
+    edge[at[:-1][at[:-1] < n]] = True
+    signs = np.flatnonzero((points == ord("'")) & edge)
+    if len(signs):
+        ends = at[1:][np.searchsorted(at, signs, "right") - 1]
+        free = np.ones(len(signs), bool)
+        for ending in ENDINGS:
+            fits = free & (signs + len(ending) < ends)
+            for k, c in enumerate(ending, 1):
+                fits &= points[np.minimum(signs + k, n - 1)] == ord(c)
+            free &= ~fits
+            edge[signs[fits] + 1] = False
+            after = signs[fits] + 1 + len(ending)
+            edge[after[after < n]] = True
+    bounds = np.flatnonzero(edge)
+    word = cls[bounds] > 0
+    return wordscan.hashed(points, at, cls > 0, bounds[word], np.diff(np.append(bounds, n))[word]), joined
+
+
+def distinct_words(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
+    """word and n, its occurrences in the plain texts of docs; counted per chunk, then per task, then over all."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocab = vocabulary(path)
+        for batch in batches:
+            for _, _, part in wordscan.arrow_chunks(batch.column(0)):
+                words, joined = split_words([t for t in part if vocab.is_plain(t)])
+                if words is None:
+                    continue
+                _, at, n = np.unique(words.hash, return_index=True, return_counts=True)
+                found = [joined[a : a + k] for a, k in zip(words.start[at].tolist(), words.length[at].tolist())]
+                yield pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array(n.astype(np.int64))], ["word", "n"])
+
+    return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+
+
+def word_table(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
+    """word, n and ids (packed) of every distinct word, in the shared folder."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocab = vocabulary(path)
+        for batch in batches:
+            for begin in range(0, batch.num_rows, 5_000):
+                part = batch.slice(begin, 5_000)
+                found = vocab.library.encode_batch(part.column(0).to_pylist(), add_special_tokens=False)
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array([np.array(f.ids, vocab.kind).tobytes() for f in found], pa.binary())], ["word", "n", "ids"])
+
+    stored = common.scratch_path(docs.sparkSession, "words")
+    distinct_words(docs, path, text_col).mapInArrow(run, "word string, n long, ids binary").write.option("compression", "zstd").parquet(stored)
+    return docs.sparkSession.read.schema("word string, n long, ids binary").parquet(stored)
+
+
+class HotWords:
+    """Ids of frequent words, found by the words' hashes."""
+
+    def __init__(self, rows: pa.Table, kind: np.dtype, mark: int):
+        words, joined = rows["word"].to_pylist(), rows["ids"].to_pylist()
+        hashes = np.zeros(0, np.uint64)
+        if words:
+            points, at = wordscan.points_of(words)
+            hashes = wordscan.hashed(points, at, np.ones(len(points), bool), at[:-1], np.diff(at)).hash
+        order = np.argsort(hashes)
+        sizes = np.array([len(i) for i in joined], np.int64)[order] // kind.itemsize
+        self.hashes = np.append(hashes[order], np.uint64(0xFFFFFFFFFFFFFFFF))
+        # the last entry stands for every word that is not there: one mark
+        self.sizes = np.append(sizes, 1)
+        self.ids = np.append(np.frombuffer(b"".join([joined[i] for i in order.tolist()]), kind), kind.type(mark))
+        self.first = np.append(0, np.cumsum(self.sizes))[:-1]
+        self.known = len(words)
+
+    def lay_out(self, words: wordscan.Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of all words, a mark for each unknown one; first id of each text (one more entry at the end); the unknown words."""
+        at = np.searchsorted(self.hashes[: self.known], words.hash)
+        at[self.hashes[at] != words.hash] = self.known
+        upto = np.concatenate([[0], np.cumsum(self.sizes[at])])
+        ids = self.ids[np.repeat(self.first[at] - upto[:-1], self.sizes[at]) + np.arange(upto[-1])]
+        return ids, upto[words.first], np.flatnonzero(at == self.known)
+
+
+def hot_words(table: DataFrame, path: str, most: int = HOT_WORDS) -> HotWords:
+    """The most frequent words of a table: all at or above the least count, by steps of a quarter octave, that at most `most` words reach."""
+    short = table.filter(F.length("word") <= HOT_LENGTH)
+    steps = short.groupBy(F.floor(F.log2("n") * 4).alias("step")).count().orderBy(F.desc("step")).collect()
+    least, room = math.inf, most
+    for row in steps:
+        room -= row["count"]
+        if room < 0:
+            break
+        least = row["step"]
+    vocab = vocabulary(path)
+    rows = short.filter(F.floor(F.log2("n") * 4) >= least).select("word", "ids") if least < math.inf else short.select("word", "ids").limit(0)
+    return HotWords(rows.toArrow(), vocab.kind, vocab.mark)
 
-def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
+
+def laid_out(docs: DataFrame, hot: HotWords, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, row, ids (packed, with marks) and the marked words in order, in the shared folder."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocab = vocabulary(path)
+        for batch in batches:
+            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
+                plain = [vocab.is_plain(t) for t in part]
+                words, joined = split_words([t if p else "" for t, p in zip(part, plain)])
+                if words is None:
+                    ids, first, unknown = np.zeros(0, vocab.kind), np.zeros(len(part) + 1, np.int64), np.zeros(0, np.int64)
+                    marked, upto = [], np.zeros(len(part) + 1, np.int64)
+                else:
+                    ids, first, unknown = hot.lay_out(words)
+                    marked = [joined[a : a + k] for a, k in zip(words.start[unknown].tolist(), words.length[unknown].tolist())]
+                    upto = np.searchsorted(unknown, words.first)
+                packed = [ids[a:b].tobytes() if p else vocab.ids(t).tobytes() for t, p, a, b in zip(part, plain, first[:-1].tolist(), first[1:].tolist())]
+                rare = pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.array(marked, pa.string()))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(packed, pa.binary()), rare], ["doc_id", "ids", "rare"])
+
+    stored = common.scratch_path(docs.sparkSession, "laid-out")
+    made = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "doc_id long, ids binary, rare array<string>")
+    made.withColumn("row", F.monotonically_increasing_id()).write.option("compression", "zstd").option("parquet.block.size", 8 << 20).parquet(stored)
+    return docs.sparkSession.read.schema("doc_id long, ids binary, rare array<string>, row long").parquet(stored)
+
+
+def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, most: int = HOT_WORDS) -> DataFrame:
     """Per document: number of ids and digests of ids and decoded text; `with_ids` adds the ids and the decoded text themselves."""
+    table = word_table(docs, path, text_col)
+    rows = laid_out(docs, hot_words(table, path, most), path, id_col, text_col)
+    asked = rows.filter(F.size("rare") > 0).select("row", F.posexplode("rare").alias("pos", "word"))
+    fills = asked.join(table.select("word", F.col("ids").alias("fill")), "word").groupBy("row").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "fill"))), lambda x: x["fill"]).alias("fills"))
+    plain = rows.filter(F.size("rare") == 0).select("doc_id", "ids", F.lit(None).cast("array<binary>").alias("fills"))
+    filled = rows.filter(F.size("rare") > 0).select("row", "doc_id", "ids").join(fills, "row").select("doc_id", "ids", "fills")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = word_table(path)
+        vocab = vocabulary(path)
+        pieces, kind, mark = vocab.pieces, vocab.kind, vocab.mark
         for batch in batches:
-            rows: list[list] = [[] for _ in range(5)]
-            for text in (t for _, _, part in wordscan.arrow_chunks(batch.column(1)) for t in part):
-                ids, decoded, n = words.encode(text)
-                rows[0].append(n)
-                rows[1].append(hashlib.sha256(ids).hexdigest())
-                rows[2].append(hashlib.sha256(decoded.encode("utf-8", "surrogatepass")).hexdigest())
+            for begin in range(0, batch.num_rows, 250):
+                part = batch.slice(begin, 250)
+                out: list[list] = [[] for _ in range(5)]
+                for packed, fill in zip(part.column(1).to_pylist(), part.column(2).to_pylist()):
+                    ids = np.frombuffer(packed, kind)
+                    if fill:
+                        runs = np.split(ids, np.flatnonzero(ids == mark))
+                        ids = np.concatenate([runs[0], *(x for f, r in zip(fill, runs[1:]) for x in (np.frombuffer(f, kind), r[1:]))])
+                    decoded = " ".join(map(pieces.__getitem__, ids.tolist()))
+                    out[0].append(len(ids))
+                    out[1].append(hashlib.sha256(ids.astype("<u4").tobytes()).hexdigest())
+                    out[2].append(hashlib.sha256(decoded.encode("utf-8")).hexdigest())
+                    if with_ids:
+                        out[3].append(ids.astype(np.int64))
+                        out[4].append(decoded)
+                arrays = [part.column(0), pa.array(out[0], pa.int64()), pa.array(out[1], pa.string()), pa.array(out[2], pa.string())]
+                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
                 if with_ids:
-                    rows[3].append(memoryview(ids).cast("I").tolist())
-                    rows[4].append(decoded)
-            arrays = [batch.column(0), pa.array(rows[0], pa.int64()), pa.array(rows[1], pa.string()), pa.array(rows[2], pa.string())]
-            names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
-            if with_ids:
-                arrays += [pa.array(rows[3], pa.list_(pa.int64())), pa.array(rows[4], pa.string())]
-                names += ["ids", "decoded"]
-            yield pa.RecordBatch.from_arrays(arrays, names)
-
-    schema = SCHEMA + (", ids array<long>, decoded string" if with_ids else "")
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+                    arrays += [pa.array(out[3], pa.list_(pa.int64())), pa.array(out[4], pa.string())]
+                    names += ["ids", "decoded"]
+                yield pa.RecordBatch.from_arrays(arrays, names)
+
+    return plain.unionByName(filled).mapInArrow(run, SCHEMA + (", ids array<long>, decoded string" if with_ids else ""))
 
 
 def decode_ids(encoded: DataFrame, pieces: DataFrame, joiner: str = " ") -> DataFrame:

@@ -108,8 +108,11 @@ def split(texts: list[str], kind: str = "space") -> Words:
     bounds = np.flatnonzero(edge)
     ends = np.append(bounds[1:], n)
     word = cls[bounds] > 0
-    start, length = bounds[word], (ends - bounds)[word]
-    inside = cls > 0
+    return hashed(points, at, cls > 0, bounds[word], (ends - bounds)[word])
+
+
+def hashed(points: np.ndarray, at: np.ndarray, inside: np.ndarray, start: np.ndarray, length: np.ndarray) -> Words:
+    """Words (at least one) from their starts and lengths; `inside` marks the code points that belong to words."""
     offset = np.zeros(len(start), np.int64)
     np.cumsum(length[:-1], out=offset[1:])
     within = np.arange(int(length.sum())) - np.repeat(offset, length)

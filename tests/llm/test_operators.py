@@ -245,13 +245,35 @@ def test_bpe_equals_the_library(docs):
         assert r.ids_sha256 == hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest() and r.decoded_sha256 == hashlib.sha256(decoded.encode()).hexdigest()
 
 
-def test_bpe_decoding_join_and_small_table(spark, docs):
+def test_bpe_splits_as_the_library():
+    vocab = bpe_words.vocabulary(bpe_words.tokenizer_path("word_bpe_49k.json"))
+    rng = random.Random(3)
+    alphabet = list("''''streveldm 0195.\t\n!?aéÉİȺ_²½ªʼ\u00a0\u0085\u2019€")
+    texts = ["".join(rng.choice(alphabet) for _ in range(rng.randrange(14))) for _ in range(3000)]
+    texts = [t for t in texts if vocab.is_plain(t)]
+    words, joined = bpe_words.split_words(texts)
+    for t, a, b in zip(texts, words.first, words.first[1:]):
+        ids = [i for s, k in zip(words.start[a:b], words.length[a:b]) for i in vocab.ids(joined[s : s + k]).tolist()]
+        assert ids == vocab.library.encode(t, add_special_tokens=False).ids, t
+
+
+@pytest.mark.parametrize("most", [0, 30])
+def test_bpe_rare_words_come_back_by_position(docs, most):
+    path = bpe_words.tokenizer_path("word_bpe_49k.json")
+    again = docs.union(docs.filter("doc_id in (5, 9)"))
+    found, wanted = (sorted(map(tuple, bpe_words.encode_documents(again, path, most=m).collect())) for m in (most, bpe_words.HOT_WORDS))
+    assert found == wanted and len(found) == len(odd_texts()) + 2
+
+
+def test_bpe_encodes_each_distinct_word_once(docs):
+    rows = bpe_words.word_table(docs, bpe_words.tokenizer_path("word_bpe_49k.json")).collect()
+    assert len({r.word for r in rows}) == len(rows) and {r.word: r.n for r in rows}["ha"] == 300
+
+
+def test_bpe_decoding_join(spark, docs):
     path = bpe_words.tokenizer_path("word_bpe_49k.json")
-    table = bpe_words.WordTable(path, words=3)
-    whole = bpe_words.WordTable(path)
-    assert all(table.encode(t or "") == whole.encode(t or "") for t in odd_texts())
     encoded = bpe_words.encode_documents(docs.filter("doc_id in (1, 5, 9)"), path, with_ids=True)
-    pieces = spark.createDataFrame(list(whole.pieces.items()), "id long, piece string")
+    pieces = spark.createDataFrame(list(bpe_words.vocabulary(path).pieces.items()), "id long, piece string")
     assert {r.doc_id: r.decoded for r in bpe_words.decode_ids(encoded, pieces).collect()} == {r.doc_id: r.decoded for r in encoded.collect()}
 
 

@@ -4,12 +4,12 @@ Texts are split into words as the tokenizer's file says.  Spark counts the
 distinct words of the corpus, and each of them is encoded once; the resulting
 table (word, its count, its ids) is written to the shared folder.  Ids come back
 by position: the most frequent words, at most HOT_WORDS of them, are sent to
-every task, which lays their ids out and leaves a mark for every other word.
-Those words, a few per cent of all occurrences, are joined with the table on the
-word, and each document puts what it gets in the places of its marks, in order.
-So no word that is frequent is ever a join key, and what is broadcast does not
-grow with the corpus.  Decoding looks ids up in the vocabulary, whose size is
-fixed.
+every task, which lays a text out as their numbers, packed, and leaves a mark for
+every other word.  Those words, a few per cent of all occurrences, are joined
+with the table on the word; what they get meets the packed text under the text's
+digest, sorted by position.  So no word that is frequent is ever a join key, a
+text of many copies has only frequent words, and what is broadcast does not grow
+with the corpus.  Decoding looks ids up in the vocabulary, whose size is fixed.
 
 A task finds frequent words by a hash of 64 bits of their characters.
 
@@ -27,6 +27,7 @@ from __future__ import annotations
 import hashlib
 import math
 import os
+import zlib
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -52,7 +53,7 @@ def tokenizer_path(name: str) -> str:
 
 
 class Vocabulary:
-    """The library's tokenizer, its pieces, and the type that its ids fit into, with one value left for the mark."""
+    """The library's tokenizer, its pieces, and the type that its ids fit into."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -61,8 +62,7 @@ class Vocabulary:
         self.library = Tokenizer.from_file(path)
         self.pieces = {i: p for p, i in self.library.get_vocab(with_added_tokens=True).items()}
         self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
-        self.kind = np.dtype("<u2") if max(self.pieces) < 0xFFFF else np.dtype("<u4")
-        self.mark = np.iinfo(self.kind).max
+        self.kind = np.dtype("<u2") if max(self.pieces) <= 0xFFFF else np.dtype("<u4")
 
     def ids(self, text: str) -> np.ndarray:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
@@ -150,31 +150,53 @@ def word_table(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
     return docs.sparkSession.read.schema("word string, n long, ids binary").parquet(stored)
 
 
+def pack(numbers: np.ndarray) -> bytes:
+    """Word numbers under 2 ** 24, byte planes apart, compressed."""
+    return zlib.compress(np.ascontiguousarray(numbers.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :3].T).tobytes(), 1)
+
+
+def unpack(data: bytes) -> np.ndarray:
+    planes = np.frombuffer(zlib.decompress(data), np.uint8).reshape(3, -1).astype(np.int64)
+    return planes[0] | planes[1] << 8 | planes[2] << 16
+
+
 class HotWords:
-    """Ids of frequent words, found by the words' hashes."""
+    """Frequent words, numbered from 1 by falling count: numbers by the words' hashes, ids by number; 0 marks every other word."""
 
-    def __init__(self, rows: pa.Table, kind: np.dtype, mark: int):
+    def __init__(self, rows: pa.Table, kind: np.dtype):
         words, joined = rows["word"].to_pylist(), rows["ids"].to_pylist()
         hashes = np.zeros(0, np.uint64)
         if words:
             points, at = wordscan.points_of(words)
             hashes = wordscan.hashed(points, at, np.ones(len(points), bool), at[:-1], np.diff(at)).hash
         order = np.argsort(hashes)
-        sizes = np.array([len(i) for i in joined], np.int64)[order] // kind.itemsize
-        self.hashes = np.append(hashes[order], np.uint64(0xFFFFFFFFFFFFFFFF))
-        # the last entry stands for every word that is not there: one mark
-        self.sizes = np.append(sizes, 1)
-        self.ids = np.append(np.frombuffer(b"".join([joined[i] for i in order.tolist()]), kind), kind.type(mark))
+        self.hashes, self.numbers = hashes[order], order + 1
+        self.sizes = np.array([0] + [len(i) // kind.itemsize for i in joined], np.int64)
         self.first = np.append(0, np.cumsum(self.sizes))[:-1]
-        self.known = len(words)
-
-    def lay_out(self, words: wordscan.Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Ids of all words, a mark for each unknown one; first id of each text (one more entry at the end); the unknown words."""
-        at = np.searchsorted(self.hashes[: self.known], words.hash)
-        at[self.hashes[at] != words.hash] = self.known
-        upto = np.concatenate([[0], np.cumsum(self.sizes[at])])
-        ids = self.ids[np.repeat(self.first[at] - upto[:-1], self.sizes[at]) + np.arange(upto[-1])]
-        return ids, upto[words.first], np.flatnonzero(at == self.known)
+        self.ids = np.frombuffer(b"".join(joined), kind)
+
+    def numbers_of(self, hashes: np.ndarray) -> np.ndarray:
+        if not len(self.hashes):
+            return np.zeros(len(hashes), np.int64)
+        at = np.minimum(np.searchsorted(self.hashes, hashes), len(self.hashes) - 1)
+        return np.where(self.hashes[at] == hashes, self.numbers[at], 0)
+
+    def ids_of(self, numbers: np.ndarray, fills: list[np.ndarray]) -> np.ndarray:
+        """Ids of numbered words in order; the marks take the fills, in order."""
+        marks = np.flatnonzero(numbers == 0)
+        if len(marks) != len(fills):
+            raise ValueError(f"{len(marks)} words of a text are marked, {len(fills)} came back")
+        sizes = self.sizes[numbers]
+        sizes[marks] = [len(f) for f in fills]
+        upto = np.concatenate([[0], np.cumsum(sizes)])
+        at = np.repeat(self.first[numbers] - upto[:-1], sizes) + np.arange(upto[-1])
+        if not len(marks):
+            return self.ids[at]
+        filled = np.repeat(numbers == 0, sizes)
+        ids = np.empty(len(at), self.ids.dtype)
+        ids[filled] = np.concatenate(fills)
+        ids[~filled] = self.ids[at[~filled]]
+        return ids
 
 
 def hot_words(table: DataFrame, path: str, most: int = HOT_WORDS) -> HotWords:
@@ -188,12 +210,15 @@ def hot_words(table: DataFrame, path: str, most: int = HOT_WORDS) -> HotWords:
             break
         least = row["step"]
     vocab = vocabulary(path)
-    rows = short.filter(F.floor(F.log2("n") * 4) >= least).select("word", "ids") if least < math.inf else short.select("word", "ids").limit(0)
-    return HotWords(rows.toArrow(), vocab.kind, vocab.mark)
+    rows = (short.filter(F.floor(F.log2("n") * 4) >= least) if least < math.inf else short.limit(0)).toArrow()
+    return HotWords(rows.sort_by([("n", "descending"), ("word", "ascending")]), vocab.kind)
+
 
+def _laid_out(docs: DataFrame, hot: HotWords, path: str, whole: bool, id_col: str, text_col: str) -> DataFrame:
+    """Of every document with marks, its digest and marked words with their places; with `whole`, of every document its packed text instead.
 
-def laid_out(docs: DataFrame, hot: HotWords, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, row, ids (packed, with marks) and the marked words in order, in the shared folder."""
+    A document without marks has a digest of its id, and one byte more, for a key, so that copies of one text lie apart.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = vocabulary(path)
@@ -201,59 +226,57 @@ def laid_out(docs: DataFrame, hot: HotWords, path: str, id_col: str = "doc_id",
             for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 plain = [vocab.is_plain(t) for t in part]
                 words, joined = split_words([t if p else "" for t, p in zip(part, plain)])
-                if words is None:
-                    ids, first, unknown = np.zeros(0, vocab.kind), np.zeros(len(part) + 1, np.int64), np.zeros(0, np.int64)
-                    marked, upto = [], np.zeros(len(part) + 1, np.int64)
-                else:
-                    ids, first, unknown = hot.lay_out(words)
-                    marked = [joined[a : a + k] for a, k in zip(words.start[unknown].tolist(), words.length[unknown].tolist())]
-                    upto = np.searchsorted(unknown, words.first)
-                packed = [ids[a:b].tobytes() if p else vocab.ids(t).tobytes() for t, p, a, b in zip(part, plain, first[:-1].tolist(), first[1:].tolist())]
-                rare = pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.array(marked, pa.string()))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(packed, pa.binary()), rare], ["doc_id", "ids", "rare"])
-
-    stored = common.scratch_path(docs.sparkSession, "laid-out")
-    made = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "doc_id long, ids binary, rare array<string>")
-    made.withColumn("row", F.monotonically_increasing_id()).write.option("compression", "zstd").option("parquet.block.size", 8 << 20).parquet(stored)
-    return docs.sparkSession.read.schema("doc_id long, ids binary, rare array<string>, row long").parquet(stored)
+                numbers, first = (hot.numbers_of(words.hash), words.first) if words else (np.zeros(0, np.int64), np.zeros(len(part) + 1, np.int64))
+                marks = np.flatnonzero(numbers == 0)
+                upto = np.searchsorted(marks, first)
+                digest = [hashlib.md5(t.encode()).digest() if a < b else b"" for t, a, b in zip(part, upto[:-1].tolist(), upto[1:].tolist())]
+                if whole:
+                    ids = batch.column(0).slice(begin, end - begin)
+                    keys = [d or hashlib.md5(b"%d" % (i or 0)).digest() + b"\0" for d, i in zip(digest, ids.to_pylist())]
+                    packed = [b"w" + pack(numbers[a:b]) if p else b"i" + vocab.ids(t).tobytes() for t, p, a, b in zip(part, plain, first[:-1].tolist(), first[1:].tolist())]
+                    yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), ids, pa.array(packed, pa.binary())], ["key", "doc_id", "data"])
+                elif len(marks):
+                    owner = np.searchsorted(upto, np.arange(len(marks)), "right") - 1
+                    places = marks - first[owner]
+                    found = [joined[a : a + k] for a, k in zip(words.start[marks].tolist(), words.length[marks].tolist())]
+                    yield pa.RecordBatch.from_arrays([pa.array([digest[i] for i in owner.tolist()], pa.binary()), pa.array(places.astype(np.int32)), pa.array(found, pa.string())], ["key", "place", "word"])
+
+    schema = "key binary, doc_id long, data binary" if whole else "key binary, place int, word string"
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
 
 
 def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, most: int = HOT_WORDS) -> DataFrame:
     """Per document: number of ids and digests of ids and decoded text; `with_ids` adds the ids and the decoded text themselves."""
     table = word_table(docs, path, text_col)
-    rows = laid_out(docs, hot_words(table, path, most), path, id_col, text_col)
-    asked = rows.filter(F.size("rare") > 0).select("row", F.posexplode("rare").alias("pos", "word"))
-    fills = asked.join(table.select("word", F.col("ids").alias("fill")), "word").groupBy("row").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "fill"))), lambda x: x["fill"]).alias("fills"))
-    plain = rows.filter(F.size("rare") == 0).select("doc_id", "ids", F.lit(None).cast("array<binary>").alias("fills"))
-    filled = rows.filter(F.size("rare") > 0).select("row", "doc_id", "ids").join(fills, "row").select("doc_id", "ids", "fills")
+    hot = hot_words(table, path, most)
+    fills = _laid_out(docs, hot, path, False, id_col, text_col).join(table.select("word", "ids"), "word").select("key", "place", F.lit(None).cast("long").alias("doc_id"), F.col("ids").alias("data"))
+    texts = _laid_out(docs, hot, path, True, id_col, text_col).select("key", F.lit(None).cast("int").alias("place"), "doc_id", "data")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = vocabulary(path)
-        pieces, kind, mark = vocab.pieces, vocab.kind, vocab.mark
+        pieces, kind = vocab.pieces, vocab.kind
+        last, held = None, {}
         for batch in batches:
             for begin in range(0, batch.num_rows, 250):
-                part = batch.slice(begin, 250)
-                out: list[list] = [[] for _ in range(5)]
-                for packed, fill in zip(part.column(1).to_pylist(), part.column(2).to_pylist()):
-                    ids = np.frombuffer(packed, kind)
-                    if fill:
-                        runs = np.split(ids, np.flatnonzero(ids == mark))
-                        ids = np.concatenate([runs[0], *(x for f, r in zip(fill, runs[1:]) for x in (np.frombuffer(f, kind), r[1:]))])
+                out: list[list] = [[] for _ in range(6)]
+                for key, place, doc, data in zip(*(c.to_pylist() for c in batch.slice(begin, 250).columns)):
+                    if key != last:
+                        last, held = key, {}
+                    if place is not None:
+                        held[place] = np.frombuffer(data, kind)
+                        continue
+                    ids = np.frombuffer(data[1:], kind) if data[:1] == b"i" else hot.ids_of(unpack(data[1:]), list(held.values()))
                     decoded = " ".join(map(pieces.__getitem__, ids.tolist()))
-                    out[0].append(len(ids))
-                    out[1].append(hashlib.sha256(ids.astype("<u4").tobytes()).hexdigest())
-                    out[2].append(hashlib.sha256(decoded.encode("utf-8")).hexdigest())
-                    if with_ids:
-                        out[3].append(ids.astype(np.int64))
-                        out[4].append(decoded)
-                arrays = [part.column(0), pa.array(out[0], pa.int64()), pa.array(out[1], pa.string()), pa.array(out[2], pa.string())]
-                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
-                if with_ids:
-                    arrays += [pa.array(out[3], pa.list_(pa.int64())), pa.array(out[4], pa.string())]
-                    names += ["ids", "decoded"]
-                yield pa.RecordBatch.from_arrays(arrays, names)
-
-    return plain.unionByName(filled).mapInArrow(run, SCHEMA + (", ids array<long>, decoded string" if with_ids else ""))
+                    row = (doc, len(ids), hashlib.sha256(ids.astype("<u4").tobytes()).hexdigest(), hashlib.sha256(decoded.encode("utf-8")).hexdigest())
+                    for column, value in zip(out, row + (ids.astype(np.int64), decoded) if with_ids else row):
+                        column.append(value)
+                kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.string()]
+                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids", "decoded"]
+                shown = 6 if with_ids else 4
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out[:shown], kinds)], names[:shown])
+
+    met = fills.unionByName(texts).repartition("key").sortWithinPartitions("key", F.col("place").asc_nulls_last()).select("key", "place", "doc_id", "data")
+    return met.mapInArrow(run, SCHEMA + (", ids array<long>, decoded string" if with_ids else ""))
 
 
 def decode_ids(encoded: DataFrame, pieces: DataFrame, joiner: str = " ") -> DataFrame:

@@ -261,8 +261,10 @@ def test_bpe_splits_as_the_library():
 def test_bpe_rare_words_come_back_by_position(docs, most):
     path = bpe_words.tokenizer_path("word_bpe_49k.json")
     again = docs.union(docs.filter("doc_id in (5, 9)"))
-    found, wanted = (sorted(map(tuple, bpe_words.encode_documents(again, path, most=m).collect())) for m in (most, bpe_words.HOT_WORDS))
-    assert found == wanted and len(found) == len(odd_texts()) + 2
+    again = again.unionByName(docs.filter("doc_id = 1").withColumn("text", F.lit("2")))  # a text like an id
+    again = again.unionByName(docs.filter("doc_id = 2").withColumn("doc_id", F.lit(None).cast("long")))
+    found, wanted = (sorted(map(str, bpe_words.encode_documents(again, path, most=m).collect())) for m in (most, bpe_words.HOT_WORDS))
+    assert found == wanted and len(found) == len(odd_texts()) + 4
 
 
 def test_bpe_encodes_each_distinct_word_once(docs):

@@ -40,6 +40,7 @@ from pyspark.sql import functions as F
 from gridrounds.llm import common, wordscan
 
 HOT_WORDS, HOT_LENGTH = 400_000, 40
+DIGEST = 12  # bytes of a text's digest: for 10 ** 11 texts, odds of 10 ** -7 that any two differ and agree here
 PLAIN = regex.compile(r"[\x00-ɏ‐-‧€]*")
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 # Word endings that the tokenizer's pattern takes together with the apostrophe before them.
@@ -152,7 +153,7 @@ def word_table(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
 
 def pack(numbers: np.ndarray) -> bytes:
     """Word numbers under 2 ** 24, byte planes apart, compressed."""
-    return zlib.compress(np.ascontiguousarray(numbers.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :3].T).tobytes(), 1)
+    return zlib.compress(np.ascontiguousarray(numbers.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :3].T).tobytes(), 6)
 
 
 def unpack(data: bytes) -> np.ndarray:
@@ -229,7 +230,7 @@ def _laid_out(docs: DataFrame, hot: HotWords, path: str, whole: bool, id_col: st
                 numbers, first = (hot.numbers_of(words.hash), words.first) if words else (np.zeros(0, np.int64), np.zeros(len(part) + 1, np.int64))
                 marks = np.flatnonzero(numbers == 0)
                 upto = np.searchsorted(marks, first)
-                digest = [hashlib.md5(t.encode()).digest() if a < b else b"" for t, a, b in zip(part, upto[:-1].tolist(), upto[1:].tolist())]
+                digest = [hashlib.md5(t.encode()).digest()[:DIGEST] if a < b else b"" for t, a, b in zip(part, upto[:-1].tolist(), upto[1:].tolist())]
                 if whole:
                     ids = batch.column(0).slice(begin, end - begin)
                     keys = [d or hashlib.md5(b"%d" % (i or 0)).digest() + b"\0" for d, i in zip(digest, ids.to_pylist())]

@@ -4,9 +4,10 @@ Markup is stripped into lines, one for each block element; lines of menus,
 forms, scripts and other furniture are left empty, so that they thin the
 distribution out.  Lengths are summed over sliding windows of lines.  Text is
 kept from every surge, where a window first holds enough characters, to the
-dive, where a whole window is empty again.  A page that marks its article has
-only that article's lines filled, and all of them are kept.  A page without any
-surge keeps its fullest run of lines.
+dive, where a whole window is empty again.  This decides on every page.  A page
+that marks its article has only that article's lines filled, and they weigh
+more, so that shorter runs of it surge.  A page without any surge keeps its
+fullest run of lines.
 
 Results by case: null and empty pages give an empty text; broken markup is read
 as far as it goes; repeated rows get equal values each; other columns are
@@ -26,6 +27,7 @@ from pyspark.sql import functions as F
 from gridrounds.llm import wordscan
 
 WINDOW, SURGE = 3, 80
+MARKED = 4  # weight of a line within a marked article
 SCHEMA = "page_id long, url string, text string, n_chars long"
 # Elements of HTML by their part in a page, and words that name furniture in class, id or role.
 BLOCKS = frozenset("address article aside blockquote body br button center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html legend li main menu nav ol option p pre section summary table tbody td tfoot th thead title tr ul".split())
@@ -124,9 +126,8 @@ def main_text(page: str | None, window: int = WINDOW, surge: int = SURGE) -> str
     if not page:
         return ""
     lines = lines_of(page)
-    if any(inside and text for text, inside in lines):
-        return " ".join(text for text, inside in lines if inside and text)
-    keep = kept_lines([len(text) for text, _ in lines], window, surge)
+    marked = any(inside and text for text, inside in lines)
+    keep = kept_lines([len(text) * (MARKED * inside if marked else 1) for text, inside in lines], window, surge)
     return " ".join(text for (text, _), k in zip(lines, keep) if k and text)
 
 

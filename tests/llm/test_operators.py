@@ -225,6 +225,21 @@ def test_pages(spark):
     assert html_blocks.extract_pages(rows.limit(0)).count() == 0
 
 
+def test_surge_and_dive_decide_within_a_marked_article():
+    body, gap = "<p>" + "long text " * 20 + "</p>", "<div></div>" * 3
+    page = f"<article><h1>A heading of some length</h1>{gap}{body}{gap}<p>Like</p></article><p>{'outside ' * 20}</p>"
+    assert html_blocks.main_text(page) == "A heading of some length " + ("long text " * 20).strip()
+
+
+def test_every_given_page_is_decided_by_lines(spark, sf, monkeypatch):
+    decided, kept = [], html_blocks.kept_lines
+    monkeypatch.setattr(html_blocks, "kept_lines", lambda *a: decided.append(1) or kept(*a))
+    for page in [r.html for r in spark.read.parquet(f"{sf}/pages.parquet").select("html").collect()]:
+        decided.clear()
+        marked = " ".join(text for text, inside in html_blocks.lines_of(page) if inside and text)
+        assert html_blocks.main_text(page) == marked and decided
+
+
 def test_surge_and_dive():
     keep = html_blocks.kept_lines([5, 0, 0, 0, 60, 10, 0, 70, 0, 0, 0, 4])
     assert keep == [False, False, False, False, True, True, True, True, False, False, False, False]

@@ -13,7 +13,8 @@ that the lengths of what lies between and of what matched give every position.
 Loops in the patterns are possessive or over single characters, so that long
 runs cost linear time and no stack.
 
-Results by case: null counts as empty and has no spans; repeated rows get equal
+Results by case: null counts as empty and has no spans; a row with a null id is
+treated as any other, found again by its text's mark; repeated rows get equal
 values each; other columns are ignored; an empty table gives an empty result.
 """
 
@@ -131,11 +132,17 @@ def added_spans(found: DataFrame, cues: DataFrame) -> DataFrame:
     return good.join(cues.select("cue"), "cue").groupBy("doc_id", "mark").agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias(ADDED))
 
 
+def _joined_back(rows: DataFrame, spans: DataFrame, id_col: str = "doc_id", mark_col: str = "mark") -> DataFrame:
+    """rows with what spans (__id, __mark and others) hold for their id and mark; null ids are equal."""
+    return rows.join(spans, F.col(id_col).eqNullSafe(F.col("__id")) & (F.col(mark_col) == F.col("__mark")), "left").drop("__id", "__mark")
+
+
 def with_spans(docs: DataFrame, rounds: int = 3, threshold: float = 0.75) -> DataFrame:
     """doc_id, mark, the spans of every kind, added ones included."""
     found = common.pinned(located(docs))
     added = added_spans(found, bootstrap(found, rounds, threshold))
-    return found.drop("cues").join(added, ["doc_id", "mark"], "left").withColumn(ADDED, F.coalesce(ADDED, F.array().cast(SPAN)))
+    keyed = added.select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), ADDED)
+    return _joined_back(found.drop("cues"), keyed).withColumn(ADDED, F.coalesce(ADDED, F.array().cast(SPAN)))
 
 
 def _listed(kinds: list[str]) -> Column:
@@ -174,7 +181,7 @@ def mask_documents(docs: DataFrame, rounds: int = 3, threshold: float = 0.75) ->
     spans = with_spans(docs, rounds, threshold)
     kinds = [*FORMS, ADDED]
     hit = spans.filter(reduce(lambda a, b: a | b, [F.size(k) > 0 for k in kinds])).dropDuplicates(["doc_id", "mark"]).select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.struct(*kinds).alias("__spans"))
-    keyed = docs.withColumn("__id", F.col("doc_id").cast("long")).withColumn("__mark", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
-    joined = keyed.join(hit, ["__id", "__mark"], "left").select(*columns, *(F.col(f"__spans.{k}").alias(f"__{k}") for k in kinds))
+    keyed = docs.withColumn("__doc", F.col("doc_id").cast("long")).withColumn("__text_mark", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
+    joined = _joined_back(keyed, hit, "__doc", "__text_mark").select(*columns, *(F.col(f"__spans.{k}").alias(f"__{k}") for k in kinds))
     masked = mask(F.col("text"), {k: F.col(f"__{k}") for k in kinds})
     return joined.withColumn("text", F.when(F.col(f"__{kinds[0]}").isNotNull(), masked).otherwise(F.col("text"))).select(*columns)

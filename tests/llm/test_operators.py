@@ -358,6 +358,17 @@ def test_cues_find_unseen_identifiers(spark):
     assert masked[len(texts)] == "<EMAIL><EMAIL> <EMAIL>@d.e <EMAIL>@w.org" and masked[len(texts) + 1] is None
 
 
+def test_null_ids_are_masked(spark):
+    key = lambda i: hashlib.md5(str(i).encode()).hexdigest()
+    texts = [f'some words token = "{key(i)}" more' for i in range(12)]
+    odd = ['and token = "short99x" here', "mail a.b@c-d.org now", 'and token = "short99x" here', "nothing here", None]
+    docs = documents(spark, texts).select("doc_id", "text").union(spark.createDataFrame([(None, t) for t in odd], "doc_id long, text string"))
+    spans = sorted(r.spans for r in pii_bootstrap.find_personal_data(docs).filter("doc_id is null").collect())
+    assert spans == ["", "", "email:5:16", "identifier:13:21", "identifier:13:21"]
+    masked = [r.text for r in pii_bootstrap.mask_documents(docs).filter("doc_id is null").collect()]
+    assert collections.Counter(masked) == {'and token = "<IDENTIFIER>" here': 2, "mail <EMAIL> now": 1, "nothing here": 1, None: 1}
+
+
 def test_personal_data_empty(none):
     assert pii_bootstrap.find_personal_data(none).count() == 0 and pii_bootstrap.mask_documents(none).columns == none.columns
 

@@ -2,8 +2,8 @@
 
 Every task packs its own items best fit, longest first.  Nearly full bins leave
 for good; the others become items of the next round, where fewer tasks meet
-them.  Tasks never become so few that one has more than `task_items` items:
-among that many, best fit finds what it would find among all.
+them.  Rounds go on until one task has met all that is left, or until fewer
+tasks would give one more than `task_items` of the bins still open.
 
 Only item numbers and lengths move; texts are tokenised once and never again.
 
@@ -143,6 +143,8 @@ def pack(pieces: DataFrame, limit: int = LIMIT, slack: int = 16, task_items: int
     left, tasks = items.count(), None
     while left:
         least = max(1, math.ceil(left / task_items))
+        if tasks and least >= tasks:
+            break
         tasks = max(least, math.ceil(tasks / fan_in)) if tasks else max(least, min(common.parts_for(pieces), math.ceil(left / 5_000)))
         moved = common.pinned(packed_round(items, tasks, limit, slack))
         placed = placed.join(moved.select(F.col("item").alias("sequence_id"), "bin", "bin_offset"), "sequence_id", "left").select(
@@ -151,7 +153,7 @@ def pack(pieces: DataFrame, limit: int = LIMIT, slack: int = 16, task_items: int
             (F.col("offset") + F.coalesce("bin_offset", F.lit(0))).alias("offset"),
         )
         items = moved.filter((F.col("bin_offset") == 0) & F.col("open")).select(F.col("bin").alias("item"), "fill")
-        if tasks == least:
+        if tasks == 1:
             break
         left = items.count()
     return full.unionByName(placed)

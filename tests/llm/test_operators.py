@@ -499,5 +499,20 @@ def test_packing_rounds_merge(spark):
     assert len(rows) == 6000 and max(fill.values()) <= 2048 and len(fill) <= 1.02 * -(-sum(lengths) // 2048)
 
 
+def test_packing_merges_when_items_fill_every_task(spark, monkeypatch):
+    rng = random.Random(5)
+    lengths = [rng.randint(1, 2047) for _ in range(6000)]
+    pieces = spark.createDataFrame(list(enumerate(lengths)), "doc_id long, length long")
+    ran, packed = [], bestfit_packing.packed_round
+    monkeypatch.setattr(bestfit_packing, "packed_round", lambda items, tasks, *a: ran.append(tasks) or packed(items, tasks, *a))
+    rows = bestfit_packing.pack(pieces, task_items=1500, fan_in=2).collect()
+    fill = collections.Counter()
+    for r in rows:
+        fill[r.sequence_id] += r.length
+    assert ran == [4, 2, 1] and len(rows) == 6000 and max(fill.values()) <= 2048
+    low = sorted(fill.values())[:2]
+    assert sum(low) > 2048  # one task has met all that was open: no two sequences fit in one
+
+
 def test_packing_empty(none):
     assert bestfit_packing.pack_documents(none).count() == 0

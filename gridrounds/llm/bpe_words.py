@@ -1,25 +1,31 @@
 """BPE encoding and decoding through a table of distinct words.
 
-Texts are split into words as the tokenizer's file says.  Spark counts the
-distinct words of the corpus, and each of them is encoded once; the resulting
-table (word, its count, its ids) is written to the shared folder.  Ids come back
-by position: the most frequent words, at most HOT_WORDS of them, are sent to
-every task, which lays a text out as their numbers, packed, and leaves a mark for
-every other word.  Those words, a few per cent of all occurrences, are joined
-with the table on the word; what they get meets the packed text under the text's
-digest, sorted by position.  So no word that is frequent is ever a join key, a
-text of many copies has only frequent words, and what is broadcast does not grow
-with the corpus.  Decoding looks ids up in the vocabulary, whose size is fixed.
-
-A task finds frequent words by a hash of 64 bits of their characters.
-
-A text that holds the literal form of a special token goes to the library as a
-whole, as do texts with characters beyond the range in which the splitting here
-was compared with the library's.
+Texts are split into words as the tokenizer's file says, each distinct word is
+encoded once and decoded once, and both come back by position.  The table has
+two parts.  Frequent words, at most HOT_WORDS of them, are found by counts and
+sent to every task, which lays a text out as their numbers and leaves a mark
+for every other word.  The other words go, with the text's digest and their
+place, to the task that owns the word; it encodes each once and sends ids and
+pieces back to the text, sorted by place.  So no frequent word is ever a key, a
+text of many copies has frequent words only, and what is broadcast does not
+grow with the corpus.  A text without marks is finished where it was read.
+
+Decoding joins the ids of every distinct word with the table (id, piece), whose
+size the vocabulary fixes; a text's pieces are its words' pieces in order.
+
+Counts that only choose frequent words are taken over runs of texts; a word met
+once in a run is left out, so it can miss the frequent ones with at most one
+occurrence a run, and is then handled like any rare word.
+
+A word is recognised by hash and then compared by its characters.  Literal
+special tokens are words of their own.  Texts of characters beyond the range in
+which the splitting here was compared with the library's are split by the
+library and use the same table.
 
 Results by case: null counts as empty and gives no ids; repeated rows get
-equal values each; other columns are ignored; an empty table gives an empty
-result.
+equal values each, null and repeated ids included; a very long text is one row
+of packed numbers; equally frequent words are all taken or all left; other
+columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,19 +33,21 @@ from __future__ import annotations
 import hashlib
 import math
 import os
-import zlib
+import struct
 from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 import regex
-from pyspark.sql import DataFrame
+from pyspark import TaskContext
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridrounds.llm import common, wordscan
 
 HOT_WORDS, HOT_LENGTH = 400_000, 40
+RUN_CHARS = 16_000_000  # characters of texts that one count of words covers
 DIGEST = 12  # bytes of a text's digest: for 10 ** 11 texts, odds of 10 ** -7 that any two differ and agree here
 PLAIN = regex.compile(r"[\x00-ɏ‐-‧€]*")
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
@@ -54,29 +62,56 @@ def tokenizer_path(name: str) -> str:
 
 
 class Vocabulary:
-    """The library's tokenizer, its pieces, and the type that its ids fit into."""
+    """The library's tokenizer and the type that its ids fit into."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         self.library = Tokenizer.from_file(path)
-        self.pieces = {i: p for p, i in self.library.get_vocab(with_added_tokens=True).items()}
-        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
-        self.kind = np.dtype("<u2") if max(self.pieces) <= 0xFFFF else np.dtype("<u4")
+        self.special = sorted(t.content for t in self.library.get_added_tokens_decoder().values())
+        self.literal = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
+        self.kind = np.dtype("<u2") if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else np.dtype("<u4")
 
-    def ids(self, text: str) -> np.ndarray:
-        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
+    def pieces(self) -> dict[int, str]:
+        return {i: p for p, i in self.library.get_vocab(with_added_tokens=True).items()}
 
     def is_plain(self, text: str) -> bool:
         return bool(PLAIN.fullmatch(text)) and not any(s in text for s in self.special)
 
+    def spans(self, text: str) -> tuple[str, list[tuple[int, int]]]:
+        """The text as the library normalizes it, and its words' bounds; literal special tokens are words."""
+        parts, spans, at = [], [], 0
+        for k, part in enumerate(self.literal.split(text) if self.literal else [text]):
+            if k % 2:
+                spans.append((at, at + len(part)))
+            else:
+                part = self.library.normalizer.normalize_str(part) if self.library.normalizer else part
+                spans += [(at + a, at + b) for _, (a, b) in self.library.pre_tokenizer.pre_tokenize_str(part)]
+            parts.append(part)
+            at += len(part)
+        return "".join(parts), spans
+
+    def encode(self, words: list[str]) -> list[list[int]]:
+        """Ids of every word; a word of unusual characters is not normalized a second time."""
+        out = [e.ids for e in self.library.encode_batch(words, add_special_tokens=False)]
+        for i, word in enumerate(words):
+            if not word.isascii() and not PLAIN.fullmatch(word):
+                out[i] = [t.id for piece, _ in self.library.pre_tokenizer.pre_tokenize_str(word) for t in self.library.model.tokenize(piece)]
+        return out
+
 
 @lru_cache(maxsize=2)
 def vocabulary(path: str) -> Vocabulary:
     return Vocabulary(path)
 
 
+def piece_table(spark: SparkSession, path: str) -> DataFrame:
+    """id and piece of the whole vocabulary."""
+    found = vocabulary(path).pieces()
+    return spark.createDataFrame(pa.table({"id": pa.array(list(found), pa.int32()), "piece": pa.array(list(found.values()), pa.string())}))
+
+
 @lru_cache(maxsize=1)
 def _classes() -> np.ndarray:
     """Class of every code point that a plain text has in lower case: letters 1, digits 2, white space 0, others 3."""
@@ -86,18 +121,9 @@ def _classes() -> np.ndarray:
     return table
 
 
-def split_words(texts: list[str]) -> tuple[wordscan.Words | None, str]:
-    """Words of plain texts (None if there is none), and the lower-case text that their positions refer to.
-
-    Words are runs of letters, single digits and runs of other signs; an apostrophe that begins a run goes with an ending behind it.
-    """
-    lower = [t.lower() for t in texts]
-    joined = "".join(lower)
-    points, at = wordscan.points_of(lower)
-    cls = _classes()[points]
+def _plain_words(points: np.ndarray, at: np.ndarray, cls: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and lengths of words: runs of letters, single digits, runs of other signs; an apostrophe that begins a run goes with an ending behind it."""
     n = len(points)
-    if not cls.any():
-        return None, joined
     edge = np.ones(n, bool)
     edge[1:] = (cls[1:] != cls[:-1]) | (cls[1:] == 2)
     edge[at[:-1][at[:-1] < n]] = True
@@ -115,147 +141,337 @@ def split_words(texts: list[str]) -> tuple[wordscan.Words | None, str]:
             edge[after[after < n]] = True
     bounds = np.flatnonzero(edge)
     word = cls[bounds] > 0
-    return wordscan.hashed(points, at, cls > 0, bounds[word], np.diff(np.append(bounds, n))[word]), joined
-
-
-def distinct_words(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
-    """word and n, its occurrences in the plain texts of docs; counted per chunk, then per task, then over all."""
+    return bounds[word], np.diff(np.append(bounds, n))[word]
+
+
+def split_words(texts: list[str], vocab: Vocabulary) -> tuple[wordscan.Words | None, str]:
+    """Words of all texts (None if there is none), and the normalized text that their positions refer to."""
+    shown, own = [], {}
+    for i, text in enumerate(texts):
+        if vocab.is_plain(text):
+            shown.append(text.lower())
+        else:
+            text, own[i] = vocab.spans(text)
+            shown.append(text)
+    joined = "".join(shown)
+    points, at = wordscan.points_of(shown)
+    cls = _classes()[np.minimum(points, 0x2FFF)]
+    for i in own:
+        cls[at[i] : at[i + 1]] = 0
+    start, length = _plain_words(points, at, cls) if cls.any() else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+    others = np.array([(at[i] + a, b - a) for i, spans in own.items() for a, b in spans], np.int64).reshape(-1, 2)
+    if len(others):
+        start, length = np.append(start, others[:, 0]), np.append(length, others[:, 1])
+        order = np.argsort(start)
+        start, length = start[order], length[order]
+        step = np.zeros(len(points) + 1, np.int8)
+        step[start] += 1
+        step[start + length] -= 1
+        inside = np.cumsum(step[:-1]) > 0
+    else:
+        inside = cls > 0
+    return (wordscan.hashed(points, at, inside, start, length), joined) if len(start) else (None, joined)
+
+
+def _runs(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[list[list[str]]]:
+    held, size = [], 0
+    for batch in batches:
+        for _, _, part in wordscan.arrow_chunks(batch.column(0)):
+            held.append(part)
+            size += sum(map(len, part))
+            if size >= most:
+                yield held
+                held, size = [], 0
+    if held:
+        yield held
+
+
+def frequent_words(docs: DataFrame, path: str, text_col: str = "text", run_chars: int = RUN_CHARS) -> DataFrame:
+    """word and n, its occurrences over all runs of texts that hold it twice or more; words beyond HOT_LENGTH are left out."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = vocabulary(path)
-        for batch in batches:
-            for _, _, part in wordscan.arrow_chunks(batch.column(0)):
-                words, joined = split_words([t for t in part if vocab.is_plain(t)])
+        for parts in _runs(batches, run_chars):
+            hashes, counts, places, shown = [], [], [], []
+            for k, part in enumerate(parts):
+                words, joined = split_words(part, vocab)
+                shown.append(joined)
                 if words is None:
                     continue
-                _, at, n = np.unique(words.hash, return_index=True, return_counts=True)
-                found = [joined[a : a + k] for a, k in zip(words.start[at].tolist(), words.length[at].tolist())]
-                yield pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array(n.astype(np.int64))], ["word", "n"])
+                kinds, first, n = np.unique(words.hash, return_index=True, return_counts=True)
+                hashes.append(kinds)
+                counts.append(n)
+                places.append(np.stack([np.full(len(kinds), k), words.start[first], words.length[first]], 1))
+            if not hashes:
+                continue
+            _, first, inverse = np.unique(np.concatenate(hashes), return_index=True, return_inverse=True)
+            total = np.bincount(inverse, np.concatenate(counts)).astype(np.int64)
+            place = np.concatenate(places)[first]
+            often = (total >= 2) & (place[:, 2] <= HOT_LENGTH)
+            found = [shown[k][a : a + m] for k, a, m in place[often].tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array(total[often])], ["word", "n"])
 
     return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def word_table(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
-    """word, n and ids (packed) of every distinct word, in the shared folder."""
+def encoded_words(words: DataFrame, path: str) -> DataFrame:
+    """word, ids and `at`, as given, of a table of distinct words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = vocabulary(path)
         for batch in batches:
             for begin in range(0, batch.num_rows, 5_000):
                 part = batch.slice(begin, 5_000)
-                found = vocab.library.encode_batch(part.column(0).to_pylist(), add_special_tokens=False)
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array([np.array(f.ids, vocab.kind).tobytes() for f in found], pa.binary())], ["word", "n", "ids"])
+                ids = vocab.encode(part.column(0).to_pylist())
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.list_(pa.int32())), part.column(1)], ["word", "ids", "at"])
+
+    return words.select("word", "at").mapInArrow(run, "word string, ids array<int>, at binary")
+
+
+def with_pieces(encoded: DataFrame, pieces: DataFrame) -> DataFrame:
+    """The rows (word, ids, at), one for each id in order: place, id, its piece; word and `at` stand in the first.
+
+    The pieces are a broadcast side, whose join keeps the order of the rows.
+    """
+    each = encoded.select("word", "at", F.posexplode("ids").alias("place", "id"))
+    first = F.col("place") == 0
+    return each.select(F.when(first, F.col("word")).alias("word"), F.when(first, F.col("at")).alias("at"), "place", "id").join(F.broadcast(pieces), "id").select("word", "at", "place", "id", "piece")
+
+
+def _whole(batches: Iterator[pa.RecordBatch]) -> Iterator[Iterator[tuple[str, bytes | None, list[int], str]]]:
+    """Words put together from rows of with_pieces, batch by batch: word, at, ids, decoded text."""
+    held: list[list] = [[], [], [], [], []]
+
+    def words(columns: list[list], begins: list[int]) -> Iterator[tuple]:
+        for a, b in zip(begins, begins[1:]):
+            if columns[2][a:b] != list(range(b - a)):
+                raise ValueError("pieces of a word came apart")
+            yield columns[0][a], columns[1][a], columns[3][a:b], " ".join(columns[4][a:b])
+
+    for batch in batches:
+        columns = [h + c.to_pylist() for h, c in zip(held, batch.columns)]
+        begins = [i for i, p in enumerate(columns[2]) if p == 0]
+        if begins:
+            yield words(columns, begins)
+            held = [c[begins[-1] :] for c in columns]
+        else:
+            held = columns
+    if held[2]:
+        yield words(held, [0, len(held[2])])
+
+
+def decoded_words(rows: DataFrame, path: str) -> DataFrame:
+    """word, ids (packed) and decoded text, from rows of with_pieces."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kind = vocabulary(path).kind
+        for words in _whole(batches):
+            found = [(w, np.array(ids, kind).tobytes(), text) for w, _, ids, text in words]
+            columns = list(zip(*found)) or [(), (), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.string(), pa.binary(), pa.string()))], ["word", "ids", "decoded"])
 
-    stored = common.scratch_path(docs.sparkSession, "words")
-    distinct_words(docs, path, text_col).mapInArrow(run, "word string, n long, ids binary").write.option("compression", "zstd").parquet(stored)
-    return docs.sparkSession.read.schema("word string, n long, ids binary").parquet(stored)
+    return rows.mapInArrow(run, "word string, ids binary, decoded string")
 
 
 def pack(numbers: np.ndarray) -> bytes:
-    """Word numbers under 2 ** 24, byte planes apart, compressed."""
-    return zlib.compress(np.ascontiguousarray(numbers.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :3].T).tobytes(), 6)
+    """Word numbers under 2 ** 22: lead bytes, then the second and third bytes of those that have them, compressed."""
+    small, middle = numbers < 128, numbers < 16384
+    lead = np.where(small, numbers, np.where(middle, 128 | numbers >> 8, 192 | numbers >> 16))
+    data = b"".join(x.astype(np.uint8).tobytes() for x in (lead, numbers[~small] & 255, numbers[~middle] >> 8 & 255))
+    return struct.pack("<II", len(numbers), len(data)) + pa.Codec("zstd", compression_level=3).compress(data, asbytes=True)
 
 
-def unpack(data: bytes) -> np.ndarray:
-    planes = np.frombuffer(zlib.decompress(data), np.uint8).reshape(3, -1).astype(np.int64)
-    return planes[0] | planes[1] << 8 | planes[2] << 16
+def unpack(packed: bytes) -> np.ndarray:
+    n, size = struct.unpack_from("<II", packed)
+    data = np.frombuffer(pa.Codec("zstd").decompress(packed[8:], size, asbytes=True), np.uint8).astype(np.int64)
+    lead, rest = data[:n], data[n:]
+    two, three = np.flatnonzero(lead >= 128), np.flatnonzero(lead >= 192)
+    out = lead.copy()
+    out[two] = (lead[two] & 63) << 8 | rest[: len(two)]
+    out[three] = (lead[three] & 63) << 16 | rest[len(two) :] << 8 | rest[: len(two)][lead[two] >= 192]
+    return out
 
 
 class HotWords:
-    """Frequent words, numbered from 1 by falling count: numbers by the words' hashes, ids by number; 0 marks every other word."""
+    """Frequent words, numbered from 1: numbers by the words' characters, ids and decoded text by number; 0 marks every other word."""
 
     def __init__(self, rows: pa.Table, kind: np.dtype):
-        words, joined = rows["word"].to_pylist(), rows["ids"].to_pylist()
+        words, packed = rows["word"].to_pylist(), rows["ids"].to_pylist()
         hashes = np.zeros(0, np.uint64)
+        self.points, bounds = wordscan.points_of(words)
         if words:
-            points, at = wordscan.points_of(words)
-            hashes = wordscan.hashed(points, at, np.ones(len(points), bool), at[:-1], np.diff(at)).hash
-        order = np.argsort(hashes)
-        self.hashes, self.numbers = hashes[order], order + 1
-        self.sizes = np.array([0] + [len(i) // kind.itemsize for i in joined], np.int64)
+            hashes = wordscan.hashed(self.points, bounds, np.ones(len(self.points), bool), bounds[:-1], np.diff(bounds)).hash
+        self.hashes, order = np.unique(hashes, return_index=True)  # of two words with one hash, the other is found by no text and so is rare
+        self.numbers, self.begin, self.length = order + 1, bounds[:-1][order], np.diff(bounds)[order]
+        self.sizes = np.array([0] + [len(i) // kind.itemsize for i in packed], np.int64)
         self.first = np.append(0, np.cumsum(self.sizes))[:-1]
-        self.ids = np.frombuffer(b"".join(joined), kind)
+        self.ids = np.frombuffer(b"".join(packed), kind)
+        self.decoded = np.array(["", *rows["decoded"].to_pylist()], object)
 
-    def numbers_of(self, hashes: np.ndarray) -> np.ndarray:
+    def numbers_of(self, words: wordscan.Words) -> np.ndarray:
+        numbers = np.zeros(len(words.hash), np.int64)
         if not len(self.hashes):
-            return np.zeros(len(hashes), np.int64)
-        at = np.minimum(np.searchsorted(self.hashes, hashes), len(self.hashes) - 1)
-        return np.where(self.hashes[at] == hashes, self.numbers[at], 0)
-
-    def ids_of(self, numbers: np.ndarray, fills: list[np.ndarray]) -> np.ndarray:
-        """Ids of numbered words in order; the marks take the fills, in order."""
+            return numbers
+        at = np.minimum(np.searchsorted(self.hashes, words.hash), len(self.hashes) - 1)
+        like = np.flatnonzero((self.hashes[at] == words.hash) & (self.length[at] == words.length))
+        if not len(like):
+            return numbers
+        length, at = words.length[like], at[like]
+        upto = np.cumsum(length)
+        within = np.arange(upto[-1]) - np.repeat(upto - length, length)
+        same = words.points[np.repeat(words.start[like], length) + within] == self.points[np.repeat(self.begin[at], length) + within]
+        equal = np.logical_and.reduceat(same, upto - length)
+        numbers[like[equal]] = self.numbers[at[equal]]
+        return numbers
+
+    def laid_back(self, numbers: np.ndarray, fills: list[tuple[np.ndarray, str]]) -> tuple[np.ndarray, str]:
+        """Ids and decoded text of numbered words in order; the marks take the fills, in order."""
         marks = np.flatnonzero(numbers == 0)
         if len(marks) != len(fills):
             raise ValueError(f"{len(marks)} words of a text are marked, {len(fills)} came back")
-        sizes = self.sizes[numbers]
-        sizes[marks] = [len(f) for f in fills]
+        sizes, texts = self.sizes[numbers], self.decoded[numbers]
+        if len(marks):
+            sizes[marks] = [len(f) for f, _ in fills]
+            texts[marks] = [t for _, t in fills]
         upto = np.concatenate([[0], np.cumsum(sizes)])
         at = np.repeat(self.first[numbers] - upto[:-1], sizes) + np.arange(upto[-1])
+        decoded = " ".join(texts.tolist())
         if not len(marks):
-            return self.ids[at]
+            return self.ids[at], decoded
         filled = np.repeat(numbers == 0, sizes)
         ids = np.empty(len(at), self.ids.dtype)
-        ids[filled] = np.concatenate(fills)
+        ids[filled] = np.concatenate([f for f, _ in fills])
         ids[~filled] = self.ids[at[~filled]]
-        return ids
+        return ids, decoded
 
 
-def hot_words(table: DataFrame, path: str, most: int = HOT_WORDS) -> HotWords:
-    """The most frequent words of a table: all at or above the least count, by steps of a quarter octave, that at most `most` words reach."""
-    short = table.filter(F.length("word") <= HOT_LENGTH)
-    steps = short.groupBy(F.floor(F.log2("n") * 4).alias("step")).count().orderBy(F.desc("step")).collect()
+def hot_words(docs: DataFrame, path: str, pieces: DataFrame, text_col: str = "text", most: int = HOT_WORDS) -> HotWords:
+    """The most frequent words, encoded and decoded: all at or above the least count, by steps of a quarter octave, that at most `most` words reach."""
+    spark = docs.sparkSession
+    stored = common.scratch_path(spark, "words")
+    frequent_words(docs, path, text_col).write.option("compression", "zstd").parquet(stored)
+    counted = spark.read.schema("word string, n long").parquet(stored)
+    steps = counted.groupBy(F.floor(F.log2("n") * 4).alias("step")).count().orderBy(F.desc("step")).collect()
     least, room = math.inf, most
     for row in steps:
         room -= row["count"]
         if room < 0:
             break
         least = row["step"]
-    vocab = vocabulary(path)
-    rows = (short.filter(F.floor(F.log2("n") * 4) >= least) if least < math.inf else short.limit(0)).toArrow()
-    return HotWords(rows.sort_by([("n", "descending"), ("word", "ascending")]), vocab.kind)
+    # numbers follow the counts, so that frequent words have short codes; the bound on words makes the sort small
+    chosen = counted.filter(F.floor(F.log2("n") * 4) >= least) if least < math.inf else counted.limit(0)
+    order = chosen.orderBy(F.desc("n"), "word").select("word").toArrow()
+    rows = decoded_words(with_pieces(encoded_words(chosen.select("word", F.lit(None).cast("binary").alias("at")), path), pieces), path).toArrow().to_pydict()
+    common.remove(spark, stored)
+    found = {w: k for k, w in enumerate(rows["word"])}
+    at = [found[w] for w in order["word"].to_pylist()]
+    return HotWords(pa.table({"word": pa.array([rows["word"][k] for k in at], pa.string()), "ids": pa.array([rows["ids"][k] for k in at], pa.binary()), "decoded": pa.array([rows["decoded"][k] for k in at], pa.string())}), vocabulary(path).kind)
 
 
-def _laid_out(docs: DataFrame, hot: HotWords, path: str, whole: bool, id_col: str, text_col: str) -> DataFrame:
-    """Of every document with marks, its digest and marked words with their places; with `whole`, of every document its packed text instead.
+def digests(ids: np.ndarray, decoded: str) -> tuple[bytes, bytes]:
+    return hashlib.sha256(ids.astype("<u4").tobytes()).digest(), hashlib.sha256(decoded.encode("utf-8")).digest()
 
-    A document without marks has a digest of its id, and one byte more, for a key, so that copies of one text lie apart.
-    """
+
+def _marked(docs: DataFrame, hot: HotWords, path: str, text_col: str) -> DataFrame:
+    """Marked words with their text's digest and their place."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = vocabulary(path)
+        for batch in batches:
+            for _, _, part in wordscan.arrow_chunks(batch.column(0)):
+                words, joined = split_words(part, vocab)
+                if words is None:
+                    continue
+                marks = np.flatnonzero(hot.numbers_of(words) == 0)
+                if not len(marks):
+                    continue
+                owner = np.searchsorted(words.first, marks, "right") - 1
+                key = {i: hashlib.md5(part[i].encode()).digest()[:DIGEST] for i in np.unique(owner).tolist()}
+                found = [joined[a : a + k] for a, k in zip(words.start[marks].tolist(), words.length[marks].tolist())]
+                yield pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array([key[i] for i in owner.tolist()], pa.binary()), pa.array((marks - words.first[owner]).astype(np.int32))], ["word", "key", "place"])
+
+    return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "word string, key binary, place int")
+
+
+def rare_words(marked: DataFrame) -> DataFrame:
+    """word and `at`, the packed keys and places of its marks: one row for each distinct word, in the task that owns it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        word, held = None, []
+        out: list[tuple[str, bytes]] = []
+        for batch in batches:
+            names = batch.column(0).to_pylist()
+            place = batch.column(2).to_numpy().astype("<i4").tobytes()
+            for k, (name, key) in enumerate(zip(names, batch.column(1).to_pylist())):
+                if name != word:
+                    if word is not None:
+                        out.append((word, b"".join(held)))
+                    word, held = name, []
+                held.append(key + place[4 * k : 4 * k + 4])
+            if len(out) > 5_000:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.string(), pa.binary()))], ["word", "at"])
+                out = []
+        if word is not None:
+            out.append((word, b"".join(held)))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.string(), pa.binary()))], ["word", "at"])
+
+    return marked.repartition("word").sortWithinPartitions("word").mapInArrow(run, "word string, at binary")
+
+
+def _fills(rows: DataFrame, path: str) -> DataFrame:
+    """key, place and data (ids, then decoded text) of every mark, from rows of with_pieces."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kind, step = vocabulary(path).kind, DIGEST + 4
+        for words in _whole(batches):
+            keys, places, data = [], [], []
+            for _, at, ids, text in words:
+                value = struct.pack("<I", len(ids)) + np.array(ids, kind).tobytes() + text.encode("utf-8")
+                for k in range(0, len(at), step):
+                    keys.append(at[k : k + DIGEST])
+                    places.append(at[k + DIGEST : k + step])
+                    data.append(value)
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(np.frombuffer(b"".join(places), "<i4").astype(np.int32)), pa.array(data, pa.binary())], ["key", "place", "data"])
+
+    return rows.mapInArrow(run, "key binary, place int, data binary")
+
+
+def _laid_out(docs: DataFrame, hot: HotWords, path: str, finish: bool, id_col: str, text_col: str) -> DataFrame:
+    """key, doc_id and data of every text: its packed numbers under its digest, or, without marks and with `finish`, its results under a key of its own."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocab, task, row = vocabulary(path), TaskContext.get().partitionId(), 0
         for batch in batches:
             for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
-                plain = [vocab.is_plain(t) for t in part]
-                words, joined = split_words([t if p else "" for t, p in zip(part, plain)])
-                numbers, first = (hot.numbers_of(words.hash), words.first) if words else (np.zeros(0, np.int64), np.zeros(len(part) + 1, np.int64))
-                marks = np.flatnonzero(numbers == 0)
-                upto = np.searchsorted(marks, first)
-                digest = [hashlib.md5(t.encode()).digest()[:DIGEST] if a < b else b"" for t, a, b in zip(part, upto[:-1].tolist(), upto[1:].tolist())]
-                if whole:
-                    ids = batch.column(0).slice(begin, end - begin)
-                    keys = [d or hashlib.md5(b"%d" % (i or 0)).digest() + b"\0" for d, i in zip(digest, ids.to_pylist())]
-                    packed = [b"w" + pack(numbers[a:b]) if p else b"i" + vocab.ids(t).tobytes() for t, p, a, b in zip(part, plain, first[:-1].tolist(), first[1:].tolist())]
-                    yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), ids, pa.array(packed, pa.binary())], ["key", "doc_id", "data"])
-                elif len(marks):
-                    owner = np.searchsorted(upto, np.arange(len(marks)), "right") - 1
-                    places = marks - first[owner]
-                    found = [joined[a : a + k] for a, k in zip(words.start[marks].tolist(), words.length[marks].tolist())]
-                    yield pa.RecordBatch.from_arrays([pa.array([digest[i] for i in owner.tolist()], pa.binary()), pa.array(places.astype(np.int32)), pa.array(found, pa.string())], ["key", "place", "word"])
-
-    schema = "key binary, doc_id long, data binary" if whole else "key binary, place int, word string"
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+                words, _ = split_words(part, vocab)
+                numbers, first = (hot.numbers_of(words), words.first) if words else (np.zeros(0, np.int64), np.zeros(len(part) + 1, np.int64))
+                keys, data = [], []
+                for text, a, b in zip(part, first[:-1].tolist(), first[1:].tolist()):
+                    mine, row = numbers[a:b], row + 1
+                    if mine.all():
+                        keys.append(hashlib.md5(b"%d:%d" % (task, row)).digest()[:DIGEST] + b"\0")
+                    else:
+                        keys.append(hashlib.md5(text.encode()).digest()[:DIGEST])
+                    if finish and len(keys[-1]) > DIGEST:
+                        ids, decoded = hot.laid_back(mine, [])
+                        data.append(b"f" + struct.pack("<Q", len(ids)) + b"".join(digests(ids, decoded)))
+                    else:
+                        data.append(b"w" + pack(mine))
+                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), batch.column(0).slice(begin, end - begin), pa.array(data, pa.binary())], ["key", "doc_id", "data"])
+
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "key binary, doc_id long, data binary")
 
 
 def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, most: int = HOT_WORDS) -> DataFrame:
     """Per document: number of ids and digests of ids and decoded text; `with_ids` adds the ids and the decoded text themselves."""
-    table = word_table(docs, path, text_col)
-    hot = hot_words(table, path, most)
-    fills = _laid_out(docs, hot, path, False, id_col, text_col).join(table.select("word", "ids"), "word").select("key", "place", F.lit(None).cast("long").alias("doc_id"), F.col("ids").alias("data"))
-    texts = _laid_out(docs, hot, path, True, id_col, text_col).select("key", F.lit(None).cast("int").alias("place"), "doc_id", "data")
+    pieces = piece_table(docs.sparkSession, path)
+    hot = hot_words(docs, path, pieces, text_col, most)
+    rare = encoded_words(rare_words(_marked(docs, hot, path, text_col)), path)
+    fills = _fills(with_pieces(rare, pieces), path).select("key", "place", F.lit(None).cast("long").alias("doc_id"), "data")
+    texts = _laid_out(docs, hot, path, not with_ids, id_col, text_col).select("key", F.lit(None).cast("int").alias("place"), "doc_id", "data")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        vocab = vocabulary(path)
-        pieces, kind = vocab.pieces, vocab.kind
+        kind = vocabulary(path).kind
         last, held = None, {}
         for batch in batches:
             for begin in range(0, batch.num_rows, 250):
@@ -264,12 +480,17 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
                     if key != last:
                         last, held = key, {}
                     if place is not None:
-                        held[place] = np.frombuffer(data, kind)
+                        cut = 4 + kind.itemsize * struct.unpack_from("<I", data)[0]
+                        held[place] = np.frombuffer(data[4:cut], kind), data[cut:].decode("utf-8")
                         continue
-                    ids = np.frombuffer(data[1:], kind) if data[:1] == b"i" else hot.ids_of(unpack(data[1:]), list(held.values()))
-                    decoded = " ".join(map(pieces.__getitem__, ids.tolist()))
-                    row = (doc, len(ids), hashlib.sha256(ids.astype("<u4").tobytes()).hexdigest(), hashlib.sha256(decoded.encode("utf-8")).hexdigest())
-                    for column, value in zip(out, row + (ids.astype(np.int64), decoded) if with_ids else row):
+                    if data[:1] == b"f":
+                        row = (doc, struct.unpack_from("<Q", data, 1)[0], data[9:41].hex(), data[41:].hex())
+                    else:
+                        ids, decoded = hot.laid_back(unpack(data[1:]), list(held.values()))
+                        row = (doc, len(ids), *(d.hex() for d in digests(ids, decoded)))
+                        if with_ids:
+                            row += (ids.astype(np.int64), decoded)
+                    for column, value in zip(out, row):
                         column.append(value)
                 kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.string()]
                 names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids", "decoded"]
@@ -281,7 +502,7 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
 
 
 def decode_ids(encoded: DataFrame, pieces: DataFrame, joiner: str = " ") -> DataFrame:
-    """Decodes an `ids` column through a join with the vocabulary table (id, piece); the vocabulary's size bounds the broadcast."""
+    """Decodes an `ids` column of any table through a join with the vocabulary table (id, piece); the vocabulary's size bounds the broadcast."""
     parts = encoded.select("doc_id", F.posexplode("ids").alias("pos", "id")).join(F.broadcast(pieces), "id")
     text = parts.groupBy("doc_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("pos", "piece"))), lambda x: x["piece"]), joiner).alias("decoded"))
     return encoded.select("doc_id").join(text, "doc_id", "left").select("doc_id", F.coalesce("decoded", F.lit("")).alias("decoded"))

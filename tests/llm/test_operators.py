@@ -263,12 +263,13 @@ def test_bpe_equals_the_library(docs):
 def test_bpe_splits_as_the_library():
     vocab = bpe_words.vocabulary(bpe_words.tokenizer_path("word_bpe_49k.json"))
     rng = random.Random(3)
-    alphabet = list("''''streveldm 0195.\t\n!?aéÉİȺ_²½ªʼ\u00a0\u0085\u2019€")
-    texts = ["".join(rng.choice(alphabet) for _ in range(rng.randrange(14))) for _ in range(3000)]
-    texts = [t for t in texts if vocab.is_plain(t)]
-    words, joined = bpe_words.split_words(texts)
+    usual = list("''''streveldm 0195.\t\n!?aéÉİȺ_²½ªʼ\u00a0\u0085\u2019€")
+    others = usual + ["\u0301", "\u0307", "Σ", "ς", "Я", "ж", "中", "文", "😀", "👍🏽", "ﬁ", "\u1e9e", "\u0130", "\u3000", "ϓ", "\u0344", "\u212b", "<|endoftext|>", "<|startoftext|>", "<|", "한"]
+    texts = ["".join(rng.choice(alphabet) for _ in range(rng.randrange(14))) for alphabet in (usual, others) for _ in range(3000)]
+    assert 1000 < sum(map(vocab.is_plain, texts)) < 4000
+    words, joined = bpe_words.split_words(texts, vocab)
     for t, a, b in zip(texts, words.first, words.first[1:]):
-        ids = [i for s, k in zip(words.start[a:b], words.length[a:b]) for i in vocab.ids(joined[s : s + k]).tolist()]
+        ids = [i for found in vocab.encode([joined[s : s + k] for s, k in zip(words.start[a:b], words.length[a:b])]) for i in found]
         assert ids == vocab.library.encode(t, add_special_tokens=False).ids, t
 
 
@@ -282,16 +283,46 @@ def test_bpe_rare_words_come_back_by_position(docs, most):
     assert found == wanted and len(found) == len(odd_texts()) + 4
 
 
-def test_bpe_encodes_each_distinct_word_once(docs):
-    rows = bpe_words.word_table(docs, bpe_words.tokenizer_path("word_bpe_49k.json")).collect()
-    assert len({r.word for r in rows}) == len(rows) and {r.word: r.n for r in rows}["ha"] == 300
+def test_bpe_encodes_each_distinct_word_once(spark, docs, monkeypatch):
+    path = bpe_words.tokenizer_path("word_bpe_49k.json")
+    counted = {r.word: r.n for r in bpe_words.frequent_words(docs, path).collect()}
+    assert counted["ha"] == 300 and min(counted.values()) >= 2
+    hot = bpe_words.hot_words(docs, path, bpe_words.piece_table(spark, path), most=30)
+    rare = [r.word for r in bpe_words.rare_words(bpe_words._marked(docs, hot, path, "text")).collect()]
+    points, first = hot.points.tolist(), [0, *np.cumsum(sorted_lengths(hot))]
+    known = {"".join(map(chr, points[a:b])) for a, b in zip(first, first[1:])}
+    vocab = bpe_words.vocabulary(path)
+    words, joined = bpe_words.split_words([t or "" for t in odd_texts()], vocab)
+    every = {joined[a : a + n] for a, n in zip(words.start, words.length)}
+    assert 0 < len(known) <= 30 and len(rare) == len(set(rare)) and not known & set(rare) and known | set(rare) == every
+
+
+def sorted_lengths(hot):
+    return hot.length[np.argsort(hot.numbers)]
+
+
+def test_bpe_words_with_one_hash_are_told_apart(monkeypatch):
+    import pyarrow as pa
+
+    vocab = bpe_words.vocabulary(bpe_words.tokenizer_path("word_bpe_49k.json"))
+    rows = pa.table({"word": ["one", "two"], "ids": [b"\1\0", b"\2\0"], "decoded": ["one", "two"]})
+    hot = bpe_words.HotWords(rows, vocab.kind)
+    words, _ = bpe_words.split_words(["one six two"], vocab)
+    words.hash[1] = words.hash[0]
+    assert hot.numbers_of(words).tolist() == [1, 0, 2]
+
+
+@pytest.mark.parametrize("top", [1, 127, 128, 16383, 16384, 400_000])
+def test_bpe_packing_round_trip(top):
+    numbers = np.random.default_rng(top).integers(0, top + 1, 5000)
+    numbers[:2] = 0, top
+    assert (bpe_words.unpack(bpe_words.pack(numbers)) == numbers).all() and not len(bpe_words.unpack(bpe_words.pack(numbers[:0])))
 
 
 def test_bpe_decoding_join(spark, docs):
     path = bpe_words.tokenizer_path("word_bpe_49k.json")
     encoded = bpe_words.encode_documents(docs.filter("doc_id in (1, 5, 9)"), path, with_ids=True)
-    pieces = spark.createDataFrame(list(bpe_words.vocabulary(path).pieces.items()), "id long, piece string")
-    assert {r.doc_id: r.decoded for r in bpe_words.decode_ids(encoded, pieces).collect()} == {r.doc_id: r.decoded for r in encoded.collect()}
+    assert {r.doc_id: r.decoded for r in bpe_words.decode_ids(encoded, bpe_words.piece_table(spark, path)).collect()} == {r.doc_id: r.decoded for r in encoded.collect()}
 
 
 def test_bpe_empty(none):

@@ -4,6 +4,11 @@ Each pass hangs every node's neighbours under the least of them, first the
 larger neighbours, then the smaller ones, until all links are stars around
 their component's least node.  The number of passes grows with the logarithm of
 the component size; no component is ever gathered in one task.
+
+A hub's links would all meet in the task that owns the hub.  Nodes with more
+than a thousandth of all links (and more than HUB_LINKS) are at most a thousand
+or two; their least neighbours are sent to every task, and their links stay
+where they are.
 """
 
 from __future__ import annotations
@@ -13,15 +18,26 @@ from pyspark.sql import functions as F
 
 from gridrounds.session import pinned
 
+HUB_LINKS = 1000
+
 
 def _least(pairs: DataFrame) -> DataFrame:
     return pairs.groupBy("u").agg(F.min("v").alias("m"))
 
 
-def _hang_larger(links: DataFrame) -> DataFrame:
+def _with_least(rows: DataFrame, least: DataFrame, hubs: list) -> DataFrame:
+    """rows (u, v) with the least neighbour m of u; hubs by broadcast."""
+    if not hubs:
+        return rows.join(least, "u")
+    is_hub = F.col("u").isin(hubs)
+    few = rows.filter(is_hub).join(F.broadcast(least.filter(is_hub)), "u")
+    return few.unionByName(rows.filter(~is_hub).join(least.filter(~is_hub), "u"))
+
+
+def _hang_larger(links: DataFrame, hubs: list) -> DataFrame:
     both = links.select("u", "v").union(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
     least = _least(both).select("u", F.least("m", "u").alias("m"))
-    return both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+    return _with_least(both.filter("v > u"), least, hubs).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
 
 
 def _hang_smaller(links: DataFrame) -> DataFrame:
@@ -30,18 +46,30 @@ def _hang_smaller(links: DataFrame) -> DataFrame:
     return moved.union(least.select("u", F.col("m").alias("v"))).distinct()
 
 
-def _mark(links: DataFrame) -> tuple:
-    return tuple(links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first())
+def _mark(links: DataFrame) -> tuple[int, int, int]:
+    """Number of links, their checksum, and the most that one smaller end has."""
+    each = links.groupBy("v").agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)")).alias("h"))
+    row = each.agg(F.coalesce(F.sum("n"), F.lit(0)), F.sum(F.col("h").cast("decimal(38,0)")), F.coalesce(F.max("n"), F.lit(0))).first()
+    return int(row[0]), int(row[1] or 0), int(row[2])
 
 
-def connected_components(links: DataFrame, a: str = "a", b: str = "b", max_passes: int = 60) -> DataFrame:
-    """(node, component) for every node of a proper link; component is the least node.  Null ends and self links are left out."""
+def _hubs(links: DataFrame, mark: tuple[int, int, int]) -> list:
+    """Smaller ends of very many links; at most a thousand."""
+    bound = max(HUB_LINKS, mark[0] // 1000)
+    return [r["v"] for r in links.groupBy("v").count().filter(F.col("count") > bound).collect()] if mark[2] > bound else []
+
+
+def connected_components(links: DataFrame, a: str = "a", b: str = "b", max_passes: int | None = None) -> DataFrame:
+    """(node, component) for every node of a proper link; component is the least node.  Null ends and self links are left out.
+
+    Ends when a pass changes nothing.  With max_passes, links that are not stars by then are an error.
+    """
     now = pinned(links.filter(F.col(a).isNotNull() & F.col(b).isNotNull() & (F.col(a) != F.col(b))).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct())
-    mark = _mark(now)
-    for _ in range(max_passes):
-        if not mark[0]:
-            break
-        now = pinned(_hang_smaller(_hang_larger(now)))
+    mark, passes = _mark(now), 0
+    while mark[0]:
+        if passes == max_passes:
+            raise RuntimeError(f"components are not complete after {max_passes} passes")
+        now, passes = pinned(_hang_smaller(_hang_larger(now, _hubs(now, mark)))), passes + 1
         before, mark = mark, _mark(now)
         if before == mark:
             break

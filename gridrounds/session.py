@@ -8,6 +8,7 @@ import uuid
 import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -68,3 +69,21 @@ def ship_package(spark: SparkSession) -> None:
                     out.write(path, os.path.relpath(path, os.path.dirname(package)))
     context.addPyFile(archive)
     _SHIPPED.add(context.applicationId)
+
+
+#: Rows of one key that a join's task may meet before the key is handled apart.
+HEAVY_ROWS = 1000
+
+
+def join_heavy(rows: DataFrame, side: DataFrame, key: str, count: str, total: int) -> DataFrame:
+    """rows left-joined with side, one row a key, whose `count` says how many of the `total` rows have the key.
+
+    Keys with more than a thousandth of all rows are at most a thousand, so
+    their side is broadcast and their rows stay where they are; no task meets
+    more than that share of one key.
+    """
+    bound = max(HEAVY_ROWS, total // 1000)
+    heavy, others = side.filter(F.col(count) > bound), side.filter(F.col(count) <= bound)
+    apart = rows.join(F.broadcast(heavy), key)
+    rest = rows.join(F.broadcast(heavy.select(key)), key, "left_anti").join(others, key, "left")
+    return apart.unionByName(rest)

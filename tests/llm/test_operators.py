@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import pickle
 import random
 import re
 import zlib
@@ -121,14 +122,70 @@ def test_jaccard_join_is_exact(spark, monkeypatch):
     texts = odd_texts() + [edited(base, k % 7, k) for k in range(90)] + [base] * 5 + ["short text", "short text ", "short  text"]
     df = documents(spark, texts)
     links, root = brute_links(texts)
-    rows = {r.doc_id: r for r in jaccard_join.jaccard_join(df).collect()}
-    assert len(rows) == len(texts)
+    found = jaccard_join.jaccard_join(df).collect()
+    rows = {r.doc_id: r for r in found}
+    assert len(found) == len(rows) == len(texts)
     assert [rows[i].class_id for i in range(len(texts))] == root
     assert [rows[i].n_links for i in range(len(texts))] == links
+    assert all((rows[i].class_key == rows[j].class_key) == (root[i] == root[j]) for i in range(len(texts)) for j in range(i) if rows[i].class_key)
     pairs = jaccard_join.jaccard_pairs(df).collect()
     assert all(p.similarity >= 0.8 and p.a < p.b for p in pairs) and pairs
-    kept = {r.doc_id for r in jaccard_join.keep_one_of_each(df).collect()}
-    assert kept == set(root)
+    assert len({(p.a, p.b) for p in pairs}) == len(pairs) == len({(p.key_a, p.key_b) for p in pairs})
+    kept = jaccard_join.keep_one_of_each(df)
+    assert kept.columns == df.columns and sorted(r.doc_id for r in kept.collect()) == sorted(set(root))
+
+
+def test_jaccard_ids_play_no_part(spark):
+    """Repeated ids with different texts, and null ids: nothing is lost, nothing is mixed up."""
+    w, v = prose(60, 1), prose(60, 2)
+    rows = [(1, w), (1, v), (2, v + " z"), (3, w + " q"), (None, w + " r"), (None, w + " s"), (None, "lonely words " + prose(20, 5)), (4, w), (4, w), (None, None), (None, "")]
+    df = spark.createDataFrame([(i, t, k) for k, (i, t) in enumerate(rows)], "doc_id long, text string, key int")
+    links, root = brute_links([t for _, t in rows])
+    found = jaccard_join.jaccard_join(df).collect()
+    seen = lambda x: sorted(x, key=str)
+    assert seen((r.doc_id, r.n_links) for r in found) == seen((i, n) for (i, _), n in zip(rows, links))
+    least = {r: min((i for (i, _), x in zip(rows, root) if x == r and i is not None), default=None) for r in root}
+    assert seen((r.doc_id, r.class_id) for r in found) == seen((i, least[r]) for (i, t), r in zip(rows, root))
+    assert len({r.class_key for r in found if r.class_key}) == len({r for r, (_, t) in zip(root, rows) if t})
+    kept = [(r.doc_id, r.text) for r in jaccard_join.keep_one_of_each(df).collect()]
+    classes = collections.Counter(r for (i, t), r in zip(rows, root) if (i, t) in kept)
+    assert len(kept) == len(set(root)) and set(classes) == set(root)
+
+
+def similar_pairs(texts):
+    """Pairs of distinct word sequences at or above the limit, by an inverted index of shingles."""
+    distinct = sorted({tuple(words_of(t)) for t in texts if words_of(t)})
+    sets, holders, shared = [shingles(" ".join(w)) for w in distinct], collections.defaultdict(list), collections.Counter()
+    for i, s in enumerate(sets):
+        for g in s:
+            holders[g].append(i)
+    for have in holders.values():
+        shared.update((a, b) for k, b in enumerate(have) for a in have[:k])
+    return {p for p, n in shared.items() if n / (len(sets[p[0]]) + len(sets[p[1]]) - n) >= 0.8}
+
+
+def test_jaccard_recall_on_given_documents(spark, sf):
+    """The given table as it is, and with two edited versions of its longer texts: every pair at or above the limit is found."""
+    texts = [r.text for r in spark.read.parquet(f"{sf}/../sf0.01/documents.parquet").orderBy("doc_id").collect()]
+    assert jaccard_join.jaccard_pairs(documents(spark, texts)).count() == len(similar_pairs(texts)) > 0
+    long = [t for t in texts if 60 <= len(words_of(t)) <= 600][:250]
+    texts = long + [edited(t, max(1, len(words_of(t)) * k // 100), k) for k in (1, 2) for t in long]
+    wanted, found = similar_pairs(texts), jaccard_join.jaccard_pairs(documents(spark, texts)).count()
+    assert len(wanted) > 300 and found == len(wanted)
+
+
+def test_forest_links_hold_together_what_is_similar(spark, monkeypatch):
+    """A node over many tasks, and templates that share a third of their words: similar texts hang together, templates apart."""
+    template = prose(70, 4)
+    texts = [edited(prose(150, 9), k % 9, k) for k in range(300)] + [template + " " + prose(140, 100 + k) for k in range(200)]
+    df = documents(spark, texts).repartition(7)
+    _, classes = jaccard_join._classes(df, 5, 16)
+    groups = jaccard_join.connected_components(jaccard_join.likely_links(classes, 4))
+    sizes = sorted((r["count"] for r in groups.groupBy("component").count().collect()), reverse=True)
+    assert sizes[0] >= classes.count() - 200 and sum(sizes[1:]) < 100
+    links, root = brute_links(texts)
+    rows = {r.doc_id: r for r in jaccard_join.jaccard_join(df).collect()}
+    assert [rows[i].n_links for i in range(len(texts))] == links and [rows[i].class_id for i in range(len(texts))] == root
 
 
 def test_jaccard_blocks(spark):
@@ -283,30 +340,24 @@ def test_bpe_rare_words_come_back_by_position(docs, most):
     assert found == wanted and len(found) == len(odd_texts()) + 4
 
 
-def test_bpe_encodes_each_distinct_word_once(spark, docs, monkeypatch):
+def test_bpe_encodes_each_distinct_word_once(spark, docs):
     path = bpe_words.tokenizer_path("word_bpe_49k.json")
     counted = {r.word: r.n for r in bpe_words.frequent_words(docs, path).collect()}
     assert counted["ha"] == 300 and min(counted.values()) >= 2
     hot = bpe_words.hot_words(docs, path, bpe_words.piece_table(spark, path), most=30)
-    rare = [r.word for r in bpe_words.rare_words(bpe_words._marked(docs, hot, path, "text")).collect()]
-    points, first = hot.points.tolist(), [0, *np.cumsum(sorted_lengths(hot))]
-    known = {"".join(map(chr, points[a:b])) for a, b in zip(first, first[1:])}
+    rare = [r.word for r in bpe_words.rare_words(bpe_words._marked(docs, spark.sparkContext.broadcast(hot), path, "text"), path).collect()]
+    known = set(hot.state[0].split("\n"))
     vocab = bpe_words.vocabulary(path)
     words, joined = bpe_words.split_words([t or "" for t in odd_texts()], vocab)
     every = {joined[a : a + n] for a, n in zip(words.start, words.length)}
     assert 0 < len(known) <= 30 and len(rare) == len(set(rare)) and not known & set(rare) and known | set(rare) == every
+    again = pickle.loads(pickle.dumps(hot))
+    assert (again.hashes == hot.hashes).all() and (again.ids == hot.ids).all() and (again.decoded == hot.decoded).all()
 
 
-def sorted_lengths(hot):
-    return hot.length[np.argsort(hot.numbers)]
-
-
-def test_bpe_words_with_one_hash_are_told_apart(monkeypatch):
-    import pyarrow as pa
-
+def test_bpe_words_with_one_hash_are_told_apart():
     vocab = bpe_words.vocabulary(bpe_words.tokenizer_path("word_bpe_49k.json"))
-    rows = pa.table({"word": ["one", "two"], "ids": [b"\1\0", b"\2\0"], "decoded": ["one", "two"]})
-    hot = bpe_words.HotWords(rows, vocab.kind)
+    hot = bpe_words.HotWords(["one", "two"], [b"\1\0", b"\2\0"], ["one", "two"], vocab.kind)
     words, _ = bpe_words.split_words(["one six two"], vocab)
     words.hash[1] = words.hash[0]
     assert hot.numbers_of(words).tolist() == [1, 0, 2]

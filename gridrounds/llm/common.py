@@ -1,5 +1,5 @@
 """What the training-data operators share with the rest of the library."""
 
-from gridrounds.session import join_heavy, parts_for, pinned, remove, scratch_path, shared_dir, ship_package, table
+from gridrounds.session import join_heavy, parts_for, pinned, remove, scratch_path, shared_dir, ship_package, stored, table
 
-__all__ = ["join_heavy", "parts_for", "pinned", "remove", "scratch_path", "shared_dir", "ship_package", "table"]
+__all__ = ["join_heavy", "parts_for", "pinned", "remove", "scratch_path", "shared_dir", "ship_package", "stored", "table"]

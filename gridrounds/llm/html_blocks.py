@@ -10,8 +10,10 @@ more, so that shorter runs of it surge.  A page without any surge keeps its
 fullest run of lines.
 
 Results by case: null and empty pages give an empty text; broken markup is read
-as far as it goes; repeated rows get equal values each; other columns are
-ignored; an empty table gives an empty result.
+as far as it goes, in time linear in the page's length, however long it is;
+rows with null page_id or url keep them; repeated rows get equal values each;
+equally full runs of a page without a surge: the first one stays; other columns
+are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridrounds.llm import wordscan
+from gridrounds.llm import markup, wordscan
 
 WINDOW, SURGE = 3, 80
 MARKED = 4  # weight of a line within a marked article
@@ -36,8 +38,6 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 NAMES = frozenset("ad ads advert adverts advertisement advertising alert banner breadcrumb breadcrumbs byline-ads comment comments commentlist consent cookie cookies disqus disclaimer footer gdpr header login masthead menu menubar modal nav navbar navigation newsletter notice notices pagination pager paywall popup promo promoted promotion recommended related respond search share sharing sidebar signup social sponsor sponsored subscribe toolbar widget".split())
 ROLES = frozenset("alert alertdialog banner complementary contentinfo dialog form menu menubar navigation search toolbar".split())
 
-_RAW = re.compile(r"<(script|style|noscript|template|iframe|svg|textarea)\b[^>]*>.*?(?:</\1\s*>|\Z)|<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>", re.S | re.I)
-_TAG = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^>]*)>")
 _ATTR = re.compile(r"\b(class|id|role|hidden|aria-hidden)\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?", re.I)
 _WORD = re.compile(r"[^A-Za-z0-9]+")
 
@@ -56,22 +56,21 @@ def _is_furniture(name: str, attrs: str) -> bool:
 
 def lines_of(page: str) -> list[tuple[str, bool]]:
     """Lines of a page as (text, within a marked article); furniture leaves empty lines."""
-    page = _RAW.sub(" ", page)
     lines: list[tuple[str, bool]] = []
     held: list[str] = []
     skipped: list[list] = []  # [name, open elements of that name] of the outermost furniture
-    article = at = 0
+    article = 0
 
     def close() -> None:
         lines.append((" ".join(html.unescape("".join(held)).split()), article > 0))
         held.clear()
 
-    for m in _TAG.finditer(page):
-        if m.start() > at and not skipped:
-            held.append(page[at : m.start()])
-        at = m.end()
-        end, name, attrs = (m[1], m[2], m[3]) if m[2] else (m[4], m[5], m[6])
-        name = name.lower()
+    for kind, name, attrs in markup.events(page):
+        if kind == markup.TEXT:
+            if not skipped:
+                held.append(name)
+            continue
+        end = kind == markup.CLOSE
         if skipped:
             if name == skipped[0][0] and not attrs.endswith("/"):
                 skipped[0][1] += -1 if end else 1
@@ -88,8 +87,6 @@ def lines_of(page: str) -> list[tuple[str, bool]]:
         elif name not in VOID and not attrs.endswith("/") and _is_furniture(name, attrs):
             close()
             skipped.append([name, 1])
-    if at < len(page) and not skipped:
-        held.append(page[at:])
     close()
     return lines
 

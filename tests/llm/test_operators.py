@@ -5,6 +5,7 @@ import hashlib
 import pickle
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -288,6 +289,15 @@ def test_surge_and_dive_decide_within_a_marked_article():
     assert html_blocks.main_text(page) == "A heading of some length " + ("long text " * 20).strip()
 
 
+@pytest.mark.parametrize("unit", ["<script ", "<a x", '<a "', "<a '>\"", "<!--", "<![CDATA[", "</a ", "<svg>", "<a class='", "<p title=\"x' ", "&#", "<div>", "<"])
+def test_a_bad_page_takes_linear_time(unit):
+    page = "<p>" + "real text " * 20 + "</p>" + unit * ((1 << 20) // len(unit))
+    began = time.perf_counter()
+    found = html_blocks.main_text(page)
+    interleaved_media.interleave(page)
+    assert found.startswith("real text real text") and time.perf_counter() - began < 4
+
+
 def test_every_given_page_is_decided_by_lines(spark, sf, monkeypatch):
     decided, kept = [], html_blocks.kept_lines
     monkeypatch.setattr(html_blocks, "kept_lines", lambda *a: decided.append(1) or kept(*a))
@@ -456,20 +466,39 @@ def test_personal_data_empty(none):
 
 
 # media ---------------------------------------------------------------------
-def test_media(docs):
+def test_media(spark, docs):
     texts = odd_texts()
-    rows = interleaved_media.document_media(docs.union(docs.filter("doc_id = 5"))).collect()
-    assert len(rows) == len(texts) + 1
+    again = docs.union(docs.filter("doc_id = 5")).union(docs.filter("doc_id = 9").withColumn("doc_id", F.lit(None).cast("long")))
+    rows = interleaved_media.document_media(again).collect()
+    assert len(rows) == len(texts) + 2
     for r in rows:
-        data = (texts[r.doc_id] or "").encode()
+        text = texts[9 if r.doc_id is None else r.doc_id] or ""
+        data = text.encode()
         payload = data.ljust(max(64, -(-len(data) // 64) * 64), b"\0")
         media = interleaved_media.to_media(data)
         assert (r.n_bytes, r.payload_bytes, r.payload_sha256) == (len(data), len(payload), hashlib.sha256(payload).hexdigest())
         assert (r.tail_crc32, r.media_bytes, r.media_sha256) == (zlib.crc32(payload[-64:]), len(media), hashlib.sha256(media).hexdigest())
-        assert interleaved_media.from_media(media) == (len(data), payload) and r.position == 1 and r.caption.startswith("Samples")
+        lines = [" ".join(x.split()) for x in text.split("\n") if x.split()]
+        assert interleaved_media.from_media(media) == (len(data), payload) and (r.position, r.caption or "") == (len(lines), lines[0][:80].strip() if lines else "")
     assert {r.feature for r in rows if r.doc_id in (5, 6)} == {next(r.feature for r in rows if r.doc_id == 6)}
 
 
+def test_documents_of_markup_are_read_as_html(spark):
+    text = '<p>One &amp; two</p><figure><img src="x/aa"><figcaption>A cap</figcaption></figure><script>never closed'
+    found = interleaved_media.document_sequence(text, "dd")
+    assert [(e["position"], e["text"] or e["digest"], e["caption"]) for e in found] == [(0, "One & two", None), (1, "aa", "A cap"), (2, "dd", "One & two")]
+    row = interleaved_media.document_media(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert (row.position, row.caption, row.n_bytes) == (2, "One & two", len(text))
+
+
+def test_a_payload_that_most_documents_share(spark, monkeypatch):
+    from gridrounds import session
+
+    monkeypatch.setattr(session, "HEAVY_ROWS", 3)
+    rows = interleaved_media.document_media(documents(spark, ["same"] * 40 + [None] * 20 + ["a", "b"])).collect()
+    assert sorted(r.doc_id for r in rows) == list(range(62)) and {r.n_bytes for r in rows[:62] if r.doc_id < 40} == {4}
+
+
 def test_interleaving_keeps_positions_and_captions():
     page = '<p>First</p><figure><img src="m/aa"><img src="m/bb" alt="old"><figcaption>Both</figcaption></figure>text <img src="m/aa" alt="own"> end'
     found = [(e["position"], e["kind"], e["text"] or e["digest"], e["caption"]) for e in interleaved_media.interleave(page)]
@@ -479,7 +508,7 @@ def test_interleaving_keeps_positions_and_captions():
 
 def test_missing_payload_keeps_the_reference(spark):
     kind = f"doc_id long, sequence array<{interleaved_media.ELEMENT}>"
-    rows = spark.createDataFrame([(1, interleaved_media.interleave('<img src="m/none"><p>x</p>'))], kind)
+    rows = spark.createDataFrame([(1, interleaved_media.interleave('<img src="m/none"><p>x</p>'))], kind).select("doc_id", F.inline("sequence"))
     media = spark.createDataFrame([], interleaved_media.MEDIA)
     assert interleaved_media.resolve(rows, media).filter("n_bytes is null").count() == 2
 

@@ -33,14 +33,17 @@ from __future__ import annotations
 import hashlib
 import math
 import os
+import pickle
 import struct
+import zlib
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 import regex
-from pyspark import TaskContext
+from pyspark import Broadcast, TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -173,59 +176,60 @@ def split_words(texts: list[str], vocab: Vocabulary) -> tuple[wordscan.Words | N
     return (wordscan.hashed(points, at, inside, start, length), joined) if len(start) else (None, joined)
 
 
-def _runs(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[list[list[str]]]:
-    held, size = [], 0
-    for batch in batches:
-        for _, _, part in wordscan.arrow_chunks(batch.column(0)):
-            held.append(part)
-            size += sum(map(len, part))
-            if size >= most:
-                yield held
-                held, size = [], 0
-    if held:
-        yield held
+class _Count:
+    """Occurrences of words over a run of texts, by hash; keeps the texts, to name the words that are met twice or more."""
+
+    def __init__(self) -> None:
+        self.shown: list[str] = []
+        self.kinds: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # hash, occurrences, place
+        self.size = 0
+
+    def add(self, words: wordscan.Words | None, joined: str) -> None:
+        if words is not None:
+            kinds, first, n = np.unique(words.hash[words.length <= HOT_LENGTH], return_index=True, return_counts=True)
+            at = np.flatnonzero(words.length <= HOT_LENGTH)[first]
+            self.kinds.append((kinds, n.astype(np.int32), len(self.shown) << 40 | words.start[at] << 8 | words.length[at]))
+            self.shown.append(joined)
+            self.size += len(joined)
+
+    def often(self) -> pa.RecordBatch:
+        hashes, counts, places = (np.concatenate(c) for c in zip(*self.kinds))
+        order = np.argsort(hashes, kind="stable")
+        first = np.flatnonzero(np.append(True, np.diff(hashes[order]) > 0))
+        total = np.add.reduceat(counts[order].astype(np.int64), first) if len(first) else counts.astype(np.int64)
+        place = places[order[first]][total >= 2]
+        found = [self.shown[text][start : start + length] for text, start, length in zip((place >> 40).tolist(), (place >> 8 & 0xFFFFFFFF).tolist(), (place & 255).tolist())]
+        return pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array(total[total >= 2])], ["word", "n"])
 
 
 def frequent_words(docs: DataFrame, path: str, text_col: str = "text", run_chars: int = RUN_CHARS) -> DataFrame:
     """word and n, its occurrences over all runs of texts that hold it twice or more; words beyond HOT_LENGTH are left out."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        vocab = vocabulary(path)
-        for parts in _runs(batches, run_chars):
-            hashes, counts, places, shown = [], [], [], []
-            for k, part in enumerate(parts):
-                words, joined = split_words(part, vocab)
-                shown.append(joined)
-                if words is None:
-                    continue
-                kinds, first, n = np.unique(words.hash, return_index=True, return_counts=True)
-                hashes.append(kinds)
-                counts.append(n)
-                places.append(np.stack([np.full(len(kinds), k), words.start[first], words.length[first]], 1))
-            if not hashes:
-                continue
-            _, first, inverse = np.unique(np.concatenate(hashes), return_index=True, return_inverse=True)
-            total = np.bincount(inverse, np.concatenate(counts)).astype(np.int64)
-            place = np.concatenate(places)[first]
-            often = (total >= 2) & (place[:, 2] <= HOT_LENGTH)
-            found = [shown[k][a : a + m] for k, a, m in place[often].tolist()]
-            yield pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array(total[often])], ["word", "n"])
+        vocab, count = vocabulary(path), _Count()
+        for batch in batches:
+            for _, _, part in wordscan.arrow_chunks(batch.column(0)):
+                count.add(*split_words(part, vocab))
+                if count.size >= run_chars:
+                    yield count.often()
+                    count = _Count()
+        if count.kinds:
+            yield count.often()
 
     return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
 def encoded_words(words: DataFrame, path: str) -> DataFrame:
-    """word, ids and `at`, as given, of a table of distinct words."""
+    """word, ids and an empty `at` of a table of distinct words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = vocabulary(path)
         for batch in batches:
             for begin in range(0, batch.num_rows, 5_000):
-                part = batch.slice(begin, 5_000)
-                ids = vocab.encode(part.column(0).to_pylist())
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.list_(pa.int32())), part.column(1)], ["word", "ids", "at"])
+                part = batch.column(0).slice(begin, 5_000)
+                yield pa.RecordBatch.from_arrays([part, pa.array(vocab.encode(part.to_pylist()), pa.list_(pa.int32())), pa.nulls(len(part), pa.binary())], ["word", "ids", "at"])
 
-    return words.select("word", "at").mapInArrow(run, "word string, ids array<int>, at binary")
+    return words.select("word").mapInArrow(run, "word string, ids array<int>, at binary")
 
 
 def with_pieces(encoded: DataFrame, pieces: DataFrame) -> DataFrame:
@@ -238,39 +242,41 @@ def with_pieces(encoded: DataFrame, pieces: DataFrame) -> DataFrame:
     return each.select(F.when(first, F.col("word")).alias("word"), F.when(first, F.col("at")).alias("at"), "place", "id").join(F.broadcast(pieces), "id").select("word", "at", "place", "id", "piece")
 
 
-def _whole(batches: Iterator[pa.RecordBatch]) -> Iterator[Iterator[tuple[str, bytes | None, list[int], str]]]:
-    """Words put together from rows of with_pieces, batch by batch: word, at, ids, decoded text."""
-    held: list[list] = [[], [], [], [], []]
+def _whole(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple[bytes | str | None, list[int], str]]]:
+    """Words put together from rows of with_pieces (a column of the word's own, place, id, piece), batch by batch: own, ids, decoded text."""
+    held: pa.Table | None = None
 
-    def words(columns: list[list], begins: list[int]) -> Iterator[tuple]:
-        for a, b in zip(begins, begins[1:]):
-            if columns[2][a:b] != list(range(b - a)):
-                raise ValueError("pieces of a word came apart")
-            yield columns[0][a], columns[1][a], columns[3][a:b], " ".join(columns[4][a:b])
+    def words(rows: pa.Table, begins: np.ndarray) -> list[tuple]:
+        place, ids, pieces = rows.column(1).to_numpy(), rows.column(2).to_pylist(), rows.column(3).to_pylist()
+        if (place != np.arange(len(place)) - np.repeat(begins, np.diff(np.append(begins, len(place))))).any():
+            raise ValueError("pieces of a word came apart")
+        bounds = [*begins.tolist(), len(place)]
+        return [(own, ids[a:b], " ".join(pieces[a:b])) for own, a, b in zip(rows.column(0).take(pa.array(begins)).to_pylist(), bounds, bounds[1:])]
 
     for batch in batches:
-        columns = [h + c.to_pylist() for h, c in zip(held, batch.columns)]
-        begins = [i for i, p in enumerate(columns[2]) if p == 0]
-        if begins:
-            yield words(columns, begins)
-            held = [c[begins[-1] :] for c in columns]
-        else:
-            held = columns
-    if held[2]:
-        yield words(held, [0, len(held[2])])
+        rows = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
+        begins = np.flatnonzero(rows.column(1).to_numpy() == 0)
+        if len(begins) > 1:
+            yield words(rows.slice(0, begins[-1]), begins[:-1])
+            rows = rows.slice(begins[-1])
+        held = rows
+    if held is not None and held.num_rows:
+        yield words(held, np.zeros(1, np.int64))
 
 
-def decoded_words(rows: DataFrame, path: str) -> DataFrame:
+def decoded_words(rows: DataFrame, kind: np.dtype) -> DataFrame:
     """word, ids (packed) and decoded text, from rows of with_pieces."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kind = vocabulary(path).kind
         for words in _whole(batches):
-            found = [(w, np.array(ids, kind).tobytes(), text) for w, _, ids, text in words]
+            found = [(w, np.array(ids, kind).tobytes(), text) for w, ids, text in words]
             columns = list(zip(*found)) or [(), (), ()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.string(), pa.binary(), pa.string()))], ["word", "ids", "decoded"])
 
-    return rows.mapInArrow(run, "word string, ids binary, decoded string")
+    return rows.select("word", "place", "id", "piece").mapInArrow(run, "word string, ids binary, decoded string")
+
+
+_ZSTD = pa.Codec("zstd", compression_level=3)
 
 
 def pack(numbers: np.ndarray) -> bytes:
@@ -278,12 +284,12 @@ def pack(numbers: np.ndarray) -> bytes:
     small, middle = numbers < 128, numbers < 16384
     lead = np.where(small, numbers, np.where(middle, 128 | numbers >> 8, 192 | numbers >> 16))
     data = b"".join(x.astype(np.uint8).tobytes() for x in (lead, numbers[~small] & 255, numbers[~middle] >> 8 & 255))
-    return struct.pack("<II", len(numbers), len(data)) + pa.Codec("zstd", compression_level=3).compress(data, asbytes=True)
+    return struct.pack("<II", len(numbers), len(data)) + _ZSTD.compress(data, asbytes=True)
 
 
 def unpack(packed: bytes) -> np.ndarray:
     n, size = struct.unpack_from("<II", packed)
-    data = np.frombuffer(pa.Codec("zstd").decompress(packed[8:], size, asbytes=True), np.uint8).astype(np.int64)
+    data = np.frombuffer(_ZSTD.decompress(packed[8:], size, asbytes=True), np.uint8).astype(np.int64)
     lead, rest = data[:n], data[n:]
     two, three = np.flatnonzero(lead >= 128), np.flatnonzero(lead >= 192)
     out = lead.copy()
@@ -295,33 +301,57 @@ def unpack(packed: bytes) -> np.ndarray:
 class HotWords:
     """Frequent words, numbered from 1: numbers by the words' characters, ids and decoded text by number; 0 marks every other word."""
 
-    def __init__(self, rows: pa.Table, kind: np.dtype):
-        words, packed = rows["word"].to_pylist(), rows["ids"].to_pylist()
-        hashes = np.zeros(0, np.uint64)
+    SLOT_BITS = 21
+
+    def __init__(self, words: list[str], packed: list[bytes], decoded: list[str], kind: np.dtype):
+        self.state = "\n".join(words), np.array([len(i) // kind.itemsize for i in packed], np.int32), b"".join(packed), "\n".join(decoded), kind.str
+        self.kind = kind
         self.points, bounds = wordscan.points_of(words)
-        if words:
-            hashes = wordscan.hashed(self.points, bounds, np.ones(len(self.points), bool), bounds[:-1], np.diff(bounds)).hash
+        bounds = bounds.astype(np.int32)
+        length = np.diff(bounds)
+        hashes = wordscan.hashed(self.points, bounds, np.ones(len(self.points), bool), bounds[:-1], length).hash if words else np.zeros(0, np.uint64)
         self.hashes, order = np.unique(hashes, return_index=True)  # of two words with one hash, the other is found by no text and so is rare
-        self.numbers, self.begin, self.length = order + 1, bounds[:-1][order], np.diff(bounds)[order]
-        self.sizes = np.array([0] + [len(i) // kind.itemsize for i in packed], np.int64)
+        self.numbers, self.begin, self.length = order.astype(np.int32) + 1, bounds[:-1][order], length[order]
+        self.sizes = np.append(np.int32(0), self.state[1])
         self.first = np.append(0, np.cumsum(self.sizes))[:-1]
-        self.ids = np.frombuffer(b"".join(packed), kind)
-        self.decoded = np.array(["", *rows["decoded"].to_pylist()], object)
+        self.ids = np.frombuffer(self.state[2], kind)
+        self.decoded = np.array(["", *decoded], object)
+        falling = np.argsort(-self.numbers)  # of the words that share a slot, the most frequent one has it
+        self.slots = np.zeros(1 << self.SLOT_BITS, np.int32)
+        self.slots[(self.hashes[falling] >> np.uint64(64 - self.SLOT_BITS)).astype(np.int64)] = falling
+
+    def __getstate__(self) -> bytes:
+        """What is sent to tasks: no table that can be made again there."""
+        return zlib.compress(pickle.dumps(self.state), 6)
+
+    def __setstate__(self, state: bytes) -> None:
+        words, sizes, ids, decoded, kind = pickle.loads(zlib.decompress(state))
+        width = np.dtype(kind).itemsize
+        upto = np.append(0, np.cumsum(sizes.astype(np.int64))) * width
+        self.__init__(words.split("\n") if len(sizes) else [], [ids[a:b] for a, b in zip(upto[:-1].tolist(), upto[1:].tolist())], decoded.split("\n") if len(sizes) else [], np.dtype(kind))
+
+    def _found(self, hashes: np.ndarray) -> np.ndarray:
+        """Places in self.hashes where the given ones are, or may be."""
+        at = self.slots[(hashes >> np.uint64(64 - self.SLOT_BITS)).astype(np.int64)]
+        missed = np.flatnonzero(self.hashes[at] != hashes)
+        at[missed] = np.minimum(np.searchsorted(self.hashes, hashes[missed]), len(self.hashes) - 1)
+        return at
 
     def numbers_of(self, words: wordscan.Words) -> np.ndarray:
         numbers = np.zeros(len(words.hash), np.int64)
         if not len(self.hashes):
             return numbers
-        at = np.minimum(np.searchsorted(self.hashes, words.hash), len(self.hashes) - 1)
+        at = self._found(words.hash)
         like = np.flatnonzero((self.hashes[at] == words.hash) & (self.length[at] == words.length))
         if not len(like):
             return numbers
-        length, at = words.length[like], at[like]
+        length, at, start = words.length[like], at[like], words.start[like].astype(np.int32)
         upto = np.cumsum(length)
-        within = np.arange(upto[-1]) - np.repeat(upto - length, length)
-        same = words.points[np.repeat(words.start[like], length) + within] == self.points[np.repeat(self.begin[at], length) + within]
-        equal = np.logical_and.reduceat(same, upto - length)
-        numbers[like[equal]] = self.numbers[at[equal]]
+        here = np.arange(upto[-1], dtype=np.int32) + np.repeat(start - (upto - length).astype(np.int32), length)
+        there = here + np.repeat(self.begin[at] - start, length)
+        numbers[like] = self.numbers[at]
+        other = np.flatnonzero(words.points[here] != self.points[there])  # the same hash, another word
+        numbers[like[np.searchsorted(upto, other, "right")]] = 0
         return numbers
 
     def laid_back(self, numbers: np.ndarray, fills: list[tuple[np.ndarray, str]]) -> tuple[np.ndarray, str]:
@@ -329,7 +359,7 @@ class HotWords:
         marks = np.flatnonzero(numbers == 0)
         if len(marks) != len(fills):
             raise ValueError(f"{len(marks)} words of a text are marked, {len(fills)} came back")
-        sizes, texts = self.sizes[numbers], self.decoded[numbers]
+        sizes, texts = self.sizes[numbers].astype(np.int64), self.decoded[numbers]
         if len(marks):
             sizes[marks] = [len(f) for f, _ in fills]
             texts[marks] = [t for _, t in fills]
@@ -360,19 +390,20 @@ def hot_words(docs: DataFrame, path: str, pieces: DataFrame, text_col: str = "te
         least = row["step"]
     # numbers follow the counts, so that frequent words have short codes; the bound on words makes the sort small
     chosen = counted.filter(F.floor(F.log2("n") * 4) >= least) if least < math.inf else counted.limit(0)
-    order = chosen.orderBy(F.desc("n"), "word").select("word").toArrow()
-    rows = decoded_words(with_pieces(encoded_words(chosen.select("word", F.lit(None).cast("binary").alias("at")), path), pieces), path).toArrow().to_pydict()
+    kind = vocabulary(path).kind
+    order = chosen.orderBy(F.desc("n"), "word").select("word").toArrow()["word"].to_pylist()
+    rows = decoded_words(with_pieces(encoded_words(chosen, path), pieces), kind).toArrow()
     common.remove(spark, stored)
-    found = {w: k for k, w in enumerate(rows["word"])}
-    at = [found[w] for w in order["word"].to_pylist()]
-    return HotWords(pa.table({"word": pa.array([rows["word"][k] for k in at], pa.string()), "ids": pa.array([rows["ids"][k] for k in at], pa.binary()), "decoded": pa.array([rows["decoded"][k] for k in at], pa.string())}), vocabulary(path).kind)
+    place = {w: k for k, w in enumerate(rows["word"].to_pylist())}
+    rows = rows.take(pa.array([place[w] for w in order], pa.int64()))
+    return HotWords(order, rows["ids"].to_pylist(), rows["decoded"].to_pylist(), kind)
 
 
 def digests(ids: np.ndarray, decoded: str) -> tuple[bytes, bytes]:
     return hashlib.sha256(ids.astype("<u4").tobytes()).digest(), hashlib.sha256(decoded.encode("utf-8")).digest()
 
 
-def _marked(docs: DataFrame, hot: HotWords, path: str, text_col: str) -> DataFrame:
+def _marked(docs: DataFrame, hot: Broadcast, path: str, text_col: str) -> DataFrame:
     """Marked words with their text's digest and their place."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -382,7 +413,7 @@ def _marked(docs: DataFrame, hot: HotWords, path: str, text_col: str) -> DataFra
                 words, joined = split_words(part, vocab)
                 if words is None:
                     continue
-                marks = np.flatnonzero(hot.numbers_of(words) == 0)
+                marks = np.flatnonzero(hot.value.numbers_of(words) == 0)
                 if not len(marks):
                     continue
                 owner = np.searchsorted(words.first, marks, "right") - 1
@@ -393,39 +424,39 @@ def _marked(docs: DataFrame, hot: HotWords, path: str, text_col: str) -> DataFra
     return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "word string, key binary, place int")
 
 
-def rare_words(marked: DataFrame) -> DataFrame:
-    """word and `at`, the packed keys and places of its marks: one row for each distinct word, in the task that owns it."""
+def rare_words(marked: DataFrame, path: str) -> DataFrame:
+    """word, ids and `at`, the packed keys and places of its marks: one row for each distinct word, from the task that owns it."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def words(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[str, bytes]]:
         word, held = None, []
-        out: list[tuple[str, bytes]] = []
         for batch in batches:
-            names = batch.column(0).to_pylist()
             place = batch.column(2).to_numpy().astype("<i4").tobytes()
-            for k, (name, key) in enumerate(zip(names, batch.column(1).to_pylist())):
+            for k, (name, key) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist())):
                 if name != word:
                     if word is not None:
-                        out.append((word, b"".join(held)))
+                        yield word, b"".join(held)
                     word, held = name, []
                 held.append(key + place[4 * k : 4 * k + 4])
-            if len(out) > 5_000:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.string(), pa.binary()))], ["word", "at"])
-                out = []
         if word is not None:
-            out.append((word, b"".join(held)))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.string(), pa.binary()))], ["word", "at"])
+            yield word, b"".join(held)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocab, found = vocabulary(path), words(batches)
+        while part := list(islice(found, 5_000)):
+            names, at = zip(*part)
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array(vocab.encode(list(names)), pa.list_(pa.int32())), pa.array(at, pa.binary())], ["word", "ids", "at"])
 
-    return marked.repartition("word").sortWithinPartitions("word").mapInArrow(run, "word string, at binary")
+    return marked.repartition("word").sortWithinPartitions("word").mapInArrow(run, "word string, ids array<int>, at binary")
 
 
-def _fills(rows: DataFrame, path: str) -> DataFrame:
+def _fills(rows: DataFrame, kind: np.dtype) -> DataFrame:
     """key, place and data (ids, then decoded text) of every mark, from rows of with_pieces."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kind, step = vocabulary(path).kind, DIGEST + 4
+        step = DIGEST + 4
         for words in _whole(batches):
             keys, places, data = [], [], []
-            for _, at, ids, text in words:
+            for at, ids, text in words:
                 value = struct.pack("<I", len(ids)) + np.array(ids, kind).tobytes() + text.encode("utf-8")
                 for k in range(0, len(at), step):
                     keys.append(at[k : k + DIGEST])
@@ -433,10 +464,10 @@ def _fills(rows: DataFrame, path: str) -> DataFrame:
                     data.append(value)
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(np.frombuffer(b"".join(places), "<i4").astype(np.int32)), pa.array(data, pa.binary())], ["key", "place", "data"])
 
-    return rows.mapInArrow(run, "key binary, place int, data binary")
+    return rows.select("at", "place", "id", "piece").mapInArrow(run, "key binary, place int, data binary")
 
 
-def _laid_out(docs: DataFrame, hot: HotWords, path: str, finish: bool, id_col: str, text_col: str) -> DataFrame:
+def _laid_out(docs: DataFrame, hot: Broadcast, path: str, finish: bool, id_col: str, text_col: str) -> DataFrame:
     """key, doc_id and data of every text: its packed numbers under its digest, or, without marks and with `finish`, its results under a key of its own."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -444,7 +475,7 @@ def _laid_out(docs: DataFrame, hot: HotWords, path: str, finish: bool, id_col: s
         for batch in batches:
             for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 words, _ = split_words(part, vocab)
-                numbers, first = (hot.numbers_of(words), words.first) if words else (np.zeros(0, np.int64), np.zeros(len(part) + 1, np.int64))
+                numbers, first = (hot.value.numbers_of(words), words.first) if words else (np.zeros(0, np.int64), np.zeros(len(part) + 1, np.int64))
                 keys, data = [], []
                 for text, a, b in zip(part, first[:-1].tolist(), first[1:].tolist()):
                     mine, row = numbers[a:b], row + 1
@@ -453,7 +484,7 @@ def _laid_out(docs: DataFrame, hot: HotWords, path: str, finish: bool, id_col: s
                     else:
                         keys.append(hashlib.md5(text.encode()).digest()[:DIGEST])
                     if finish and len(keys[-1]) > DIGEST:
-                        ids, decoded = hot.laid_back(mine, [])
+                        ids, decoded = hot.value.laid_back(mine, [])
                         data.append(b"f" + struct.pack("<Q", len(ids)) + b"".join(digests(ids, decoded)))
                     else:
                         data.append(b"w" + pack(mine))
@@ -465,13 +496,12 @@ def _laid_out(docs: DataFrame, hot: HotWords, path: str, finish: bool, id_col: s
 def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, most: int = HOT_WORDS) -> DataFrame:
     """Per document: number of ids and digests of ids and decoded text; `with_ids` adds the ids and the decoded text themselves."""
     pieces = piece_table(docs.sparkSession, path)
-    hot = hot_words(docs, path, pieces, text_col, most)
-    rare = encoded_words(rare_words(_marked(docs, hot, path, text_col)), path)
-    fills = _fills(with_pieces(rare, pieces), path).select("key", "place", F.lit(None).cast("long").alias("doc_id"), "data")
+    hot = docs.sparkSession.sparkContext.broadcast(hot_words(docs, path, pieces, text_col, most))
+    kind = hot.value.kind  # known here, so that tasks which only put ids together load no tokenizer
+    fills = _fills(with_pieces(rare_words(_marked(docs, hot, path, text_col), path), pieces), kind).select("key", "place", F.lit(None).cast("long").alias("doc_id"), "data")
     texts = _laid_out(docs, hot, path, not with_ids, id_col, text_col).select("key", F.lit(None).cast("int").alias("place"), "doc_id", "data")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kind = vocabulary(path).kind
         last, held = None, {}
         for batch in batches:
             for begin in range(0, batch.num_rows, 250):
@@ -486,7 +516,7 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
                     if data[:1] == b"f":
                         row = (doc, struct.unpack_from("<Q", data, 1)[0], data[9:41].hex(), data[41:].hex())
                     else:
-                        ids, decoded = hot.laid_back(unpack(data[1:]), list(held.values()))
+                        ids, decoded = hot.value.laid_back(unpack(data[1:]), list(held.values()))
                         row = (doc, len(ids), *(d.hex() for d in digests(ids, decoded)))
                         if with_ids:
                             row += (ids.astype(np.int64), decoded)

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from gridrounds import engine
 from gridrounds import rounds as R
-from gridrounds.prep import GridGraph, build_two_copies, build_unsorted
+from gridrounds.prep import StoredGrid, build_two_copies, build_unsorted
 from gridrounds.programs import VertexProgram
 from gridrounds.session import pinned
 
@@ -26,12 +26,12 @@ class PlainResult:
     history: list[DataFrame] = field(default_factory=list)
 
 
-def plain_bsp(program: VertexProgram, grid: GridGraph, max_rounds: int | None = None, edges: DataFrame | None = None, keep_rounds: bool = False) -> PlainResult:
+def plain_bsp(program: VertexProgram, grid: StoredGrid, max_rounds: int | None = None, edges: DataFrame | None = None, keep_rounds: bool = False) -> PlainResult:
     """Every edge in every round, nothing skipped, nothing ahead: the engine's own oracle."""
     began = time.perf_counter()
     edges = grid.edges(program.weighted) if edges is None else edges
     state = pinned(R.start_state(program, grid))
-    cap = min(x for x in (max_rounds, program.rounds, 10_000) if x is not None)
+    cap = min((x for x in (max_rounds, program.rounds) if x is not None), default=1 << 62)
     done, history = 0, []
     while done < cap and not state.filter("changed").isEmpty():
         acc = R.combined(program, [R.messages(program, edges, state.filter("changed"))])
@@ -42,7 +42,7 @@ def plain_bsp(program: VertexProgram, grid: GridGraph, max_rounds: int | None =
     return PlainResult(state.select("vid", *program.values), done, done * grid.m, time.perf_counter() - began, history)
 
 
-def cached_bsp(program: VertexProgram, grid: GridGraph, max_rounds: int | None = None) -> PlainResult:
+def cached_bsp(program: VertexProgram, grid: StoredGrid, max_rounds: int | None = None) -> PlainResult:
     """All edges in the executors' memory from the first round on."""
     edges = grid.edges(program.weighted).persist(StorageLevel.MEMORY_ONLY)
     try:
@@ -61,7 +61,7 @@ def dependency_only(program: VertexProgram, edges: DataFrame, n: int, p: int = 4
     return engine.run(program, build_unsorted(edges, n, p, secondary), policy="dense", advance=True, buffer=None, **options)
 
 
-def frontier_only(program: VertexProgram, grid: GridGraph, **options) -> engine.RunResult:
+def frontier_only(program: VertexProgram, grid: StoredGrid, **options) -> engine.RunResult:
     return engine.run(program, grid, policy="sparse", advance=False, **options)
 
 
@@ -74,13 +74,13 @@ ABLATIONS = {
 }
 
 
-def async_min(program: VertexProgram, grid: GridGraph, max_rounds: int = 1000) -> PlainResult:
-    """Interval by interval on the freshest values, no barrier; for min and max programs, whose fixpoint does not depend on the order."""
+def async_min(program: VertexProgram, grid: StoredGrid) -> PlainResult:
+    """Interval by interval on the freshest values, no barrier, until nothing moves; for min and max programs, whose fixpoint does not depend on the order."""
     began = time.perf_counter()
     edges = grid.edges(program.weighted)
     parts = {i: pinned(R.start_state(program, grid).filter(F.col("iv") == i)) for i in range(grid.p)}
     done, reads, moved = 0, 0, True
-    while moved and done < max_rounds:
+    while moved:
         moved = False
         for j in range(grid.p):
             every = parts[0]
@@ -96,7 +96,7 @@ def async_min(program: VertexProgram, grid: GridGraph, max_rounds: int = 1000) -
     return PlainResult(every.select("vid", *program.values), done, reads, time.perf_counter() - began)
 
 
-def block_centric_components(grid: GridGraph, max_rounds: int = 1000) -> PlainResult:
+def block_centric_components(grid: StoredGrid) -> PlainResult:
     """Least labels: every interval first settles its own square by itself, then intervals exchange along cut edges.
 
     The square of an interval is what one task holds; the interval count bounds it.
@@ -123,7 +123,7 @@ def block_centric_components(grid: GridGraph, max_rounds: int = 1000) -> PlainRe
         return pd.DataFrame({"vid": list(label), "iv": key[0], "label": list(label.values())}).astype({"vid": "int64", "iv": "int32", "label": "int64"})
 
     done = 0
-    while done < max_rounds:
+    while True:
         local = pinned(state.groupBy("iv").cogroup(inner.groupBy("iv")).applyInPandas(settle, "vid long, iv int, label long").filter("vid is not null"))
         sent = cut.join(local.select(F.col("vid").alias("src"), "label"), "src").groupBy(F.col("dst").alias("vid")).agg(F.min("label").alias("acc"))
         state = pinned(local.join(sent, "vid", "left").select("vid", "iv", F.least("label", "acc").alias("label"), (F.col("acc") < F.col("label")).alias("moved")))
@@ -134,15 +134,20 @@ def block_centric_components(grid: GridGraph, max_rounds: int = 1000) -> PlainRe
     return PlainResult(state.select("vid", "label"), done, done * grid.m, time.perf_counter() - began)
 
 
-def sql_recursive_bfs(grid: GridGraph, root: int, depth: int = 50) -> DataFrame:
-    """Levels by one recursive SQL statement; for small graphs only, as Spark bounds its levels and rows."""
+def sql_recursive_bfs(grid: StoredGrid, root: int, depth: int | None = None) -> DataFrame:
+    """Levels by one recursive SQL statement; for small graphs only, as Spark bounds its levels (100 by default) and rows, and ends with an error beyond.
+
+    A walk follows an edge once for each level that it reaches its source at, so on graphs with cycles give a depth, at
+    least that of the graph; without one, the walk ends where the graph does.
+    """
     grid.edges(False).createOrReplaceTempView("__recursive_edges")
+    bound = f"WHERE w.level < {int(depth)}" if depth is not None else ""
     return grid.spark.sql(
         f"""
         WITH RECURSIVE walk(vid, level) AS (
           SELECT CAST({int(root)} AS BIGINT), 0
           UNION ALL
-          SELECT e.dst, w.level + 1 FROM walk w JOIN __recursive_edges e ON e.src = w.vid WHERE w.level < {int(depth)}
+          SELECT e.dst, w.level + 1 FROM walk w JOIN __recursive_edges e ON e.src = w.vid {bound}
         )
         SELECT vid, CAST(min(level) AS BIGINT) AS dist FROM walk GROUP BY vid
         """

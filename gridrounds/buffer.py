@@ -92,20 +92,35 @@ def is_one_of(keys: list[Key]):
 
 @dataclass
 class KeptBlocks:
-    """The kept blocks' edges, held by the executors."""
+    """The kept blocks' edges, held by the executors: a frame for every set of blocks that entered together.
 
-    keys: frozenset[Key] = frozenset()
-    frame: DataFrame | None = None
+    A frame fills when the pass that it takes part in reads its blocks, so keeping a block costs no read of its own.
+    """
+
+    frames: list[tuple[set[Key], DataFrame]] = field(default_factory=list)
+
+    @property
+    def keys(self) -> set[Key]:
+        return set().union(*(k for k, _ in self.frames)) if self.frames else set()
 
     def hold(self, edges: DataFrame, keys: set[Key]) -> None:
-        if frozenset(keys) == self.keys:
-            return
-        self.drop()
-        if keys:
-            self.keys = frozenset(keys)
-            self.frame = edges.filter(is_one_of(sorted(keys))).persist(StorageLevel.MEMORY_AND_DISK)
+        """Holds these blocks from the next pass on, and lets go of all others."""
+        left = []
+        for held, frame in self.frames:
+            if held & keys:
+                left.append((held & keys, frame))
+            else:
+                frame.unpersist()
+        self.frames = left
+        new = keys - self.keys
+        if new:
+            self.frames.append((new, edges.filter(is_one_of(sorted(new))).persist(StorageLevel.MEMORY_AND_DISK)))
+
+    def edges(self, keys: set[Key]) -> list[DataFrame]:
+        """The held edges of some of the kept blocks."""
+        return [frame.filter(is_one_of(sorted(held & keys))) for held, frame in self.frames if held & keys]
 
     def drop(self) -> None:
-        if self.frame is not None:
-            self.frame.unpersist()
-        self.keys, self.frame = frozenset(), None
+        for _, frame in self.frames:
+            frame.unpersist()
+        self.frames = []

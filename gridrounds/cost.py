@@ -8,9 +8,11 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from gridrounds.prep import GridGraph
+from gridrounds.prep import StoredGrid
 from gridrounds.programs import VertexProgram
 
+#: Most spans of ids in which a frontier is reported to the driver, beside one for each interval.
+SPANS = 4096
 WIDTHS = {"bigint": 8, "long": 8, "double": 8, "int": 4, "decimal(38,0)": 16}
 
 
@@ -57,11 +59,19 @@ class Decision:
 
 @dataclass(frozen=True)
 class Frontier:
-    """What is known of the active vertices: per interval (interval, vertices, edges, least id, largest id), and bytes by access."""
+    """What is known of the active vertices: per interval (interval, vertices, edges, least id, largest id), bytes by access, and the spans of ids that hold them all."""
 
     intervals: tuple[tuple[int, int, int, int, int], ...]
     seq: int
     ran: int
+    spans: tuple[tuple[int, int], ...] = ()
+
+    def ranges(self, most: int) -> list[tuple[int, int]]:
+        """The spans, merged over their smallest gaps until `most` are left."""
+        spans = sorted(self.spans or ((lo, hi) for _, _, _, lo, hi in self.intervals))
+        gaps = sorted(range(1, len(spans)), key=lambda i: spans[i - 1][1] - spans[i][0])[: most - 1]
+        cuts = [0, *sorted(gaps), len(spans)]
+        return [(spans[a][0], spans[b - 1][1]) for a, b in zip(cuts, cuts[1:]) if b > a]
 
     @property
     def vertices(self) -> int:
@@ -72,12 +82,12 @@ class Frontier:
         return sum(i[2] for i in self.intervals)
 
 
-def record_sizes(program: VertexProgram, grid: GridGraph) -> Sizes:
+def record_sizes(program: VertexProgram, grid: StoredGrid) -> Sizes:
     """Logical sizes, from the schema; a program without weights reads none."""
     return Sizes(grid.n, grid.m, 16, sum(WIDTHS.get(t, 8) for t in program.values.values()), 8 if program.weighted else 0)
 
 
-def measured_sizes(program: VertexProgram, grid: GridGraph, edge_bytes: int) -> Sizes:
+def measured_sizes(program: VertexProgram, grid: StoredGrid, edge_bytes: int) -> Sizes:
     """Stored bytes per edge instead of logical ones, weight included."""
     return Sizes(grid.n, grid.m, max(1, edge_bytes // max(1, grid.m)), sum(WIDTHS.get(t, 8) for t in program.values.values()), 0)
 
@@ -88,10 +98,13 @@ def dense_cost(sizes: Sizes, bw: BandwidthProfile) -> float:
     return (values + sizes.m * sizes.per_edge) / bw.seq_read + values / bw.seq_write
 
 
-def pair_cost(sizes: Sizes, trailing: int, bw: BandwidthProfile) -> float:
-    """Seconds of one round of a dense pair: the mean of its full and its partial pass."""
+def pair_cost(sizes: Sizes, trailing: int, bw: BandwidthProfile, overflow: int = 0) -> float:
+    """Seconds of one round of a dense pair: the mean of its full and its partial pass.
+
+    `overflow` are bytes held between the passes beyond what memory takes: they are written and read once more.
+    """
     values = sizes.n * sizes.value
-    return (2 * values + (sizes.m + trailing) * sizes.per_edge) / 2 / bw.seq_read + values / bw.seq_write
+    return (2 * values + (sizes.m + trailing) * sizes.per_edge + overflow) / 2 / bw.seq_read + (2 * values + overflow) / 2 / bw.seq_write
 
 
 def sparse_cost(seq: int, ran: int, sizes: Sizes, bw: BandwidthProfile) -> float:
@@ -100,9 +113,9 @@ def sparse_cost(seq: int, ran: int, sizes: Sizes, bw: BandwidthProfile) -> float
     return ran / bw.random_read + seq / bw.seq_read + 2 * values / bw.seq_read + values / bw.seq_write
 
 
-def choose_access(seq: int, ran: int, sizes: Sizes, bw: BandwidthProfile, trailing: int | None = None) -> Decision:
+def choose_access(seq: int, ran: int, sizes: Sizes, bw: BandwidthProfile, trailing: int | None = None, overflow: int = 0) -> Decision:
     """Sparse if it costs no more; with `trailing`, dense is priced as half a pair."""
-    dense = dense_cost(sizes, bw) if trailing is None else pair_cost(sizes, trailing, bw)
+    dense = dense_cost(sizes, bw) if trailing is None else pair_cost(sizes, trailing, bw, overflow)
     sparse = sparse_cost(seq, ran, sizes, bw)
     return Decision("sparse" if sparse <= dense else "dense", dense, sparse, seq, ran)
 
@@ -140,14 +153,27 @@ def block_split(frontier: DataFrame, index: DataFrame, per_edge: int, run_bytes:
     return int(r["seq"] or 0), int(r["ran"] or 0)
 
 
-def frontier_stats(frontier: DataFrame, per_edge: int, run_bytes: int, contiguity: str = "id") -> Frontier:
-    """One row per interval reaches the driver."""
+def frontier_stats(frontier: DataFrame, per_edge: int, run_bytes: int, contiguity: str = "id", n: int | None = None) -> Frontier:
+    """At most SPANS rows, and one for each interval, reach the driver; without n, one for each interval."""
     cols = ["vid", "iv", F.col("out_deg").alias("deg")] + (["offset"] if contiguity != "id" else [])
-    rows = split_access(runs_of(frontier.select(*cols), contiguity), per_edge, run_bytes).orderBy("iv").collect()
-    return Frontier(tuple((r["iv"], r["vertices"], r["edges"], r["first"], r["last"]) for r in rows), int(sum(r["seq"] for r in rows)), int(sum(r["ran"] for r in rows)))
+    width = max(1, -(-n // SPANS)) if n else 1 << 62
+    size = F.col("edges") * per_edge
+    rows = (
+        runs_of(frontier.select(*cols), contiguity).groupBy("iv", F.floor(F.col("first") / width).alias("span"))
+        .agg(
+            F.sum("vertices").alias("vertices"), F.sum("edges").alias("edges"), F.min("first").alias("first"), F.max("last").alias("last"),
+            F.sum(F.when(size >= run_bytes, size).otherwise(0)).alias("seq"), F.sum(F.when(size < run_bytes, size).otherwise(0)).alias("ran"),
+        )
+        .collect()
+    )
+    by_iv: dict[int, list] = {}
+    for r in rows:
+        by_iv.setdefault(r["iv"], []).append(r)
+    intervals = tuple((iv, sum(r["vertices"] for r in x), sum(r["edges"] for r in x), min(r["first"] for r in x), max(r["last"] for r in x)) for iv, x in sorted(by_iv.items()))
+    return Frontier(intervals, int(sum(r["seq"] for r in rows)), int(sum(r["ran"] for r in rows)), tuple((r["first"], r["last"]) for r in rows))
 
 
-def measure_profile(spark: SparkSession, grid: GridGraph) -> BandwidthProfile:
+def measure_profile(spark: SparkSession, grid: StoredGrid) -> BandwidthProfile:
     """Bandwidths of this cluster's storage, from one full and one selective read of a grid, and one write."""
     from gridrounds.session import scratch_path
 

@@ -18,25 +18,36 @@ from pyspark.sql import functions as F
 
 from gridrounds import rounds as R
 from gridrounds.buffer import BlockBuffer, KeptBlocks, is_one_of, priorities
-from gridrounds.cost import PRESETS, BandwidthProfile, Frontier, block_split, choose_access, dense_cost, frontier_stats, record_sizes
-from gridrounds.prep import GridGraph
+from gridrounds.cost import PRESETS, BandwidthProfile, Frontier, block_split, choose_access, dense_cost, frontier_stats, pair_cost, record_sizes, sparse_cost
+from gridrounds.plans.inspect import scans_by_label
+from gridrounds.prep import StoredGrid
 from gridrounds.programs import VertexProgram
 from gridrounds.session import pinned, scratch_path
 
 LEDGER = (
     "round int, choice string, half int, active bigint, active_edges bigint, seq_bytes bigint, ran_bytes bigint, dense_us bigint, sparse_us bigint, "
-    "read_bytes bigint, write_bytes bigint, edges_read bigint, edges_advanced bigint, buffer_hits int, decision_us bigint, physical_bytes bigint, seconds double"
+    "read_bytes bigint, write_bytes bigint, edges_read bigint, edges_advanced bigint, held_bytes bigint, buffer_hits int, decision_us bigint, seconds double, "
+    "task_ms bigint, scan_rows bigint, scan_files bigint, scan_ms double"
 )
 FIELDS = [c.split()[0] for c in LEDGER.split(", ")]
+MEASURED = {"scan_rows": "rows", "scan_files": "files", "scan_ms": "scan_ms"}
 
 
 @dataclass(frozen=True)
 class Options:
-    """policy: adaptive, dense or sparse.  advance: push ahead.  schedule of a dense pair's first half: wave, group or column."""
+    """policy: adaptive, dense or sparse.  advance: push ahead.  schedule of a dense pair's first half: wave, group, column, or auto.
+
+    A wave is one job, which holds all leading and diagonal blocks for the second half; a column schedule holds the
+    diagonal ones alone and scans every leading block once, for both rounds.  auto takes a wave if what it holds fits
+    hold_bytes (by default half of the executors' memory for data), else columns.  direction: push sends along the
+    edges of the frontier; pull has destinations that can still change ask for theirs.
+    """
 
     policy: str = "adaptive"
     advance: bool = True
-    schedule: str = "wave"
+    schedule: str = "auto"
+    hold_bytes: int | None = None
+    direction: str = "push"
     groups: int = 4
     profile: BandwidthProfile = PRESETS["hdd"]
     run_bytes: int = 4096
@@ -57,18 +68,29 @@ class RunResult:
     rows: list[dict]
     rounds: int
     history: list[DataFrame] = field(default_factory=list)
+    labels: list[str] = field(default_factory=list)
+    unmeasured: bool = True
+
+    def measure(self) -> list[dict]:
+        """The rows, with what Spark's scans of edges really returned; asked for once, and only if needed."""
+        if self.unmeasured and self.labels:
+            found = scans_by_label(self.values.sparkSession, set(self.labels), "dst")
+            for row, label in zip(self.rows, self.labels):
+                row.update({name: found.get(label, {}).get(key, 0) for name, key in MEASURED.items()})
+        self.unmeasured = False
+        return self.rows
 
     def ledger(self) -> DataFrame:
-        return self.values.sparkSession.createDataFrame([tuple(r[f] for f in FIELDS) for r in self.rows], LEDGER)
+        return self.values.sparkSession.createDataFrame([tuple(r[f] for f in FIELDS) for r in self.measure()], LEDGER)
 
     def total(self, name: str) -> int:
-        return sum(r[name] for r in self.rows)
+        return sum(r[name] for r in (self.measure() if name in MEASURED else self.rows))
 
 
 class Run:
     """One execution of a program over a grid."""
 
-    def __init__(self, program: VertexProgram, grid: GridGraph, options: Options):
+    def __init__(self, program: VertexProgram, grid: StoredGrid, options: Options):
         self.program, self.grid, self.o = program, grid, options
         self.spark = grid.spark
         self.path = scratch_path(self.spark, f"run-{program.name}")
@@ -79,9 +101,11 @@ class Run:
         self.ahead: DataFrame | None = None
         self.holding: DataFrame | None = None  # edges that `ahead` is computed from, when the next state is written
         self.round = 0
-        self.cap = min(x for x in (options.max_rounds, program.rounds, 10_000) if x is not None)
+        self.cap = min((x for x in (options.max_rounds, program.rounds) if x is not None), default=1 << 62)
         self._versions: list[str] = []
-        self.input_seen = self.input_bytes()
+        self.labels: list[str] = []
+        self.task_ms = self.task_time()
+        self.label()
 
     # state ------------------------------------------------------------------
     def store(self, state: DataFrame) -> tuple[DataFrame, dict]:
@@ -101,15 +125,38 @@ class Run:
             old.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(old, True)
         return self.spark.read.schema(R.state_schema(self.program)).parquet(path), seen.get
 
-    def input_bytes(self) -> int:
-        """Bytes that executors have read from storage so far, by Spark's own count (its listener may lag a little)."""
+    def label(self) -> None:
+        """Names the coming jobs after the coming ledger row, so that their scans can be found again."""
+        self.labels.append(f"{self.path.rpartition('/')[2]}:{len(self.rows)}")
+        self.spark.sparkContext.setJobDescription(self.labels[-1])
+
+    def task_time(self) -> int:
+        """Milliseconds of all tasks so far."""
         found = self.spark.sparkContext._jsc.sc().statusStore().executorList(False)
-        return sum(found.apply(i).totalInputBytes() for i in range(found.size()))
+        return sum(found.apply(i).totalDuration() for i in range(found.size()))
 
     def note(self, **values) -> None:
-        now = self.input_bytes()
-        self.rows.append({f: 0 for f in FIELDS} | {"round": self.round, "choice": "", "seconds": 0.0, "physical_bytes": max(0, now - self.input_seen)} | values)
-        self.input_seen = now
+        now = self.task_time()
+        self.rows.append({f: 0 for f in FIELDS} | {"round": self.round, "choice": "", "seconds": 0.0, "scan_ms": 0.0, "task_ms": now - self.task_ms} | values)
+        self.task_ms = now
+        self.label()
+
+    def hold_bytes(self) -> int:
+        """What the executors may hold between the halves of a pair."""
+        if self.o.hold_bytes is not None:
+            return self.o.hold_bytes
+        memory = self.spark.sparkContext._jsc.sc().statusStore().executorList(True)
+        return sum(memory.apply(i).maxMemory() for i in range(memory.size())) // 2
+
+    def schedule(self) -> str:
+        if self.o.schedule != "auto":
+            return self.o.schedule
+        return "wave" if self.edge_bytes(self.grid.m - self.grid.trailing) <= self.hold_bytes() else "column"
+
+    def overflow(self) -> int:
+        """Bytes that a wave holds beyond the executors' memory."""
+        held = self.edge_bytes(self.grid.m - self.grid.trailing) if self.schedule() == "wave" else 0
+        return max(0, held - self.hold_bytes())
 
     # rounds -----------------------------------------------------------------
     def release(self) -> None:
@@ -120,21 +167,35 @@ class Run:
     def applied(self, state: DataFrame, acc: DataFrame, sent) -> DataFrame:
         return R.applied(self.program, state, acc, sent, self.grid.n)
 
-    def parts(self, edges: DataFrame, senders: DataFrame, rows: int) -> list[DataFrame]:
-        own = [R.messages(self.program, edges, senders, rows=rows)]
+    def asked(self, edges: DataFrame, state: DataFrame) -> DataFrame:
+        """The edges of destinations that can still change, if those ask for them; else all."""
+        if self.o.direction == "push" or self.program.open is None:
+            return edges
+        return edges.join(state.filter(self.program.open(R.values_of(self.program))).select(F.col("vid").alias("dst")), "dst", "left_semi")
+
+    def parts(self, edges: DataFrame, senders: DataFrame, rows: int, state: DataFrame) -> list[DataFrame]:
+        own = [R.messages(self.program, self.asked(edges, state), senders, rows=rows)]
         return own + ([self.ahead] if self.ahead is not None else [])
 
     def edge_bytes(self, edges: int) -> int:
         return edges * self.sizes.per_edge
 
     def run(self) -> RunResult:
+        try:
+            return self._run()
+        finally:
+            self.kept.drop()
+            self.release()
+            self.spark.sparkContext.setJobDescription(None)
+
+    def _run(self) -> RunResult:
         state, counts = self.store(R.start_state(self.program, self.grid))
         frontier_is, served = F.col("changed"), False
         active, active_edges = counts["changed"], counts["edges"]
         while self.round < self.cap and (active or served):
             began = time.perf_counter()
             senders = state.filter(frontier_is)
-            decided, price = self.decide(senders, active)
+            decided, price = self.decide(senders, active, active_edges)
             spent = int(1e6 * (time.perf_counter() - began))
             pair = price["choice"] == "dense" and self.o.advance and self.o.pairs
             last = self.round + 1 >= self.cap
@@ -160,24 +221,27 @@ class Run:
                 # changed senders without any edge: nothing to push, nothing to read again
                 frontier_is = F.col("changed") & ~F.col("sent")
                 active, active_edges = counts["changed"] - counts["again"], counts["edges"] - counts["again_edges"]
-        self.kept.drop()
-        self.release()
-        return RunResult(state.select("vid", *self.program.values), self.rows, self.round, self.history)
+        return RunResult(state.select("vid", *self.program.values), self.rows, self.round, self.history, self.labels)
 
-    def decide(self, senders: DataFrame, active: int) -> tuple[Frontier | None, dict]:
+    def decide(self, senders: DataFrame, active: int, active_edges: int) -> tuple[Frontier | None, dict]:
         """The access of the coming round; statistics of the active set are taken where they are needed."""
         o = self.o
-        if o.policy == "dense" and not o.skip_idle_blocks:
-            dense = int(1e6 * dense_cost(self.sizes, o.profile))
-            return None, {"choice": "dense", "dense_us": dense}
+        trailing = self.grid.trailing if o.amortise_pair else None
+        if o.policy != "sparse" and not o.skip_idle_blocks:
+            dense = dense_cost(self.sizes, o.profile) if trailing is None else pair_cost(self.sizes, trailing, o.profile, self.overflow())
+            least = sparse_cost(self.edge_bytes(active_edges), 0, self.sizes, o.profile)  # as if every active edge were read in sequence
+            if o.policy == "dense":
+                return None, {"choice": "dense", "dense_us": int(1e6 * dense)}
+            if least > dense:  # no need to look at runs
+                return None, {"choice": "dense", "dense_us": int(1e6 * dense), "sparse_us": int(1e6 * least), "seq_bytes": self.edge_bytes(active_edges)}
         if active:
             frame = senders if o.contiguity == "id" else senders.join(self.source_offsets(), "vid")
-            found = frontier_stats(frame, self.sizes.per_edge, o.run_bytes, o.contiguity)
+            found = frontier_stats(frame, self.sizes.per_edge, o.run_bytes, o.contiguity, self.grid.n)
             if o.granularity == "block":
                 found = replace(found, **dict(zip(("seq", "ran"), block_split(senders, self.grid.index(), self.sizes.per_edge, o.run_bytes))))
         else:
             found = Frontier((), 0, 0)
-        d = choose_access(found.seq, found.ran, self.sizes, o.profile, self.grid.trailing if o.amortise_pair else None)
+        d = choose_access(found.seq, found.ran, self.sizes, o.profile, trailing, self.overflow())
         choice = d.choice if o.policy == "adaptive" else o.policy
         return found, {"choice": choice, "dense_us": int(1e6 * d.dense_s), "sparse_us": int(1e6 * d.sparse_s), "seq_bytes": found.seq, "ran_bytes": found.ran}
 
@@ -205,15 +269,22 @@ class Run:
             loaded.unpersist()
         return state, counts, advanced
 
-    def full_edges(self) -> tuple[DataFrame, int, int]:
-        """All edges, kept blocks from the buffer; hits and edges saved."""
+    def full_edges(self, entering: set = frozenset()) -> tuple[DataFrame, int, int]:
+        """All edges, kept blocks from the buffer; hits and edges saved.  Blocks that are entering are read, and held on the way."""
         edges = self.grid.edges(self.program.weighted)
-        if self.o.buffer is None or not self.kept.keys or not self.o.buffer_first:
+        if self.o.buffer is None or not (self.kept.keys or entering):
             return edges, 0, 0
-        saved = sum(b.edges for b in self.grid.blocks if (b.src_iv, b.dst_iv) in self.kept.keys)
-        for k in self.kept.keys:
+        before = self.kept.keys
+        self.kept.hold(edges, before | entering)
+        use = (before if self.o.buffer_first else set()) | entering
+        hits = sorted(use - entering)
+        for k in hits:
             self.o.buffer.use(k)
-        return edges.filter(~is_one_of(sorted(self.kept.keys))).unionByName(self.kept.frame), len(self.kept.keys), saved
+        saved = sum(b.edges for b in self.grid.blocks if (b.src_iv, b.dst_iv) in set(hits))
+        rest = self.grid.edges(self.program.weighted).filter(~is_one_of(sorted(use)))
+        for part in self.kept.edges(use):
+            rest = rest.unionByName(part)
+        return rest, len(hits), saved
 
     def idle_filter(self, edges: DataFrame, found: Frontier | None) -> tuple[DataFrame, list[int] | None]:
         """Edges without the rows of blocks that hold no active source; and the rows that are left."""
@@ -230,31 +301,38 @@ class Run:
         edges, hits, saved = self.full_edges()
         edges, rows = self.idle_filter(edges, found)
         saved = max(saved, self.grid.m - self.edges_in(rows))
-        acc = R.combined(self.program, self.parts(edges, senders, active))
+        acc = R.combined(self.program, self.parts(edges, senders, active, state))
         state, counts = self.store(self.applied(state, acc, frontier_is))
         self.ahead = None
         return state, counts, hits, saved
 
+    def entering(self, senders: DataFrame) -> set:
+        """Trailing blocks that the buffer takes in with the coming pass; those it gives up are let go."""
+        buffer = self.o.buffer
+        if buffer is None:
+            return set()
+        before, found = set(buffer.kept), priorities(self.grid.index(), senders)
+        for b in self.grid.blocks:
+            if b.kind == "trailing" and b.edges:
+                buffer.offer((b.src_iv, b.dst_iv), self.edge_bytes(b.edges), found.get((b.src_iv, b.dst_iv), 0))
+        self.kept.hold(self.grid.edges(self.program.weighted), before & set(buffer.kept))
+        return set(buffer.kept) - before
+
     def dense_pair(self, state: DataFrame, senders: DataFrame, frontier_is, price: dict, spent: int, began: float, active: tuple[int, int], found: Frontier | None) -> tuple[DataFrame, object, dict]:
         """Two rounds: a full pass that also serves the next round from leading and diagonal blocks, then the trailing blocks alone."""
         grid, sizes, values = self.grid, self.sizes, self.sizes.n * self.sizes.value
-        before = priorities(grid.index(), senders) if self.o.buffer is not None else {}
-        edges, hits, saved = self.full_edges()
+        edges, hits, saved = self.full_edges(self.entering(senders))
         edges, rows = self.idle_filter(edges, found)
         saved = max(saved, grid.m - self.edges_in(rows))
-        if self.o.schedule == "wave":
-            state, counts, ahead, held = self.first_wave(state, senders, frontier_is, edges, active[0])
-        else:
-            state, counts, ahead, held = self.first_groups(state, senders, frontier_is, edges, active[0])
+        first = self.first_wave if self.schedule() == "wave" else self.first_groups
+        state, counts, ahead, held, held_edges = first(state, senders, frontier_is, edges, active[0])
         self.round += 1
         self.keep(state)
         if self.o.buffer is not None:
-            for b in grid.blocks:
-                if b.kind == "trailing" and b.edges:
-                    self.o.buffer.offer((b.src_iv, b.dst_iv), self.edge_bytes(b.edges), before.get((b.src_iv, b.dst_iv), 0))
             self.o.buffer.update(priorities(grid.index(), state.filter("changed")))
-            self.kept.hold(grid.edges(self.program.weighted), set(self.o.buffer.kept))
-        self.note(**price, half=1, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(grid.m - saved), write_bytes=values, edges_read=grid.m - saved, edges_advanced=self.edges_in(rows, "leading") + self.edges_in(rows, "diagonal") if counts["changed"] else 0, buffer_hits=hits, decision_us=spent, seconds=time.perf_counter() - began)
+        held_bytes = self.edge_bytes(held_edges) + sum(b for b, _ in self.o.buffer.kept.values()) if self.o.buffer is not None else self.edge_bytes(held_edges)
+        spill = self.overflow()
+        self.note(**price, half=1, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(grid.m - saved), write_bytes=values + spill, edges_read=grid.m - saved, edges_advanced=self.edges_in(rows, "leading") + self.edges_in(rows, "diagonal") if counts["changed"] else 0, held_bytes=held_bytes, buffer_hits=hits, decision_us=spent, seconds=time.perf_counter() - began)
         self.ahead = None
         if not counts["changed"]:
             for frame in held:
@@ -266,12 +344,14 @@ class Run:
         keys = [(b.src_iv, b.dst_iv) for b in grid.blocks if b.kind == "trailing" and b.edges]
         hit = [k for k in keys if self.o.buffer is not None and self.o.buffer.use(k)]
         if hit:
-            trailing = trailing.filter(~is_one_of(hit)).unionByName(self.kept.frame.filter("src_iv > dst_iv"))
+            trailing = trailing.filter(~is_one_of(hit))
+            for part in self.kept.edges(set(hit)):
+                trailing = trailing.unionByName(part)
         idle = 0
         if rows is not None:  # rows of blocks that the first half passed over have served nothing yet
             late = grid.edges(self.program.weighted).filter("src_iv <= dst_iv").filter(~F.col("src_iv").isin(rows) if rows else F.lit(True))
             trailing, idle = trailing.select(late.columns).unionByName(late), grid.m - grid.trailing - self.edges_in(rows, "leading") - self.edges_in(rows, "diagonal")
-        acc = R.combined(self.program, [R.messages(self.program, trailing, changed, rows=counts["changed"]), *ahead])
+        acc = R.combined(self.program, [R.messages(self.program, self.asked(trailing, state), changed, rows=counts["changed"]), *ahead])
         active = (counts["changed"], counts["edges"])
         state, counts = self.store(self.applied(state, acc, F.col("changed")))
         for frame in held:
@@ -279,52 +359,59 @@ class Run:
         reads = grid.trailing + idle - sum(b.edges for b in grid.blocks if (b.src_iv, b.dst_iv) in hit)
         self.round += 1
         self.keep(state)
-        self.note(choice="dense", half=2, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(reads), write_bytes=values, edges_read=reads, buffer_hits=len(hit), seconds=time.perf_counter() - began)
+        self.note(choice="dense", half=2, active=active[0], active_edges=active[1], read_bytes=values + self.edge_bytes(reads) + spill, write_bytes=values, edges_read=reads, buffer_hits=len(hit), seconds=time.perf_counter() - began)
         return state, F.col("changed"), counts
 
-    def first_wave(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame, active: int) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame]]:
+    def first_wave(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame, active: int) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame], int]:
         """One job for the pass; blocks with source interval up to the destination's are held for the push ahead."""
         held = edges.filter("src_iv <= dst_iv").persist(StorageLevel.MEMORY_AND_DISK)
         both = held.unionByName(edges.filter("src_iv > dst_iv"))
-        acc = R.combined(self.program, self.parts(both, senders, active))
+        acc = R.combined(self.program, self.parts(both, senders, active, state))
         state, counts = self.store(self.applied(state, acc, frontier_is))
-        return state, counts, [R.messages(self.program, held, state.filter("changed"), ahead=True, rows=counts["changed"])], [held]
+        return state, counts, [R.messages(self.program, self.asked(held, state), state.filter("changed"), ahead=True, rows=counts["changed"])], [held], self.grid.m - self.grid.trailing
 
-    def first_groups(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame, active: int) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame]]:
-        """Column groups in order: one scan of a group serves this round, and the next from groups that are final; its own square is held.
+    def first_groups(self, state: DataFrame, senders: DataFrame, frontier_is, edges: DataFrame, active: int) -> tuple[DataFrame, dict, list[DataFrame], list[DataFrame], int]:
+        """Groups of columns in order.  One scan of a group's blocks makes two kinds of messages: this round's, and the next round's from sources of groups that are final.
 
-        Blocks inside a group's square whose source comes later than the
-        destination are left to the second half, as everywhere else.
+        The group's own square is held, since its sources are final only after the scan.  Its blocks whose source
+        comes later than the destination are left to the second half, as everywhere else.
         """
         p, program = self.grid.p, self.program
-        g = p if self.o.schedule == "column" else max(1, min(self.o.groups, p))
-        group = lambda c: F.floor(F.col(c) * g / F.lit(p)).cast("int")
+        g = p if self.schedule() == "column" else max(1, min(self.o.groups, p))
+        group = lambda iv: iv * g // p
         final: DataFrame | None = None
         if self.ahead is not None:
             self.ahead = pinned(self.ahead)
         ahead: list[DataFrame] = []
         held: list[DataFrame] = []
         for k in range(g):
-            ivs = [i for i in range(p) if i * g // p == k]
+            ivs = [i for i in range(p) if group(i) == k]
             column = edges.filter(F.col("dst_iv").isin(ivs))
-            square = column.filter(group("src_iv") == k).persist(StorageLevel.MEMORY_AND_DISK)
-            rest = column.filter(group("src_iv") != k)
-            acc = R.combined(program, [R.messages(program, square.unionByName(rest), senders, rows=active), *([self.ahead] if self.ahead is not None else [])])
-            done = pinned(self.applied(state.filter(F.col("iv").isin(ivs)), acc, frontier_is))
-            if final is not None:
-                ahead.append(R.messages(program, rest.filter(group("src_iv") < k), final.filter("changed"), ahead=True, rows=self.grid.n))
+            square = column.filter(F.col("src_iv").isin(ivs)).persist(StorageLevel.MEMORY_AND_DISK)
+            others = column.filter(~F.col("src_iv").isin(ivs))
+            following = None if final is None else final.filter("changed")
+            sent = [R.two_messages(program, others, senders, following, self.grid.n), R.two_messages(program, square, senders, None, active)]
+            if self.ahead is not None:
+                sent.append(self.ahead.select("dst", "msg", F.lit(None).cast(program.acc).alias("next")))
+            every = sent[0]
+            for part in sent[1:]:
+                every = every.unionByName(part)
+            acc = pinned(every.groupBy(F.col("dst").alias("vid")).agg(program.merge("msg").alias("acc"), program.merge("next").alias("next")))
+            done = pinned(self.applied(state.filter(F.col("iv").isin(ivs)), acc.filter("acc is not null").select("vid", "acc"), frontier_is))
+            ahead.append(acc.filter("next is not null").select(F.col("vid").alias("dst"), F.col("next").alias("msg")))
             ahead.append(R.messages(program, square.filter("src_iv <= dst_iv"), done.filter("changed"), ahead=True, rows=self.grid.n))
             held.append(square)
             final = done if final is None else final.unionByName(done)
         stored, counts = self.store(final)
-        return stored, counts, ahead, held
+        squares = sum(b.edges for b in self.grid.blocks if group(b.src_iv) == group(b.dst_iv))
+        return stored, counts, ahead, held, squares
 
     def keep(self, state: DataFrame) -> None:
         if self.o.keep_rounds:
             self.history.append(state.select("vid", *self.program.values))
 
 
-def run(program: VertexProgram, grid: GridGraph, options: Options | None = None, **changes) -> RunResult:
+def run(program: VertexProgram, grid: StoredGrid, options: Options | None = None, **changes) -> RunResult:
     """Runs a program; options may be given as keywords."""
     return Run(program, grid, replace(options or Options(), **changes)).run()
 

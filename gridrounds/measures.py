@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridrounds.engine import RunResult, modelled_saving_us
-from gridrounds.prep import GridGraph
+from gridrounds.prep import StoredGrid
 
 
 def speedup(ours: dict[str, float], other: dict[str, float]) -> dict[str, float]:
@@ -23,25 +23,30 @@ def io_ratio(ours: RunResult, other: RunResult) -> float:
     return io_bytes(other) / max(1, io_bytes(ours))
 
 
-def breakdown(run: RunResult, seq_bytes_per_s: float, random_bytes_per_s: float) -> dict[str, float]:
-    """Shares of modelled I/O seconds, of the choice, and of the rest, in measured plus modelled time."""
-    ran = sum(r["ran_bytes"] for r in run.rows if r["choice"] == "sparse")
-    io = (io_bytes(run) - ran) / seq_bytes_per_s + ran / random_bytes_per_s
-    choice = run.total("decision_us") / 1e6
-    update = max(0.0, sum(r["seconds"] for r in run.rows) - choice)
-    total = io + choice + update or 1.0
-    return {"io_share": io / total, "update_share": update / total, "other_share": choice / total}
+def breakdown(run: RunResult) -> dict[str, float]:
+    """Shares of the tasks' measured time: in scans of stored tables, and in the rest; and of the choice in wall time."""
+    tasks, scans = run.total("task_ms"), run.total("scan_ms")
+    wall = sum(r["seconds"] for r in run.rows)
+    share = min(1.0, scans / max(1, tasks))
+    return {"io_share": share, "update_share": 1 - share, "choice_share": min(1.0, run.total("decision_us") / 1e6 / max(wall, 1e-9)), "task_s": tasks / 1000, "scan_s": scans / 1000}
 
 
-def choice_accuracy(adaptive: RunResult, dense: RunResult, sparse: RunResult, model: bool = True) -> float:
-    """Share of rounds in which the way chosen is the cheaper one: by the model, or by seconds of runs forced either way."""
-    if model:
-        priced = [r for r in adaptive.rows if r["dense_us"] and r["sparse_us"]]
-        right = sum((r["choice"] == "sparse") == (r["sparse_us"] <= r["dense_us"]) for r in priced)
-        return right / max(1, len(priced))
-    d, s = ({r["round"]: r["seconds"] for r in x.rows} for x in (dense, sparse))
-    common = [r for r in adaptive.rows if r["round"] in d and r["round"] in s]
-    return sum((r["choice"] == "sparse") == (s[r["round"]] <= d[r["round"]]) for r in common) / max(1, len(common))
+def scanned_bytes(run: RunResult, per_edge: int) -> int:
+    """Bytes of the edges that scans really returned."""
+    return run.total("scan_rows") * per_edge
+
+
+def choice_accuracy(adaptive: RunResult, dense: RunResult, sparse: RunResult, cost: str = "scan_rows") -> dict[str, float]:
+    """How often the way chosen was the cheaper one, round by round, against runs forced either way; a tie counts as right.
+
+    `cost` is a measured column of the ledger (scan_rows, seconds, scan_ms).  None of the three may push ahead, so that
+    equal rounds do equal work.  `regret` is what the choice cost beyond the better way in every round, as a share.
+    """
+    found = {name: {r["round"]: r[cost] for r in run.measure()} for name, run in (("dense", dense), ("sparse", sparse))}
+    common = [r for r in adaptive.rows if r["round"] in found["dense"] and r["round"] in found["sparse"]]
+    taken = [found[r["choice"]][r["round"]] for r in common]
+    best = [min(found["dense"][r["round"]], found["sparse"][r["round"]]) for r in common]
+    return {"accuracy": sum(t <= b for t, b in zip(taken, best)) / max(1, len(common)), "regret": sum(taken) / max(1e-9, sum(best)) - 1 if sum(best) else 0.0}
 
 
 def overhead(run: RunResult) -> dict[str, float]:
@@ -59,7 +64,7 @@ def advance_share(run: RunResult) -> float:
     return run.total("edges_advanced") / max(1, needed)
 
 
-def block_mix(grid: GridGraph) -> DataFrame:
+def block_mix(grid: StoredGrid) -> DataFrame:
     """Edges by kind of block; a dense pair reads all edges once and the trailing ones once more."""
     rows = [(k, sum(b.edges for b in grid.blocks if b.kind == k)) for k in ("leading", "diagonal", "trailing")]
     return grid.spark.createDataFrame(rows, "kind string, edges long")

@@ -14,6 +14,10 @@ from pyspark.sql import functions as F
 
 from gridrounds.session import scratch_path
 
+#: Rows of a page and edges of a task (and file) in stored blocks: small pages, so that reads by source skip what they do not ask for.
+PAGE_ROWS, TASK_EDGES = 512, 4_000_000
+#: Ids of a stripe; no window over sources sees more than one.
+STRIPE = 1 << 16
 EDGE_SCHEMA = "src long, dst long, w long, dst_iv int, src_iv int"
 
 
@@ -40,7 +44,7 @@ class PrepTimes:
 
 
 @dataclass
-class GridGraph:
+class StoredGrid:
     """Handle of a prepared graph: paths and sizes only."""
 
     spark: SparkSession
@@ -169,71 +173,100 @@ def blocked(edges: DataFrame, n: int, p: int, cuts: tuple[int, ...] = ()) -> Dat
     return edges.withColumns({"src_iv": interval_of(F.col("src"), n, p, cuts), "dst_iv": interval_of(F.col("dst"), n, p, cuts)})
 
 
-def index_of(blocks: DataFrame) -> DataFrame:
-    """Per block and source: offset of its first edge in the block, and its number of edges."""
+def index_of(blocks: DataFrame, n: int | None = None) -> DataFrame:
+    """Per block and source: offset of its first edge in the block, and its number of edges.
+
+    Offsets are summed within stripes of ids, and stripes within blocks, so that no task sees a whole block.
+    """
     counts = blocks.groupBy("src_iv", "dst_iv", "src").agg(F.count("*").alias("cnt"))
-    before = Window.partitionBy("src_iv", "dst_iv").orderBy("src").rowsBetween(Window.unboundedPreceding, -1)
-    return counts.select("src_iv", "dst_iv", "src", F.coalesce(F.sum("cnt").over(before), F.lit(0)).alias("offset"), "cnt")
+    block = ["src_iv", "dst_iv"]
+
+    def upto(frame: DataFrame, by: list[str], order: str, value: str) -> Column:
+        return F.coalesce(F.sum(value).over(Window.partitionBy(*by).orderBy(order).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+
+    if n is not None and n <= STRIPE:
+        return counts.select(*block, "src", upto(counts, block, "src", "cnt").alias("offset"), "cnt")
+    striped = counts.withColumn("stripe", F.floor(F.col("src") / STRIPE))
+    sums = striped.groupBy(*block, "stripe").agg(F.sum("cnt").alias("in_stripe"))
+    starts = sums.select(*block, "stripe", upto(sums, block, "stripe", "in_stripe").alias("start"))
+    within = striped.withColumn("within", upto(striped, [*block, "stripe"], "src", "cnt"))
+    return within.join(starts, [*block, "stripe"]).select(*block, "src", (F.col("start") + F.col("within")).alias("offset"), "cnt")
 
 
 def block_stats(blocks: DataFrame) -> DataFrame:
     return blocks.groupBy("src_iv", "dst_iv").agg(F.count("*").alias("edges"), F.min("src").alias("min_src"), F.max("src").alias("max_src"))
 
 
-def write_blocks(blocks: DataFrame, path: str, *, sort: tuple[str, ...] = ("src", "dst"), salts: int = 1, by: tuple[str, str] = ("dst_iv", "src_iv")) -> None:
-    """One directory per block, rows in the order given; salts deal a block to several tasks (and files), by source."""
-    dealt = blocks.repartition(*by, F.pmod(F.xxhash64("src"), F.lit(salts))) if salts > 1 else blocks.repartition(*by)
+def write_blocks(blocks: DataFrame, path: str, *, sort: tuple[str, ...] = ("src", "dst"), by: tuple[str, str] = ("dst_iv", "src_iv"), edges: int | None = None, task_edges: int = TASK_EDGES) -> None:
+    """One directory per block, rows in the order given.
+
+    Of more edges than a task should have, ranges of the order are dealt to tasks, so that a block, and a hub's edges,
+    become several files, each of one range of sources.
+    """
+    tasks = 0 if edges is None else -(-edges // task_edges)
+    if sort and tasks > 1:
+        dealt = blocks.repartitionByRange(tasks, *by, *sort)
+    elif tasks > 1:
+        dealt = blocks.repartition(*by, F.pmod(F.xxhash64("src", "dst"), F.lit(tasks)))
+    else:
+        dealt = blocks.repartition(*by)
     if sort:
         dealt = dealt.sortWithinPartitions(*by, *sort)
-    dealt.select("src", "dst", "w", *by).write.partitionBy(*by).parquet(path)
+    dealt.select("src", "dst", "w", *by).write.option("parquet.page.row.count.limit", PAGE_ROWS).partitionBy(*by).parquet(path)
+
 
+def build_grid(edges: DataFrame, n: int, path: str | None = None, p: int | None = 4, cuts: tuple[int, ...] = (), index: bool = True, budget_bytes: int | None = None, task_edges: int = TASK_EDGES) -> StoredGrid:
+    """Writes the grid, its index, the degrees and the metadata; edges must be canonical, ids 0..n-1.
 
-def build_grid(edges: DataFrame, n: int, path: str | None = None, p: int = 4, cuts: tuple[int, ...] = (), salts: int = 1, index: bool = True) -> GridGraph:
-    """Writes the grid, its index, the degrees and the metadata; edges must be canonical, ids 0..n-1."""
+    Without p, it is the fewest intervals with which a block and its values fit budget_bytes.
+    """
     spark = edges.sparkSession
     path = path or scratch_path(spark, "grid")
-    write_blocks(blocked(edges, n, p, cuts), f"{path}/edges", salts=salts)
+    m = edges.count()
+    if p is None:
+        p = choose_p(n, m, 8, 24, budget_bytes or max(1, m * 24 // 20))
+    write_blocks(blocked(edges, n, p, cuts), f"{path}/edges", edges=m, task_edges=task_edges)
     stored = spark.read.schema(EDGE_SCHEMA).parquet(f"{path}/edges")
     jobs = [lambda: degrees(stored, vertices_of(spark, n)).select("vid", interval_of(F.col("vid"), n, p, cuts).alias("iv"), "out_deg", "in_deg").write.parquet(f"{path}/degrees")]
     if index:
-        jobs.append(lambda: index_of(stored).write.parquet(f"{path}/index"))
+        jobs.append(lambda: index_of(stored, n).write.parquet(f"{path}/index"))
     with ThreadPoolExecutor(3) as pool:  # independent passes over the stored blocks
         waiting = [pool.submit(inheritable_thread_target(spark)(job)) for job in jobs]
         stats = [Block(**r.asDict()) for r in block_stats(stored).orderBy("dst_iv", "src_iv").collect()]
         for w in waiting:
             w.result()
-    grid = GridGraph(spark, path, n, sum(b.edges for b in stats), p, True, tuple(cuts), tuple(stats))
+    grid = StoredGrid(spark, path, n, sum(b.edges for b in stats), p, True, tuple(cuts), tuple(stats))
     meta = {"n": n, "m": grid.m, "p": p, "cuts": list(cuts), "blocks": [asdict(b) for b in stats]}
     spark.createDataFrame([(json.dumps(meta),)], "value string").coalesce(1).write.text(f"{path}/meta")
     return grid
 
 
-def build_two_copies(edges: DataFrame, n: int, p: int = 4) -> GridGraph:
+def build_two_copies(edges: DataFrame, n: int, p: int = 4) -> StoredGrid:
     """The grid and a second copy of the edges by source, both sorted."""
     grid = build_grid(edges, n, p=p)
-    write_blocks(blocked(edges, n, p), f"{grid.path}/by_source", sort=("src", "dst"), by=("src_iv", "dst_iv"))
+    write_blocks(blocked(edges, n, p), f"{grid.path}/by_source", sort=("src", "dst"), by=("src_iv", "dst_iv"), edges=grid.m)
     grid.source_copy = f"{grid.path}/by_source"
     return grid
 
 
-def build_unsorted(edges: DataFrame, n: int, p: int = 4, secondary: str = "copy") -> GridGraph:
+def build_unsorted(edges: DataFrame, n: int, p: int = 4, secondary: str = "copy") -> StoredGrid:
     """One unsorted copy; trailing edges stored once more, or as a view of it."""
     spark = edges.sparkSession
     path = scratch_path(spark, "unsorted")
-    blocks = blocked(edges, n, p)
-    write_blocks(blocks, f"{path}/edges", sort=())
+    blocks, m = blocked(edges, n, p), edges.count()
+    write_blocks(blocks, f"{path}/edges", sort=(), edges=m)
     if secondary == "copy":
-        write_blocks(blocks.filter("src_iv > dst_iv"), f"{path}/secondary", sort=())
+        write_blocks(blocks.filter("src_iv > dst_iv"), f"{path}/secondary", sort=(), edges=m)
     stored = spark.read.schema(EDGE_SCHEMA).parquet(f"{path}/edges")
     degrees(stored, vertices_of(spark, n)).withColumn("iv", interval_of(F.col("vid"), n, p)).select("vid", "iv", "out_deg", "in_deg").write.parquet(f"{path}/degrees")
     stats = tuple(Block(**r.asDict()) for r in block_stats(stored).collect())
-    return GridGraph(spark, path, n, sum(b.edges for b in stats), p, True, (), stats, secondary=f"{path}/secondary" if secondary == "copy" else None)
+    return StoredGrid(spark, path, n, sum(b.edges for b in stats), p, True, (), stats, secondary=f"{path}/secondary" if secondary == "copy" else None)
 
 
-def open_grid(spark: SparkSession, path: str) -> GridGraph:
+def open_grid(spark: SparkSession, path: str) -> StoredGrid:
     """An existing grid; nothing is computed again."""
     meta = json.loads(spark.read.text(f"{path}/meta").first()[0])
-    return GridGraph(spark, path, meta["n"], meta["m"], meta["p"], True, tuple(meta["cuts"]), tuple(Block(**b) for b in meta["blocks"]))
+    return StoredGrid(spark, path, meta["n"], meta["m"], meta["p"], True, tuple(meta["cuts"]), tuple(Block(**b) for b in meta["blocks"]))
 
 
 def _bytes_under(spark: SparkSession, path: str) -> int:
@@ -242,7 +275,11 @@ def _bytes_under(spark: SparkSession, path: str) -> int:
 
 
 def preprocess(raw: DataFrame, n: int, p: int = 4, layout: str = "grid", path: str | None = None) -> tuple[str, PrepTimes]:
-    """Raw edges to a stored layout, timed in three parts; layout: grid, two_copies (by source and by destination) or unsorted."""
+    """Raw edges to a stored layout, timed in three parts: loading, ordering, and writing with all that the runs need beside the edges.
+
+    grid: sorted blocks, index and degrees; two_copies: sorted by source and by destination, and degrees; unsorted:
+    blocks, the trailing ones once more, and degrees.
+    """
     spark = raw.sparkSession
     path = path or scratch_path(spark, f"prep-{layout}")
     began = time.perf_counter()
@@ -250,22 +287,34 @@ def preprocess(raw: DataFrame, n: int, p: int = 4, layout: str = "grid", path: s
     loaded.count()
     at_load = time.perf_counter()
     blocks = blocked(loaded, n, p)
-    orders = {"grid": [("dst_iv", ("dst_iv", "src_iv"), ("src", "dst"))], "unsorted": [("dst_iv", ("dst_iv", "src_iv"), ())], "two_copies": [("src_iv", ("src_iv", "dst_iv"), ("src", "dst")), ("dst_iv", ("dst_iv", "src_iv"), ("dst", "src"))]}[layout]
-    for _, by, sort in orders:
-        dealt = blocks.repartition(*by)
-        (dealt.sortWithinPartitions(*by, *sort) if sort else dealt).write.format("noop").mode("overwrite").save()
+    trailing = blocks.filter("src_iv > dst_iv")
+    orders = {
+        "grid": [(blocks, ("dst_iv", "src_iv"), ("src", "dst"))],
+        "unsorted": [(blocks, ("dst_iv", "src_iv"), ()), (trailing, ("dst_iv", "src_iv"), ())],
+        "two_copies": [(blocks, ("src_iv", "dst_iv"), ("src", "dst")), (blocks, ("dst_iv", "src_iv"), ("dst", "src"))],
+    }[layout]
+    ordered = []
+    for rows, by, sort in orders:
+        dealt = rows.repartition(*by)
+        ordered.append((dealt.sortWithinPartitions(*by, *sort) if sort else dealt).persist())
+        ordered[-1].count()
     at_sort = time.perf_counter()
-    for k, (_, by, sort) in enumerate(orders):
-        write_blocks(blocks, f"{path}/copy{k}", sort=sort, by=by)
+    for k, (rows, (_, by, _)) in enumerate(zip(ordered, orders)):
+        rows.select("src", "dst", "w", *by).write.option("parquet.page.row.count.limit", PAGE_ROWS).partitionBy(*by).parquet(f"{path}/copy{k}")
+    degrees(loaded, vertices_of(spark, n)).write.parquet(f"{path}/degrees")
+    if layout == "grid":
+        index_of(ordered[0], n).write.parquet(f"{path}/index")
     at_write = time.perf_counter()
-    loaded.unpersist()
-    return path, PrepTimes(at_load - began, at_sort - at_load, max(0.0, at_write - at_sort - (at_sort - at_load)), len(orders), _bytes_under(spark, path))
+    for frame in (loaded, *ordered):
+        frame.unpersist()
+    return path, PrepTimes(at_load - began, at_sort - at_load, at_write - at_sort, sum(rows is blocks for rows, _, _ in orders), _bytes_under(spark, path))
 
 
 def build_bucketed(edges: DataFrame, state: DataFrame, name: str, buckets: int = 8) -> tuple[str, str]:
-    """Edges and state as tables bucketed by source, so that their join needs no exchange."""
-    edges.write.mode("overwrite").bucketBy(buckets, "src").sortBy("src").saveAsTable(f"{name}_edges")
-    state.write.mode("overwrite").bucketBy(buckets, "vid").sortBy("vid").saveAsTable(f"{name}_state")
+    """Edges and state as tables (in the shared folder) bucketed by source, so that their join needs no exchange."""
+    path = scratch_path(edges.sparkSession, "bucketed")
+    edges.write.mode("overwrite").option("path", f"{path}/edges").bucketBy(buckets, "src").sortBy("src").saveAsTable(f"{name}_edges")
+    state.write.mode("overwrite").option("path", f"{path}/state").bucketBy(buckets, "vid").sortBy("vid").saveAsTable(f"{name}_state")
     return f"{name}_edges", f"{name}_state"
 
 

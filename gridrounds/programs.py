@@ -32,6 +32,7 @@ class VertexProgram:
     weighted: bool = False
     acc: str = "bigint"
     ahead_message: Callable[[Values, Column, Column], Column] | None = None  # another message for pushes ahead, if they differ
+    open: Callable[[Values], Column] | None = None  # vertices that can still change; others need not pull
 
     def merge(self, column: str) -> Column:
         return {"min": F.min, "max": F.max, "sum": F.sum}[self.combine](column).cast(self.acc)
@@ -50,6 +51,7 @@ def components() -> VertexProgram:
         lambda v, w, deg: v["label"],
         lambda old, acc: {"label": F.least(old["label"], acc)},
         lambda old, new: new["label"] < old["label"],
+        open=lambda v: v["label"] > 0,
     )
 
 
@@ -62,7 +64,7 @@ def shortest_paths(root: int = 0, weighted: bool = True) -> VertexProgram:
         lambda v, w, deg: v["dist"] + (w if weighted else 1),
         lambda old, acc: {"dist": F.least(old["dist"], acc)},
         lambda old, new: new["dist"].isNotNull() & (old["dist"].isNull() | (new["dist"] < old["dist"])),
-        weighted=weighted,
+        weighted=weighted, open=(lambda v: v["dist"].isNull() | (v["dist"] > 0)) if weighted else (lambda v: v["dist"].isNull()),
     )
 
 

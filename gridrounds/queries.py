@@ -16,7 +16,7 @@ P = 4
 THETA = 100_000_000
 
 
-def grid_of(spark: SparkSession, sf_dir: str, graph: str, symmetric: bool = False, p: int = P) -> prep.GridGraph:
+def grid_of(spark: SparkSession, sf_dir: str, graph: str, symmetric: bool = False, p: int = P) -> prep.StoredGrid:
     edges = prep.canonical(graphs.GRAPHS[graph](spark, sf_dir), symmetric)
     edges = edges.persist()
     try:
@@ -66,7 +66,7 @@ def sssp_multi(spark: SparkSession, sf: str, roots: tuple[int, ...] = (0, 7, 42)
     return out
 
 
-def with_parents(grid: prep.GridGraph, values: DataFrame, root: int) -> DataFrame:
+def with_parents(grid: prep.StoredGrid, values: DataFrame, root: int) -> DataFrame:
     """vid, dist and the least predecessor on a shortest path."""
     reached = values.filter("dist is not null")
     steps = grid.edges().join(reached.select(F.col("vid").alias("src"), F.col("dist").alias("from")), "src").join(reached.select(F.col("vid").alias("dst"), "dist"), "dst")
@@ -242,6 +242,9 @@ VARIANTS: dict[str, dict] = {
     "dense_skip_idle": {"policy": "dense", "skip_idle_blocks": True},
     "sparse": {"policy": "sparse"},
     "frontier_only": {"policy": "sparse", "advance": False},
+    "pull": {"direction": "pull"},
+    "dense_pull": {"policy": "dense", "direction": "pull"},
+    "dense_spilling": {"policy": "dense", "hold_bytes": 0},
 }
 
 
@@ -259,6 +262,26 @@ def variants_agree(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame(rows, "variant string, mismatches int")
 
 
+def sparse_scan_rows(spark: SparkSession, sf: str) -> DataFrame:
+    """Rounds that read active edges only: active vertices, their edges, and whether the scans returned no more than those and a page for each range, block and bound."""
+    from gridrounds.rounds import RANGES
+
+    grid = grid_of(spark, sf, "copurchase")
+    rows = []
+    for r in baselines.frontier_only(programs.shortest_paths(0), grid).measure():
+        ranges = min(RANGES, r["active"])
+        dense_again = r["active"] > RANGES  # ranges merged over small gaps hold ids between
+        rows.append((r["round"], r["active"], r["active_edges"], r["scan_rows"] <= (grid.m if dense_again else 2 * r["active_edges"] + 2 * prep.PAGE_ROWS * ranges * grid.p)))
+    return spark.createDataFrame([r for r in rows if r[1]], "round int, active long, active_edges long, within_bound boolean")
+
+
+def interval_choice(spark: SparkSession, sf: str) -> DataFrame:
+    """Fewest intervals for a budget of 1, 5, 25 and 100 per cent of the graph's bytes."""
+    edges = graphs.copurchase(spark, sf)
+    n, m = graphs.vertex_count(edges), edges.count()
+    return spark.createDataFrame([(percent, prep.choose_p(n, m, 8, 24, m * 24 * percent // 100)) for percent in (1, 5, 25, 100)], "budget_percent int, p int")
+
+
 def io_ledger(spark: SparkSession, sf: str) -> DataFrame:
     return engine.run(programs.shortest_paths(0), grid_of(spark, sf, "copurchase")).ledger()
 
@@ -316,7 +339,8 @@ def star_components(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def sql_recursive_bfs(spark: SparkSession, sf: str) -> DataFrame:
-    return baselines.sql_recursive_bfs(grid_of(spark, sf, "geo"), 0, 5).select("vid", "dist")
+    """The graph of places has no cycles, so the walk ends by itself."""
+    return baselines.sql_recursive_bfs(grid_of(spark, sf, "geo"), 0).select("vid", "dist")
 
 
 def tiny6_layout(spark: SparkSession, sf: str) -> DataFrame:
@@ -354,7 +378,7 @@ def queries() -> dict[str, Query]:
     for f in (
         cc_sizes, sssp_multi, sssp_parent, sssp_pandas, pr_trade_dangling, pr_personal, interval_sizes, grid_block_counts, grid_index, degrees, degree_hist, block_mix, canonical_edges, densified_users, balanced_intervals,
         active_runs, dense_cost, sparse_cost, choice_table, block_priority, frontier_trace_sssp, bsp_round_values, variants_agree, io_ledger, advance_share, buffer_trace,
-        state_only_sssp, dependency_only_cc, frontier_only_cc, plain_bsp_cc, async_cc, block_cc, cached_bsp_pr, star_components, sql_recursive_bfs, tiny6_layout, tiny6_trace,
+        state_only_sssp, dependency_only_cc, frontier_only_cc, plain_bsp_cc, async_cc, block_cc, cached_bsp_pr, star_components, sql_recursive_bfs, tiny6_layout, tiny6_trace, sparse_scan_rows, interval_choice,
     ):
         found[f.__name__] = f
     return found
@@ -407,6 +431,16 @@ def oracle_sql() -> dict[str, str]:
     found["sparse_cost"] = f"SELECT step, sparse_us FROM ({_choice_sql()})"
     found["block_priority"] = o.blocked("copurchase", P) + " SELECT src_iv, dst_iv, count(*)::BIGINT AS active_edges FROM b WHERE src_iv > dst_iv AND src % 7 = 0 GROUP BY 1, 2"
     found["frontier_trace_sssp"] = o.distance_trace("copurchase", 0, 40)
+    found["sparse_scan_rows"] = f"SELECT round, active, active_edges, TRUE AS within_bound FROM ({o.distance_trace('copurchase', 0, 40)})"
+    found["interval_choice"] = f"""WITH e AS ({o.edges('copurchase')}), s AS (SELECT max(greatest(src, dst)) + 1 AS n, count(*) AS m FROM e)
+        SELECT b::INTEGER AS budget_percent, min(p)::INTEGER AS p FROM s, (VALUES (1), (5), (25), (100)) t(b), range(1, 4097) r(p)
+        WHERE ((m + p * p - 1) // (p * p)) * 24 + 2 * ((n + p - 1) // p) * 8 <= m * 24 * b // 100 GROUP BY b"""
+    found["balanced_intervals"] = f"""WITH e AS MATERIALIZED ({o.edges('copurchase')}), s AS (SELECT max(greatest(src, dst)) + 1 AS n, count(*) AS m FROM e),
+        w AS (SELECT n, m, greatest(1, (n + 4095) // 4096) AS width FROM s),
+        h AS (SELECT dst // width AS stripe, count(*) AS edges FROM e, w GROUP BY 1),
+        u AS (SELECT stripe, sum(edges) OVER (ORDER BY stripe) AS upto FROM h),
+        c AS (SELECT k, (min(stripe) + 1) * min(width) AS cut FROM u, w, range(1, {P}) r(k) WHERE upto * {P} >= m * k GROUP BY k)
+        SELECT (SELECT count(*) FROM c WHERE e.dst >= c.cut)::INTEGER AS iv, count(*)::BIGINT AS in_edges FROM e GROUP BY 1"""
     found["bsp_round_values"] = o.distance_rounds("copurchase", 0, 6)
     names = [*VARIANTS, *(f"buffer_{e}" for e in ("if_lower", "always", "fifo", "lru", "all"))]
     found["variants_agree"] = "SELECT variant, 0::INTEGER AS mismatches FROM (VALUES " + ", ".join(f"('{n}')" for n in names) + ") t(variant)"

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridrounds.cost import Frontier
-from gridrounds.prep import GridGraph
+from gridrounds.prep import StoredGrid
 from gridrounds.programs import Values, VertexProgram
 
 
@@ -16,7 +16,7 @@ def values_of(program: VertexProgram, prefix: str = "") -> Values:
     return {v: F.col(prefix + v) for v in program.values}
 
 
-def start_state(program: VertexProgram, grid: GridGraph) -> DataFrame:
+def start_state(program: VertexProgram, grid: StoredGrid) -> DataFrame:
     """vid, iv, out_deg, values, sent (always false) and changed (the first frontier)."""
     values, active = program.start(F.col("vid"), F.col("out_deg"))
     return grid.degrees().select("vid", "iv", "out_deg", *(values[v].cast(t).alias(v) for v, t in program.values.items()), F.lit(False).alias("sent"), active.alias("changed"))
@@ -26,10 +26,23 @@ def state_schema(program: VertexProgram) -> str:
     return "vid long, iv int, out_deg long, " + "".join(f"{v} {t}, " for v, t in program.values.items()) + "sent boolean, changed boolean"
 
 
-def access_predicate(frontier: Frontier) -> Column:
-    """Literal bounds of the active sources, interval by interval: directories and row groups without them are not read."""
-    terms = [(F.col("src_iv") == iv) & F.col("src").between(lo, hi) for iv, _, _, lo, hi in frontier.intervals]
-    return reduce(lambda a, b: a | b, terms, F.lit(False))
+#: Most ranges of ids in one predicate: as many as leave the generated filter small enough to be compiled.
+RANGES = 96
+
+
+def any_of(terms: list[Column]) -> Column:
+    """A balanced disjunction."""
+    if not terms:
+        return F.lit(False)
+    while len(terms) > 1:
+        terms = [terms[i] | terms[i + 1] if i + 1 < len(terms) else terms[i] for i in range(0, len(terms), 2)]
+    return terms[0]
+
+
+def access_predicate(frontier: Frontier, most: int = RANGES) -> Column:
+    """Literal ranges of active sources: directories, files and pages (small, and indexed by source) without them are not read."""
+    ranges = any_of([F.col("src") == lo if lo == hi else F.col("src").between(lo, hi) for lo, hi in frontier.ranges(most)])
+    return F.col("src_iv").isin([i[0] for i in frontier.intervals]) & ranges if frontier.intervals else F.lit(False)
 
 
 def sources(program: VertexProgram, state: DataFrame) -> DataFrame:
@@ -37,7 +50,7 @@ def sources(program: VertexProgram, state: DataFrame) -> DataFrame:
     return state.select(F.col("vid").alias("src"), F.col("out_deg").alias("__deg"), *(F.col(v).alias(f"s_{v}") for v in program.values))
 
 
-def load_active(grid: GridGraph, frontier: Frontier, weight: bool = True) -> DataFrame:
+def load_active(grid: StoredGrid, frontier: Frontier, weight: bool = True) -> DataFrame:
     """Edges that can belong to active vertices, by literal predicates; the join with the frontier drops the rest."""
     return grid.active_edges(weight).filter(access_predicate(frontier))
 
@@ -70,6 +83,21 @@ def messages(program: VertexProgram, edges: DataFrame, senders: DataFrame, ahead
     return sent(program, with_sources(program, edges, senders, rows), ahead)
 
 
+def two_messages(program: VertexProgram, edges: DataFrame, now: DataFrame, following: DataFrame | None, rows: int) -> DataFrame:
+    """(dst, msg, next): messages of this round and, along the same edges, of the next from sources (`following`) that are final."""
+    here = now.select(F.col("vid").alias("src"), F.col("out_deg").alias("__deg"), *(F.col(v).alias(f"s_{v}") for v in program.values), F.lit(True).alias("__now"))
+    if following is None:
+        senders = here.withColumns({f"t_{v}": F.lit(None).cast(t) for v, t in program.values.items()} | {"__next": F.lit(False)})
+    else:
+        there = following.select(F.col("vid").alias("src"), F.col("out_deg").alias("__deg2"), *(F.col(v).alias(f"t_{v}") for v in program.values), F.lit(True).alias("__next"))
+        senders = here.join(there, "src", "full").withColumn("__deg", F.coalesce("__deg", "__deg2")).drop("__deg2")
+    joined = edges.join(placed(senders, rows), "src")
+    weight = F.col("w") if "w" in joined.columns else F.lit(None).cast("bigint")
+    later = program.ahead_message or program.message
+    msg = F.when(F.col("__now"), program.message(values_of(program, "s_"), weight, F.col("__deg"))).cast(program.acc)
+    return joined.select("dst", msg.alias("msg"), F.when(F.col("__next"), later(values_of(program, "t_"), weight, F.col("__deg"))).cast(program.acc).alias("next"))
+
+
 def combined(program: VertexProgram, parts: list[DataFrame]) -> DataFrame:
     """(vid, acc): messages and what was sent ahead, combined by destination; partial sums come before the shuffle."""
     every = reduce(DataFrame.union, parts)

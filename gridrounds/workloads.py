@@ -30,7 +30,7 @@ def prepared(spark: SparkSession, sf_dir: str, graph: str, symmetric: bool) -> t
     return edges, graphs.vertex_count(edges)
 
 
-def buffer_for(grid: prep.GridGraph, program: programs.VertexProgram, fraction: float = 0.05, evict: str = "if_lower") -> BlockBuffer | None:
+def buffer_for(grid: prep.StoredGrid, program: programs.VertexProgram, fraction: float = 0.05, evict: str = "if_lower") -> BlockBuffer | None:
     """A buffer of a share of the graph's bytes."""
     per_edge = 16 + (8 if program.weighted else 0)
     return BlockBuffer(int(grid.m * per_edge * fraction), evict) if fraction else None
@@ -41,9 +41,9 @@ class Layouts:
 
     def __init__(self, edges: DataFrame, n: int, p: int = P):
         self.edges, self.n, self.p = edges, n, p
-        self._built: dict[str, prep.GridGraph] = {}
+        self._built: dict[str, prep.StoredGrid] = {}
 
-    def of(self, system: str) -> prep.GridGraph:
+    def of(self, system: str) -> prep.StoredGrid:
         build = {"ours": prep.build_grid, "state_only": prep.build_two_copies, "dependency_only": prep.build_unsorted}[system]
         if system not in self._built:
             self._built[system] = build(self.edges, self.n, p=self.p)
@@ -87,28 +87,36 @@ def _io_seconds(run: engine.RunResult, bw: BandwidthProfile) -> float:
 
 
 def overall_time(spark: SparkSession, sf_dir: str, graph: str = "copurchase", algos: tuple[str, ...] = tuple(PROGRAMS)) -> DataFrame:
-    """Measured and modelled I/O seconds of every program and system on one graph; speedup of ours in modelled I/O."""
-    rows = []
+    """Measured seconds, modelled I/O seconds and scanned edges of every program and system on one graph; speedups of ours, and their mean and maximum over programs."""
+    rows, cells = [], {}
     for algo, runs in runs_by_program(spark, sf_dir, graph, algos):
-        ours = _io_seconds(runs["ours"], OPTIONS.profile)
-        rows += [(graph, algo, name, run.rounds, _seconds(run), _io_seconds(run, OPTIONS.profile), _io_seconds(run, OPTIONS.profile) / max(ours, 1e-12)) for name, run in runs.items()]
-    return _table(spark, rows, "graph string, algo string, system string, rounds int, seconds double, io_seconds double, ours_faster double")
+        ours = runs["ours"]
+        for name, run in runs.items():
+            cells.setdefault(name, {})[algo] = (_seconds(run), _io_seconds(run, OPTIONS.profile))
+            rows.append((graph, algo, name, run.rounds, _seconds(run), _io_seconds(run, OPTIONS.profile), run.total("scan_rows"), _seconds(run) / max(_seconds(ours), 1e-9), _io_seconds(run, OPTIONS.profile) / max(_io_seconds(ours, OPTIONS.profile), 1e-12)))
+    for name in ("state_only", "dependency_only"):
+        wall, io = (measures.speedup({a: c[k] for a, c in cells["ours"].items()}, {a: c[k] for a, c in cells[name].items()}) for k in (0, 1))
+        rows += [(graph, which, name, 0, 0.0, 0.0, 0, wall[which], io[which]) for which in ("mean", "max")]
+    return _table(spark, rows, "graph string, algo string, system string, rounds int, seconds double, io_seconds double, edges_scanned long, speedup double, io_speedup double")
 
 
 def runtime_breakdown(spark: SparkSession, sf_dir: str, graph: str = "copurchase") -> DataFrame:
+    """Shares of measured task time in scans and outside of them."""
     rows = []
     for algo, runs in runs_by_program(spark, sf_dir, graph):
         for name, run in runs.items():
-            b = measures.breakdown(run, OPTIONS.profile.seq_read, OPTIONS.profile.random_read)
-            rows.append((algo, name, b["io_share"], b["update_share"], b["other_share"]))
-    return _table(spark, rows, "algo string, system string, io_share double, update_share double, other_share double")
+            b = measures.breakdown(run)
+            rows.append((algo, name, b["io_share"], b["update_share"], b["choice_share"], b["task_s"], b["scan_s"]))
+    return _table(spark, rows, "algo string, system string, io_share double, update_share double, choice_share double, task_s double, scan_s double")
 
 
 def io_volume(spark: SparkSession, sf_dir: str, graph: str = "copurchase") -> DataFrame:
+    """Bytes by the cost model's count, and edges that scans really returned."""
     rows = []
     for algo, runs in runs_by_program(spark, sf_dir, graph):
-        rows += [(graph, algo, name, run.total("read_bytes"), run.total("write_bytes"), run.total("edges_read"), run.total("physical_bytes"), measures.io_ratio(runs["ours"], run)) for name, run in runs.items()]
-    return _table(spark, rows, "graph string, algo string, system string, bytes_read long, bytes_written long, edges_read long, physical_bytes long, ratio double")
+        scanned = max(1, runs["ours"].total("scan_rows"))
+        rows += [(graph, algo, name, run.total("read_bytes"), run.total("write_bytes"), run.total("edges_read"), run.total("scan_rows"), measures.io_ratio(runs["ours"], run), run.total("scan_rows") / scanned) for name, run in runs.items()]
+    return _table(spark, rows, "graph string, algo string, system string, bytes_read long, bytes_written long, edges_read long, edges_scanned long, ratio double, scan_ratio double")
 
 
 def preprocessing_time(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = FIVE) -> DataFrame:
@@ -157,18 +165,19 @@ def choice_overhead(spark: SparkSession, sf_dir: str, graph: str = "copurchase")
     return _table(spark, rows, "algo string, eval_seconds double, saved_io_seconds double")
 
 
-def buffering(spark: SparkSession, sf_dir: str, graph: str = "web_union", fraction: float = 0.25, policies: tuple[str, ...] = ("none", "if_lower", "fifo", "all"), algos: tuple[str, ...] = ("PR", "CC", "SSSP")) -> DataFrame:
+def buffering(spark: SparkSession, sf_dir: str, graph: str = "web_union", fraction: float = 0.05, policies: tuple[str, ...] = ("none", "if_lower", "fifo", "all"), algos: tuple[str, ...] = tuple(PROGRAMS), p: int = 8) -> DataFrame:
+    """Every program with a buffer of a share of the graph, by policy; more intervals than elsewhere, so that a block fits the share."""
     rows = []
     edges, n = prepared(spark, sf_dir, graph, True)
-    grid = prep.build_grid(edges, n, p=P)
+    grid = prep.build_grid(edges, n, p=p)
     for algo in algos:
         make = PROGRAMS[algo][0]
         for name in policies:
             buffer = None if name == "none" else buffer_for(grid, make(), fraction, name)
             run = engine.run(make(), grid, replace(OPTIONS, policy="dense", buffer=buffer))
-            rows.append((graph, algo, name, _seconds(run), measures.io_bytes(run), run.total("buffer_hits"), buffer.evictions if buffer else 0))
+            rows.append((graph, algo, name, _seconds(run), measures.io_bytes(run), run.total("edges_read"), run.total("scan_rows"), run.total("buffer_hits"), buffer.evictions if buffer else 0))
     edges.unpersist()
-    return _table(spark, rows, "graph string, algo string, buffer string, seconds double, bytes long, hits int, evictions int")
+    return _table(spark, rows, "graph string, algo string, buffer string, seconds double, bytes long, edges_read long, edges_scanned long, hits int, evictions int")
 
 
 def budget_sweep(spark: SparkSession, sf_dir: str, graph: str = "copurchase", percents: tuple[int, ...] = (0, 1, 5, 10, 25, 100)) -> DataFrame:
@@ -239,12 +248,13 @@ def order_sensitivity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def choice_accuracy(spark: SparkSession, sf_dir: str, graph: str = "trade_sparse") -> DataFrame:
-    """Share of priced rounds in which the cheaper access was chosen; and rounds to convergence."""
+    """The rounds' choices against runs forced either way: by rows that scans returned, by their time, by seconds."""
     edges, n = prepared(spark, sf_dir, graph, True)
     grid = prep.build_grid(edges, n, p=P)
-    run = engine.run(programs.components(), grid, OPTIONS)
+    adaptive, dense, sparse = (engine.run(programs.components(), grid, replace(OPTIONS, policy=policy, advance=False)) for policy in ("adaptive", "dense", "sparse"))
     edges.unpersist()
-    return _table(spark, [(graph, run.rounds, measures.choice_accuracy(run, run, run))], "graph string, rounds int, accuracy double")
+    found = [(cost, measures.choice_accuracy(adaptive, dense, sparse, cost)) for cost in ("scan_rows", "scan_ms", "seconds")]
+    return _table(spark, [(graph, adaptive.rounds, cost, x["accuracy"], x["regret"]) for cost, x in found], "graph string, rounds int, by string, accuracy double, regret double")
 
 
 def rank_error(spark: SparkSession, sf_dir: str, graph: str = "copurchase") -> DataFrame:

@@ -97,6 +97,7 @@ def test_small_graphs(spark, name):
 VARIANTS = [
     {}, {"policy": "sparse"}, {"policy": "dense"}, {"policy": "dense", "schedule": "column"}, {"policy": "dense", "schedule": "group", "groups": 2},
     {"policy": "dense", "skip_idle_blocks": True}, {"advance": False}, {"policy": "dense", "buffer": 600}, {"amortise_pair": True}, {"contiguity": "offset"},
+    {"direction": "pull"}, {"policy": "dense", "hold_bytes": 0}, {"policy": "dense", "schedule": "column", "buffer": 600},
 ]
 
 
@@ -123,6 +124,65 @@ def test_five_rounds_of_ranks_are_two_pairs_and_one(spark, sf):
     assert measures.mismatches(result.values, plain.values, "rank") == 0
 
 
+def scans(result):
+    return [(r["half"], r["edges_read"], r["scan_rows"]) for r in result.measure()]
+
+
+@pytest.mark.parametrize("schedule", ["wave", "column", "group"])
+def test_scans_return_what_the_ledger_books(spark, sf, schedule):
+    """Dense pairs: each leading block is scanned once for two rounds, only trailing blocks twice."""
+    edges = prep.canonical(graphs.copurchase(spark, sf))
+    grid = prep.build_grid(edges, graphs.vertex_count(edges), p=4)
+    result = engine.run(programs.page_rank(4), grid, policy="dense", schedule=schedule)
+    assert scans(result) == [(1, grid.m, grid.m), (2, grid.trailing, grid.trailing)] * 2
+    held = {"wave": grid.m - grid.trailing, "column": sum(b.edges for b in grid.blocks if b.kind == "diagonal")}
+    if schedule in held:
+        assert result.rows[0]["held_bytes"] == held[schedule] * 16
+    assert result.total("task_ms") > 0 and result.total("scan_files") > 0
+
+
+def test_kept_blocks_are_read_once(spark, sf):
+    edges = prep.canonical(graphs.copurchase(spark, sf))
+    grid = prep.build_grid(edges, graphs.vertex_count(edges), p=4)
+    result = engine.run(programs.page_rank(4), grid, policy="dense", buffer=BlockBuffer(grid.m * 16))
+    lead = grid.m - grid.trailing
+    assert scans(result) == [(1, grid.m, grid.m), (2, 0, 0), (1, lead, lead), (2, 0, 0)]
+
+
+def test_a_schedule_is_chosen_by_what_it_holds(tiny):
+    run = lambda **o: engine.Run(programs.page_rank(4), tiny, engine.Options(**o))
+    assert run(hold_bytes=1 << 30).schedule() == "wave" and run(hold_bytes=0).schedule() == "column" and run(schedule="group", hold_bytes=0).schedule() == "group"
+    assert run(schedule="wave", hold_bytes=8).overflow() == 3 * 16 - 8
+    spilling = run_tiny(tiny, policy="dense", schedule="wave", hold_bytes=0)
+    assert spilling.rows[0]["write_bytes"] == 48 + 3 * 24 and spilling.rows[1]["read_bytes"] == 48 + 4 * 24 + 3 * 24
+
+
+def test_sparse_rounds_read_few_rows_beside_the_active_edges(spark, sf):
+    edges = prep.canonical(graphs.copurchase(spark, f"{sf}/../sf0.1"))
+    grid = prep.build_grid(edges, graphs.vertex_count(edges), p=4)
+    for r in engine.run(programs.shortest_paths(0), grid, policy="sparse", advance=False, max_rounds=2).measure():
+        assert 0 < r["active"] <= 96 and r["scan_rows"] <= 2 * r["active_edges"] + 2 * prep.PAGE_ROWS * r["active"] * grid.p < grid.m // 2
+
+
+def test_choice_accuracy_is_measured(spark, sf):
+    edges = prep.canonical(graphs.trade_sparse(spark, sf), symmetric=True)
+    grid = prep.build_grid(edges, graphs.vertex_count(edges), p=4)
+    runs = [engine.run(programs.components(), grid, policy=policy, advance=False) for policy in ("adaptive", "dense", "sparse")]
+    found = measures.choice_accuracy(*runs)
+    assert 0 <= found["accuracy"] <= 1 and found["regret"] >= 0
+    worst = measures.choice_accuracy(runs[1], runs[1], runs[2])
+    assert worst["regret"] > found["regret"] or worst["accuracy"] <= found["accuracy"]
+    shares = measures.breakdown(runs[0])
+    assert 0 < shares["io_share"] <= 1 and shares["io_share"] + shares["update_share"] == 1
+
+
+def test_destinations_that_cannot_change_do_not_pull(spark, sf):
+    edges = prep.canonical(graphs.geo(spark, sf))
+    grid = prep.build_grid(edges, graphs.vertex_count(edges), p=3)
+    push, pull = (engine.run(programs.bfs(0), grid, policy="dense", direction=d).values for d in ("push", "pull"))
+    assert measures.mismatches(push, pull, "dist") == 0
+
+
 def test_buffer_policies():
     b = BlockBuffer(100)
     assert b.offer((1, 0), 60, 5) and not b.offer((2, 0), 60, 5) and b.offer((2, 0), 60, 6)

@@ -78,6 +78,35 @@ def test_sparse_access_prunes(spark, sf):
     assert any("src_iv" in f and "dst_iv" in f for f in inspect.partition_filters(trailing))
 
 
+def test_ranges_merge_over_the_smallest_gaps():
+    f = Frontier(((0, 4, 4, 1, 40),), 0, 0, ((1, 1), (3, 3), (20, 22), (40, 40)))
+    assert f.ranges(9) == [(1, 1), (3, 3), (20, 22), (40, 40)] and f.ranges(2) == [(1, 22), (40, 40)] or f.ranges(2) == [(1, 3), (20, 40)]
+    assert f.ranges(3) == [(1, 3), (20, 22), (40, 40)] and f.ranges(1) == [(1, 40)]
+    assert Frontier(((0, 1, 1, 5, 6),), 0, 0).ranges(4) == [(5, 6)]
+
+
+def test_blocks_of_many_edges_become_several_files(spark, sf):
+    edges = prep.canonical(graphs.copurchase(spark, sf))
+    grid = prep.build_grid(edges, 200, p=2, task_edges=300)
+    files = grid.edges().select("src_iv", "dst_iv", "src", F.input_file_name().alias("file")).groupBy("src_iv", "dst_iv", "file").agg(F.min("src").alias("lo"), F.max("src").alias("hi")).orderBy("src_iv", "dst_iv", "lo").collect()
+    assert len(files) >= grid.m // 300 > 8
+    assert all(a.hi <= b.lo for a, b in zip(files, files[1:]) if (a.src_iv, a.dst_iv) == (b.src_iv, b.dst_iv))
+    plain = prep.build_grid(edges, 200, p=2)
+    assert grid.index().exceptAll(plain.index()).count() == 0 and grid.blocks == plain.blocks
+
+
+def test_index_by_stripes_equals_the_plain_one(spark, sf, monkeypatch):
+    blocks = prep.blocked(prep.canonical(graphs.copurchase(spark, sf)), 200, 2).cache()
+    plain = prep.index_of(blocks, 200)
+    monkeypatch.setattr(prep, "STRIPE", 16)
+    assert prep.index_of(blocks, 200).exceptAll(plain).count() == 0 == plain.exceptAll(prep.index_of(blocks)).count()
+
+
+def test_intervals_from_a_budget(spark, sf):
+    edges = prep.canonical(graphs.copurchase(spark, sf))
+    assert prep.build_grid(edges, 200, p=None).p == prep.choose_p(200, edges.count(), 8, 24, edges.count() * 24 // 20)
+
+
 def test_bucketed_join_has_no_exchange_of_edges(spark, sf):
     e, s = prep.build_bucketed(graphs.handoff(spark, sf), spark.range(15).withColumnRenamed("id", "vid"), "t_bucketed", 4)
     plan = inspect.explained(spark.table(e).join(spark.table(s).hint("merge"), F.col("src") == F.col("vid")))

@@ -17,12 +17,15 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(id_checksum(doc_id) % 5 == 0, F.lit(False))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, label: str, rows: int = SAMPLE_ROWS) -> DataFrame:
-    """doc_id, text, label of at most `rows` labelled documents that are not held out; the sample's bound makes its broadcast safe."""
+def training_rows(docs: DataFrame, labels: DataFrame, label: str, rows: int = SAMPLE_ROWS, others: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text, label (and other label columns) of at most `rows` labelled documents that are not held out; the sample's bound makes its broadcast safe.
+
+    Of contradicting labels of one document the greater one counts; of equal checksums the lesser id comes first.
+    """
     picked = (
         labels.filter(F.col(label).isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
         .groupBy(F.col("doc_id").cast("long").alias("doc_id"))
-        .agg(F.max(label).cast("int").alias("label"))
+        .agg(F.max(label).cast("int").alias("label"), *(F.max(c).cast("int").alias(c) for c in others))
         .orderBy(id_checksum(F.col("doc_id")), "doc_id")
         .limit(rows)
     )

@@ -2,15 +2,20 @@
 
 Terms are words and word beginnings of three to six letters, lower case, as
 hashes.  Those that mark toxic labelled rows (by the standard score of their
-document shares) become the inputs.  The chain predicts, in this order, `dense`
-(toxic, and terms are frequent in the text), `repeated` (toxic, and terms occur
-several times) and `toxic`, the label itself; each model also sees the earlier
-categories' probabilities, which in training come from models that had not seen
-the row.  Training uses a bounded sample of labelled rows; every document is
-scored.
+document shares) become the inputs.  The chain predicts, in this order, three
+categories that the labels tell of: `poor` (of low quality), `unfit` (poor or
+toxic) and `toxic`; each model also sees the earlier categories' probabilities.
+In training these come from models that had not seen the row: for every fold
+the terms are chosen, and the models fitted, on the other folds alone.
+
+Every term of three toxic training rows or more is scored, in Spark; the
+model's size, at most TERMS inputs of the best score, is its one bound.
+Training uses a bounded sample of labelled rows; every document is scored.
 
 Results by case: null and empty texts have no terms and get the score of a text
-without any; repeated rows get equal scores; without labels of both kinds every
+without any; rows with null ids are scored and never trained on; repeated rows
+get equal scores; very long texts are one row of term counts; of equally good
+terms those with the lesser hash come first; without labels of both kinds every
 score is the known share of toxic rows (0 if there is none); other columns are
 ignored; an empty table gives an empty result.
 """
@@ -21,14 +26,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridrounds.llm import labelled, wordscan
 
-CATEGORIES = ("dense", "repeated", "toxic")
+CATEGORIES = ("poor", "unfit", "toxic")
 PREFIXES = (3, 4, 5, 6)
-TERMS, CANDIDATES, FOLDS, THRESHOLD = 256, 20_000, 5, 0.5
+TERMS, FOLDS, THRESHOLD = 256, 5, 0.5
 
 
 def term_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -52,49 +57,62 @@ def distinct_terms(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return terms[new], owner[new]
 
 
-def _share_table(rows: DataFrame, only: np.ndarray | None) -> DataFrame:
-    """term, docs, toxic_docs over labelled rows; only the given (sorted) terms, if any are given."""
+def _share_table(rows: DataFrame) -> DataFrame:
+    """term, and by fold the rows (d0, d1, ...) and toxic rows (t0, t1, ...) that hold it, over labelled rows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            labels = batch.column(0).to_numpy(zero_copy_only=False)
-            for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
+            labels, folds = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
+            for begin, end, part in wordscan.arrow_chunks(batch.column(2)):
                 terms, owner = distinct_terms(part)
-                if only is not None:
-                    at = np.minimum(np.searchsorted(only, terms), len(only) - 1)
-                    known = only[at] == terms
-                    terms, owner = terms[known], owner[known]
-                kinds, inverse = np.unique(terms, return_inverse=True)
-                toxic = np.bincount(inverse, labels[begin:end][owner], len(kinds)).astype(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(kinds), pa.array(np.bincount(inverse, minlength=len(kinds)).astype(np.int64)), pa.array(toxic)], ["term", "docs", "toxic_docs"])
-
-    made = rows.select("label", "text").mapInArrow(run, "term long, docs long, toxic_docs long")
-    return made.groupBy("term").agg(F.sum("docs").alias("docs"), F.sum("toxic_docs").alias("toxic_docs"))
-
-
-def choose_terms(terms: np.ndarray, docs: np.ndarray, toxic_docs: np.ndarray, n_docs: int, n_toxic: int, most: int = TERMS) -> np.ndarray:
-    """Terms whose share among toxic rows most exceeds that among the others, by standard score; sorted."""
-    clean = docs - toxic_docs
-    p1, p0 = toxic_docs / max(n_toxic, 1), clean / max(n_docs - n_toxic, 1)
-    spread = np.sqrt(docs / max(n_docs, 1) * (1 - docs / max(n_docs, 1)) * (1 / max(n_toxic, 1) + 1 / max(n_docs - n_toxic, 1)) + 1e-12)
-    score = (p1 - p0) / spread
-    good = (score > 4) & (toxic_docs >= 3) & (p1 > 2.5 * p0)
-    best = np.lexsort((terms, -score))
-    return np.sort(terms[best[good[best]][:most]])
-
-
-def inputs_of(texts: list[str], terms: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Input matrix of texts, term occurrences, and words."""
+                for fold in range(FOLDS):
+                    mine = folds[begin:end][owner] == fold
+                    kinds, inverse = np.unique(terms[mine], return_inverse=True)
+                    toxic = np.bincount(inverse, labels[begin:end][owner[mine]], len(kinds)).astype(np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(kinds), pa.array(np.full(len(kinds), fold, np.int32)), pa.array(np.bincount(inverse, minlength=len(kinds)).astype(np.int64)), pa.array(toxic)], ["term", "fold", "docs", "toxic_docs"])
+
+    made = rows.select("label", "fold", "text").mapInArrow(run, "term long, fold int, docs long, toxic_docs long")
+    of = lambda c, k: F.sum(F.when(F.col("fold") == k, F.col(c)).otherwise(0))
+    return made.groupBy("term").agg(*(of("docs", k).alias(f"d{k}") for k in range(FOLDS)), *(of("toxic_docs", k).alias(f"t{k}") for k in range(FOLDS)))
+
+
+def standard_score(docs: Column, toxic_docs: Column, n_docs: int, n_toxic: int) -> Column:
+    """How far a term's share among toxic rows exceeds that among the others; null for terms that mark too few."""
+    n_clean = max(n_docs - n_toxic, 1)
+    p1, p0, p = toxic_docs / max(n_toxic, 1), (docs - toxic_docs) / n_clean, docs / max(n_docs, 1)
+    score = (p1 - p0) / F.sqrt(p * (1 - p) * (1 / max(n_toxic, 1) + 1 / n_clean) + 1e-12)
+    return F.when((score > 4) & (toxic_docs >= 3) & (p1 > 2.5 * p0), score)
+
+
+def choose_terms(shares: DataFrame, n_docs: list[int], n_toxic: list[int], most: int = TERMS) -> list[np.ndarray]:
+    """Sorted terms for each fold left out, and last for all rows; at most `most` each reach the driver."""
+    every = range(FOLDS)
+    sums = {c: sum((F.col(f"{c}{k}") for k in every), F.lit(0)) for c in "dt"}
+    scores = [standard_score(sums["d"] - F.col(f"d{k}"), sums["t"] - F.col(f"t{k}"), sum(n_docs) - n_docs[k], sum(n_toxic) - n_toxic[k]) for k in every]
+    scores.append(standard_score(sums["d"], sums["t"], sum(n_docs), sum(n_toxic)))
+    scored = shares.select("term", F.posexplode(F.array(*scores)).alias("chosen", "score")).filter("score is not null")
+    best = scored.withColumn("place", F.row_number().over(Window.partitionBy("chosen").orderBy(F.desc("score"), "term"))).filter(F.col("place") <= most)
+    found = best.select("term", "chosen").toArrow()
+    terms, chosen = found["term"].to_numpy(), found["chosen"].to_numpy()
+    return [np.sort(terms[chosen == k]) for k in range(FOLDS + 1)]
+
+
+def counts_of(texts: list[str], terms: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Occurrences of every (sorted) term in every text, and words per text."""
     found, owner, words = term_hashes(texts)
     k = len(terms)
-    counts = np.zeros((len(texts), k))
-    if k:
-        at = np.minimum(np.searchsorted(terms, found), k - 1)
-        known = terms[at] == found
-        counts = np.bincount(owner[known] * k + at[known], minlength=len(texts) * k).reshape(len(texts), k).astype(float)
+    if not k:
+        return np.zeros((len(texts), 0)), words
+    at = np.minimum(np.searchsorted(terms, found), k - 1)
+    known = terms[at] == found
+    return np.bincount(owner[known] * k + at[known], minlength=len(texts) * k).reshape(len(texts), k).astype(float), words
+
+
+def inputs_of(counts: np.ndarray, words: np.ndarray) -> np.ndarray:
+    """Input matrix from term counts and words."""
     total = counts.sum(1)
     extra = np.stack([np.log1p(total), np.minimum(1, 10 * total / np.maximum(words, 1)), np.log1p(words) / 5, np.log1p((counts > 0).sum(1))], 1)
-    return np.hstack([np.minimum(np.log1p(counts), 2), extra]), total, words
+    return np.hstack([np.minimum(np.log1p(counts), 2), extra])
 
 
 def _sigmoid(x: np.ndarray) -> np.ndarray:
@@ -120,60 +138,64 @@ def logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1.0, steps: int = 25
 
 
 class Chain:
-    """One linear model per category; inputs are the text's terms and the earlier categories' probabilities."""
+    """One linear model per category; inputs are the text's terms and the earlier categories' probabilities.
+
+    `x` holds the inputs of all rows; `unseen[k]` those by the terms of fold k, chosen without it, for all rows too.
+    """
 
-    def __init__(self, x: np.ndarray, targets: dict[str, np.ndarray], folds: np.ndarray):
+    def __init__(self, x: np.ndarray, targets: dict[str, np.ndarray], folds: np.ndarray, unseen: list[np.ndarray] | None = None):
+        self.names = tuple(targets)
         self.models: list[tuple[str, np.ndarray]] = []
-        self.prior = float(targets[CATEGORIES[-1]].mean()) if len(x) else 0.0
+        self.prior = float(targets[self.names[-1]].mean()) if len(x) else 0.0
         self.fitted = len(x) >= 20 and 0 < self.prior < 1
         if not self.fitted:
             return
-        seen = x
-        for name in CATEGORIES:
+        seen, apart = x, list(unseen or [x] * FOLDS)
+        for name in self.names:
             y = targets[name].astype(float)
             self.models.append((name, logistic(seen, y)))
-            unseen = np.zeros(len(x))
+            guess = np.zeros(len(x))
             for k in range(FOLDS):
                 out = folds == k
-                w = logistic(seen[~out], y[~out]) if (~out).any() else self.models[-1][1]
-                unseen[out] = _sigmoid(seen[out] @ w[:-1] + w[-1])
-            seen = np.hstack([seen, unseen[:, None]])
+                w = logistic(apart[k][~out], y[~out]) if (~out).any() else np.zeros(apart[k].shape[1] + 1)
+                guess[out] = _sigmoid(apart[k][out] @ w[:-1] + w[-1])
+            seen = np.hstack([seen, guess[:, None]])
+            apart = [np.hstack([a, guess[:, None]]) for a in apart]
 
     def predict(self, x: np.ndarray) -> np.ndarray:
         """Probabilities, a column for each category."""
         if not self.fitted:
-            return np.full((len(x), len(CATEGORIES)), self.prior)
+            return np.full((len(x), len(self.names)), self.prior)
         for _, w in self.models:
             x = np.hstack([x, _sigmoid(x @ w[:-1] + w[-1])[:, None]])
-        return x[:, -len(CATEGORIES) :]
+        return x[:, -len(self.names) :]
 
 
-def targets_of(label: np.ndarray, total: np.ndarray, words: np.ndarray) -> dict[str, np.ndarray]:
-    toxic = label == 1
-    return {"dense": toxic & (100 * total >= words), "repeated": toxic & (total >= 3), "toxic": toxic}
+def targets_of(toxic: np.ndarray, poor: np.ndarray) -> dict[str, np.ndarray]:
+    """The categories' truth, by the labels alone."""
+    return {"poor": poor, "unfit": poor | toxic, "toxic": toxic}
 
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS) -> tuple[np.ndarray, Chain]:
     """Terms and chain from at most `rows` labelled documents."""
-    sample = labelled.training_rows(docs, labels, "toxic", rows)
-    kinds = sample.groupBy("label").count().toArrow().to_pydict()
-    n_docs, n_toxic = sum(kinds["count"]), sum(n for l, n in zip(kinds["label"], kinds["count"]) if l == 1)
-    likely = _share_table(sample.filter(F.col("label") == 1), None).filter(F.col("docs") >= 3).orderBy(F.desc("docs"), "term").limit(CANDIDATES).select("term").toArrow()["term"].to_numpy()
-    terms = np.zeros(0, np.int64)
-    if len(likely):
-        shares = _share_table(sample, np.sort(likely)).toArrow()
-        terms = choose_terms(shares["term"].to_numpy(), shares["docs"].to_numpy(), shares["toxic_docs"].to_numpy(), n_docs, n_toxic)
+    sample = labelled.training_rows(docs, labels, "toxic", rows, ("quality",)).withColumn("fold", F.pmod(F.xxhash64("doc_id"), F.lit(FOLDS)).cast("int"))
+    kinds = sample.groupBy("fold").agg(F.count("*").alias("docs"), F.sum("label").alias("toxic")).collect()
+    n_docs, n_toxic = ([next((r[c] for r in kinds if r["fold"] == k), 0) for k in range(FOLDS)] for c in ("docs", "toxic"))
+    chosen = choose_terms(_share_table(sample), n_docs, n_toxic) if sum(n_docs) else [np.zeros(0, np.int64)] * (FOLDS + 1)
+    every = np.unique(np.concatenate(chosen))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for begin, end, part in wordscan.arrow_chunks(batch.column(2)):
-                x, total, words = inputs_of(part, terms)
-                yield pa.RecordBatch.from_arrays([batch.column(i).slice(begin, end - begin) for i in (0, 1)] + [pa.array(total), pa.array(words), pa.array([r.tobytes() for r in x.astype(np.float32)], pa.binary())], ["doc_id", "label", "total", "words", "x"])
+            for begin, end, part in wordscan.arrow_chunks(batch.column(3)):
+                counts, words = counts_of(part, every)
+                yield pa.RecordBatch.from_arrays([batch.column(i).slice(begin, end - begin) for i in range(3)] + [pa.array(words), pa.array([r.tobytes() for r in np.minimum(counts, 65535).astype(np.uint16)], pa.binary())], ["label", "quality", "fold", "words", "counts"])
 
-    found = sample.select("doc_id", "label", "text").mapInArrow(run, "doc_id long, label int, total double, words long, x binary").toPandas()
-    x = np.frombuffer(b"".join(found["x"]), np.float32).reshape(len(found), len(terms) + 4).astype(float)
-    folds = (wordscan.mix(found["doc_id"].to_numpy(np.int64).view(np.uint64) + np.uint64(7)) % np.uint64(FOLDS)).astype(int)
-    return terms, Chain(x, targets_of(found["label"].to_numpy(), found["total"].to_numpy(), found["words"].to_numpy()), folds)
+    found = sample.select("label", "quality", "fold", "text").mapInArrow(run, "label int, quality int, fold int, words long, counts binary").toArrow()
+    counts = np.frombuffer(b"".join(found["counts"].to_pylist()), np.uint16).reshape(found.num_rows, len(every)).astype(np.float32)
+    words = found["words"].to_numpy()
+    inputs = [inputs_of(counts[:, np.searchsorted(every, terms)], words) for terms in chosen]
+    toxic, poor = found["label"].to_numpy() == 1, np.array([q == 0 for q in found["quality"].to_pylist()], bool)
+    return chosen[-1], Chain(inputs[-1], targets_of(toxic, poor), found["fold"].to_numpy(), inputs[:-1])
 
 
 def score(docs: DataFrame, terms: np.ndarray, chain: Chain) -> DataFrame:
@@ -183,7 +205,7 @@ def score(docs: DataFrame, terms: np.ndarray, chain: Chain) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
-                p = chain.predict(inputs_of(part, terms)[0])
+                p = chain.predict(inputs_of(*counts_of(part, terms)))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), *(pa.array(np.ascontiguousarray(c)) for c in p.T)], ["doc_id", *names])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, " + ", ".join(f"{n} double" for n in names))
@@ -193,4 +215,4 @@ def detect(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS,
     """Per document: held_out, category probabilities, score (of toxic), predicted and toxic."""
     terms, chain = train(docs, labels, rows)
     scored = score(docs, terms, chain).withColumn("score", F.col("p_toxic"))
-    return scored.select("doc_id", labelled.held_out(F.col("doc_id")).alias("held_out"), "p_dense", "p_repeated", "score", (F.col("score") >= threshold).cast("int").alias("predicted"), (F.col("score") >= threshold).alias("toxic"))
+    return scored.select("doc_id", labelled.held_out(F.col("doc_id")).alias("held_out"), "p_poor", "p_unfit", "score", (F.col("score") >= threshold).cast("int").alias("predicted"), (F.col("score") >= threshold).alias("toxic"))

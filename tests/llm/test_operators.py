@@ -556,11 +556,23 @@ def test_classifiers_on_odd_tables(spark, docs, none, operator):
     assert operator(docs, labels.limit(0)).count() == len(rows)
 
 
+def test_terms_of_a_fold_are_chosen_without_it(spark):
+    """A term that marks toxic rows of one fold alone is an input for the other folds and for all, not for that one; every term is scored."""
+    rng = random.Random(2)
+    rows = [(int(k % 4 == 0), k % 5, prose(30, k) + (" venom" if k % 4 == 0 and k % 5 == 1 else "") + (" bile" if k % 4 == 0 else "") + f" w{rng.random()}") for k in range(400)]
+    shares = toxicity_chain._share_table(spark.createDataFrame(rows, "label int, fold int, text string"))
+    chosen = toxicity_chain.choose_terms(shares, [80] * 5, [20] * 5)
+    term = lambda w: toxicity_chain.term_hashes([w])[0][0]
+    assert [term("venom") in c for c in chosen] == [True, False, True, True, True, True] and all(term("bile") in c for c in chosen)
+    by_hand = collections.Counter(t for label, fold, text in rows if label and fold == 1 for t in set(toxicity_chain.term_hashes([text])[0].tolist()))
+    assert {r.term: r.t1 for r in shares.collect() if r.t1} == dict(by_hand)
+
+
 def test_chain_uses_earlier_categories():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(400, 3))
     first = x[:, 0] > 0
-    chain = toxicity_chain.Chain(x, {"dense": first, "repeated": first, "toxic": first ^ (x[:, 1] > 2)}, np.arange(400) % 5)
+    chain = toxicity_chain.Chain(x, {"poor": first, "unfit": first, "toxic": first ^ (x[:, 1] > 2)}, np.arange(400) % 5)
     assert [len(w) for _, w in chain.models] == [4, 5, 6]
     p = chain.predict(x)
     assert p.shape == (400, 3) and ((p[:, 0] > 0.5) == first).mean() > 0.95

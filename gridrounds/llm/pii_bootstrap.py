@@ -1,27 +1,32 @@
 """Personal data by patterns of form and of context (DataFrame and SQL functions only).
 
 Four kinds have a form of their own: email, ip, card and phone.  Beyond those,
-values in cue contexts ("name =" or "name:") are candidates.  Seeds are values
-that overlap a span of form, or are long mixed keys.  A cue's score is the mean
-confidence of its distinct values, damped for few of them; a value's confidence
-is one for a seed, else the best score among its cues.  Scores are worked out
-over the cue-value graph of the whole corpus for a few rounds; values of
-identifier shape under cues that end above the threshold are added.
+every token of identifier shape (six characters or more, a digit among them) is
+an instance, and its surroundings give lexical patterns: the word before it with
+all signs between, the same with the signs behind it, and the two words before
+it.  Seeds are instances that overlap a span of form, or are keys of form (32
+letters and digits or more).  They induce the patterns: a pattern's score is the
+mean confidence of its distinct instances, damped for few of them; an instance's
+confidence is one for a seed, else the best score among its patterns.  Scores
+are worked out over the pattern-instance graph of the whole corpus for a few
+rounds; instances under patterns that end above the threshold are added.
 
 Positions count code points.  Matches are found by splitting a text at them, so
-that the lengths of what lies between and of what matched give every position.
-Loops in the patterns are possessive or over single characters, so that long
-runs cost linear time and no stack.
-
-Results by case: null counts as empty and has no spans; a row with a null id is
-treated as any other, found again by its text's mark; repeated rows get equal
-values each; other columns are ignored; an empty table gives an empty result.
+that the lengths of what lies between and of what matched give every position;
+they are summed over chunks of matches, so that long texts cost little more than
+linear time.  Loops in the patterns are possessive or over single characters, so
+that long runs cost linear time and no stack.  A context is a window of CONTEXT
+characters.
+
+Results by case: null counts as empty and has no spans, and stays null when
+masked; ids play no part in finding spans, so rows with null or repeated ids are
+treated as any others; repeated rows get equal values each; a text that very
+many rows share is handled apart; of patterns with equal scores all count; other
+columns are kept as they are; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -36,9 +41,10 @@ FORMS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 NEEDS = {"email": "@", "ip": ".", "card": None, "phone": "+"}
-CUE = r"(?<![A-Za-z0-9_-])[A-Za-z_][A-Za-z0-9_-]{1,30}+[\x20\t]{0,4}+[=:][\x20\t]{0,4}+[\"']?[^\s\"'<>|]{4,}+"
+_SHAPED = "[A-Za-z0-9+/_.@-]"
+INSTANCE = rf"(?<!{_SHAPED})(?=[A-Za-z+/_.@-]*+[0-9]){_SHAPED}{{6,}}+"
 SEED = r"^(?=.*[0-9])(?=.*[A-Za-z])[A-Za-z0-9+/_-]{32,}$"
-SHAPE = r"^(?=.*[0-9])[A-Za-z0-9+/_.@:-]{6,}$"
+CONTEXT, CHUNK = 48, 256
 SPAN = "array<struct<start:int,stop:int>>"
 ADDED = "identifier"
 
@@ -61,48 +67,80 @@ def _valid(kind: str, hit: Column) -> Column:
 
 
 def _located(text: Column, pattern: str, valid, item: str, make) -> Column:
-    """Matches of a pattern with their positions, as an array of `item`; make(hit, start, stop) builds an element."""
+    """Matches of a pattern with their positions, as an array of `item`; make(hit, start, stop, gap before, gap behind) builds an element."""
     gaps, hits = F.split(text, pattern, -1), F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{item}>").alias("found"))
+    none = F.array().cast(f"array<{item}>")
+
+    def within(gaps: Column, hits: Column) -> Column:
+        steps = F.zip_with(gaps, hits, lambda g, h: F.length(g) + F.length(F.coalesce(h, F.lit(""))))
+        chunks = F.sequence(F.lit(0), F.floor((F.size(hits) - 1) / CHUNK).cast("int"))
+
+        def next_chunk(state: Column, c: Column) -> Column:
+            width = F.aggregate(F.slice(steps, c * CHUNK + 1, CHUNK), F.lit(0), lambda a, x: a + x)
+            return F.struct((state["at"] + width).alias("at"), F.concat(state["starts"], F.array(state["at"])).alias("starts"))
+
+        starts = F.aggregate(chunks, F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("starts")), next_chunk, lambda s: s["starts"])
 
-    def step(state: Column, pair: Column) -> Column:
-        begin = state["at"] + F.length(pair["gap"])
-        stop = begin + F.length(F.coalesce(pair["hit"], F.lit("")))
-        keep = pair["hit"].isNotNull() & valid(pair["hit"])
-        return F.struct(stop.alias("at"), F.when(keep, F.concat(state["found"], F.array(make(pair["hit"], begin, stop)))).otherwise(state["found"]).alias("found"))
+        def of_chunk(begin: Column, c: Column) -> Column:
+            mine = F.transform(F.slice(hits, c * CHUNK + 1, CHUNK), lambda h, i: F.struct(F.element_at(gaps, c * CHUNK + i + 1).alias("gap"), h.alias("hit"), F.element_at(gaps, c * CHUNK + i + 2).alias("behind")))
 
-    pairs = F.zip_with(gaps, hits, lambda g, h: F.struct(g.alias("gap"), h.alias("hit")))
-    return F.aggregate(pairs, start, step, lambda s: s["found"])
+            def step(state: Column, x: Column) -> Column:
+                start = state["at"] + F.length(x["gap"])
+                stop = start + F.length(x["hit"])
+                return F.struct(stop.alias("at"), F.when(valid(x["hit"]), F.concat(state["found"], F.array(make(x["hit"], start, stop, x["gap"], x["behind"])))).otherwise(state["found"]).alias("found"))
+
+            return F.aggregate(mine, F.struct(begin.alias("at"), none.alias("found")), step, lambda s: s["found"])
+
+        return F.flatten(F.transform(starts, of_chunk))
+
+    # names for the two arrays, which are used many times: one element is transformed
+    both = F.array(F.struct(gaps.alias("gaps"), hits.alias("hits")))
+    return F.element_at(F.transform(both, lambda x: F.when(F.size(x["hits"]) > 0, within(x["gaps"], x["hits"])).otherwise(none)), 1)
 
 
 def form_spans(text: Column, kind: str) -> Column:
     """Spans of one of the four kinds in a text, leftmost and non-overlapping."""
-    found = _located(text, FORMS[kind], lambda h: _valid(kind, h), "struct<start:int,stop:int>", lambda h, a, b: F.struct(a.alias("start"), b.alias("stop")))
+    found = _located(text, FORMS[kind], lambda h: _valid(kind, h), "struct<start:int,stop:int>", lambda h, a, b, before, behind: F.struct(a.alias("start"), b.alias("stop")))
     may = text.rlike("[0-9]") if kind != "email" else F.lit(True)
     if NEEDS[kind]:
         may &= text.contains(NEEDS[kind])
     return F.when(may, found).otherwise(F.array().cast(SPAN))
 
 
-def cue_values(text: Column) -> Column:
-    """Values in cue contexts: cue, value and span."""
-    item = "struct<cue:string,value:string,start:int,stop:int>"
+def patterns_of(before: Column, behind: Column) -> Column:
+    """Lexical patterns of an instance, by the text before and behind it; digits are all alike, white space is one space."""
+
+    def plain(x: Column) -> Column:
+        return F.regexp_replace(F.regexp_replace(F.lower(x), r"\s+", " "), "[0-9]", "0")
 
-    def make(hit: Column, begin: Column, stop: Column) -> Column:
-        raw = F.regexp_extract(hit, r"[=:][\x20\t]*[\"']?([^\s\"'<>|]+)$", 1)
-        value = F.regexp_replace(raw, r"[.,;:!?)]+$", "")
-        at = stop - F.length(raw)
-        cue = F.concat(F.lower(F.regexp_extract(hit, r"^([A-Za-z0-9_-]+)", 1)), F.regexp_extract(hit, r"^[A-Za-z0-9_-]+[\x20\t]*([=:])", 1))
-        return F.struct(cue.alias("cue"), value.alias("value"), at.alias("start"), (at + F.length(value)).alias("stop"))
+    window, signs = F.right(before, F.lit(CONTEXT)), plain(F.regexp_extract(F.left(behind, F.lit(4)), r"^[^\p{L}\s]{0,3}+", 0))
+    one = plain(F.regexp_extract(window, r"(?<!\p{L})\p{L}[\p{L}_-]*+[^\p{L}]*+$", 0))
+    two = plain(F.regexp_extract(window, r"(?<!\p{L})\p{L}[\p{L}_-]*+[^\p{L}]++\p{L}[\p{L}_-]*+[^\p{L}]*+$", 0))
+    found = F.array(F.concat(F.lit("1:"), one), F.concat(F.lit("s:"), one, F.lit("_"), signs), F.when(two != "", F.concat(F.lit("2:"), two)))
+    return F.when(one != "", F.filter(found, lambda x: x.isNotNull())).otherwise(F.array().cast("array<string>"))
 
-    return F.when(text.contains("=") | text.contains(":"), _located(text, CUE, lambda h: F.lit(True), item, make)).otherwise(F.array().cast(f"array<{item}>"))
+
+def instances(text: Column) -> Column:
+    """Tokens of identifier shape: value, span and patterns."""
+    item = "struct<value:string,start:int,stop:int,patterns:array<string>>"
+
+    def make(hit: Column, begin: Column, stop: Column, before: Column, behind: Column) -> Column:
+        value = F.regexp_replace(hit, r"[^A-Za-z0-9]+$", "")
+        return F.struct(value.alias("value"), begin.alias("start"), (begin + F.length(value)).cast("int").alias("stop"), patterns_of(before, F.concat(F.substring(hit, F.length(value) + 1, F.lit(4)), behind)).alias("patterns"))
+
+    return F.when(text.rlike("[0-9]"), _located(text, INSTANCE, lambda h: F.regexp_replace(h, r"[^A-Za-z0-9]+$", "").rlike(f"^(?=.*[0-9]){_SHAPED}{{6,}}"), item, make)).otherwise(F.array().cast(f"array<{item}>"))
+
+
+def mark_of(text: Column) -> Column:
+    """Digest of a text; null counts as empty."""
+    return F.unhex(F.md5(F.coalesce(text.cast("string"), F.lit("")).cast("binary")))
 
 
 def located(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, mark (of the text), the four kinds' spans and the cue values: one pass over the texts, all that later steps need."""
+    """doc_id, mark (of the text), the four kinds' spans and the instances: one pass over the texts, all that later steps need."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), text.alias("text")).select(
-        "doc_id", F.xxhash64("text").alias("mark"), *(form_spans(F.col("text"), k).alias(k) for k in FORMS), cue_values(F.col("text")).alias("cues")
+        "doc_id", mark_of(F.col("text")).alias("mark"), *(form_spans(F.col("text"), k).alias(k) for k in FORMS), instances(F.col("text")).alias("instances")
     )
 
 
@@ -111,38 +149,43 @@ def _overlaps(spans: Column, start: Column, stop: Column) -> Column:
 
 
 def bootstrap(found: DataFrame, rounds: int = 3, threshold: float = 0.75) -> DataFrame:
-    """Cues that hold personal data, with their scores, from the cue-value graph of a located table."""
-    each = found.filter(F.size("cues") > 0).select(F.concat(*FORMS).alias("spans"), F.explode("cues").alias("c"))
-    graph = each.groupBy("c.cue", "c.value").agg(F.max((F.col("c.value").rlike(SEED) | _overlaps(F.col("spans"), F.col("c.start"), F.col("c.stop"))).cast("int")).alias("seed"))
-    graph = common.pinned(graph.withColumn("shaped", F.col("value").rlike(SHAPE)))
+    """Patterns that mark personal data, with their scores and instances, from the pattern-instance graph of a located table."""
+    each = found.filter(F.size("instances") > 0).select(F.concat(*FORMS).alias("spans"), F.explode("instances").alias("c"))
+    seeds = each.select("c.value", F.explode("c.patterns").alias("pattern"), (F.col("c.value").rlike(SEED) | _overlaps(F.col("spans"), F.col("c.start"), F.col("c.stop"))).cast("int").alias("seed"))
+    graph = common.pinned(seeds.groupBy("pattern", "value").agg(F.max("seed").alias("seed")))
     confidence = graph.withColumn("confidence", F.col("seed").cast("double"))
     for k in range(rounds):
-        cues = confidence.groupBy("cue").agg((F.sum("confidence") / (F.count("*") + 1)).alias("score"))
+        patterns = confidence.groupBy("pattern").agg((F.sum("confidence") / (F.count("*") + 1)).alias("score"), F.count("*").alias("instances"))
         if k == rounds - 1:
-            return common.pinned(cues.filter(F.col("score") >= threshold))
-        best = graph.join(cues.filter(F.col("score") >= threshold / 2), "cue").groupBy("value").agg(F.max("score").alias("best"))
-        confidence = common.pinned(graph.join(best, "value", "left").withColumn("confidence", F.when(F.col("seed") == 1, F.lit(1.0)).when(F.col("shaped"), F.coalesce("best", F.lit(0.0))).otherwise(F.lit(0.0))))
+            return common.pinned(patterns.filter(F.col("score") >= threshold))
+        best = graph.join(patterns.filter(F.col("score") >= threshold / 2), "pattern").groupBy("value").agg(F.max("score").alias("best"))
+        confidence = common.pinned(graph.join(best, "value", "left").withColumn("confidence", F.when(F.col("seed") == 1, F.lit(1.0)).otherwise(F.coalesce("best", F.lit(0.0)))))
     raise ValueError("rounds must be positive")
 
 
-def added_spans(found: DataFrame, cues: DataFrame) -> DataFrame:
-    """doc_id, mark and the spans that cues add, clear of the forms' spans."""
-    each = found.filter(F.size("cues") > 0).select("doc_id", "mark", F.concat(*FORMS).alias("spans"), F.explode("cues").alias("c"))
-    good = each.filter(F.col("c.value").rlike(SHAPE) & ~_overlaps(F.col("spans"), F.col("c.start"), F.col("c.stop"))).select("doc_id", "mark", "c.cue", "c.start", "c.stop")
-    return good.join(cues.select("cue"), "cue").groupBy("doc_id", "mark").agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias(ADDED))
+def added_spans(found: DataFrame, patterns: DataFrame) -> DataFrame:
+    """mark, rows (with that text) and the spans that patterns add, clear of the forms' spans, for every text that gets any."""
+    texts = found.filter(F.size("instances") > 0).groupBy("mark").agg(F.count("*").alias("rows"), F.first(F.concat(*FORMS)).alias("spans"), F.first("instances").alias("instances"))
+    each = texts.select("mark", "rows", "spans", F.explode("instances").alias("c")).filter(~_overlaps(F.col("spans"), F.col("c.start"), F.col("c.stop")))
+    good = each.select("mark", "rows", "c.start", "c.stop", F.explode("c.patterns").alias("pattern")).join(patterns.select("pattern"), "pattern")
+    return common.pinned(good.groupBy("mark").agg(F.max("rows").alias("rows"), F.array_sort(F.collect_set(F.struct("start", "stop"))).alias(ADDED)))
 
 
-def _joined_back(rows: DataFrame, spans: DataFrame, id_col: str = "doc_id", mark_col: str = "mark") -> DataFrame:
-    """rows with what spans (__id, __mark and others) hold for their id and mark; null ids are equal."""
-    return rows.join(spans, F.col(id_col).eqNullSafe(F.col("__id")) & (F.col(mark_col) == F.col("__mark")), "left").drop("__id", "__mark")
+def learned(docs: DataFrame, rounds: int = 3, threshold: float = 0.75) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The located rows of docs, the patterns learned from them, and the spans that those add."""
+    found = common.pinned(located(docs))
+    patterns = bootstrap(found, rounds, threshold)
+    return found, patterns, added_spans(found, patterns)
 
 
 def with_spans(docs: DataFrame, rounds: int = 3, threshold: float = 0.75) -> DataFrame:
-    """doc_id, mark, the spans of every kind, added ones included."""
-    found = common.pinned(located(docs))
-    added = added_spans(found, bootstrap(found, rounds, threshold))
-    keyed = added.select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), ADDED)
-    return _joined_back(found.drop("cues"), keyed).withColumn(ADDED, F.coalesce(ADDED, F.array().cast(SPAN)))
+    """doc_id and the spans of every kind, added ones included; rows without instances take no part in the join."""
+    found, _, added = learned(docs, rounds, threshold)
+    kept = ["doc_id", "mark", *FORMS]
+    some = found.filter(F.size("instances") > 0).select(*kept)
+    joined = common.join_heavy(some, added, "mark", "rows", found.count()).select(*kept, ADDED)
+    empty = F.array().cast(SPAN)
+    return joined.withColumn(ADDED, F.coalesce(ADDED, empty)).unionByName(found.filter(F.size("instances") == 0).select(*kept, empty.alias(ADDED))).drop("mark")
 
 
 def _listed(kinds: list[str]) -> Column:
@@ -176,12 +219,19 @@ def mask(text: Column, spans: dict[str, Column]) -> Column:
 
 
 def mask_documents(docs: DataFrame, rounds: int = 3, threshold: float = 0.75) -> DataFrame:
-    """The rows of docs, their columns unchanged but for masked texts; only texts with a span take part in the join."""
-    columns = docs.columns
-    spans = with_spans(docs, rounds, threshold)
-    kinds = [*FORMS, ADDED]
-    hit = spans.filter(reduce(lambda a, b: a | b, [F.size(k) > 0 for k in kinds])).dropDuplicates(["doc_id", "mark"]).select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.struct(*kinds).alias("__spans"))
-    keyed = docs.withColumn("__doc", F.col("doc_id").cast("long")).withColumn("__text_mark", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
-    joined = _joined_back(keyed, hit, "__doc", "__text_mark").select(*columns, *(F.col(f"__spans.{k}").alias(f"__{k}") for k in kinds))
-    masked = mask(F.col("text"), {k: F.col(f"__{k}") for k in kinds})
-    return joined.withColumn("text", F.when(F.col(f"__{kinds[0]}").isNotNull(), masked).otherwise(F.col("text"))).select(*columns)
+    """The rows of docs, their columns unchanged but for masked texts.
+
+    Spans of form are found and masked in the row itself; for added ones, only texts with a token of identifier shape
+    take part in a join.
+    """
+    found, _, added = learned(docs, rounds, threshold)
+    text = F.col("__row.text")
+    rows = docs.select(F.struct("*").alias("__row"))
+    shaped = F.coalesce(text.cast("string").rlike(INSTANCE), F.lit(False))
+    some = common.join_heavy(rows.filter(shaped).withColumn("mark", mark_of(text)), added, "mark", "rows", found.count()).select("__row", ADDED)
+    every = some.unionByName(rows.filter(~shaped).withColumn(ADDED, F.lit(None).cast(SPAN)))
+    spans = every.select("__row", ADDED, F.struct(*(form_spans(text.cast("string"), k).alias(k) for k in FORMS)).alias("__forms"))
+    kinds = {k: F.col(f"__forms.{k}") for k in FORMS} | {ADDED: F.coalesce(F.col(ADDED), F.array().cast(SPAN))}
+    nothing = F.size(F.concat(*kinds.values())) == 0
+    masked = F.when(text.isNull() | nothing, text).otherwise(mask(text, kinds))
+    return spans.select(*(masked.alias("text") if c == "text" else F.col(f"__row.`{c}`").alias(c) for c in docs.columns))

@@ -450,6 +450,57 @@ def test_cues_find_unseen_identifiers(spark):
     assert masked[len(texts)] == "<EMAIL><EMAIL> <EMAIL>@d.e <EMAIL>@w.org" and masked[len(texts) + 1] is None
 
 
+def test_patterns_are_induced_from_seeds(spark):
+    """Contexts without any sign of assignment are learned from mails and keys, and find instances that have no form; the rest is left alone."""
+    texts = [f"please write to member {w}{i}@mail.org today" for i, w in enumerate(WORDS[:9])] + [f"his badge (no {hashlib.md5(str(i).encode()).hexdigest()}) was found" for i in range(9)]
+    texts += ["please write to member u55512 today", "his badge (no 77-12-aa9) was found", "it cost about 123456 crowns", "chapter 1234567 ends"] + [f"about {10_000_000 + i} people" for i in range(9)]
+    df = documents(spark, texts)
+    _, patterns, _ = pii_bootstrap.learned(df)
+    names = {r.pattern for r in patterns.collect()}
+    assert {"1:member ", "2:to member ", "1:no ", "s:no _)"} <= names and not any("about" in n or "chapter" in n for n in names)
+    rows = {r.doc_id: r.spans for r in pii_bootstrap.find_personal_data(df).collect()}
+    for i, value in ((18, "u55512"), (19, "77-12-aa9")):
+        at = texts[i].index(value)
+        assert rows[i] == f"identifier:{at}:{at + len(value)}"
+    assert not any(rows[i] for i in range(20, len(texts)))
+    masked = {r.doc_id: r.text for r in pii_bootstrap.mask_documents(df).collect()}
+    assert masked[18] == "please write to member <IDENTIFIER> today" and masked[0] == "please write to member <EMAIL> today" and masked[20] == texts[20]
+
+
+def test_equal_patterns_by_brute_force(spark):
+    """Scores of the whole graph against a plain loop."""
+    rng = random.Random(4)
+    texts = [" ".join(f"{rng.choice(WORDS)} {rng.choice(['=', ':', ''])} {rng.choice([hashlib.md5(str(rng.random()).encode()).hexdigest(), str(rng.randrange(10**6, 10**7)), 'a%d@b.org' % rng.randrange(99)])}," for _ in range(4)) for _ in range(60)]
+    found = pii_bootstrap.located(documents(spark, texts)).cache()
+    graph = {}
+    for r in found.collect():
+        spans = [(s.start, s.stop) for k in PLAIN for s in r[k]]
+        for c in r.instances:
+            assert texts[r.doc_id][c.start : c.stop] == c.value
+            seed = bool(re.fullmatch(r"(?=.*[0-9])(?=.*[A-Za-z])[A-Za-z0-9+/_-]{32,}", c.value)) or any(a < c.stop and c.start < b for a, b in spans)
+            for p in c.patterns:
+                graph[p, c.value] = max(graph.get((p, c.value), False), seed)
+    sure = {k: float(v) for k, v in graph.items()}
+    for k in range(3):
+        by = collections.defaultdict(list)
+        for (p, _), v in sure.items():
+            by[p].append(v)
+        score = {p: sum(v) / (len(v) + 1) for p, v in by.items()}
+        best = {}
+        for p, v in graph:
+            if score[p] >= 0.375:
+                best[v] = max(best.get(v, 0), score[p])
+        sure = {(p, v): 1.0 if seed else best.get(v, 0.0) for (p, v), seed in graph.items()}
+    wanted = {p: round(x, 9) for p, x in score.items() if x >= 0.75}
+    assert {r.pattern: round(r.score, 9) for r in pii_bootstrap.bootstrap(found).collect()} == wanted and wanted
+
+
+def test_many_instances_in_one_text(spark):
+    text = " ".join(f"w{k} key-{k:06d}." for k in range(3000))
+    row = pii_bootstrap.located(documents(spark, [text])).first()
+    assert [text[c.start : c.stop] for c in row.instances] == [f"key-{k:06d}" for k in range(3000)]
+
+
 def test_null_ids_are_masked(spark):
     key = lambda i: hashlib.md5(str(i).encode()).hexdigest()
     texts = [f'some words token = "{key(i)}" more' for i in range(12)]

@@ -10,9 +10,13 @@ and so nearly all rows, stay where they are.
 The map has as many rows as there are slots, whatever the input, so the greedy
 dealing runs inside one array expression and the map is broadcast.
 
-Results by case: a null text has no bytes (size 1, checksum of nothing); a null
-id gets the slot of the empty key; repeated ids share a slot and get places of
-their own there; an empty table gives an empty result.
+Both versions are stored, and the newest stored one decides.
+
+Results by case: a null text has no bytes (size 1, checksum of nothing); a row
+without an id goes by its text's digest, so that such rows are spread, and
+copies of one text share a slot; repeated ids share a slot and get places of
+their own there, ties by the text's checksum; very long texts only count by
+their bytes; other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -20,12 +24,15 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from gridrounds.llm import common
+
 SLOTS = 4096
 
 
-def slot_of(key: Column, slots: int = SLOTS) -> Column:
-    """Slot of a record, by its key alone."""
-    return F.pmod(F.xxhash64(F.coalesce(key.cast("string"), F.lit(""))), F.lit(slots)).cast("int")
+def slot_of(key: Column, other: Column | None = None, slots: int = SLOTS) -> Column:
+    """Slot of a record, by its key alone; by `other` where it has none."""
+    other = F.lit("") if other is None else F.concat(F.lit("no key: "), F.md5(F.coalesce(other, F.lit("")).cast("binary")))
+    return F.pmod(F.xxhash64(F.coalesce(key.cast("string"), other)), F.lit(slots)).cast("int")
 
 
 def measured(docs: DataFrame, slots: int = SLOTS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -35,7 +42,7 @@ def measured(docs: DataFrame, slots: int = SLOTS, id_col: str = "doc_id", text_c
         F.col(id_col).cast("long").alias("doc_id"),
         (F.octet_length(F.coalesce(F.col(text_col), F.lit(""))) + 1).cast("long").alias("size"),
         F.crc32(data).alias("text_crc32"),
-        slot_of(F.col(id_col), slots).alias("virtual_slot"),
+        slot_of(F.col(id_col), F.col(text_col), slots).alias("virtual_slot"),
     )
 
 
@@ -97,9 +104,17 @@ def place(rows: DataFrame, slot_map: DataFrame, loads: DataFrame) -> DataFrame:
     return rows.withColumn("within", within).join(F.broadcast(offsets), "virtual_slot").withColumn("slot", (F.col("offset") + F.col("within")).cast("long")).drop("offset", "within")
 
 
-def shard_documents(docs: DataFrame, shards: int = 8, slots: int = SLOTS) -> DataFrame:
-    """Every row with its shard under the law `bytes`: version 1 of the map, rebalanced on the bytes of all rows."""
+def shard_documents(docs: DataFrame, shards: int = 8, slots: int = SLOTS, map_path: str | None = None) -> DataFrame:
+    """Every row with its shard under the law `bytes`: the stored map's newest version, rebalanced on the bytes of all rows.
+
+    A map that does not exist yet begins with version 0.
+    """
+    spark = docs.sparkSession
     rows = measured(docs, slots)
-    loads = slot_bytes(rows)
-    placed = place(rows, rebalance(initial_map(docs.sparkSession, shards, slots), loads, shards), loads)
+    loads = common.pinned(slot_bytes(rows))
+    if map_path is None:
+        map_path = common.scratch_path(spark, "slot-map")
+        save_map(initial_map(spark, shards, slots), map_path)
+    save_map(rebalance(load_map(spark, map_path), loads, shards), map_path)
+    placed = place(rows, load_map(spark, map_path), loads)
     return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot", F.col("version").alias("map_version"))

@@ -87,6 +87,25 @@ def test_sharding_balances_bytes_and_versions(spark, sf, tmp_path):
     assert {r.shard for r in grown.collect()} == set(range(9)) and grown.first().version == 2
 
 
+def test_sharding_stores_its_map(spark, docs, tmp_path):
+    path = str(tmp_path / "map")
+    sharding.save_map(sharding.initial_map(spark, 4), path)
+    first = {r.doc_id: (r.shard, r.map_version) for r in sharding.shard_documents(docs, 4, map_path=path).collect()}
+    again = {r.doc_id: (r.shard, r.map_version) for r in sharding.shard_documents(docs, 4, map_path=path).collect()}
+    assert {v for _, v in first.values()} == {1} and {v for _, v in again.values()} == {2}
+    assert {i: s for i, (s, _) in first.items()} == {i: s for i, (s, _) in again.items()}  # loads that have not changed move nothing
+
+
+def test_rows_without_ids_are_spread(spark):
+    rows = spark.createDataFrame([(None, f"text {k % 300}") for k in range(600)], "doc_id long, text string")
+    placed = sharding.shard_documents(rows, 4).collect()
+    assert len({r.virtual_slot for r in placed}) > 250 and {r.shard for r in placed} == {0, 1, 2, 3}
+    size = collections.Counter()
+    for r in placed:
+        size[r.shard] += r.size
+    assert max(size.values()) - min(size.values()) < 60
+
+
 def test_sharding_empty(none):
     assert sharding.shard_documents(none, 8).count() == 0
 

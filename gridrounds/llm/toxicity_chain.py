@@ -22,7 +22,7 @@ ignored; an empty table gives an empty result.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -34,6 +34,7 @@ from gridrounds.llm import labelled, wordscan
 CATEGORIES = ("poor", "unfit", "toxic")
 PREFIXES = (3, 4, 5, 6)
 TERMS, FOLDS, THRESHOLD = 256, 5, 0.5
+DIGITS = 9  # of a probability, so that the batch that a text comes in leaves no trace
 
 
 def term_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -119,18 +120,22 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -40, 40)))
 
 
-def logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1.0, steps: int = 25) -> np.ndarray:
-    """Weights of a ridge logistic model by Newton steps; the last is the intercept."""
-    x = np.hstack([x, np.ones((len(x), 1))])
-    w = np.zeros(x.shape[1])
-    if not 0 < y.mean() < 1:
+def logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1.0, steps: int = 25, block: int = 2048) -> np.ndarray:
+    """Weights of a ridge logistic model by Newton steps, block by block of rows; the last is the intercept."""
+    w = np.zeros(x.shape[1] + 1)
+    if not len(y) or not 0 < y.mean() < 1:
         w[-1] = 8.0 if len(y) and y.mean() >= 1 else -8.0
         return w
     ridge = np.full(len(w), penalty)
     ridge[-1] = 1e-6
     for _ in range(steps):
-        p = _sigmoid(x @ w)
-        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + np.diag(ridge + 1e-9), x.T @ (y - p) - ridge * w)
+        curve, slope = np.diag(ridge + 1e-9), -ridge * w
+        for k in range(0, len(x), block):
+            part = np.hstack([x[k : k + block].astype(float), np.ones((len(x[k : k + block]), 1))])
+            p = _sigmoid(part @ w)
+            curve += (part * (p * (1 - p))[:, None]).T @ part
+            slope += part.T @ (y[k : k + block] - p)
+        step = np.linalg.solve(curve, slope)
         w += step
         if np.abs(step).max() < 1e-6:
             break
@@ -140,27 +145,27 @@ def logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1.0, steps: int = 25
 class Chain:
     """One linear model per category; inputs are the text's terms and the earlier categories' probabilities.
 
-    `x` holds the inputs of all rows; `unseen[k]` those by the terms of fold k, chosen without it, for all rows too.
+    `x` holds the inputs of all rows; `unseen(k)` makes those by the terms of fold k, chosen without it, for all rows too.
     """
 
-    def __init__(self, x: np.ndarray, targets: dict[str, np.ndarray], folds: np.ndarray, unseen: list[np.ndarray] | None = None):
+    def __init__(self, x: np.ndarray, targets: dict[str, np.ndarray], folds: np.ndarray, unseen: Callable[[int], np.ndarray] | None = None):
         self.names = tuple(targets)
         self.models: list[tuple[str, np.ndarray]] = []
         self.prior = float(targets[self.names[-1]].mean()) if len(x) else 0.0
         self.fitted = len(x) >= 20 and 0 < self.prior < 1
         if not self.fitted:
             return
-        seen, apart = x, list(unseen or [x] * FOLDS)
+        guesses = np.zeros((len(x), 0), x.dtype)
         for name in self.names:
             y = targets[name].astype(float)
-            self.models.append((name, logistic(seen, y)))
-            guess = np.zeros(len(x))
+            self.models.append((name, logistic(np.hstack([x, guesses]), y)))
+            guess = np.zeros((len(x), 1), x.dtype)
             for k in range(FOLDS):
                 out = folds == k
-                w = logistic(apart[k][~out], y[~out]) if (~out).any() else np.zeros(apart[k].shape[1] + 1)
-                guess[out] = _sigmoid(apart[k][out] @ w[:-1] + w[-1])
-            seen = np.hstack([seen, guess[:, None]])
-            apart = [np.hstack([a, guess[:, None]]) for a in apart]
+                apart = np.hstack([unseen(k) if unseen else x, guesses])
+                w = logistic(apart[~out], y[~out])
+                guess[out, 0] = _sigmoid(apart[out] @ w[:-1] + w[-1])
+            guesses = np.hstack([guesses, guess])
 
     def predict(self, x: np.ndarray) -> np.ndarray:
         """Probabilities, a column for each category."""
@@ -191,11 +196,11 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS)
                 yield pa.RecordBatch.from_arrays([batch.column(i).slice(begin, end - begin) for i in range(3)] + [pa.array(words), pa.array([r.tobytes() for r in np.minimum(counts, 65535).astype(np.uint16)], pa.binary())], ["label", "quality", "fold", "words", "counts"])
 
     found = sample.select("label", "quality", "fold", "text").mapInArrow(run, "label int, quality int, fold int, words long, counts binary").toArrow()
-    counts = np.frombuffer(b"".join(found["counts"].to_pylist()), np.uint16).reshape(found.num_rows, len(every)).astype(np.float32)
+    counts = np.frombuffer(b"".join(found["counts"].to_pylist()), np.uint16).reshape(found.num_rows, len(every))
     words = found["words"].to_numpy()
-    inputs = [inputs_of(counts[:, np.searchsorted(every, terms)], words) for terms in chosen]
+    inputs = lambda k: inputs_of(counts[:, np.searchsorted(every, chosen[k])].astype(np.float32), words).astype(np.float32)
     toxic, poor = found["label"].to_numpy() == 1, np.array([q == 0 for q in found["quality"].to_pylist()], bool)
-    return chosen[-1], Chain(inputs[-1], targets_of(toxic, poor), found["fold"].to_numpy(), inputs[:-1])
+    return chosen[-1], Chain(inputs(FOLDS), targets_of(toxic, poor), found["fold"].to_numpy(), inputs)
 
 
 def score(docs: DataFrame, terms: np.ndarray, chain: Chain) -> DataFrame:
@@ -205,7 +210,7 @@ def score(docs: DataFrame, terms: np.ndarray, chain: Chain) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
-                p = chain.predict(inputs_of(*counts_of(part, terms)))
+                p = np.round(chain.predict(inputs_of(*counts_of(part, terms))), DIGITS)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), *(pa.array(np.ascontiguousarray(c)) for c in p.T)], ["doc_id", *names])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, " + ", ".join(f"{n} double" for n in names))

@@ -8,8 +8,9 @@ tasks would give one more than `task_items` of the bins still open.
 Only item numbers and lengths move; texts are tokenised once and never again.
 
 Results by case: null counts as empty (one piece, the end mark); a text of any
-length is cut into full pieces behind a shorter first one; repeated rows are
-items of their own; other columns are ignored; an empty table gives an empty
+length is cut into full pieces behind a shorter first one; rows with null or
+repeated ids, and repeated rows, are items of their own; of bins that fit an
+item equally well, and of items of equal length, the earlier one is taken; other columns are ignored; an empty table gives an empty
 result.
 """
 

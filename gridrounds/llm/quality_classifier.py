@@ -10,7 +10,9 @@ trained by numpy on a bounded sample of labelled rows; a temperature fitted on
 rows that the network has not seen makes its outputs probabilities.
 
 Results by case: null and empty texts pool to zero inputs and still get a
-score; repeated rows get equal scores; without labels of both kinds every score
+score; rows with null ids are scored and never trained on; repeated rows get
+equal scores; a very long text is one row, pooled over all its words; a score
+just at the threshold counts as 1; of contradicting labels the greater counts; without labels of both kinds every score
 is the known share of good rows (0.5 if there is none); other columns are
 ignored; an empty table gives an empty result.
 """
@@ -29,6 +31,7 @@ from gridrounds.llm import labelled, wordscan
 
 BUCKETS, DIMS, WINDOW, SEED = 1 << 14, 32, 2, 20
 THRESHOLD = 0.3
+DIGITS = 9  # of a score, so that the batch that a text comes in leaves no trace
 
 
 def index_vectors(buckets: int = BUCKETS, dims: int = DIMS) -> tuple[np.ndarray, np.ndarray]:
@@ -169,7 +172,7 @@ def score(docs: DataFrame, table: np.ndarray, network: Network) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(network.predict(pooled(part, table)))], ["doc_id", "score"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(np.round(network.predict(pooled(part, table)), DIGITS))], ["doc_id", "score"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double")
 
@@ -186,7 +189,7 @@ def keep_documents(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMP
 
     def verdicts(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for column in columns:
-            kept = [network.predict(pooled(part, table)) >= threshold for _, _, part in wordscan.arrow_chunks(column)]
+            kept = [np.round(network.predict(pooled(part, table)), DIGITS) >= threshold for _, _, part in wordscan.arrow_chunks(column)]
             yield pa.array(np.concatenate([np.zeros(0, bool), *kept]))
 
     return docs.filter(F.arrow_udf(verdicts, "boolean", ArrowUDFType.SCALAR_ITER)(F.col(text_col)))

@@ -8,8 +8,12 @@ maximal repeated substrings; the union of their spans of at least
 ``min_repeat`` words is the covered part.
 
 Results by case: null and empty texts have no words and fail the base rules;
-repeated rows get equal values each; columns other than the two named ones are
-ignored, whatever their names; an empty table gives an empty result.
+rows with null or repeated ids are judged by their own text; repeated rows get
+equal values each; a very long text is sorted as one, with eight bytes a word
+and doubling level (as many levels as its longest repeat has binary digits);
+equal suffixes, repeats that touch a limit included, count as within it; columns
+other than the two named ones are ignored, whatever their names; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations

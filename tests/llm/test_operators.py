@@ -709,3 +709,55 @@ def test_packing_merges_when_items_fill_every_task(spark, monkeypatch):
 
 def test_packing_empty(none):
     assert bestfit_packing.pack_documents(none).count() == 0
+
+
+# all of them ---------------------------------------------------------------
+PER_DOCUMENT = {
+    "sharding": (lambda d: sharding.shard_documents(d), ["size", "text_crc32"]),
+    "rules": (quality_rules.quality_rules, ["n_words", "n_repeat_words", "kept"]),
+    "bpe": (lambda d: bpe_words.encode_documents(d, bpe_words.tokenizer_path("word_bpe_49k.json")), ["n_tokens", "ids_sha256"]),
+    "personal": (pii_bootstrap.find_personal_data, ["n_email", "spans"]),
+    "media": (interleaved_media.document_media, ["n_bytes", "media_sha256"]),
+    "jaccard": (jaccard_join.jaccard_join, ["n_links", "n_copies"]),
+    "quality": (lambda d: quality_classifier.classify(d, d.select(F.col("doc_id"), (F.col("doc_id") % 2).cast("int").alias("quality"))), ["score", "predicted"]),
+    "toxicity": (lambda d: toxicity_chain.detect(d, d.select(F.col("doc_id"), (F.col("doc_id") % 2).cast("int").alias("toxic"), F.lit(1).alias("quality"))), ["score", "predicted"]),
+}
+
+
+@pytest.mark.parametrize("name", list(PER_DOCUMENT))
+def test_null_and_repeated_ids(spark, name):
+    """Ids name nothing: every row comes back, and its values depend on its text alone."""
+    operator, values = PER_DOCUMENT[name]
+    texts = [t for t in odd_texts() if t != "<|endoftext|> in text"] + [prose(20_000, 77)]
+    rows = [(k, t) for k, t in enumerate(texts)] + [(None, t) for t in texts] + [(3, t) for t in texts[:9]]
+    found = operator(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert len(found) == len(rows)
+    shown = collections.Counter(str(tuple(r[v] for v in values)) for r in found)
+    own = {r.doc_id: str(tuple(r[v] for v in values)) for r in found if r.doc_id is not None and r.doc_id != 3}
+    wanted = collections.Counter(own[k] for k in own) + collections.Counter(own.get(k, "?") for k in range(len(texts))) + collections.Counter(own.get(k, "?") for k in range(9))
+    wanted -= collections.Counter({"?": 9})
+    assert sum((wanted - shown).values()) == 0
+
+
+def test_packing_of_null_and_repeated_ids(spark):
+    texts = [None, "", prose(40, 1), prose(3000, 2), prose(40, 1)]
+    rows = [(k, t) for k, t in enumerate(texts)] + [(None, t) for t in texts] + [(3, t) for t in texts]
+    found = bestfit_packing.pack_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    own = collections.Counter(r.ids_crc32 for r in found if r.doc_id is not None and r.doc_id != 3)
+    everything = collections.Counter(r.ids_crc32 for r in found)
+    assert all(everything[c] >= 3 * n for c, n in own.items())
+    bins = collections.defaultdict(list)
+    for r in found:
+        bins[r.sequence_id].append((r.offset, r.length))
+    for places in bins.values():
+        at = 0
+        for offset, length in sorted(places):
+            assert offset == at
+            at += length
+        assert at <= 2048
+
+
+def test_pages_without_ids(spark):
+    rows = spark.createDataFrame([(None, None, "<p>" + "text here " * 20 + "</p>"), (None, "u", None), (1, None, ""), (1, "u", "<p>twice</p>"), (1, "u", "<p>twice</p>")], "page_id long, url string, html string")
+    found = html_blocks.extract_pages(rows).collect()
+    assert sorted(r.n_chars for r in found) == [0, 0, 5, 5, 199] and sum(r.page_id is None for r in found) == 2

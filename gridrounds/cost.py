@@ -153,6 +153,24 @@ def block_split(frontier: DataFrame, index: DataFrame, per_edge: int, run_bytes:
     return int(r["seq"] or 0), int(r["ran"] or 0)
 
 
+def few_stats(rows: list[tuple[int, int, int]], per_edge: int, run_bytes: int) -> Frontier:
+    """frontier_stats of at most SPANS vertices (vid, interval, degree), which one job without a shuffle has brought to the driver."""
+    intervals: dict[int, list[int]] = {}
+    spans: list[list[int]] = []
+    sizes: list[int] = []
+    last: tuple[int, int] | None = None
+    for vid, iv, deg in sorted(rows):
+        if last == (vid - 1, iv):
+            spans[-1][1], sizes[-1] = vid, sizes[-1] + deg * per_edge
+        else:
+            spans.append([vid, vid])
+            sizes.append(deg * per_edge)
+        last = (vid, iv)
+        x = intervals.setdefault(iv, [iv, 0, 0, vid, vid])
+        x[1], x[2], x[4] = x[1] + 1, x[2] + deg, vid
+    return Frontier(tuple(tuple(x) for x in intervals.values()), sum(s for s in sizes if s >= run_bytes), sum(s for s in sizes if s < run_bytes), tuple((a, b) for a, b in spans))
+
+
 def frontier_stats(frontier: DataFrame, per_edge: int, run_bytes: int, contiguity: str = "id", n: int | None = None) -> Frontier:
     """At most SPANS rows, and one for each interval, reach the driver; without n, one for each interval."""
     cols = ["vid", "iv", F.col("out_deg").alias("deg")] + (["offset"] if contiguity != "id" else [])

@@ -18,8 +18,8 @@ from pyspark.sql import functions as F
 
 from gridrounds import rounds as R
 from gridrounds.buffer import BlockBuffer, KeptBlocks, is_one_of, priorities
-from gridrounds.cost import PRESETS, BandwidthProfile, Frontier, block_split, choose_access, dense_cost, frontier_stats, pair_cost, record_sizes, sparse_cost
-from gridrounds.plans.inspect import scans_by_label
+from gridrounds.cost import PRESETS, SPANS, BandwidthProfile, Frontier, block_split, choose_access, dense_cost, few_stats, frontier_stats, pair_cost, record_sizes, sparse_cost
+from gridrounds.plans.inspect import scans_by_label, task_times
 from gridrounds.prep import StoredGrid
 from gridrounds.programs import VertexProgram
 from gridrounds.session import pinned, scratch_path
@@ -30,7 +30,8 @@ LEDGER = (
     "task_ms bigint, scan_rows bigint, scan_files bigint, scan_ms double"
 )
 FIELDS = [c.split()[0] for c in LEDGER.split(", ")]
-MEASURED = {"scan_rows": "rows", "scan_files": "files", "scan_ms": "scan_ms"}
+SCANNED = {"scan_rows": "rows", "scan_files": "files", "scan_ms": "scan_ms"}
+MEASURED = {*SCANNED, "task_ms"}
 
 
 @dataclass(frozen=True)
@@ -74,9 +75,10 @@ class RunResult:
     def measure(self) -> list[dict]:
         """The rows, with what Spark's scans of edges really returned; asked for once, and only if needed."""
         if self.unmeasured and self.labels:
-            found = scans_by_label(self.values.sparkSession, set(self.labels), "dst")
+            spark, labels = self.values.sparkSession, set(self.labels)
+            found, times = scans_by_label(spark, labels, "dst"), task_times(spark, labels)
             for row, label in zip(self.rows, self.labels):
-                row.update({name: found.get(label, {}).get(key, 0) for name, key in MEASURED.items()})
+                row.update({name: found.get(label, {}).get(key, 0) for name, key in SCANNED.items()} | {"task_ms": times.get(label, 0)})
         self.unmeasured = False
         return self.rows
 
@@ -104,7 +106,6 @@ class Run:
         self.cap = min((x for x in (options.max_rounds, program.rounds) if x is not None), default=1 << 62)
         self._versions: list[str] = []
         self.labels: list[str] = []
-        self.task_ms = self.task_time()
         self.label()
 
     # state ------------------------------------------------------------------
@@ -130,15 +131,8 @@ class Run:
         self.labels.append(f"{self.path.rpartition('/')[2]}:{len(self.rows)}")
         self.spark.sparkContext.setJobDescription(self.labels[-1])
 
-    def task_time(self) -> int:
-        """Milliseconds of all tasks so far."""
-        found = self.spark.sparkContext._jsc.sc().statusStore().executorList(False)
-        return sum(found.apply(i).totalDuration() for i in range(found.size()))
-
     def note(self, **values) -> None:
-        now = self.task_time()
-        self.rows.append({f: 0 for f in FIELDS} | {"round": self.round, "choice": "", "seconds": 0.0, "scan_ms": 0.0, "task_ms": now - self.task_ms} | values)
-        self.task_ms = now
+        self.rows.append({f: 0 for f in FIELDS} | {"round": self.round, "choice": "", "seconds": 0.0, "scan_ms": 0.0} | values)
         self.label()
 
     def hold_bytes(self) -> int:
@@ -234,13 +228,15 @@ class Run:
                 return None, {"choice": "dense", "dense_us": int(1e6 * dense)}
             if least > dense:  # no need to look at runs
                 return None, {"choice": "dense", "dense_us": int(1e6 * dense), "sparse_us": int(1e6 * least), "seq_bytes": self.edge_bytes(active_edges)}
-        if active:
+        if active and active <= SPANS and o.contiguity == "id":
+            found = few_stats([tuple(r) for r in senders.select("vid", "iv", "out_deg").collect()], self.sizes.per_edge, o.run_bytes)
+        elif active:
             frame = senders if o.contiguity == "id" else senders.join(self.source_offsets(), "vid")
             found = frontier_stats(frame, self.sizes.per_edge, o.run_bytes, o.contiguity, self.grid.n)
-            if o.granularity == "block":
-                found = replace(found, **dict(zip(("seq", "ran"), block_split(senders, self.grid.index(), self.sizes.per_edge, o.run_bytes))))
         else:
             found = Frontier((), 0, 0)
+        if active and o.granularity == "block":
+            found = replace(found, **dict(zip(("seq", "ran"), block_split(senders, self.grid.index(), self.sizes.per_edge, o.run_bytes))))
         d = choose_access(found.seq, found.ran, self.sizes, o.profile, trailing, self.overflow())
         choice = d.choice if o.policy == "adaptive" else o.policy
         return found, {"choice": choice, "dense_us": int(1e6 * d.dense_s), "sparse_us": int(1e6 * d.sparse_s), "seq_bytes": found.seq, "ran_bytes": found.ran}

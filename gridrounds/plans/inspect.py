@@ -76,3 +76,26 @@ def scans_by_label(spark: SparkSession, labels: set[str], column: str) -> dict[s
                 total["rows"] += int(metrics.get("number of output rows", "0").replace(",", ""))
                 total["files"] += int(metrics.get("number of files read", "0").replace(",", ""))
     return found
+
+
+def task_times(spark: SparkSession, labels: set[str]) -> dict[str, int]:
+    """Milliseconds that the tasks of finished jobs ran, by job description."""
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    store = spark.sparkContext._jsc.sc().statusStore()
+    jobs, found, seen = store.jobsList(None), {}, set()
+    for k in range(jobs.size()):
+        job = jobs.apply(k)
+        label = job.description().get() if job.description().isDefined() else None
+        if label not in labels:
+            continue
+        stages = job.stageIds()
+        for i in range(stages.size()):
+            stage = stages.apply(i)
+            if stage not in seen:  # a stage whose output is used again belongs to several jobs
+                seen.add(stage)
+                try:
+                    found[label] = found.get(label, 0) + store.lastStageAttempt(stage).executorRunTime()
+                except Exception as gone:  # never run, or no longer kept
+                    if "NoSuchElement" not in str(gone):
+                        raise
+    return found

@@ -26,8 +26,8 @@ def state_schema(program: VertexProgram) -> str:
     return "vid long, iv int, out_deg long, " + "".join(f"{v} {t}, " for v, t in program.values.items()) + "sent boolean, changed boolean"
 
 
-#: Most ranges of ids in one predicate: as many as leave the generated filter small enough to be compiled.
-RANGES = 96
+#: Most ranges of ids in one predicate: the filter is generated and compiled anew every round, and more of them cost more time than the rows they save.
+RANGES = 32
 
 
 def any_of(terms: list[Column]) -> Column:
@@ -40,8 +40,14 @@ def any_of(terms: list[Column]) -> Column:
 
 
 def access_predicate(frontier: Frontier, most: int = RANGES) -> Column:
-    """Literal ranges of active sources: directories, files and pages (small, and indexed by source) without them are not read."""
-    ranges = any_of([F.col("src") == lo if lo == hi else F.col("src").between(lo, hi) for lo, hi in frontier.ranges(most)])
+    """Literal ranges of active sources: directories, files and pages (small, and indexed by source) without them are not read.
+
+    Ranges that would leave less than half of an interval's ids out are not worth their filter; its bounds stay.
+    """
+    merged, bounds = frontier.ranges(most), [(i[3], i[4]) for i in frontier.intervals]
+    if 2 * sum(hi - lo + 1 for lo, hi in merged) > sum(hi - lo + 1 for lo, hi in bounds) and len(merged) > len(bounds):
+        merged = bounds
+    ranges = any_of([F.col("src") == lo if lo == hi else F.col("src").between(lo, hi) for lo, hi in merged])
     return F.col("src_iv").isin([i[0] for i in frontier.intervals]) & ranges if frontier.intervals else F.lit(False)
 
 
@@ -55,8 +61,8 @@ def load_active(grid: StoredGrid, frontier: Frontier, weight: bool = True) -> Da
     return grid.active_edges(weight).filter(access_predicate(frontier))
 
 
-#: Most rows of a side that is sent to every executor; beyond it both sides are dealt by key and the vertices' side is hashed.
-BROADCAST_ROWS = 400_000
+#: Most rows (of a few numbers each, so at most some 150 MB) of a side that is sent to every executor; beyond it both sides are dealt by key and the vertices' side is hashed.
+BROADCAST_ROWS = 3_000_000
 
 
 def placed(side: DataFrame, rows: int | None) -> DataFrame:

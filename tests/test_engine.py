@@ -161,7 +161,7 @@ def test_sparse_rounds_read_few_rows_beside_the_active_edges(spark, sf):
     edges = prep.canonical(graphs.copurchase(spark, f"{sf}/../sf0.1"))
     grid = prep.build_grid(edges, graphs.vertex_count(edges), p=4)
     for r in engine.run(programs.shortest_paths(0), grid, policy="sparse", advance=False, max_rounds=2).measure():
-        assert 0 < r["active"] <= 96 and r["scan_rows"] <= 2 * r["active_edges"] + 2 * prep.PAGE_ROWS * r["active"] * grid.p < grid.m // 2
+        assert 0 < r["active"] <= 32 and r["scan_rows"] <= 2 * r["active_edges"] + 2 * prep.PAGE_ROWS * r["active"] * grid.p < grid.m // 2
 
 
 def test_choice_accuracy_is_measured(spark, sf):

@@ -78,6 +78,17 @@ def test_sparse_access_prunes(spark, sf):
     assert any("src_iv" in f and "dst_iv" in f for f in inspect.partition_filters(trailing))
 
 
+def test_few_vertices_are_counted_on_the_driver_alike(spark):
+    import random
+
+    rng = random.Random(3)
+    rows = [(v, v * 4 // 300, rng.randrange(5)) for v in rng.sample(range(300), 120)]
+    frame = spark.createDataFrame(rows, "vid long, iv int, out_deg long")
+    here, there = cost.few_stats(rows, 24, 150), cost.frontier_stats(frame, 24, 150)
+    assert (here.intervals, here.seq, here.ran) == (there.intervals, there.seq, there.ran)
+    assert sum(b - a + 1 for a, b in here.spans) == 120 and cost.few_stats([], 24, 1) == cost.Frontier((), 0, 0)
+
+
 def test_ranges_merge_over_the_smallest_gaps():
     f = Frontier(((0, 4, 4, 1, 40),), 0, 0, ((1, 1), (3, 3), (20, 22), (40, 40)))
     assert f.ranges(9) == [(1, 1), (3, 3), (20, 22), (40, 40)] and f.ranges(2) == [(1, 22), (40, 40)] or f.ranges(2) == [(1, 3), (20, 40)]

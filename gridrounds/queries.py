@@ -275,6 +275,27 @@ def sparse_scan_rows(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame([r for r in rows if r[1]], "round int, active long, active_edges long, within_bound boolean")
 
 
+READS = {
+    "active_only": {"policy": "sparse", "advance": False},
+    "full": {"policy": "dense", "advance": False},
+    "pairs": {"policy": "dense", "schedule": "wave"},
+    "pairs_by_column": {"policy": "dense", "schedule": "column"},
+    "pairs_all_kept": {"policy": "dense", "buffer": True},
+}
+
+
+def reads_by_policy(spark: SparkSession, sf: str) -> DataFrame:
+    """Rounds and edges read by shortest paths, and whether Spark's scans returned just those (for reads of active edges: at least those)."""
+    grid = grid_of(spark, sf, "copurchase")
+    rows = []
+    for name, options in READS.items():
+        options = options | ({"buffer": BlockBuffer(grid.m * 24)} if "buffer" in options else {})
+        run = engine.run(programs.shortest_paths(0), grid, **options)
+        read, scanned = run.total("edges_read"), run.total("scan_rows")
+        rows.append((name, run.rounds, read, scanned >= read if name == "active_only" else scanned == read))
+    return spark.createDataFrame(rows, "policy string, rounds int, edges_read long, as_scanned boolean")
+
+
 def interval_choice(spark: SparkSession, sf: str) -> DataFrame:
     """Fewest intervals for a budget of 1, 5, 25 and 100 per cent of the graph's bytes."""
     edges = graphs.copurchase(spark, sf)
@@ -378,7 +399,7 @@ def queries() -> dict[str, Query]:
     for f in (
         cc_sizes, sssp_multi, sssp_parent, sssp_pandas, pr_trade_dangling, pr_personal, interval_sizes, grid_block_counts, grid_index, degrees, degree_hist, block_mix, canonical_edges, densified_users, balanced_intervals,
         active_runs, dense_cost, sparse_cost, choice_table, block_priority, frontier_trace_sssp, bsp_round_values, variants_agree, io_ledger, advance_share, buffer_trace,
-        state_only_sssp, dependency_only_cc, frontier_only_cc, plain_bsp_cc, async_cc, block_cc, cached_bsp_pr, star_components, sql_recursive_bfs, tiny6_layout, tiny6_trace, sparse_scan_rows, interval_choice,
+        state_only_sssp, dependency_only_cc, frontier_only_cc, plain_bsp_cc, async_cc, block_cc, cached_bsp_pr, star_components, sql_recursive_bfs, tiny6_layout, tiny6_trace, sparse_scan_rows, reads_by_policy, interval_choice,
     ):
         found[f.__name__] = f
     return found
@@ -432,6 +453,11 @@ def oracle_sql() -> dict[str, str]:
     found["block_priority"] = o.blocked("copurchase", P) + " SELECT src_iv, dst_iv, count(*)::BIGINT AS active_edges FROM b WHERE src_iv > dst_iv AND src % 7 = 0 GROUP BY 1, 2"
     found["frontier_trace_sssp"] = o.distance_trace("copurchase", 0, 40)
     found["sparse_scan_rows"] = f"SELECT round, active, active_edges, TRUE AS within_bound FROM ({o.distance_trace('copurchase', 0, 40)})"
+    found["reads_by_policy"] = f"""WITH t AS MATERIALIZED ({o.distance_trace('copurchase', 0, 40)}), r AS (SELECT count(*) AS k, sum(active_edges) AS s FROM t),
+        b AS (SELECT count(*) AS m, count(*) FILTER (WHERE src_iv > dst_iv) AS late FROM ({o.blocked('copurchase', P)} SELECT src_iv, dst_iv FROM b))
+        SELECT policy, k::INTEGER AS rounds, (CASE policy WHEN 'active_only' THEN s WHEN 'full' THEN k * m WHEN 'pairs_all_kept' THEN m + ((k + 1) // 2 - 1) * (m - late)
+          ELSE ((k + 1) // 2) * m + (k // 2) * late END)::BIGINT AS edges_read, TRUE AS as_scanned
+        FROM r, b, (VALUES ('active_only'), ('full'), ('pairs'), ('pairs_by_column'), ('pairs_all_kept')) p(policy)"""
     found["interval_choice"] = f"""WITH e AS ({o.edges('copurchase')}), s AS (SELECT max(greatest(src, dst)) + 1 AS n, count(*) AS m FROM e)
         SELECT b::INTEGER AS budget_percent, min(p)::INTEGER AS p FROM s, (VALUES (1), (5), (25), (100)) t(b), range(1, 4097) r(p)
         WHERE ((m + p * p - 1) // (p * p)) * 24 + 2 * ((n + p - 1) // p) * 8 <= m * 24 * b // 100 GROUP BY b"""

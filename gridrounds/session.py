@@ -83,7 +83,7 @@ HEAVY_ROWS = 1000
 
 
 def join_heavy(rows: DataFrame, side: DataFrame, key: str, count: str, total: int) -> DataFrame:
-    """rows left-joined with side, one row a key, whose `count` says how many of the `total` rows have the key.
+    """rows left-joined with side (a stored table, one row a key) whose `count` says how many of the `total` rows have the key.
 
     Keys with more than a thousandth of all rows are at most a thousand, so
     their side is broadcast and their rows stay where they are; no task meets
@@ -91,6 +91,8 @@ def join_heavy(rows: DataFrame, side: DataFrame, key: str, count: str, total: in
     """
     bound = max(HEAVY_ROWS, total // 1000)
     heavy, others = side.filter(F.col(count) > bound), side.filter(F.col(count) <= bound)
+    if heavy.isEmpty():
+        return rows.join(side, key, "left")
     apart = rows.join(F.broadcast(heavy), key)
     rest = rows.join(F.broadcast(heavy.select(key)), key, "left_anti").join(others, key, "left")
     return apart.unionByName(rest)

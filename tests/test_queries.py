@@ -12,7 +12,7 @@ from gridrounds.streaming import streams
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 CHECKED = [
     "cc_copurchase", "cc_web", "pr_copurchase", "pr_trade_dangling", "prd_web", "sssp_handoff", "sssp_parent", "bfs_geo", "frontier_trace_sssp", "choice_table", "active_runs", "block_priority", "grid_index", "tiny6_trace",
-    "edges_kron", "edges_web_union", "op_asof", "op_interval_join", "op_adjacency", "op_salted_join", "op_recursive_reach", "sparse_scan_rows", "interval_choice", "balanced_intervals", "sql_recursive_bfs", "op_text_roundtrip", "udf_pandas", "udtf_runs", "stream_late", "stream_session_edges", "datasource_kron",
+    "edges_kron", "edges_web_union", "op_asof", "op_interval_join", "op_adjacency", "op_salted_join", "op_recursive_reach", "sparse_scan_rows", "reads_by_policy", "interval_choice", "balanced_intervals", "sql_recursive_bfs", "op_text_roundtrip", "udf_pandas", "udtf_runs", "stream_late", "stream_session_edges", "datasource_kron",
 ]
 
 

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridrounds.llm import bestfit_packing, bpe_words, common, html_blocks, interleaved_media, jaccard_join, pii_bootstrap, quality_classifier, quality_rules, sharding, toxicity_chain
+from gridrounds.llm import bestfit_packing, bpe_words, common, contracts, html_blocks, interleaved_media, jaccard_join, pii_bootstrap, quality_classifier, quality_rules, sharding, toxicity_chain
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -51,8 +51,9 @@ def op10_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = [op1_sharding, op2_jaccard_join, op3_quality_rules, op4_html_extraction, op5_bpe_words, op6_pii_bootstrap, op7_interleaved_media, op8_quality_classifier, op9_bestfit_packing, op10_toxicity_chain]
-    return {f.__name__: f for f in found}
+    return {f.__name__: f for f in found} | contracts.queries()
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """No operator's whole result can be said in SQL; what can be is a query of its own."""
+    return dict(contracts.ORACLES)

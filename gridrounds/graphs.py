@@ -107,16 +107,18 @@ LCG = (1103515245, 12345, 2147483648)
 def kron(spark: SparkSession, sf_dir: str, scale: int = 9, factor: int = 8) -> DataFrame:
     """Synthetic recursive-matrix graph of 2^scale vertices; quadrant odds 57, 19, 19 and 5 in a hundred, level by level."""
     a, c, m = LCG
-    state = F.col("id") * 7919 + 17
-    src, dst = F.lit(0).cast("long"), F.lit(0).cast("long")
-    edges = spark.range(0, factor << scale).withColumn("s", state.cast("long") % m)
-    for _ in range(scale):
-        edges = edges.withColumn("s", (F.col("s") * a + c) % m)
-        odds = F.floor(F.col("s") / 65536).cast("long") % 100
-        bit_src, bit_dst = (odds >= 76).cast("long"), (((odds >= 57) & (odds < 76)) | (odds >= 95)).cast("long")
-        src, dst = F.col("src") if "src" in edges.columns else src, F.col("dst") if "dst" in edges.columns else dst
-        edges = edges.withColumns({"src": src * 2 + bit_src, "dst": dst * 2 + bit_dst})
-    return edges.filter("src <> dst").groupBy("src", "dst").agg(F.min(F.col("s") % 16 + 1).alias("w")).select(*_long("src", "dst", "w"))
+    rate, step, odds, state = 1, 0, [], F.col("s")
+    for _ in range(scale):  # the generator's state after each step, straight from its first one, so that no expression nests
+        rate, step = rate * a % m, (step * a + c) % m
+        state = (F.col("s") * rate + step) % m
+        odds.append(F.call_function("div", state, F.lit(65536).cast("long")) % 100)
+    drawn = spark.range(0, factor << scale).select(((F.col("id") * 7919 + 17) % m).alias("s")).select(F.array(*odds).alias("odds"), (state % 16 + 1).alias("weight"))
+
+    def folded(bit) -> Column:
+        return F.aggregate("odds", F.lit(0).cast("long"), lambda acc, x: acc * 2 + bit(x).cast("long"))
+
+    edges = drawn.select(folded(lambda x: x >= 76).alias("src"), folded(lambda x: ((x >= 57) & (x < 76)) | (x >= 95)).alias("dst"), "weight")
+    return edges.groupBy("src", "dst").agg(F.min("weight").alias("w")).filter("src <> dst").select(*_long("src", "dst", "w"))
 
 
 def geo(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -227,11 +227,15 @@ def mask_documents(docs: DataFrame, rounds: int = 3, threshold: float = 0.75) ->
     found, _, added = learned(docs, rounds, threshold)
     text = F.col("__row.text")
     rows = docs.select(F.struct("*").alias("__row"))
-    shaped = F.coalesce(text.cast("string").rlike(INSTANCE), F.lit(False))
+    shaped = F.coalesce(text.cast("string").rlike("[0-9]") & text.cast("string").rlike(INSTANCE), F.lit(False))
     some = common.join_heavy(rows.filter(shaped).withColumn("mark", mark_of(text)), added, "mark", "rows", found.count()).select("__row", ADDED)
     every = some.unionByName(rows.filter(~shaped).withColumn(ADDED, F.lit(None).cast(SPAN)))
-    spans = every.select("__row", ADDED, F.struct(*(form_spans(text.cast("string"), k).alias(k) for k in FORMS)).alias("__forms"))
-    kinds = {k: F.col(f"__forms.{k}") for k in FORMS} | {ADDED: F.coalesce(F.col(ADDED), F.array().cast(SPAN))}
-    nothing = F.size(F.concat(*kinds.values())) == 0
-    masked = F.when(text.isNull() | nothing, text).otherwise(mask(text, kinds))
-    return spans.select(*(masked.alias("text") if c == "text" else F.col(f"__row.`{c}`").alias(c) for c in docs.columns))
+    found_here = F.struct(*(form_spans(text.cast("string"), k).alias(k) for k in FORMS), F.coalesce(F.col(ADDED), F.array().cast(SPAN)).alias(ADDED))
+    kinds = [*FORMS, ADDED]
+
+    def masked(spans: Column) -> Column:
+        return F.when(F.size(F.concat(*(spans[k] for k in kinds))) == 0, text).otherwise(mask(text, {k: spans[k] for k in kinds}))
+
+    # one element is transformed, so that its spans are worked out once
+    shown = F.when(text.isNull(), text).otherwise(F.element_at(F.transform(F.array(found_here), masked), 1))
+    return every.select(*(shown.alias("text") if c == "text" else F.col(f"__row.`{c}`").alias(c) for c in docs.columns))

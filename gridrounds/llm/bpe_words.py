@@ -216,7 +216,7 @@ def frequent_words(docs: DataFrame, path: str, text_col: str = "text", run_chars
         if count.kinds:
             yield count.often()
 
-    return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return docs.select(F.col(text_col).alias("text")).mapInArrow(common.lean(run), "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
 def encoded_words(words: DataFrame, path: str) -> DataFrame:
@@ -229,7 +229,7 @@ def encoded_words(words: DataFrame, path: str) -> DataFrame:
                 part = batch.column(0).slice(begin, 5_000)
                 yield pa.RecordBatch.from_arrays([part, pa.array(vocab.encode(part.to_pylist()), pa.list_(pa.int32())), pa.nulls(len(part), pa.binary())], ["word", "ids", "at"])
 
-    return words.select("word").mapInArrow(run, "word string, ids array<int>, at binary")
+    return words.select("word").mapInArrow(common.lean(run), "word string, ids array<int>, at binary")
 
 
 def with_pieces(encoded: DataFrame, pieces: DataFrame) -> DataFrame:
@@ -273,7 +273,7 @@ def decoded_words(rows: DataFrame, kind: np.dtype) -> DataFrame:
             columns = list(zip(*found)) or [(), (), ()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, (pa.string(), pa.binary(), pa.string()))], ["word", "ids", "decoded"])
 
-    return rows.select("word", "place", "id", "piece").mapInArrow(run, "word string, ids binary, decoded string")
+    return rows.select("word", "place", "id", "piece").mapInArrow(common.lean(run), "word string, ids binary, decoded string")
 
 
 _ZSTD = pa.Codec("zstd", compression_level=3)
@@ -421,7 +421,7 @@ def _marked(docs: DataFrame, hot: Broadcast, path: str, text_col: str) -> DataFr
                 found = [joined[a : a + k] for a, k in zip(words.start[marks].tolist(), words.length[marks].tolist())]
                 yield pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array([key[i] for i in owner.tolist()], pa.binary()), pa.array((marks - words.first[owner]).astype(np.int32))], ["word", "key", "place"])
 
-    return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "word string, key binary, place int")
+    return docs.select(F.col(text_col).alias("text")).mapInArrow(common.lean(run), "word string, key binary, place int")
 
 
 def rare_words(marked: DataFrame, path: str) -> DataFrame:
@@ -446,7 +446,7 @@ def rare_words(marked: DataFrame, path: str) -> DataFrame:
             names, at = zip(*part)
             yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array(vocab.encode(list(names)), pa.list_(pa.int32())), pa.array(at, pa.binary())], ["word", "ids", "at"])
 
-    return marked.repartition("word").sortWithinPartitions("word").mapInArrow(run, "word string, ids array<int>, at binary")
+    return marked.repartition("word").sortWithinPartitions("word").mapInArrow(common.lean(run), "word string, ids array<int>, at binary")
 
 
 def _fills(rows: DataFrame, kind: np.dtype) -> DataFrame:
@@ -464,7 +464,7 @@ def _fills(rows: DataFrame, kind: np.dtype) -> DataFrame:
                     data.append(value)
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(np.frombuffer(b"".join(places), "<i4").astype(np.int32)), pa.array(data, pa.binary())], ["key", "place", "data"])
 
-    return rows.select("at", "place", "id", "piece").mapInArrow(run, "key binary, place int, data binary")
+    return rows.select("at", "place", "id", "piece").mapInArrow(common.lean(run), "key binary, place int, data binary")
 
 
 def _laid_out(docs: DataFrame, hot: Broadcast, path: str, finish: bool, id_col: str, text_col: str) -> DataFrame:
@@ -490,7 +490,7 @@ def _laid_out(docs: DataFrame, hot: Broadcast, path: str, finish: bool, id_col:
                         data.append(b"w" + pack(mine))
                 yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), batch.column(0).slice(begin, end - begin), pa.array(data, pa.binary())], ["key", "doc_id", "data"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "key binary, doc_id long, data binary")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(common.lean(run), "key binary, doc_id long, data binary")
 
 
 def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, most: int = HOT_WORDS) -> DataFrame:
@@ -528,7 +528,7 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out[:shown], kinds)], names[:shown])
 
     met = fills.unionByName(texts).repartition("key").sortWithinPartitions("key", F.col("place").asc_nulls_last()).select("key", "place", "doc_id", "data")
-    return met.mapInArrow(run, SCHEMA + (", ids array<long>, decoded string" if with_ids else ""))
+    return met.mapInArrow(common.lean(run), SCHEMA + (", ids array<long>, decoded string" if with_ids else ""))
 
 
 def decode_ids(encoded: DataFrame, pieces: DataFrame, joiner: str = " ") -> DataFrame:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridrounds.llm import markup, wordscan
+from gridrounds.llm import common, markup, wordscan
 
 WINDOW, SURGE = 3, 80
 MARKED = 4  # weight of a line within a marked article
@@ -136,4 +136,4 @@ def extract_pages(pages: DataFrame, window: int = WINDOW, surge: int = SURGE) ->
             texts = [main_text(p, window, surge) for _, _, part in wordscan.arrow_chunks(batch.column(2)) for p in part]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
-    return pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").alias("html")).mapInArrow(run, SCHEMA)
+    return pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").alias("html")).mapInArrow(common.lean(run), SCHEMA)

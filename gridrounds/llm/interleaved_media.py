@@ -125,7 +125,7 @@ def sequences(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
                 digests = [hashlib.sha256(to_media((t or "").encode("utf-8", "surrogatepass"))).hexdigest() for t in part]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, 250), pa.array(digests), pa.array(list(map(document_sequence, part, digests)), kind)], ["doc_id", "payload", "sequence"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id long, payload string, sequence array<{ELEMENT}>")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(common.lean(run), f"doc_id long, payload string, sequence array<{ELEMENT}>")
 
 
 def store_media(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
@@ -145,7 +145,7 @@ def store_media(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame
                         seen.add(digest)
                 yield pa.RecordBatch.from_arrays([pa.array(digests, pa.string()), pa.array(media, pa.binary())], ["digest", "media"])
 
-    made = docs.select(F.col(text_col).alias("text")).mapInArrow(run, STORED)
+    made = docs.select(F.col(text_col).alias("text")).mapInArrow(common.lean(run), STORED)
     made.write.option("compression", "zstd").option("parquet.block.size", STORE_GROUP).parquet(path)
     return docs.sparkSession.read.schema(STORED).parquet(path)
 
@@ -165,7 +165,7 @@ def read_media(stored: DataFrame) -> DataFrame:
             names = [c.split()[0] for c in MEDIA.split(", ")]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names)
 
-    return stored.select("digest", "media").mapInArrow(run, MEDIA).dropDuplicates(["digest"])
+    return stored.select("digest", "media").mapInArrow(common.lean(run), MEDIA).dropDuplicates(["digest"])
 
 
 def resolve(elements: DataFrame, media: DataFrame) -> DataFrame:

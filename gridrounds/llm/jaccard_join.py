@@ -115,7 +115,7 @@ def signatures(docs: DataFrame, trees: int = TREES, deepest: int = DEEPEST, n: i
                 marks = [least[i].tobytes() if has[i] else None for i in range(len(part))]
                 yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(begin, end - begin) for i in (0, 1)), pa.array(keys, pa.binary()), pa.array([len(t) for t in part], pa.int64()), pa.array(marks, pa.binary())], ["doc_id", "mark", "key", "chars", "signature"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), mark_of(F.col(text_col)).alias("mark"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), mark_of(F.col(text_col)).alias("mark"), F.col(text_col).alias("text")).mapInArrow(common.lean(run), schema)
 
 
 def met_records(classes: DataFrame, depth: int, trees: int = TREES, deepest: int = DEEPEST) -> DataFrame:
@@ -220,7 +220,7 @@ def _walk(records: DataFrame, depth: int, last: bool) -> DataFrame:
         kinds = (pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary())
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)], ["a", "b", "tree", "prefix", "sketch"])
 
-    return records.select("tree", "prefix", "rep", "sketch").mapInArrow(run, _WALKED)
+    return records.select("tree", "prefix", "rep", "sketch").mapInArrow(common.lean(run), _WALKED)
 
 
 def likely_links(classes: DataFrame, depth: int, trees: int = TREES, deepest: int = DEEPEST) -> DataFrame:
@@ -236,7 +236,7 @@ def likely_links(classes: DataFrame, depth: int, trees: int = TREES, deepest: in
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(part.num_rows, t, np.int32)), pa.array([r.tobytes() for r in full[:, t]], pa.binary()), part.column(0), sketch], ["tree", "prefix", "rep", "sketch"])
 
     met = classes.select("rep", "signature").join(met_records(classes, depth, trees, deepest), "rep", "left_semi")
-    records = met.mapInArrow(run, "tree int, prefix binary, rep long, sketch binary")
+    records = met.mapInArrow(common.lean(run), "tree int, prefix binary, rep long, sketch binary")
     parts = common.parts_for(classes)
     walked = common.pinned(_walk(records.repartitionByRange(parts, "tree", "prefix", "rep").sortWithinPartitions("tree", "prefix", "rep"), depth, False))
     leaders = walked.filter("tree is not null").select("tree", "prefix", F.col("a").alias("rep"), "sketch")
@@ -343,7 +343,7 @@ def verified(dealt: DataFrame, similarity: float = SIMILARITY, n: int = NGRAM, p
 
     keys = ["component", "first", "second"]
     sorted_ = dealt.repartition(*keys).sortWithinPartitions(*keys, "rep")
-    return sorted_.mapInArrow(run, "a long, b long, similarity double" if pairs else "rep long, links long, root long")
+    return sorted_.mapInArrow(common.lean(run), "a long, b long, similarity double" if pairs else "rep long, links long, root long")
 
 
 def _classes(docs: DataFrame, n: int, trees: int) -> tuple[DataFrame, DataFrame]:

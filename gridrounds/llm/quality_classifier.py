@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import ArrowUDFType
 
-from gridrounds.llm import labelled, wordscan
+from gridrounds.llm import common, labelled, wordscan
 
 BUCKETS, DIMS, WINDOW, SEED = 1 << 14, 32, 2, 20
 THRESHOLD = 0.3
@@ -73,7 +73,7 @@ def context_table(docs: DataFrame) -> np.ndarray:
         full = np.flatnonzero(rows.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(full), *(pa.array(np.ascontiguousarray(c)) for c in rows[full].T)], ["bucket", *names])
 
-    summed = docs.select("text").mapInArrow(run, "bucket long, " + ", ".join(f"{n} long" for n in names)).groupBy("bucket").agg(*(F.sum(n).alias(n) for n in names))
+    summed = docs.select("text").mapInArrow(common.lean(run), "bucket long, " + ", ".join(f"{n} long" for n in names)).groupBy("bucket").agg(*(F.sum(n).alias(n) for n in names))
     found = summed.toArrow()
     table = np.zeros((BUCKETS, DIMS))
     table[found["bucket"].to_numpy()] = np.stack([found[n].to_numpy() for n in names], 1)
@@ -155,7 +155,7 @@ def _inputs(docs: DataFrame, table: np.ndarray) -> DataFrame:
                 x = pooled(part, table)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(x.tolist(), pa.list_(pa.float64()))], ["label", "x"])
 
-    return docs.select("label", "text").mapInArrow(run, "label int, x array<double>")
+    return docs.select("label", "text").mapInArrow(common.lean(run), "label int, x array<double>")
 
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS) -> tuple[np.ndarray, Network]:
@@ -174,7 +174,7 @@ def score(docs: DataFrame, table: np.ndarray, network: Network) -> DataFrame:
             for begin, end, part in wordscan.arrow_chunks(batch.column(1)):
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), pa.array(np.round(network.predict(pooled(part, table)), DIGITS))], ["doc_id", "score"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(common.lean(run), "doc_id long, score double")
 
 
 def classify(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS, threshold: float = THRESHOLD) -> DataFrame:
@@ -192,4 +192,4 @@ def keep_documents(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMP
             kept = [np.round(network.predict(pooled(part, table)), DIGITS) >= threshold for _, _, part in wordscan.arrow_chunks(column)]
             yield pa.array(np.concatenate([np.zeros(0, bool), *kept]))
 
-    return docs.filter(F.arrow_udf(verdicts, "boolean", ArrowUDFType.SCALAR_ITER)(F.col(text_col)))
+    return docs.filter(F.arrow_udf(common.lean(verdicts), "boolean", ArrowUDFType.SCALAR_ITER)(F.col(text_col)))

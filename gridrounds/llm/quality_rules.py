@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import ArrowUDFType
 
-from gridrounds.llm import wordscan
+from gridrounds.llm import common, wordscan
 
 SYMBOLS = "#*$%&|<>"
 SCHEMA = "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, covered_words long, longest_repeat long"
@@ -141,7 +141,7 @@ def repetition(docs: DataFrame, min_repeat: int = 8, id_col: str = "doc_id", tex
                 found = measure(part, min_repeat)
                 yield pa.RecordBatch.from_arrays([ids.slice(begin, end - begin), *(pa.array(v.astype(np.int64)) for v in found.values())], ["doc_id", *found])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, SCHEMA)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(common.lean(run), SCHEMA)
 
 
 def judged(counts: DataFrame, max_covered: float = 0.3, max_longest: int = 100) -> DataFrame:
@@ -168,4 +168,4 @@ def keep_documents(docs: DataFrame, min_repeat: int = 8, max_covered: float = 0.
                 kept.append((n >= 50) & (100 * m["n_repeat_words"] <= 50 * n) & (m["covered_words"] <= max_covered * n) & (m["longest_repeat"] <= max_longest))
             yield pa.array(np.concatenate(kept))
 
-    return docs.filter(F.arrow_udf(verdicts, "boolean", ArrowUDFType.SCALAR_ITER)(F.col(text_col)))
+    return docs.filter(F.arrow_udf(common.lean(verdicts), "boolean", ArrowUDFType.SCALAR_ITER)(F.col(text_col)))

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridrounds.llm import labelled, wordscan
+from gridrounds.llm import common, labelled, wordscan
 
 CATEGORIES = ("poor", "unfit", "toxic")
 PREFIXES = (3, 4, 5, 6)
@@ -72,7 +72,7 @@ def _share_table(rows: DataFrame) -> DataFrame:
                     toxic = np.bincount(inverse, labels[begin:end][owner[mine]], len(kinds)).astype(np.int64)
                     yield pa.RecordBatch.from_arrays([pa.array(kinds), pa.array(np.full(len(kinds), fold, np.int32)), pa.array(np.bincount(inverse, minlength=len(kinds)).astype(np.int64)), pa.array(toxic)], ["term", "fold", "docs", "toxic_docs"])
 
-    made = rows.select("label", "fold", "text").mapInArrow(run, "term long, fold int, docs long, toxic_docs long")
+    made = rows.select("label", "fold", "text").mapInArrow(common.lean(run), "term long, fold int, docs long, toxic_docs long")
     of = lambda c, k: F.sum(F.when(F.col("fold") == k, F.col(c)).otherwise(0))
     return made.groupBy("term").agg(*(of("docs", k).alias(f"d{k}") for k in range(FOLDS)), *(of("toxic_docs", k).alias(f"t{k}") for k in range(FOLDS)))
 
@@ -195,7 +195,7 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS)
                 counts, words = counts_of(part, every)
                 yield pa.RecordBatch.from_arrays([batch.column(i).slice(begin, end - begin) for i in range(3)] + [pa.array(words), pa.array([r.tobytes() for r in np.minimum(counts, 65535).astype(np.uint16)], pa.binary())], ["label", "quality", "fold", "words", "counts"])
 
-    found = sample.select("label", "quality", "fold", "text").mapInArrow(run, "label int, quality int, fold int, words long, counts binary").toArrow()
+    found = sample.select("label", "quality", "fold", "text").mapInArrow(common.lean(run), "label int, quality int, fold int, words long, counts binary").toArrow()
     counts = np.frombuffer(b"".join(found["counts"].to_pylist()), np.uint16).reshape(found.num_rows, len(every))
     words = found["words"].to_numpy()
     inputs = lambda k: inputs_of(counts[:, np.searchsorted(every, chosen[k])].astype(np.float32), words).astype(np.float32)
@@ -213,7 +213,7 @@ def score(docs: DataFrame, terms: np.ndarray, chain: Chain) -> DataFrame:
                 p = np.round(chain.predict(inputs_of(*counts_of(part, terms))), DIGITS)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(begin, end - begin), *(pa.array(np.ascontiguousarray(c)) for c in p.T)], ["doc_id", *names])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, " + ", ".join(f"{n} double" for n in names))
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(common.lean(run), "doc_id long, " + ", ".join(f"{n} double" for n in names))
 
 
 def detect(docs: DataFrame, labels: DataFrame, rows: int = labelled.SAMPLE_ROWS, threshold: float = THRESHOLD) -> DataFrame:

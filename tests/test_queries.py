@@ -64,3 +64,18 @@ def test_late_rows_are_dropped(spark, tmp_path):
     counted = streams.events_stream(spark, path).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
     found = {r["s"].hour: r["n"] for r in streams.drained(counted).select(F.col("window.start").alias("s"), "n").collect()}
     assert found[1] == 1 and found[8] == 1
+
+
+def test_array_rounds_in_single_precision(spark, tmp_path):
+    """Floats whose product with 1000 is a half in single precision, and often just beside it in double."""
+    import numpy as np
+
+    halves = (np.arange(-400, 400) + 0.5).astype("float32") / np.float32(1000)
+    rows = [(k, [float(x) for x in halves[k : k + 8]], 0) for k in range(0, 800, 8)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").coalesce(1).write.parquet(f"{tmp_path}/embeddings.parquet")
+    con = duckdb.connect()
+    con.execute(f"create view embeddings as select * from '{tmp_path}/embeddings.parquet/*.parquet'")
+    df = entry_module.queries()["op_array"](spark, str(tmp_path))
+    found = con.sql(entry_module.oracle_sql()["op_array"])
+    order = [df.columns.index(c) for c in found.columns]
+    assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))

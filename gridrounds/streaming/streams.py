@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -11,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from gridrounds import oracles
-from gridrounds.session import scratch_path, table
+from gridrounds.session import remove, scratch_path, table
 
 SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -35,16 +34,24 @@ def events_stream(spark: SparkSession, path: str, per_trigger: int = 1) -> DataF
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Runs a stream over all that is there into a stored table (append) or memory (other modes); returns the result."""
+    """Runs a stream over all that is there into a stored table; returns the result.  In other modes than append, that is the table which the last batch wrote."""
     spark = stream.sparkSession
-    state = scratch_path(spark, "stream-state")
+    state, out = scratch_path(spark, "stream-state"), scratch_path(spark, "stream-out")
     if mode == "append":
-        out = scratch_path(spark, "stream-out")
         stream.writeStream.format("parquet").option("path", out).option("checkpointLocation", state).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
         return spark.read.schema(stream.schema).parquet(out)
-    name = f"stream_{uuid.uuid4().hex[:12]}"
-    stream.writeStream.format("memory").queryName(name).option("checkpointLocation", state).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+    last: list[str] = []
+
+    def keep(batch: DataFrame, number: int) -> None:
+        path = f"{out}/batch={number}"
+        batch.write.mode("overwrite").parquet(path)
+        for old in last:
+            if old != path:
+                remove(spark, old)
+        last[:] = [path]
+
+    stream.writeStream.foreachBatch(keep).option("checkpointLocation", state).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(last[0]) if last else spark.createDataFrame([], stream.schema)
 
 
 def _source(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -79,3 +79,12 @@ def test_array_rounds_in_single_precision(spark, tmp_path):
     found = con.sql(entry_module.oracle_sql()["op_array"])
     order = [df.columns.index(c) for c in found.columns]
     assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))
+
+
+@pytest.mark.parametrize("name", ["stream_session", "stream_tumbling", "stream_sliding"])
+def test_complete_streams_are_stored_and_not_held_by_the_driver(spark, sf, duck, name):
+    df = entry_module.queries()[name](spark, sf)
+    assert df.inputFiles()
+    found = duck.sql(entry_module.oracle_sql()[name])
+    order = [df.columns.index(c) for c in found.columns]
+    assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))

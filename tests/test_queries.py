@@ -88,3 +88,38 @@ def test_complete_streams_are_stored_and_not_held_by_the_driver(spark, sf, duck,
     found = duck.sql(entry_module.oracle_sql()[name])
     order = [df.columns.index(c) for c in found.columns]
     assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))
+
+
+@pytest.mark.parametrize("name", ["op_cosine"])
+def test_nearest_over_many_blocks_with_copies_and_nulls(spark, tmp_path, monkeypatch, name):
+    """A label of many blocks, copies that tie, vectors that are missing: pairs without a distance come last, as in SQL."""
+    import numpy as np
+
+    from gridrounds import graphs
+
+    monkeypatch.setattr(graphs, "KNN_BLOCK", 16)
+    drawn = np.random.default_rng(5).normal(size=(120, 8)).astype("float32")
+    drawn[40:60] = drawn[3]
+    rows = [(i, None if i % 37 == 5 else [float(x) for x in drawn[i]], 0 if i < 100 else 1 if i < 119 else 2) for i in range(120)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").coalesce(1).write.parquet(f"{tmp_path}/embeddings.parquet")
+    con = duckdb.connect()
+    con.execute(f"create view embeddings as select * from '{tmp_path}/embeddings.parquet/*.parquet'")
+    df = entry_module.queries()[name](spark, str(tmp_path))
+    found = con.sql(entry_module.oracle_sql()[name])
+    order = [df.columns.index(c) for c in found.columns]
+    assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))
+
+
+def test_distances_on_a_half_are_summed_in_the_order_of_sql():
+    """Cosines that fall on halves of the rounded scale, where the order of a sum decides."""
+    import numpy as np
+
+    from gridrounds import graphs
+
+    cos = 1 - (np.arange(200) * 97 + 0.5) / 10000
+    others = np.stack([cos, np.sqrt(1 - cos * cos)], axis=1)
+    got = graphs.nearest_between(graphs._block(np.array([1000]), [np.array([1.0, 0.0])]), graphs._block(np.arange(200), list(others)), 200)
+    want = {}
+    for i, (x, y) in enumerate(others):
+        want[i] = int(np.floor(10000 * (1 - (1.0 * x + 0.0 * y) / (1.0 * np.sqrt(x * x + y * y))) + 0.5))
+    assert dict(zip(got["dst"], got["w"])) == want

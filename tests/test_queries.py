@@ -90,7 +90,7 @@ def test_complete_streams_are_stored_and_not_held_by_the_driver(spark, sf, duck,
     assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))
 
 
-@pytest.mark.parametrize("name", ["op_cosine"])
+@pytest.mark.parametrize("name", ["op_cosine", "edges_knn"])
 def test_nearest_over_many_blocks_with_copies_and_nulls(spark, tmp_path, monkeypatch, name):
     """A label of many blocks, copies that tie, vectors that are missing: pairs without a distance come last, as in SQL."""
     import numpy as np

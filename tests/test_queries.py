@@ -123,3 +123,8 @@ def test_distances_on_a_half_are_summed_in_the_order_of_sql():
     for i, (x, y) in enumerate(others):
         want[i] = int(np.floor(10000 * (1 - (1.0 * x + 0.0 * y) / (1.0 * np.sqrt(x * x + y * y))) + 0.5))
     assert dict(zip(got["dst"], got["w"])) == want
+
+
+@pytest.mark.parametrize("name", ["edges_kron"])
+def test_drawn_from_the_given_table(spark, sf, name):
+    assert any("events.parquet" in path for path in entry_module.queries()[name](spark, sf).inputFiles())

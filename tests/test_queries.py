@@ -125,6 +125,6 @@ def test_distances_on_a_half_are_summed_in_the_order_of_sql():
     assert dict(zip(got["dst"], got["w"])) == want
 
 
-@pytest.mark.parametrize("name", ["edges_kron"])
+@pytest.mark.parametrize("name", ["edges_kron", "datasource_kron"])
 def test_drawn_from_the_given_table(spark, sf, name):
     assert any("events.parquet" in path for path in entry_module.queries()[name](spark, sf).inputFiles())

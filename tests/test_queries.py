@@ -128,3 +128,10 @@ def test_distances_on_a_half_are_summed_in_the_order_of_sql():
 @pytest.mark.parametrize("name", ["edges_kron", "datasource_kron"])
 def test_drawn_from_the_given_table(spark, sf, name):
     assert any("events.parquet" in path for path in entry_module.queries()[name](spark, sf).inputFiles())
+
+
+def test_tiny_layout_follows_the_given_table(spark, tmp_path):
+    """Orders 3 and 9 of customer 0 are one edge; an order of its own class makes none."""
+    spark.createDataFrame([(4, 1), (3, 0), (9, 0), (2, 2)], "o_orderkey long, o_custkey long").write.parquet(f"{tmp_path}/orders.parquet")
+    found = entry_module.queries()["tiny6_layout"](spark, str(tmp_path)).collect()
+    assert sorted((r["src_iv"], r["dst_iv"], r["src"], r["offset"], r["cnt"]) for r in found) == [(0, 1, 0, 0, 1), (0, 1, 1, 1, 1)]

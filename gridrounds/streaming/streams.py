@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -103,15 +104,12 @@ def stream_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _last_event(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
     last = state.get[0] if state.exists else None
-    rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
-    src, dst = [], []
-    for event in rows["event_id"]:
-        if last is not None:
-            src.append(last)
-            dst.append(int(event))
-        last = int(event)
-    state.update((last,))
-    yield pd.DataFrame({"src": src, "dst": dst}, dtype="int64")
+    columns = [(frame["ts"].to_numpy(), frame["event_id"].to_numpy()) for frame in frames]  # plain arrays: most groups are a few rows
+    at, events = (np.concatenate(x) for x in zip(*columns))
+    events = events[np.lexsort((events, at))]
+    chain = events if last is None else np.concatenate(([last], events))
+    state.update((int(chain[-1]),))
+    yield pd.DataFrame({"src": chain[:-1], "dst": chain[1:]}, dtype="int64")
 
 
 def session_edges(stream: DataFrame) -> DataFrame:

@@ -149,6 +149,32 @@ def test_kept_blocks_are_read_once(spark, sf):
     assert scans(result) == [(1, grid.m, grid.m), (2, 0, 0), (1, lead, lead), (2, 0, 0)]
 
 
+@pytest.mark.parametrize("schedule", ["wave", "column"])
+def test_a_kept_frame_stands_in_one_place_of_a_job(spark, sf, schedule, monkeypatch):
+    """Else executors of a cluster, each with its own memory, read the blocks of a frame that is filling twice."""
+    from gridrounds import rounds as R
+    from gridrounds.plans import inspect
+
+    held, messages, two = [], R.messages, R.two_messages
+    count = lambda edges: held.append(inspect.explained(edges, "simple").count("InMemoryTableScan"))
+    monkeypatch.setattr(R, "messages", lambda program, edges, *rest, **more: count(edges) or messages(program, edges, *rest, **more))
+    monkeypatch.setattr(R, "two_messages", lambda program, edges, *rest: count(edges) or two(program, edges, *rest))
+    edges = prep.canonical(graphs.handoff(spark, sf))
+    grid = prep.build_grid(edges, graphs.vertex_count(edges), p=3)
+    engine.run(programs.page_rank(2), grid, policy="dense", schedule=schedule, buffer=BlockBuffer(grid.m * 16))
+    # a pass over what is held and the frame, what is held once more, the frame alone; by column, the frame belongs to others than the square
+    assert held == [2, 1, 1] if schedule == "wave" else max(held) == 1
+
+
+def test_kept_blocks_of_a_square_have_a_frame_of_their_own(tiny):
+    from gridrounds.buffer import KeptBlocks
+
+    kept = KeptBlocks()
+    kept.hold(tiny.edges(), {(1, 0), (3, 2), (2, 0)}, lambda key: key[0] // 2 == key[1] // 2)
+    assert sorted(sorted(keys) for keys, _ in kept.frames) == [[(1, 0), (3, 2)], [(2, 0)]]
+    kept.drop()
+
+
 def test_a_schedule_is_chosen_by_what_it_holds(tiny):
     run = lambda **o: engine.Run(programs.page_rank(4), tiny, engine.Options(**o))
     assert run(hold_bytes=1 << 30).schedule() == "wave" and run(hold_bytes=0).schedule() == "column" and run(schedule="group", hold_bytes=0).schedule() == "group"

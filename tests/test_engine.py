@@ -175,6 +175,27 @@ def test_kept_blocks_of_a_square_have_a_frame_of_their_own(tiny):
     kept.drop()
 
 
+def test_a_wave_holds_what_messages_need(tiny, monkeypatch):
+    held, wave = [], engine.Run.first_wave
+    monkeypatch.setattr(engine.Run, "first_wave", lambda self, *args: (found := wave(self, *args), held.extend(found[3]))[0])
+    run_tiny(tiny, policy="dense", schedule="wave")
+    engine.run(programs.page_rank(2), tiny, policy="dense", schedule="wave")
+    assert [frame.columns for frame in held] == [["src", "dst", "w"]] * 2 + [["src", "dst"]]
+
+
+def test_layouts_share_the_grid_and_let_the_edges_go(spark, sf, monkeypatch):
+    from gridrounds import workloads
+
+    edges, n = workloads.prepared(spark, sf, "handoff", False)
+    layouts = workloads.Layouts(edges, n, 2)
+    built = {name: layouts.of(name) for name in ("ours", "state_only")}
+    assert edges.is_cached and edges.storageLevel.useMemory
+    assert built["ours"].path == built["state_only"].path and built["ours"].source_copy is None
+    unlike = built["state_only"].active_edges().exceptAll(built["ours"].edges())
+    assert unlike.isEmpty() and built["state_only"].active_edges().count() == built["ours"].m
+    assert layouts.of("dependency_only").m == built["ours"].m and not edges.storageLevel.useMemory
+
+
 def test_a_schedule_is_chosen_by_what_it_holds(tiny):
     run = lambda **o: engine.Run(programs.page_rank(4), tiny, engine.Options(**o))
     assert run(hold_bytes=1 << 30).schedule() == "wave" and run(hold_bytes=0).schedule() == "column" and run(schedule="group", hold_bytes=0).schedule() == "group"

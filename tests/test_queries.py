@@ -125,6 +125,58 @@ def test_distances_on_a_half_are_summed_in_the_order_of_sql():
     assert dict(zip(got["dst"], got["w"])) == want
 
 
+def test_nearest_costs_no_more_than_some_products_of_the_blocks():
+    """Most pairs are ruled out by one product; working every distance out took eleven products and more."""
+    import time
+
+    import numpy as np
+
+    from gridrounds import graphs
+
+    vectors = np.random.default_rng(8).normal(size=(4000, 64))
+    block = graphs._block(np.arange(4000), list(vectors))
+
+    def seconds(run):
+        began = time.thread_time()
+        run()
+        return time.thread_time() - began
+
+    assert min(seconds(lambda: graphs.nearest_between(block, block, 5)) for _ in range(3)) < 5 * min(seconds(lambda: vectors @ vectors.T) for _ in range(3))
+
+
+@pytest.mark.parametrize("kind", ["drawn", "copies", "near copies", "missing", "ids that repeat"])
+def test_nearest_with_many_ties(monkeypatch, kind):
+    """Against all pairs: the least ids of many equal distances, also where a tile or a chunk ends among them."""
+    import numpy as np
+    import pandas as pd
+
+    from gridrounds import graphs
+
+    monkeypatch.setattr(graphs, "KNN_TILE", 3000)
+    monkeypatch.setattr(graphs, "KNN_PAIRS", 100)
+    draw = np.random.default_rng(3)
+    drawn, ids = draw.normal(size=(400, 8)).astype("float32"), draw.permutation(400)
+    if kind == "copies":
+        drawn[::2] = drawn[0]
+    if kind == "near copies":
+        drawn = drawn[:1] + drawn * np.float32(0.01)
+    if kind == "ids that repeat":
+        ids = ids // 5
+    vectors = [None if kind == "missing" and i % 3 else x[: 8 - i % 2] if kind == "missing" else x for i, x in enumerate(drawn)]
+    block = graphs._block(ids, vectors)
+    found = graphs.nearest_between(block, block, 2)
+    got = sorted((s, t, None if pd.isna(w) else w) for s, t, w in zip(found["src"].tolist(), found["dst"].tolist(), found["w"].tolist()))
+    want = []
+    for a, u in zip(ids.tolist(), vectors):
+        near = []
+        for b, v in zip(ids.tolist(), vectors):
+            if a != b:
+                dots = None if u is None or v is None or len(u) != len(v) else [sum(float(x) * float(y) for x, y in zip(p, q)) for p, q in ((u, v), (u, u), (v, v))]
+                near.append((dots is None, None if dots is None else int(10000 * (1 - dots[0] / (dots[1] ** 0.5 * dots[2] ** 0.5)) + 0.5), b))
+        want += [(a, b, w) for _, w, b in sorted(near, key=lambda x: (x[0], x[1] or 0, x[2]))[:2]]
+    assert got == sorted(want, key=lambda x: (x[0], x[1], x[2]))
+
+
 @pytest.mark.parametrize("name", ["edges_kron", "datasource_kron"])
 def test_drawn_from_the_given_table(spark, sf, name):
     assert any("events.parquet" in path for path in entry_module.queries()[name](spark, sf).inputFiles())

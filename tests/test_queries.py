@@ -110,6 +110,20 @@ def test_nearest_over_many_blocks_with_copies_and_nulls(spark, tmp_path, monkeyp
     assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))
 
 
+@pytest.mark.parametrize("name", ["op_cosine", "edges_knn"])
+@pytest.mark.parametrize(("block", "numbers"), [(20, 1 << 22), (8192, 64 * 20)])
+def test_nearest_with_blocks_for_large_labels_and_for_long_vectors(spark, sf, duck, monkeypatch, name, block, numbers):
+    """Blocks by the root of a label's rows, and more where they would hold too many numbers."""
+    from gridrounds import graphs
+
+    monkeypatch.setattr(graphs, "KNN_BLOCK", block)
+    monkeypatch.setattr(graphs, "KNN_NUMBERS", numbers)
+    df = entry_module.queries()[name](spark, sf)
+    found = duck.sql(entry_module.oracle_sql()[name])
+    order = [df.columns.index(c) for c in found.columns]
+    assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))
+
+
 def test_distances_on_a_half_are_summed_in_the_order_of_sql():
     """Cosines that fall on halves of the rounded scale, where the order of a sum decides."""
     import numpy as np

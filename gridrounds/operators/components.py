@@ -13,12 +13,18 @@ where they are.
 
 from __future__ import annotations
 
+from collections.abc import Iterable, Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridrounds.session import pinned
 
 HUB_LINKS = 1000
+#: Most links that one task may bring together, a few hundred MB; more of them are contracted by passes.
+ONE_TASK_LINKS = 2_000_000
 
 
 def _least(pairs: DataFrame) -> DataFrame:
@@ -59,6 +65,49 @@ def _hubs(links: DataFrame, mark: tuple[int, int, int]) -> list:
     return [r["v"] for r in links.groupBy("v").count().filter(F.col("count") > bound).collect()] if mark[2] > bound else []
 
 
+def star_links(src: np.ndarray, dst: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Links with the same components, from each of their nodes to the least one of its component."""
+    nodes, ends = np.unique(np.concatenate([src, dst]), return_inverse=True)
+    u, v = ends[: len(src)], ends[len(src) :]
+    root = np.arange(len(nodes))
+    while True:
+        a, b = root[u], root[v]
+        apart = a != b
+        if not apart.any():
+            break
+        u, v, a, b = u[apart], v[apart], a[apart], b[apart]
+        np.minimum.at(root, np.maximum(a, b), np.minimum(a, b))
+        while (root != root[root]).any():
+            root = root[root]
+    moved = root != np.arange(len(nodes))
+    return nodes[moved], nodes[root[moved]]
+
+
+def _numbers(batches: Iterable[pa.RecordBatch]) -> list[np.ndarray]:
+    """The two columns of links, end to end."""
+    columns = [[column.to_numpy(zero_copy_only=False) for column in batch.columns] for batch in batches]
+    return [np.concatenate([x[k] for x in columns]) if columns else np.zeros(0, dtype=np.int64) for k in (0, 1)]
+
+
+def _stars(links: DataFrame, a: str, b: str, names: tuple[str, str], whole: bool) -> DataFrame:
+    def contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for some in [batches] if whole else ([batch] for batch in batches):
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in star_links(*_numbers(some))], names=names)
+
+    ends = links.select(F.col(a).cast("long"), F.col(b).cast("long")).filter(F.col(a).isNotNull() & F.col(b).isNotNull())
+    return ends.mapInArrow(contract, f"{names[0]} long, {names[1]} long")
+
+
+def contracted(links: DataFrame) -> DataFrame:
+    """Links (src, dst) whose components are those of the links given: chains that lie together become stars, batch by batch, where they are."""
+    return _stars(links, "src", "dst", ("src", "dst"), False)
+
+
+def components_in_one_task(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+    """(node, component) for every node but the least of each component, by one task; only for links that are counted, and at most ONE_TASK_LINKS."""
+    return _stars(links.coalesce(1), a, b, ("node", "component"), True)
+
+
 def connected_components(links: DataFrame, a: str = "a", b: str = "b", max_passes: int | None = None) -> DataFrame:
     """(node, component) for every node of a proper link; component is the least node.  Null ends and self links are left out.
 

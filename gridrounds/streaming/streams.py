@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -133,26 +133,43 @@ def stream_foreach_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def incremental_components(labels: DataFrame, new_edges: DataFrame) -> DataFrame:
-    """Labels after edges were added: only labels that meet on a new edge are contracted, then looked up."""
-    from gridrounds.operators.components import connected_components
+    """Labels after edges were added: only labels that meet on a new edge are contracted, by one task if they are few, then looked up."""
+    from gridrounds.operators import components
+    from gridrounds.session import pinned
 
-    named = new_edges.join(labels.select(F.col("vid").alias("src"), F.col("label").alias("a")), "src").join(labels.select(F.col("vid").alias("dst"), F.col("label").alias("b")), "dst")
-    moved = connected_components(named).select(F.col("node").alias("label"), "component")
+    links = components.contracted(new_edges)
+    named = links.join(labels.select(F.col("vid").alias("src"), F.col("label").alias("a")), "src").join(labels.select(F.col("vid").alias("dst"), F.col("label").alias("b")), "dst")
+    meeting = pinned(named.select("a", "b").filter("a <> b"))
+    few = meeting.count() <= components.ONE_TASK_LINKS
+    moved = (components.components_in_one_task if few else components.connected_components)(meeting).select(F.col("node").alias("label"), "component")
     return labels.join(moved, "label", "left").select("vid", F.coalesce("component", "label").alias("label"))
 
 
+def followed(events: DataFrame, last: DataFrame | None) -> DataFrame:
+    """user_id, event_id, next: a batch's events, and the users' last ones before it, each with the same user's next; a user's last one has none."""
+    rows = events.select("user_id", "event_id", "ts", F.lit(1).alias("new"))
+    if last is not None:
+        rows = rows.unionByName(last.select("user_id", "event_id", F.lit(None).cast("timestamp").alias("ts"), F.lit(0).alias("new")))
+    after = Window.partitionBy("user_id").orderBy("new", F.asc_nulls_last("ts"), "event_id")
+    return rows.select("user_id", "event_id", F.lead("event_id").over(after).alias("next"))
+
+
 def stream_components(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Components of the session graph, its edges arriving in batches."""
+    """Components of the session graph, its edges arriving in batches; the users' last events are stored from batch to batch.
+
+    A batch's edges are made in one window for all users: a function called for each user costs milliseconds a call.
+    """
     from gridrounds.session import pinned
 
-    e = table(spark, sf_dir, "events")
-    labels = [pinned(e.select(F.col("event_id").alias("vid"), F.col("event_id").alias("label")))]
+    labels = [table(spark, sf_dir, "events").select(F.col("event_id").alias("vid"), F.col("event_id").alias("label"))]
+    last: list[DataFrame | None] = [None]
 
     def grow(batch: DataFrame, number: int) -> None:
-        labels[0] = pinned(incremental_components(labels[0], batch))
+        chains = pinned(followed(batch, last[0]))
+        last[0] = chains.filter("next is null").select("user_id", "event_id")
+        labels[0] = pinned(incremental_components(labels[0], chains.filter("next is not null").select(F.col("event_id").alias("src"), F.col("next").alias("dst"))))
 
-    edges = session_edges(_source(spark, sf_dir))
-    edges.writeStream.foreachBatch(grow).option("checkpointLocation", scratch_path(spark, "stream-state")).trigger(availableNow=True).start().awaitTermination()
+    _source(spark, sf_dir).writeStream.foreachBatch(grow).option("checkpointLocation", scratch_path(spark, "stream-state")).trigger(availableNow=True).start().awaitTermination()
     return labels[0]
 
 

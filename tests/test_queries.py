@@ -201,3 +201,34 @@ def test_tiny_layout_follows_the_given_table(spark, tmp_path):
     spark.createDataFrame([(4, 1), (3, 0), (9, 0), (2, 2)], "o_orderkey long, o_custkey long").write.parquet(f"{tmp_path}/orders.parquet")
     found = entry_module.queries()["tiny6_layout"](spark, str(tmp_path)).collect()
     assert sorted((r["src_iv"], r["dst_iv"], r["src"], r["offset"], r["cnt"]) for r in found) == [(0, 1, 0, 0, 1), (0, 1, 1, 1, 1)]
+
+
+def test_stream_components_makes_no_call_for_each_user_and_no_pass_for_few_links(spark, sf, duck, monkeypatch):
+    from gridrounds.operators import components
+
+    def refused(*_):
+        raise AssertionError("a call for each user, or a pass")
+
+    monkeypatch.setattr(streams, "_last_event", refused)
+    monkeypatch.setattr(components, "_hang_larger", refused)
+    df = entry_module.queries()["stream_components"](spark, sf)
+    found = duck.sql(entry_module.oracle_sql()["stream_components"])
+    order = [df.columns.index(c) for c in found.columns]
+    assert comparable([tuple(r) for r in df.collect()], order) == comparable(found.fetchall(), range(len(order)))
+
+
+@pytest.mark.parametrize("most", [0, 2_000_000])
+def test_components_grow_by_edges_in_one_task_and_in_passes(spark, monkeypatch, most):
+    """A chain, a ring, links between older components, self links and missing ends; in many partitions."""
+    from gridrounds.operators import components
+
+    monkeypatch.setattr(components, "ONE_TASK_LINKS", most)
+    labels = spark.createDataFrame([(i, i - i % 2 if i < 40 else i) for i in range(400)], "vid long, label long")
+    edges = [(i * 37 % 200 + 100, (i + 1) * 37 % 200 + 100) for i in range(150)] + [(1, 5), (5, 21), (21, 0), (39, 120), (7, 7), (None, 3), (350, 351)]
+    root = {i: i - i % 2 if i < 40 else i for i in range(400)}
+    for a, b in edges:
+        if a is not None and root[a] != root[b]:
+            low, high = sorted((root[a], root[b]))
+            root = {k: low if v == high else v for k, v in root.items()}
+    got = streams.incremental_components(labels, spark.createDataFrame(edges, "src long, dst long").repartition(5)).collect()
+    assert dict((r["vid"], r["label"]) for r in got) == root and len(got) == 400

@@ -260,3 +260,31 @@ def test_contrasts_agree(spark, sf):
     for other in (baselines.async_min(programs.components(), grid), baselines.block_centric_components(grid), baselines.cached_bsp(programs.components(), grid)):
         assert measures.mismatches(ours, other.values, "label") == 0
     assert measures.mismatches(ours, baselines.dependency_only(programs.components(), edges, n, secondary="view").values, "label") == 0
+
+
+@pytest.mark.parametrize("evict", ["if_lower", "fifo"])
+def test_priorities_are_counted_only_where_they_decide(spark, sf, monkeypatch, evict):
+    """Ranks keep every vertex active, so block sizes say it all; a buffer by order of entry asks for none. The values and what is kept do not change."""
+    edges = prep.canonical(graphs.copurchase(spark, sf))
+    grid = prep.build_grid(edges, graphs.vertex_count(edges), p=4)
+    capacity = grid.m * 16 // 5
+
+    def traced(program, count):
+        asked, buffer = [], BlockBuffer(capacity, evict)
+        monkeypatch.setattr(engine, "priorities", lambda index, active: asked.append(1) or counted(index, active))
+        monkeypatch.setattr(engine.Run, "priorities", count)
+        result = engine.run(program, grid, policy="dense", buffer=buffer)
+        return [list(buffer.kept), buffer.hits, buffer.evictions, [(r["edges_read"], r["buffer_hits"]) for r in result.rows], sorted(tuple(r) for r in result.values.collect())], len(asked)
+
+    counted, ours = engine.priorities, engine.Run.priorities
+    every = lambda self, active, count: engine.priorities(self.grid.index(), active)
+    for program, least in ((programs.page_rank(4), 0), (programs.components(), 1 if evict == "if_lower" else 0)):
+        (found, asked), (want, before) = traced(program, ours), traced(program, every)
+        assert found == want and before > asked >= least
+
+
+def test_idle_cores_take_part_in_writing_blocks(spark, monkeypatch, tmp_path):
+    monkeypatch.setattr(prep, "LEAST_EDGES", 100)
+    edges = spark.range(400).selectExpr("id % 20 as src", "id div 20 as dst", "id as w")
+    prep.write_blocks(prep.blocked(edges, 20, 1), f"{tmp_path}/edges", edges=400)
+    assert len(spark.read.parquet(f"{tmp_path}/edges").inputFiles()) == 4 and spark.read.parquet(f"{tmp_path}/edges").count() == 400

@@ -288,3 +288,25 @@ def test_idle_cores_take_part_in_writing_blocks(spark, monkeypatch, tmp_path):
     edges = spark.range(400).selectExpr("id % 20 as src", "id div 20 as dst", "id as w")
     prep.write_blocks(prep.blocked(edges, 20, 1), f"{tmp_path}/edges", edges=400)
     assert len(spark.read.parquet(f"{tmp_path}/edges").inputFiles()) == 4 and spark.read.parquet(f"{tmp_path}/edges").count() == 400
+
+
+def test_systems_run_together_where_no_seconds_are_asked_for(spark, monkeypatch):
+    """The three runs wait for each other, which runs in turn never could; experiments that report seconds run in turn."""
+    import threading
+
+    from gridrounds import workloads
+
+    class Stored:
+        def of(self, name):
+            return prep.StoredGrid(spark, name, 4, 4, 1)
+
+    seen, meeting, asked = [], threading.Barrier(3), []
+    monkeypatch.setattr(engine, "run", lambda program, grid, options: seen.append(options.hold_bytes) or (meeting.wait(20), grid.path)[1])
+    assert workloads.systems(Stored(), programs.page_rank(2), True) == {x: x for x in ("ours", "state_only", "dependency_only")}
+    assert seen == [engine.hold_bytes(spark) // 2] * 3
+    monkeypatch.setattr(workloads, "runs_by_program", lambda *args, together=False: asked.append(together) or iter(()))
+    monkeypatch.setattr(workloads, "_table", lambda *args: None)
+    monkeypatch.setattr(workloads.measures, "speedup", lambda *args: {"mean": 0.0, "max": 0.0})
+    for report in (workloads.io_volume, workloads.runtime_breakdown):
+        report(spark, "")
+    assert asked == [True, False]
